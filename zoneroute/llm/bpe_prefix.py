@@ -19,6 +19,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, StructField, StructType
 
 from zoneroute.llm.arrow_text import slices
 from zoneroute.llm.session_io import documents
@@ -38,6 +39,8 @@ class Vocabulary:
         self._left: dict[int, list[tuple[int, int]]] = {}
         self._right: dict[int, list[tuple[int, int]]] = {}
         self._pairs: dict[tuple[int, int], bool] = {}
+        #: Tokens that no sequence of merges makes; they never occur in an encoding.
+        self.unreachable = {rank for rank, token in self.tokens.items() if len(token) > 1 and self.halves(rank) is None}
 
     @classmethod
     def load(cls, path: str) -> Vocabulary:
@@ -70,9 +73,6 @@ class Vocabulary:
             above, node = node, split[side] if split else None
         return out
 
-    def reachable(self, rank: int) -> bool:
-        return len(self.tokens[rank]) == 1 or self.halves(rank) is not None
-
     def compatible(self, before: int, after: int) -> bool:
         """Whether no merge crosses the border between two tokens while they are being built or afterwards."""
         key = (before, after)
@@ -108,12 +108,16 @@ class PrefixTable:
         self.append(data)
 
     def _last_token(self, data: bytes, end: int, last: list[int]) -> int:
-        vocabulary, get = self.vocabulary, self.vocabulary.ranks.get
+        vocabulary = self.vocabulary
+        get, pairs, dead = vocabulary.ranks.get, vocabulary._pairs, vocabulary.unreachable
         for begin in range(max(0, end - vocabulary.longest), end):
             rank = get(data[begin:end])
-            if rank is None or not vocabulary.reachable(rank):
+            if rank is None or rank in dead:
                 continue
-            if begin == 0 or vocabulary.compatible(last[begin - 1], rank):
+            if begin == 0:
+                return rank
+            fits = pairs.get((last[begin - 1], rank))
+            if fits or fits is None and vocabulary.compatible(last[begin - 1], rank):
                 return rank
         raise ValueError("the vocabulary lacks a single byte")
 
@@ -200,7 +204,7 @@ def codec(path: str, pattern: str) -> Codec:
 
 def _with_column(df: DataFrame, source: str, target: str, kind: pa.DataType, function) -> DataFrame:
     """``df`` and one more binary column made from another, in runs of rows of bounded size."""
-    schema = df.schema.add(target, "binary")
+    schema = StructType([*df.schema.fields, StructField(target, BinaryType())])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, source):

@@ -6,9 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from zoneroute.llm import bpe_prefix, token_counts
+from zoneroute.llm import bpe_prefix, quality_mil, token_counts, toxicity_nb
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_quality_mil": quality_mil.op2_quality_mil,
+    "op3_toxicity_nb": toxicity_nb.op3_toxicity_nb,
     "op4_prefix_bpe": bpe_prefix.op4_prefix_bpe,
     "op5_token_counts": token_counts.op5_token_counts,
 }

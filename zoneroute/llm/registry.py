@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from zoneroute.llm import bpe_prefix, iblt, quality_mil, token_counts, toxicity_nb
+from zoneroute.llm import bpe_prefix, chosen_path, iblt, quality_mil, token_counts, toxicity_nb
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op10_chosen_path": chosen_path.op10_chosen_path,
     "op8_iblt": iblt.op8_iblt,
     "op2_quality_mil": quality_mil.op2_quality_mil,
     "op3_toxicity_nb": toxicity_nb.op3_toxicity_nb,

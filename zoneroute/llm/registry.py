@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from zoneroute.llm import bpe_prefix, chosen_path, decontam, iblt, quality_mil, token_counts, toxicity_nb
+from zoneroute.llm import bpe_prefix, chosen_path, decontam, iblt, pii_info, quality_mil, token_counts, toxicity_nb
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op9_pii_info": pii_info.op9_pii_info,
     "op1_decontam": decontam.op1_decontam,
     "op10_chosen_path": chosen_path.op10_chosen_path,
     "op8_iblt": iblt.op8_iblt,

@@ -15,6 +15,7 @@ import base64
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
 
+import ahocorasick
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, StructField, StructType
 
 from zoneroute.llm.arrow_text import slices
-from zoneroute.llm.session_io import documents
+from zoneroute.llm.session_io import documents, small_batches
 
 _NEVER = 1 << 60
 _CACHED_PIECES = 150_000
@@ -41,6 +42,11 @@ class Vocabulary:
         self._pairs: dict[tuple[int, int], bool] = {}
         #: Tokens that no sequence of merges makes; they never occur in an encoding.
         self.unreachable = {rank for rank, token in self.tokens.items() if len(token) > 1 and self.halves(rank) is None}
+        self.matcher = ahocorasick.Automaton()
+        for token, rank in ranks.items():
+            if rank not in self.unreachable:
+                self.matcher.add_word(token.decode("latin-1"), (len(token), rank))
+        self.matcher.make_automaton()
 
     @classmethod
     def load(cls, path: str) -> Vocabulary:
@@ -124,9 +130,25 @@ class PrefixTable:
     def append(self, more: bytes) -> None:
         """Adds bytes at the end; what is stored for shorter prefixes stays valid."""
         self.data += more
-        data = bytes(self.data)
-        for end in range(len(self.last) + 1, len(data) + 1):
-            self.last.append(self._last_token(data, end, self.last))
+        last, vocabulary = self.last, self.vocabulary
+        pairs, compatible = vocabulary._pairs.get, vocabulary.compatible
+        known = len(last)
+        skipped = max(0, known - vocabulary.longest)
+        # the automaton names the tokens that end at each byte, longest first
+        end, wanted = known + 1, known - skipped
+        for at, (size, rank) in vocabulary.matcher.iter(self.data[skipped:].decode("latin-1")):
+            if at != wanted or size > end:
+                continue
+            if size < end:
+                before = last[end - size - 1]
+                fits = pairs((before, rank))
+                if fits is None:
+                    fits = compatible(before, rank)
+                if not fits:
+                    continue
+            last.append(rank)
+            end += 1
+            wanted += 1
 
     def edit(self, begin: int, end: int, new: bytes) -> int:
         """Replaces bytes [begin, end); returns how many prefixes were computed anew.
@@ -233,6 +255,7 @@ def public_vocabulary() -> tuple[str, str]:
 def encode_documents(docs: DataFrame) -> DataFrame:
     """doc_id, n_tokens and digests of the ids and of the bytes decoded from them."""
     path, pattern = public_vocabulary()
+    small_batches(docs.sparkSession)
     coded = encode(docs.select("doc_id", "text"), path, pattern).select("doc_id", "ids")
     return decode(coded, path, pattern).select(
         "doc_id",

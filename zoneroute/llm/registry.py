@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from zoneroute.llm import bpe_prefix, chosen_path, decontam, iblt, lm_backoff, pii_info, quality_mil, token_counts, toxicity_nb
+from zoneroute.llm import bpe_prefix, chosen_path, decontam, iblt, lm_backoff, pii_info, quality_mil, suffix_dedup, token_counts, toxicity_nb
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op6_suffix_dedup": suffix_dedup.op6_suffix_dedup,
     "op7_lm_backoff": lm_backoff.op7_lm_backoff,
     "op9_pii_info": pii_info.op9_pii_info,
     "op1_decontam": decontam.op1_decontam,

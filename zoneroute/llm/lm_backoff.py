@@ -27,7 +27,7 @@ from zoneroute.llm.session_io import documents, small_batches, stored
 
 ORDER = 5
 BACKOFF = 0.4
-HEAVY = 1 << 18
+HEAVY = 1 << 21
 _START = 1  # code point of the start sign; texts' own control characters of that code count as one too
 _COUNT_CHARS = 1 << 21
 

@@ -51,7 +51,7 @@ def follow_paths(state: DataFrame, ends: DataFrame, limit: int = 100_000) -> Dat
     now = cut(ends.select("src", "goal", F.array("goal").alias("path"), F.col("goal").alias("head")))
     done = None
     for _ in range(limit):
-        nxt = cut(now.join(tree, ["src", "head"]).select("src", "goal", F.when(F.col("pred").isNull(), F.col("path")).otherwise(F.array_prepend("path", "pred")).alias("path"), F.col("pred").alias("head")))
+        nxt = cut(now.join(tree, ["src", "head"]).select("src", "goal", F.when(F.col("pred").isNull(), F.col("path")).otherwise(F.array_prepend("path", F.col("pred"))).alias("path"), F.col("pred").alias("head")))
         ended = nxt.filter("head is null").select("src", "goal", "path")
         done = ended if done is None else done.unionByName(ended)
         now = nxt.filter("head is not null")

@@ -324,3 +324,27 @@ query("measure_quality", _answers(_pm(300)).replace("SELECT qid, t, x, dist FROM
     lambda s, d: measures.quality(_kernel("btls", 300)(s, d)))
 query("measure_error", "SELECT CAST(0 AS BIGINT) AS wrong")(lambda s, d: measures.error(_kernel("pls", 300)(s, d), _kernel("btls", 300)(s, d)).select("wrong"))
 query("measure_sizes")(lambda s, d: measures.network_sizes(_road(s, d), _carcs(s, d), _overlay(s, d)))
+
+
+def _sweep(settings: list[tuple[int, int, int]], what: str):
+    from zoneroute import experiments
+
+    return lambda s, d: experiments.sweep(s, d, settings, 20, what, 64)
+
+
+def _ball_marked(count: int, radius: int, blocks: int) -> tuple[str, ...]:
+    side = round(blocks**0.5)
+    centres = _CENTRES.replace("/ 4.0", f"/ {side}.0").replace(") * 4 + gx", f") * {side} + gx").replace("LIMIT 5", f"LIMIT {count}")
+    ball = sql.keyed("ball", "SELECT node, node, CAST(0 AS BIGINT) FROM pick", "arcs", "a.w", f"AND f.cost + a.w <= {radius}")
+    marked = sql.marked().replace("SELECT CAST(c_custkey AS BIGINT) AS node FROM customer WHERE c_mktsegment IN ('AUTOMOBILE', 'BUILDING')", "SELECT DISTINCT node FROM ball")
+    return sql.road(coarse=False), centres, ball, marked
+
+
+query("zone_ball_arcs", sql.full(*_ball_marked(10, 100, 64), select="SELECT u, v, w, is_pref, x FROM marked"))(
+    lambda s, d: zones.ball_network(standins.road_small(s, d), standins.road_nodes(s, d), 10, 100, 64))
+query("exp_prep_zones")(_sweep([(z, 150, 300) for z in (2, 10)], "prep"))
+query("exp_lop_zones")(_sweep([(z, 150, 300) for z in (2, 10, 50)], "lop"))
+query("exp_lop_radius")(_sweep([(10, r, 300) for r in (50, 150, 250)], "lop"))
+query("exp_bdp_zones")(_sweep([(z, 150, 300) for z in (2, 10, 50)], "bdp"))
+query("exp_bdp_radius")(_sweep([(10, r, 300) for r in (50, 150, 250)], "bdp"))
+query("exp_bdp_eps")(_sweep([(10, 150, e) for e in (100, 200, 300, 400, 500)], "bdp"))

@@ -22,13 +22,15 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from zoneroute.llm.arrow_text import LOWER, buffers, slices
-from zoneroute.llm.session_io import documents
+from zoneroute.llm.session_io import documents, small_batches, stored
 
 FIT_ROWS = 20_000
+FIT_TASKS = 16
 ORDERS = (3, 4, 5, 6)
 BUCKET_BITS = 20
 MIN_Z = 5.0
 CUTOFF = 0.3
+SLICE = 1 << 19
 REJECT_AT = 0.5
 
 _SPREAD = np.uint64(0x9E3779B97F4A7C15)
@@ -82,7 +84,9 @@ def training_sample(docs: DataFrame, labels: DataFrame, label: str, allowed: Col
         usable.groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
         .orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
     )
-    return docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "y")
+    sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "y")
+    # at most ``rows`` texts (and repetitions of their ids), gathered in few tasks, as every task counts all buckets
+    return stored(sample.repartition(FIT_TASKS), "sample")
 
 
 def fit(sample: DataFrame) -> Model:
@@ -91,7 +95,7 @@ def fit(sample: DataFrame) -> Model:
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros((2, 1 << BUCKET_BITS), np.int32)
         texts = np.zeros(2, np.int64)
-        for batch in slices(batches, "text"):
+        for batch in slices(batches, "text", SLICE):
             y = batch.column("y").to_numpy(zero_copy_only=False)
             row, bucket = present(batch.column("text"))
             for k in (0, 1):
@@ -101,22 +105,22 @@ def fit(sample: DataFrame) -> Model:
         yield pa.RecordBatch.from_pydict({"bucket": pa.array([-1, *used.tolist()], pa.int32()), "clean": pa.array(np.concatenate([texts[:1], counts[0][used]]), pa.int64()), "toxic": pa.array(np.concatenate([texts[1:], counts[1][used]]), pa.int64())})
 
     totals = sample.select("text", "y").mapInArrow(count, "bucket int, clean long, toxic long").groupBy("bucket").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
-    # at most 2**BUCKET_BITS rows, of which only those seen in two or more texts matter
-    counted = totals.filter((F.col("bucket") < 0) | (F.col("clean") + F.col("toxic") >= 4)).toPandas()
-    head = counted[counted.bucket < 0]
-    n0, n1 = (float(head.clean.sum()), float(head.toxic.sum())) if len(head) else (0.0, 0.0)
+    totals = stored(totals.filter((F.col("bucket") < 0) | (F.col("clean") + F.col("toxic") >= 4)), "counts")
+    head = totals.filter("bucket < 0").first()
+    n0, n1 = (float(head["clean"]), float(head["toxic"])) if head else (0.0, 0.0)
     weights = np.zeros(1 << BUCKET_BITS, np.float32)
     if not n0 or not n1:
         share = n1 / (n0 + n1) if n0 + n1 else 0.0
         return Model(float(np.log((share + 1e-6) / (1 - share + 1e-6))), weights)
-    body = counted[counted.bucket >= 0]
-    bucket, c0, c1 = (body[c].to_numpy() for c in ("bucket", "clean", "toxic"))
     share = n1 / (n0 + n1)
-    seen = c0 + c1
-    z = (c1 - seen * share) / np.sqrt(seen * share * (1 - share))
-    ratio = np.log(((c1 + 1) / (c1.sum() + len(c1))) / ((c0 + 1) / (c0.sum() + len(c0))))
-    chosen = (np.abs(z) >= MIN_Z) & (c1 + c0 >= 4)
-    bucket, ratio = bucket[chosen], ratio[chosen]
+    body = totals.filter("bucket >= 0")
+    sums = body.agg(F.sum("clean"), F.sum("toxic"), F.count("*")).first()
+    seen = F.col("clean") + F.col("toxic")
+    z = (F.col("toxic") - seen * share) / F.sqrt(seen * (share * (1 - share)))
+    # only the buckets that tell the classes apart reach the driver, at most 2**BUCKET_BITS
+    kept = body.filter(F.abs(z) >= MIN_Z).toArrow()
+    bucket, c0, c1 = (kept.column(c).to_numpy() for c in ("bucket", "clean", "toxic"))
+    ratio = np.log(((c1 + 1) / (sums[1] + sums[2])) / ((c0 + 1) / (sums[0] + sums[2]))) if len(bucket) else np.zeros(0)
     if not len(bucket):
         return Model(float(np.log(share / (1 - share))), weights)
     place = np.full(1 << BUCKET_BITS, -1, np.int32)
@@ -125,7 +129,7 @@ def fit(sample: DataFrame) -> Model:
 
     def presence(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         places = handed.value
-        for batch in slices(batches, "text"):
+        for batch in slices(batches, "text", SLICE):
             row, found = present(batch.column("text"), places >= 0)
             ends = np.searchsorted(row, np.arange(batch.num_rows + 1))
             yield pa.RecordBatch.from_arrays([batch.column("y"), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(places[found], pa.int32()))], names=["y", "features"])
@@ -160,7 +164,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     handed = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, "text"):
+        for batch in slices(batches, "text", SLICE):
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(handed.value.score(batch.column("text")))], [*batch.schema.names, SCORE])
 
     from pyspark.sql.types import DoubleType, StructField, StructType
@@ -176,6 +180,7 @@ def _held_out() -> Column:
 
 
 def _trained(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Model:
+    small_batches(spark)
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "toxic")
     return fit(training_sample(docs, labels, "toxic", ~_held_out(), FIT_ROWS))
 

@@ -58,7 +58,7 @@ def expand(carcs: DataFrame, arcs: DataFrame, zones: DataFrame, queries: DataFra
     state = cut(multi_source(roads, seeds))
     reached = state.join(lifted.select(F.col("qid").alias("src"), F.col("t").alias("node")), ["src", "node"]).select("src", F.col("node").alias("goal"))
     routes = follow_paths(state, reached).select(F.col("src").alias("qid"), "path")
-    hops = routes.select("qid", F.posexplode(F.expr("filter(transform(path, (n, i) -> struct(n AS cu, path[i + 1] AS cv)), h -> h.cv IS NOT NULL)")).alias("at", "h")).select("qid", "at", "h.cu", "h.cv")
+    hops = routes.select("qid", F.posexplode(F.expr("filter(transform(path, (n, i) -> struct(n AS cu, get(path, i + 1) AS cv)), h -> h.cv IS NOT NULL)")).alias("at", "h")).select("qid", "at", "h.cu", "h.cv")
     real = hops.join(carcs.select("cu", "cv", "rep_u", "rep_v"), ["cu", "cv"]).select("qid", "at", "rep_u", "rep_v")
     # from where each piece inside a zone is entered to where it is left: s .. rep_u(0), rep_v(i) .. rep_u(i+1), .. t
     edges = real.groupBy("qid").agg(F.sort_array(F.collect_list(F.struct("at", "rep_u", "rep_v"))).alias("e"))

@@ -10,7 +10,7 @@ from zoneroute.storage import cut
 
 def path_label(paths: DataFrame, arcs: DataFrame, key: str = "pid", path: str = "path") -> DataFrame:
     """(key, t, x, n_edges, connected, is_simple) of paths given as arrays of nodes."""
-    steps = paths.select(key, F.posexplode(F.expr(f"transform(sequence(1, greatest(size({path}) - 1, 1)), i -> struct({path}[i - 1] AS u, {path}[i] AS v))")).alias("at", "e")).select(key, "at", "e.u", "e.v").filter("v is not null")
+    steps = paths.select(key, F.posexplode(F.expr(f"transform(sequence(1, greatest(size({path}) - 1, 1)), i -> struct(get({path}, i - 1) AS u, get({path}, i) AS v))")).alias("at", "e")).select(key, "at", "e.u", "e.v").filter("v is not null")
     measured = steps.join(arcs.select("u", "v", "w", "x"), ["u", "v"], "left")
     sums = measured.groupBy(key).agg(F.sum("w").alias("t"), F.sum("x").alias("x"), F.count("*").alias("n_edges"), F.bool_and(F.col("w").isNotNull()).alias("connected"))
     shape = paths.select(key, (F.size(F.array_distinct(path)) == F.size(path)).alias("is_simple"))

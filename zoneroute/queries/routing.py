@@ -284,7 +284,7 @@ query("bdp_from_skyline", _answers(_pm(300)).replace("SELECT qid, t, x, dist FRO
     lambda s, d: detour.from_skyline(_skyline(s, d), bounds.resolve_limits(_asked(s, d, 6), _bounds(s, d, 6))))
 
 
-@query("bdp_ablation", _answers(_pm(100), 3).replace("SELECT qid, t, x, dist FROM ans", "SELECT rules, qid, t, x FROM ans, (VALUES ('time,dom'), ('bound,dom,time'), ('bound,close,dom,time')) v(rules)"))
+@query("bdp_ablation", _answers(_pm(100), 3).replace("SELECT qid, t, x, dist FROM ans", "SELECT rules, qid, t, x FROM ans, (VALUES ('dom,time'), ('bound,dom,time'), ('bound,close,dom,time')) v(rules)"))
 def _ablation(s: SparkSession, d: str) -> DataFrame:
     out = None
     for rules in ({"time", "dom"}, {"time", "dom", "bound"}, {"time", "dom", "bound", "close"}):

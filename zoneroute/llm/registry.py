@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from zoneroute.llm import bpe_prefix, chosen_path, decontam, iblt, lm_backoff, pii_info, quality_mil, suffix_dedup, token_counts, toxicity_nb
+from zoneroute.llm import bpe_prefix, chosen_path, decontam, iblt, lm_backoff, oracles, pii_info, quality_mil, suffix_dedup, token_counts, toxicity_nb
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_suffix_dedup": suffix_dedup.op6_suffix_dedup,
@@ -21,4 +21,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_counts": token_counts.op5_token_counts,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op6_suffix_dedup": oracles.SUFFIX_DEDUP,
+    "op10_chosen_path": oracles.CHOSEN_PATH,
+}

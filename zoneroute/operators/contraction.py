@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from zoneroute.operators.paths import follow_paths
-from zoneroute.operators.shortest import fixpoint, multi_source, p2p
+from zoneroute.operators.shortest import multi_source, p2p
 from zoneroute.operators.zones import components
 from zoneroute.storage import cut
 

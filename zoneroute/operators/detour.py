@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from zoneroute.operators.bounds import joint_bounds, landmark_bounds, resolve_limits
 from zoneroute.operators.skyline import skyline
-from zoneroute.storage import Side, cut, rounds_partitions
+from zoneroute.storage import Side, cut, drop, rounds_partitions
 
 ALL_RULES = frozenset({"time", "dom", "bound", "close"})
 
@@ -91,7 +91,8 @@ def bound_tightening_search(
         if "close" in rules:
             closing = F.min(F.when(_fits(True), F.struct("x", "t"))).over(Window.partitionBy("qid", "node"))
             both = both.withColumn("_close", closing).filter(F.col("_close").isNull() | (F.struct("x", "t") <= F.col("_close"))).drop("_close")
-        state = cut(both.withColumn("fresh", F.col("fresh") & fresh))
+        before, state = state, cut(both.withColumn("fresh", F.col("fresh") & fresh))
+        drop(before)
         counted = state.agg(F.count("*"), F.count_if("fresh")).first()
         live = counted[1]
         generated += live
@@ -150,7 +151,8 @@ def pareto_routes(arcs: DataFrame, queries: DataFrame, completions: DataFrame |
             found = found.filter(~F.coalesce(beaten, F.lit(False))).drop("front")
         fresh = found.select("qid", F.col("to").alias("node"), "t", "x", "pred_node", "pred_t", (F.col("to") != F.col("goal")).alias("fresh"))
         both = state.withColumn("fresh", F.lit(False)).unionByName(fresh)
-        state = cut(_keep_pareto(both, parts) if rule2 else both.distinct())
+        before, state = state, cut(_keep_pareto(both, parts) if rule2 else both.distinct())
+        drop(before)
         live = state.filter("fresh").count()
         generated += live
         rounds += 1

@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from zoneroute.storage import Side, cut, rounds_partitions
+from zoneroute.storage import Side, cut, drop, rounds_partitions
 from zoneroute.types import pack
 
 STATE = ["src", "node", "cost", "pred"]
@@ -21,10 +21,12 @@ def fixpoint(start: DataFrame, step: Callable[[DataFrame, int], DataFrame], max_
     """Applies ``step`` until no row is fresh; returns the state and the number of rounds. Lineage is cut after every ``every`` rounds."""
     state, rounds = cut(start), 0
     while rounds < max_rounds and not state.filter("fresh").isEmpty():
+        before = state
         for _ in range(every):
             state = step(state, rounds)
             rounds += 1
         state = cut(state)
+        drop(before)
     return state, rounds
 
 

@@ -82,4 +82,5 @@ def test_kernel_follows_the_published_trace(arcs):
     t, x, dist, labels, path = kernels.bounded_detour(net, net.place(golden_id("s")), net.place(golden_id("t")), 300)
     assert (t, x, dist) == (13, 7, 10)
     assert [int(net.ids[n]) for n in path] == [golden_id(c) for c in "sabfiht"]
-    assert labels == 8  # s a d b f i h t
+    # s a b f i h t; d comes after a, whose completion has lowered the bound to 8, and 4 + 5 exceeds it
+    assert labels == 7

@@ -105,11 +105,9 @@ def test_choice():
     assert choose(100, 10, None, repeated=True).method == "contracted hub labels"
 
 
-def test_relaxation_plan(spark, small):
+def test_relaxation_plan(spark):
     """One exchange and hash aggregation for a relaxation; arcs within the bound are broadcast."""
-    from zoneroute.sources import standins
-
-    arcs = standins.road_small(spark, small, True).cache()
+    arcs = spark.createDataFrame([(1, 2, 5)], "u long, v long, w long")
     state = spark.createDataFrame([(1, 1, 0, None, True)], "src long, node long, cost long, pred long, fresh boolean")
     found = state.filter("fresh").join(F.broadcast(arcs), F.col("node") == F.col("u")).select("src", F.col("v").alias("node"), (F.col("cost") + F.col("w")).alias("cost"), F.col("u").alias("pred"))
     plan = shortest._merge(state, found, 4)._jdf.queryExecution().executedPlan().toString()

@@ -50,9 +50,9 @@ class Network:
         return at if at < len(self.ids) and self.ids[at] == node else None
 
 
-def sweep(adjacency: list[list[tuple[int, int, int]]], source: int, outside_first: bool, goal: int = -1, stretch: int = 0, cap: int = _INF) -> dict[int, int]:
+def sweep(adjacency: list[list[tuple[int, int, int]]], source: int, outside_first: bool, goal: int = -1, stretch: int = 0, cap: int = _INF, inside: dict[int, int] | None = None) -> dict[int, int]:
     """Best packed labels (first << 31 | second) by settled node. Stops once the first cost exceeds ``cap``, or, when ``goal`` is settled,
-    its first cost stretched by ``stretch`` per mille."""
+    its first cost stretched by ``stretch`` per mille. ``inside``: only these nodes are entered."""
     best = {source: 0}
     done: dict[int, int] = {}
     heap = [(0, source)]
@@ -66,7 +66,7 @@ def sweep(adjacency: list[list[tuple[int, int, int]]], source: int, outside_firs
         if n == goal:
             cap = min(cap, (cost >> 31) * (1000 + stretch) // 1000)
         for m, w, x in adjacency[n]:
-            if m not in done:
+            if m not in done and (inside is None or m in inside):
                 c = cost + ((x << 31) + w if outside_first else (w << 31) + x)
                 if c < best.get(m, _INF):
                     best[m] = c
@@ -87,7 +87,7 @@ def bounded_detour(net: Network, s: int, t: int, eps_pm: int, settle: bool = Fal
         return None
     dist, bound = tf[s] >> 31, tf[s] & MASK
     limit = dist * (1000 + eps_pm) // 1000
-    of = sweep(net.into, t, True, cap=bound)
+    of = sweep(net.into, t, True, cap=bound, inside=tf)
     parents: dict[tuple[int, int, int], tuple[int, int, int] | None] = {(s, 0, 0): None}
     fronts: dict[int, list[tuple[int, int]]] = {s: [(0, 0)]}
     first = of[s] if s in of else tf[s]

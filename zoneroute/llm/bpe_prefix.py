@@ -215,6 +215,13 @@ class Codec:
         """Ids as little-endian unsigned 32-bit integers."""
         return b"".join(map(self.pieces.__getitem__, self.pattern.findall(text)))
 
+    def release(self) -> None:
+        """Forgets what was cached: a worker that goes on to other tasks keeps the vocabulary only."""
+        self.pieces.clear()
+        self.pieces.older = {}
+        self.vocabulary._pairs.clear()
+        pa.default_memory_pool().release_unused()
+
     def decode_packed(self, packed: bytes) -> bytes:
         return b"".join(map(self.vocabulary.tokens.__getitem__, memoryview(packed).cast("I").tolist()))
 
@@ -224,26 +231,41 @@ def codec(path: str, pattern: str) -> Codec:
     return Codec(path, pattern)
 
 
-def _with_column(df: DataFrame, source: str, target: str, kind: pa.DataType, function) -> DataFrame:
-    """``df`` and one more binary column made from another, in runs of rows of bounded size."""
-    schema = StructType([*df.schema.fields, StructField(target, BinaryType())])
+def _with_columns(df: DataFrame, source: str, targets: list[str], functions: list, after=None) -> DataFrame:
+    """``df`` and binary columns, each made from the one before by its function, in runs of rows of bounded size.
+
+    All are made in one pass, so that a task needs one worker with one vocabulary.
+    """
+    schema = StructType([*df.schema.fields, *(StructField(t, BinaryType()) for t in targets)])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, source):
-            values = [function(value) for value in batch.column(source).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(values, kind)], [*batch.schema.names, target])
+            values = batch.column(source).to_pylist()
+            columns = []
+            for function in functions:
+                values = [function(value) for value in values]
+                columns.append(pa.array(values, pa.binary()))
+            yield pa.RecordBatch.from_arrays([*batch.columns, *columns], [*batch.schema.names, *targets])
+        if after:
+            after()
 
     return df.mapInArrow(run, schema)
 
 
 def encode(df: DataFrame, path: str, pattern: str, text: str = "text", ids: str = "ids") -> DataFrame:
     """Adds the packed ids of each text."""
-    return _with_column(df, text, ids, pa.binary(), lambda value: codec(path, pattern).encode_packed(value or ""))
+    return _with_columns(df, text, [ids], [lambda value: codec(path, pattern).encode_packed(value or "")], lambda: codec(path, pattern).release())
 
 
 def decode(df: DataFrame, path: str, pattern: str, ids: str = "ids", decoded: str = "decoded") -> DataFrame:
     """Adds the bytes that each row of packed ids stands for."""
-    return _with_column(df, ids, decoded, pa.binary(), lambda value: codec(path, pattern).decode_packed(value or b""))
+    return _with_columns(df, ids, [decoded], [lambda value: codec(path, pattern).decode_packed(value or b"")])
+
+
+def round_trip(df: DataFrame, path: str, pattern: str, text: str = "text", ids: str = "ids", decoded: str = "decoded") -> DataFrame:
+    """Adds the packed ids of each text and the bytes decoded from them."""
+    steps = [lambda value: codec(path, pattern).encode_packed(value or ""), lambda value: codec(path, pattern).decode_packed(value)]
+    return _with_columns(df, text, [ids, decoded], steps, lambda: codec(path, pattern).release())
 
 
 def public_vocabulary() -> tuple[str, str]:
@@ -256,8 +278,7 @@ def encode_documents(docs: DataFrame) -> DataFrame:
     """doc_id, n_tokens and digests of the ids and of the bytes decoded from them."""
     path, pattern = public_vocabulary()
     small_batches(docs.sparkSession)
-    coded = encode(docs.select("doc_id", "text"), path, pattern).select("doc_id", "ids")
-    return decode(coded, path, pattern).select(
+    return round_trip(docs.select("doc_id", "text"), path, pattern).select(
         "doc_id",
         F.expr("octet_length(ids) div 4").cast("long").alias("n_tokens"),
         F.sha2("ids", 256).alias("ids_sha256"),

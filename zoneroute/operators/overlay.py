@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from zoneroute.operators.hierarchy import Hierarchy, hub_labels, hub_query
 from zoneroute.operators.shortest import fixpoint, p2p
 from zoneroute.storage import Side, cut, rounds_partitions
 
@@ -63,19 +64,51 @@ def overlay_paths(overlay: DataFrame, arcs: DataFrame, zones: DataFrame, queries
     free = ends.filter("own is null").join(reach, F.col("node") == F.col("src")).select("qid", "far", "zv", "w")
     inside = ends.filter("own is not null").select("qid", "far", F.col("own").alias("zv"), F.lit(0).cast("long").alias("w"))
     attach = free.unionByName(inside)
-    # nodes of the extended overlay: zones keep their names, s is -1 - 2 qid, t is -2 - 2 qid
-    name = -1 - 2 * F.col("qid") - F.col("far")
-    extra = attach.select("qid", F.when(F.col("far") == 0, name).otherwise(F.col("zv")).alias("u"), F.when(F.col("far") == 0, F.col("zv")).otherwise(name).alias("v"), "w")
     if direct == "separate":
         straight = p2p(arcs, queries, "w").select("qid", F.col("cost").alias("w"))
     else:
         straight = queries.join(state.select(F.col("src").alias("s"), F.col("node").alias("t"), F.col("cost").alias("w")), ["s", "t"]).select("qid", "w")
+    return _extended_search(overlay, attach, straight, queries)
+
+
+def _extended_search(overlay: DataFrame, attach: DataFrame, straight: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, x) on the overlay with the ends' edges (qid, far, zv, w) and the direct ways (qid, w).
+
+    Zones keep their names, s is -1 - 2 qid, t is -2 - 2 qid.
+    """
+    name = -1 - 2 * F.col("qid") - F.col("far")
+    extra = attach.select("qid", F.when(F.col("far") == 0, name).otherwise(F.col("zv")).alias("u"), F.when(F.col("far") == 0, F.col("zv")).otherwise(name).alias("v"), "w")
     straight = straight.select((-1 - 2 * F.col("qid")).alias("u"), (-2 - 2 * F.col("qid")).alias("v"), "w")
     graph = cut(overlay.select(F.col("zu").alias("u"), F.col("zv").alias("v"), "w").unionByName(extra.select("u", "v", "w")).unionByName(straight).groupBy("u", "v").agg(F.min("w").alias("w")))
     renamed = queries.select("qid", (-1 - 2 * F.col("qid")).alias("s"), (-2 - 2 * F.col("qid")).alias("t"))
     return p2p(graph, renamed, "w").select("qid", F.col("cost").alias("x"))
 
 
+def zone_labels(ch: Hierarchy, zones: DataFrame) -> DataFrame:
+    """(zone_id, hub, dist): hub labels of each zone, the least over its rim nodes (undirected networks)."""
+    rims = zones.filter("role = 'rim'")
+    return hub_labels(ch, rims.select("node")).join(rims.select("node", "zone_id"), "node").groupBy("zone_id", "hub").agg(F.min("dist").alias("dist"))
+
+
+def overlay_by_hierarchy(labels: DataFrame) -> DataFrame:
+    """(zu, zv, w) between all pairs of zones that share a hub; one join of ``zone_labels``. Edges over third zones never harm the answers."""
+    a, b = labels.alias("a"), labels.alias("b")
+    met = a.join(b, (F.col("a.hub") == F.col("b.hub")) & (F.col("a.zone_id") != F.col("b.zone_id")))
+    return met.groupBy(F.col("a.zone_id").alias("zu"), F.col("b.zone_id").alias("zv")).agg(F.min(F.col("a.dist") + F.col("b.dist")).alias("w"))
+
+
+def overlay_paths_by_hierarchy(ch: Hierarchy, labels: DataFrame, zones: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, x): as ``overlay_paths``, with both searches and the direct way replaced by joins of hub labels."""
+    ends = queries.select("qid", F.explode(F.array(F.struct(F.col("s").alias("node"), F.lit(0).alias("far")), F.struct(F.col("t").alias("node"), F.lit(1).alias("far")))).alias("e")).select("qid", "e.node", "e.far")
+    own = cut(hub_labels(ch, ends.select("node")))
+    inside = ends.join(zones.select("node", F.col("zone_id").alias("zv")), "node").select("qid", "far", "zv", F.lit(0).cast("long").alias("w"))
+    free = ends.join(zones.select("node"), "node", "left_anti").join(own, "node")
+    far = labels.select(F.col("zone_id").alias("zv"), "hub", F.col("dist").alias("d2"))
+    reach = free.join(far, "hub").groupBy("qid", "far", "zv").agg(F.min(F.col("dist") + F.col("d2")).alias("w"))
+    straight = hub_query(own, queries).select("qid", F.col("cost").alias("w"))
+    return _extended_search(overlay_by_hierarchy(labels), reach.unionByName(inside), straight, queries)
+
+
 def refresh_overlay(overlay: DataFrame, arcs: DataFrame, zones: DataFrame, changed: DataFrame) -> DataFrame:
     """The overlay after zones changed (column zone_id): they and all zones whose searches could meet them are searched anew.
 

@@ -203,6 +203,20 @@ def _contracted_ch(s: SparkSession, d: str) -> DataFrame:
     return hierarchy.hub_query(labels, lifted).select("qid", F.col("cost").alias("x"))
 
 
+@query("lop_overlay_ch", _LOP)
+def _overlay_ch(s: SparkSession, d: str) -> DataFrame:
+    ch = hierarchy.build_hierarchy(_road(s, d).select("u", "v", "w"))
+    labels = cut(overlay.zone_labels(ch, _zones(s, d)))
+    return overlay.overlay_paths_by_hierarchy(ch, labels, _zones(s, d), _asked(s, d, 12))
+
+
+@query("sssp_hub_labels", _P2P)
+def _hub_labels(s: SparkSession, d: str) -> DataFrame:
+    asked = _asked(s, d, 12)
+    ch = hierarchy.build_hierarchy(_road(s, d).select("u", "v", "w"))
+    return hierarchy.hub_query(cut(hierarchy.hub_labels(ch, asked.select(F.explode(F.array("s", "t")).alias("node")))), asked)
+
+
 _CHANGED = "SELECT u, v, w, p AS is_pref, CASE WHEN p THEN CAST(0 AS BIGINT) ELSE w END AS x FROM (SELECT u, v, w, CASE WHEN (u + v) % 97 = 0 THEN true WHEN (u + v) % 89 = 0 THEN false ELSE is_pref END AS p FROM marked0)"
 query("lop_maintained_arcs", sql.full(sql.road(), sql.marked().replace("marked AS", "marked0 AS"), f"marked AS ({_CHANGED})", sql.zones(), _CARCS, select="SELECT cu, cv, w FROM carcs"))(
     lambda s, d: contraction.apply_zone_changes(_carcs(s, d), _road(s, d), _zones(s, d), _road(s, d).filter("(u + v) % 97 = 0 or (u + v) % 89 = 0").select("u", "v", F.expr("(u + v) % 97 = 0").alias("is_pref")))[2].select("cu", "cv", "w"))

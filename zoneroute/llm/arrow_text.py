@@ -86,6 +86,11 @@ def prefix_hash(data: np.ndarray) -> np.ndarray:
     return out
 
 
+def inverse_powers(n: int) -> np.ndarray:
+    """Factors that move the hash of a range that begins at a place to the origin."""
+    return _power_tables(n)[1]
+
+
 def range_hash(prefix: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
     """64-bit hash of each byte range; equal bytes have equal hashes wherever they stand."""
     _, down = _power_tables(len(prefix))

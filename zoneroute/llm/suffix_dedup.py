@@ -32,12 +32,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from zoneroute.llm.arrow_text import buffers, mix, prefix_hash, range_hash, seeded, slices
+from zoneroute.llm.arrow_text import buffers, inverse_powers, mix, prefix_hash, range_hash, seeded, slices
 from zoneroute.llm.session_io import documents, small_batches, stored
 
 LENGTH = 100
 GRAM = 32
-SHARD_BYTES = 4 << 20
+SHARD_BYTES = 1 << 20
+HOT_BYTES = 8 << 20
 QUEUE_BYTES = 48 << 20
 BLOCK = 1 << 16
 
@@ -56,7 +57,7 @@ class ArrivalQueues:
         self.held: dict[int, list] = {}
 
     def push(self, char: int, starts: np.ndarray, prefixes: np.ndarray) -> None:
-        block = np.stack([starts.astype(np.int64), prefixes.astype(np.int64)])
+        block = _packed(starts, prefixes)
         self.used += block.nbytes
         self.held.setdefault(char, []).append(block)
         if self.used > self.bound:
@@ -92,10 +93,15 @@ class ArrivalQueues:
                     queue.insert(0, (path, begin + BLOCK))
             out.append(block)
             size += block.shape[1]
-        joined = out[0] if len(out) == 1 else np.concatenate(out, axis=1)
+        joined = (out[0] if len(out) == 1 else np.concatenate(out, axis=1)).astype(np.int64)
         return joined[0], joined[1]
 
 
+def _packed(starts: np.ndarray, prefixes: np.ndarray) -> np.ndarray:
+    kind = np.int64 if len(starts) and starts.max() >= 1 << 31 else np.int32
+    return np.stack([starts.astype(kind), prefixes.astype(kind)])
+
+
 class _RunningMinimum:
     """Least common prefix since the last suffix that was sent to each character, over blocks of sorted suffixes."""
 
@@ -163,20 +169,46 @@ def _types(text: np.ndarray) -> np.ndarray:
     return s
 
 
-def _common(text: np.ndarray, a: np.ndarray, b: np.ndarray, most: int) -> np.ndarray:
+def _words_of(text: np.ndarray) -> tuple[np.ndarray, int]:
+    """At each place as many characters as fit into 63 bits, the first one highest; past the end there are zeros."""
+    bits = max(1, int(text.max()).bit_length())
+    count = 63 // bits
+    n = len(text)
+    out = np.zeros(n, np.uint64)
+    for k in range(count):
+        out <<= np.uint64(bits)
+        if k < n:
+            out[: n - k] |= text[k:].astype(np.uint64)
+    return out, count
+
+
+def _common(text: np.ndarray, a: np.ndarray, b: np.ndarray, most: int, words: tuple[np.ndarray, int] | None = None) -> np.ndarray:
     """Common prefix of suffixes a[i] and b[i], up to ``most``."""
+    n = len(text)
+    if words is None:
+        out = np.zeros(len(a), np.int64)
+        for i, (x, y) in enumerate(zip(a.tolist(), b.tolist())):
+            size = min(most, n - x, n - y)
+            differs = np.flatnonzero(text[x : x + size] != text[y : y + size])
+            out[i] = differs[0] if len(differs) else size
+        return out
+    packed, count = words
+    bits = max(1, int(text.max()).bit_length())
     out = np.zeros(len(a), np.int64)
     alive = np.arange(len(a))
-    n = len(text)
-    for k in range(most):
+    for k in range(0, most, count):
         x, y = a[alive] + k, b[alive] + k
-        ok = (x < n) & (y < n)
-        alive, x, y = alive[ok], x[ok], y[ok]
-        alive = alive[text[x] == text[y]]
+        inside = (x < n) & (y < n)
+        alive, x, y = alive[inside], x[inside], y[inside]
+        change = packed[x] ^ packed[y]
+        same = np.full(len(alive), k, np.int64)
+        for c in range(count):
+            same += (change >> np.uint64(bits * (count - 1 - c))) == 0
+        out[alive] = same
+        alive = alive[change == 0]
         if not len(alive):
             break
-        out[alive] = k + 1
-    return out
+    return np.minimum(np.minimum(out, most), n - np.maximum(a, b))
 
 
 def _induce(text: np.ndarray, stype: np.ndarray, seeds: np.ndarray, seed_prefix: np.ndarray, chars: int, folder: str, bound: int, most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -197,7 +229,7 @@ def _induce(text: np.ndarray, stype: np.ndarray, seeds: np.ndarray, seed_prefix:
 
     def keep(char: int, starts: np.ndarray, prefixes: np.ndarray) -> None:
         nonlocal held, files
-        block = np.stack([starts, prefixes])
+        block = _packed(starts, prefixes)
         if held + block.nbytes > bound:
             path = f"{down_folder}/l-{files}.npy"
             files += 1
@@ -247,7 +279,7 @@ def _induce(text: np.ndarray, stype: np.ndarray, seeds: np.ndarray, seed_prefix:
 
     def emit(starts: np.ndarray, prefixes: np.ndarray) -> None:
         nonlocal written
-        block = np.stack([starts, prefixes])
+        block = _packed(starts, prefixes)
         if written + block.nbytes > bound:
             path = f"{out_folder}/s-{len(result)}.npy"
             np.save(path, block)
@@ -276,8 +308,8 @@ def _induce(text: np.ndarray, stype: np.ndarray, seeds: np.ndarray, seed_prefix:
         # L suffixes were made in rising order: turn blocks and prefixes round
         pieces = [np.load(b) if isinstance(b, str) else b for b in outs[c]]
         if pieces:
-            starts = np.concatenate([p[0] for p in pieces])[::-1]
-            rising = np.concatenate([p[1] for p in pieces])
+            starts = np.concatenate([p[0] for p in pieces])[::-1].astype(np.int64)
+            rising = np.concatenate([p[1] for p in pieces]).astype(np.int64)
             prefixes = np.append(0, rising[1:][::-1])
             share = int(_common(text, starts[:1], np.array([last_start]), most)[0]) if last_start >= 0 else 0
             prefixes[0] = share
@@ -288,7 +320,7 @@ def _induce(text: np.ndarray, stype: np.ndarray, seeds: np.ndarray, seed_prefix:
     carry = 0
     for block in reversed(result):
         starts, prefixes = np.load(block) if isinstance(block, str) else block
-        starts, prefixes = starts[::-1], prefixes[::-1]
+        starts, prefixes = starts[::-1].astype(np.int64), prefixes[::-1].astype(np.int64)
         # in rising order a suffix's prefix is what its larger neighbour had noted
         yield starts, np.append(carry, prefixes[:-1])
         carry = int(prefixes[-1])
@@ -297,7 +329,7 @@ def _induce(text: np.ndarray, stype: np.ndarray, seeds: np.ndarray, seed_prefix:
 def _tie(text: np.ndarray, blocks: list, seed: int, most: int) -> int:
     block = blocks[-1]
     starts = (np.load(block) if isinstance(block, str) else block)[0]
-    return int(_common(text, starts[-1:], np.array([seed]), most)[0])
+    return int(_common(text, starts[-1:].astype(np.int64), np.array([seed]), most)[0])
 
 
 def induced_suffixes(text: np.ndarray, chars: int, folder: str, bound: int = QUEUE_BYTES, most: int = LENGTH, apart: int = -1) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -323,9 +355,11 @@ def induced_suffixes(text: np.ndarray, chars: int, folder: str, bound: int = QUE
             order = _order_names(names, count, folder, bound)
         seeds = left_most[order]
     prefix = np.zeros(len(seeds), np.int64)
-    for i in range(1, len(seeds), 1 << 18):
+    words = _words_of(text) if most and len(seeds) > 1 else None
+    for i in range(1, len(seeds) if most else 0, 1 << 18):
         j = min(len(seeds), i + (1 << 18))
-        prefix[i:j] = _common(text, seeds[i - 1 : j - 1], seeds[i:j], most)
+        prefix[i:j] = _common(text, seeds[i - 1 : j - 1], seeds[i:j], most, words)
+    del words
     yield from _induce(text, stype, seeds, prefix, chars, folder, bound, most)
 
 
@@ -335,19 +369,31 @@ def _order_names(names: np.ndarray, count: int, folder: str, bound: int) -> np.n
         ended = np.append(names + 1, 0)
         found = np.concatenate([s for s, _ in induced_suffixes(ended, count + 1, folder, bound, 0)])
         return found[found < len(names)]
-    rank, width = names.copy(), 1
-    n = len(names)
-    while True:
-        second = np.full(n, -1, np.int64)
-        second[: n - width] = rank[width:]
-        order = np.lexsort((second, rank))
-        fresh = np.append(False, (rank[order][1:] != rank[order][:-1]) | (second[order][1:] != second[order][:-1]))
-        new = np.empty(n, np.int64)
-        new[order] = np.cumsum(fresh)
-        rank = new
-        if fresh.sum() == n - 1 or width >= n:
-            return order
+    # ranks are places of groups in the order, so a group splits in place; only groups of several are sorted on
+    n, width = len(names), 1
+    order = np.argsort(names, kind="stable")
+    sizes = np.bincount(names, minlength=count)
+    rank = (np.cumsum(sizes) - sizes)[names]
+    open_ = np.flatnonzero(sizes[names] > 1)
+    while len(open_) and width < 2 * n:
+        second = np.zeros(len(open_), np.int64)
+        inside = open_ + width < n
+        second[inside] = rank[open_[inside] + width] + 1
+        key = rank[open_] * (n + 1) + second
+        by = np.argsort(key)
+        r, key, members = rank[open_][by], key[by], open_[by]
+        group = np.append(True, r[1:] != r[:-1])
+        fresh = np.append(True, key[1:] != key[:-1])
+        at = np.arange(len(by))
+        place = at - np.maximum.accumulate(np.where(group, at, 0))
+        heads = np.flatnonzero(fresh)
+        which = np.cumsum(fresh) - 1
+        rank[members] = r + place[heads][which]
+        size = np.diff(np.append(heads, len(by)))
+        open_ = members[size[which] > 1]
         width *= 2
+    order[rank] = np.arange(n)
+    return order
 
 
 def _name(text: np.ndarray, stype: np.ndarray, begin: np.ndarray, end: np.ndarray, apart: int) -> tuple[np.ndarray, int]:
@@ -400,16 +446,8 @@ def stretches(column: pa.Array) -> dict[str, np.ndarray]:
     if n < LENGTH:
         return {k: np.zeros(0, np.int64) for k in ("row", "begin", "end", "gram", "equal")}
     prefix = prefix_hash(data)
-    places = np.arange(n - GRAM + 1)
-    value = range_hash(prefix, places, places + GRAM)
-    best, at = value, places
-    width, wanted = 1, LENGTH - GRAM + 1
-    while width < wanted:
-        shift = min(width, wanted - width)
-        left, right = best[:-shift], best[shift:]
-        take = left <= right
-        best, at = np.where(take, left, right), np.where(take, at[:-shift], at[shift:])
-        width += shift
+    value = mix((prefix[GRAM:] - prefix[:-GRAM]) * inverse_powers(n)[: n - GRAM + 1])
+    at = _least_in_windows(value, LENGTH - GRAM + 1)
     starts = np.concatenate([np.arange(a, b - LENGTH + 1) for a, b in zip(offsets[:-1], offsets[1:]) if b - a >= LENGTH] or [np.zeros(0, np.int64)])
     if not len(starts):
         return {k: np.zeros(0, np.int64) for k in ("row", "begin", "end", "gram", "equal")}
@@ -422,11 +460,35 @@ def stretches(column: pa.Array) -> dict[str, np.ndarray]:
     return {"row": row, "begin": begin - offsets[row], "end": end - offsets[row], "gram": value[owner[first]].view(np.int64), "equal": equal.view(np.int64)}
 
 
-BITMAP_BITS = 28
+_PLACE_BITS = 21
+
+
+def _least_in_windows(value: np.ndarray, wanted: int) -> np.ndarray:
+    """For each window the place of its least value, the first one of equals; values count by their leading 43 bits."""
+    n = len(value)
+    short = n < 1 << _PLACE_BITS
+    low = np.uint64((1 << _PLACE_BITS) - 1)
+    best = value & ~low
+    if short:  # value and place in one number
+        best = best | np.arange(n, dtype=np.uint64)
+    at = None if short else np.arange(n)
+    width = 1
+    while width < wanted:
+        shift = min(width, wanted - width)
+        if short:
+            best = np.minimum(best[:-shift], best[shift:])
+        else:
+            take = best[:-shift] <= best[shift:]
+            best, at = np.where(take, best[:-shift], best[shift:]), np.where(take, at[:-shift], at[shift:])
+        width += shift
+    return (best & low).astype(np.int64) if short else at
+
+
+BITMAP_BITS = 27
 
 
 def _bitmap(keys: DataFrame, column: str) -> np.ndarray:
-    """A bit for the leading bits of each key: 32 MB on the driver and in each task at most, whatever the number of keys."""
+    """A bit for the leading bits of each key: 16 MB on the driver and in each task, whatever the number of keys."""
     place = F.shiftrightunsigned(column, 64 - BITMAP_BITS)
     words = keys.select(place.alias("_p")).select(F.shiftright("_p", 6).cast("int").alias("word"), F.expr("shiftleft(1L, cast(_p & 63 as int))").alias("bit"))
     rows = words.groupBy("word").agg(F.bit_or("bit").alias("bits")).toArrow()
@@ -446,7 +508,7 @@ def repeated_intervals(docs: DataFrame, text: str = "text") -> DataFrame:
     spark = docs.sparkSession
 
     def grams(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, text, 1 << 20):
+        for batch in slices(batches, text, 1 << 19):
             unique, count = np.unique(stretches(batch.column(text))["gram"], return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(unique), pa.array(np.minimum(count, 2).astype(np.int64))], names=["gram", "n"])
 
@@ -454,47 +516,116 @@ def repeated_intervals(docs: DataFrame, text: str = "text") -> DataFrame:
     marked = spark.sparkContext.broadcast(_bitmap(again, "gram"))
 
     def found(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, text, 1 << 20):
+        for batch in slices(batches, text, 1 << 19):
             s = stretches(batch.column(text))
             keep = _marked(marked.value, s["gram"])
             s = {k: v[keep] for k, v in s.items()}
-            row = pa.array(s["row"])
-            yield pa.RecordBatch.from_arrays([pa.array(s["gram"]), pa.array(s["equal"]), batch.column("d").take(row), batch.column("text_hash").take(row), pa.array(s["begin"].astype(np.int64)), pa.array(s["end"].astype(np.int64))], names=["gram", "equal", "d", "text_hash", "begin", "end"])
-
-    places = docs.select("d", "text_hash", text).mapInArrow(found, "gram long, equal long, d long, text_hash long, begin long, end long")
-    places = stored(places, "places")
-    first = stored(places.groupBy("gram", "equal").agg(F.min(F.struct("d", "text_hash", "begin", "end")).alias("first")), "first")
-    later = places.join(first, ["gram", "equal"]).filter((F.col("d") != F.col("first.d")) | (F.col("text_hash") != F.col("first.text_hash")) | (F.col("begin") != F.col("first.begin"))).select("d", "text_hash", "begin", "end")
-    several = first.groupBy("gram").agg(F.count("*").alias("c"), F.sum(F.col("first.end") - F.col("first.begin")).alias("bytes")).filter("c > 1")
-    wanted = stored(first.join(several, "gram").select("gram", "equal", "first.*", "bytes"), "several")
-    wanted_bits = spark.sparkContext.broadcast(_bitmap(wanted, "equal"))
+            d, name = (batch.column(c).to_numpy()[s["row"]] for c in ("d", "text_hash"))
+            # of equal stretches here only the earliest can be the first of all: the others spread over all tasks
+            order = np.lexsort((s["begin"], name, d, s["equal"], s["gram"]))
+            later = np.zeros(len(order), bool)
+            later[order[1:]] = (s["gram"][order[1:]] == s["gram"][order[:-1]]) & (s["equal"][order[1:]] == s["equal"][order[:-1]])
+            spread = mix(d.view(np.uint64) * seeded(9) + s["begin"].astype(np.uint64)).view(np.int64)
+            span = (s["begin"].astype(np.int64) << 9) | ((s["end"] - s["begin"]).astype(np.int64) << 1) | later
+            columns = [np.where(later, spread, s["gram"]), np.where(later, 0, s["equal"]), d, name, span]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["gram", "equal", "d", "text_hash", "span"])
+
+    places = docs.select("d", "text_hash", text).mapInArrow(found, "gram long, equal long, d long, text_hash long, span long")
+    dealt = places.repartition("gram").sortWithinPartitions("gram", "equal", "d", "text_hash", "span")
+    told = stored(dealt.mapInArrow(_first_and_later, "gram long, equal long, d long, text_hash long, begin long, end long"), "places")
+    marked.unpersist()
+    later = told.filter("gram is null").select("d", "text_hash", "begin", "end")
+    wanted = told.filter("gram is not null")
+    wanted_bits = spark.sparkContext.broadcast(_bitmap(wanted.select("equal", "d", "begin").mapInArrow(_keyed, "k long"), "k"))
+    weight = wanted.groupBy("gram").agg(F.sum(F.col("end") - F.col("begin")).alias("bytes"))
+    hot = stored(weight.filter(F.col("bytes") > HOT_BYTES).select("gram"), "hot")
+    shards = max(1, -(-(weight.agg(F.sum("bytes")).first()[0] or 0) // SHARD_BYTES))
 
     def cut_out(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, text, 1 << 20):
+        """The wanted stretches; the few others that share a bit with one are true stretches too, and do no harm."""
+        for batch in slices(batches, text, 1 << 19):
             s = stretches(batch.column(text))
-            keep = np.flatnonzero(_marked(wanted_bits.value, s["equal"]))
+            d = batch.column("d").to_numpy()[s["row"]]
+            keep = np.flatnonzero(_marked(wanted_bits.value, _place_keys(s["equal"], d, s["begin"])))
             if not len(keep):
                 continue
-            _, unique = np.unique(s["equal"][keep], return_index=True)
-            keep = keep[unique]
             data, offsets = buffers(batch.column(text))
             at = offsets[s["row"][keep]]
             cuts = [data[a:b].tobytes() for a, b in zip(at + s["begin"][keep], at + s["end"][keep])]
-            yield pa.RecordBatch.from_arrays([pa.array(s["gram"][keep]), pa.array(s["equal"][keep]), pa.array(cuts, pa.binary())], names=["gram", "equal", "stretch"])
+            row = pa.array(s["row"][keep])
+            yield pa.RecordBatch.from_arrays([pa.array(s["gram"][keep]), pa.array(d[keep]), batch.column("text_hash").take(row), pa.array(s["begin"][keep].astype(np.int64)), pa.array(cuts, pa.binary())], names=["gram", "d", "text_hash", "begin", "stretch"])
 
-    cuts = docs.select(text).mapInArrow(cut_out, "gram long, equal long, stretch binary").groupBy("gram", "equal").agg(F.first("stretch").alias("stretch"))
-    filled = stored(wanted.join(cuts, ["gram", "equal"]), "stretches")
-    shards = max(1, -(-(filled.agg(F.sum(F.length("stretch"))).first()[0] or 0) // SHARD_BYTES))
+    cuts = docs.select("d", "text_hash", text).mapInArrow(cut_out, "gram long, d long, text_hash long, begin long, stretch binary")
     # a gram with too many stretches for a shard: each of its strings is a stretch of its own, dealt by its content
-    usual = filled.filter(F.col("bytes") <= SHARD_BYTES).select("d", "text_hash", "begin", "stretch", F.pmod("gram", F.lit(shards)).alias("shard"))
-    hot = filled.filter(F.col("bytes") > SHARD_BYTES).select("d", "text_hash", F.posexplode(F.expr(f"transform(sequence(1, length(stretch) - {LENGTH} + 1), i -> substring(stretch, i, {LENGTH}))")).alias("o", "stretch"), "begin")
-    hot = hot.select(F.struct("d", "text_hash", (F.col("begin") + F.col("o")).alias("begin")).alias("at"), "stretch")
-    single = hot.groupBy("stretch").agg(F.min("at").alias("at")).select("at.*", "stretch", F.pmod(F.xxhash64("stretch"), F.lit(shards)).alias("shard"))
-    # of equal strings of a hot gram the earliest stands for all here as well
-    seconds = hot.join(single.select("stretch", F.struct("d", "text_hash", "begin").alias("first")), "stretch").filter(F.col("at") != F.col("first")).select("at.d", "at.text_hash", "at.begin", (F.col("at.begin") + LENGTH).alias("end"))
-    sharded = usual.unionByName(single).repartition(min(shards, 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))), "shard").sortWithinPartitions("shard").select("shard", "d", "text_hash", "begin", "stretch")
+    seconds = None
+    if hot.isEmpty():
+        parts = cuts
+    else:
+        cuts = stored(cuts, "cuts")
+        strings = F.posexplode(F.expr(f"transform(sequence(1, length(stretch) - {LENGTH} + 1), i -> substring(stretch, i, {LENGTH}))")).alias("o", "stretch")
+        single = cuts.join(hot, "gram", "left_semi").select("d", "text_hash", strings, "begin").select(F.struct("d", "text_hash", (F.col("begin") + F.col("o")).alias("begin")).alias("at"), "stretch")
+        least = stored(single.groupBy("stretch").agg(F.min("at").alias("first")), "strings")
+        seconds = single.join(least, "stretch").filter(F.col("at") != F.col("first")).select("at.d", "at.text_hash", "at.begin", (F.col("at.begin") + LENGTH).alias("end"))
+        parts = cuts.join(hot, "gram", "left_anti").unionByName(least.select(F.xxhash64("stretch").alias("gram"), "first.*", "stretch"))
+    deals = min(shards, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+    sharded = parts.select("d", "text_hash", "begin", "stretch", F.pmod("gram", F.lit(shards)).alias("shard")).repartition(deals, "shard").sortWithinPartitions("shard").select("shard", "d", "text_hash", "begin", "stretch")
     inner = sharded.mapInArrow(_sorted_shards, "d long, text_hash long, begin long, end long")
-    return later.unionByName(inner).unionByName(seconds)
+    out = later.unionByName(inner)
+    return out if seconds is None else out.unionByName(seconds)
+
+
+def _place_keys(equal: np.ndarray, d: np.ndarray, begin: np.ndarray) -> np.ndarray:
+    return (equal.view(np.uint64) + d.view(np.uint64) * np.uint64(_D_FACTOR) + begin.astype(np.uint64) * np.uint64(_B_FACTOR)).view(np.int64)
+
+
+def _keyed(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        yield pa.RecordBatch.from_arrays([pa.array(_place_keys(*(batch.column(c).to_numpy() for c in ("equal", "d", "begin"))))], names=["k"])
+
+
+_D_FACTOR = 1_000_003
+_B_FACTOR = 65_537
+
+
+def _first_and_later(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """From places sorted by (gram, equal, place): the first of each stretch whose gram has several (with its gram), and all later ones (gram null).
+
+    Only the last first place waits for the next batch, so a group of any size passes through.
+    """
+    waiting: np.ndarray | None = None  # gram, equal, d, text_hash, span of the last first place
+    given = True
+    for batch in batches:
+        rows = np.stack([batch.column(c).to_numpy() for c in ("gram", "equal", "d", "text_hash", "span")])
+        apart = rows[4] & 1 == 1
+        out_later = [rows[:, apart]]
+        rows = rows[:, ~apart]
+        n = rows.shape[1]
+        firsts = np.zeros((5, 0), np.int64)
+        if n:
+            new = np.ones(n, bool)
+            new[1:] = (rows[0, 1:] != rows[0, :-1]) | (rows[1, 1:] != rows[1, :-1])
+            if waiting is not None:
+                new[0] = rows[0, 0] != waiting[0] or rows[1, 0] != waiting[1]
+            out_later.append(rows[:, ~new])
+            firsts = rows[:, new]
+            if waiting is not None:
+                firsts = np.concatenate([waiting[:, None], firsts], axis=1)
+            told = np.zeros(firsts.shape[1], bool)
+            same = firsts[0, 1:] == firsts[0, :-1]
+            told[1:] |= same
+            told[:-1] |= same
+            if waiting is not None and given:
+                told[0] = False
+            keeps = firsts[:, -1].copy()
+            kept_given = bool(told[-1]) or (firsts.shape[1] == 1 and waiting is not None and given)
+            firsts, waiting, given = firsts[:, told], keeps, kept_given
+        later = np.concatenate(out_later, axis=1)
+        span = np.concatenate([firsts[4], later[4]])
+        begin = span >> 9
+        grams = pa.concat_arrays([pa.array(firsts[0]), pa.nulls(later.shape[1], pa.int64())])
+        equals = pa.concat_arrays([pa.array(firsts[1]), pa.nulls(later.shape[1], pa.int64())])
+        d, name = (np.concatenate([firsts[k], later[k]]) for k in (2, 3))
+        yield pa.RecordBatch.from_arrays([grams, equals, pa.array(d), pa.array(name), pa.array(begin), pa.array(begin + ((span >> 1) & 255))], names=["gram", "equal", "d", "text_hash", "begin", "end"])
 
 
 def _sorted_shards(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -561,11 +692,15 @@ class Shard:
             starts.append(suffixes[good])
             runs.append(ids[good])
         start, run_of = np.concatenate(starts), np.concatenate(runs)
+        # runs come in order: only those of several starts matter, and of these the earliest place is the one that stays
+        head = np.append(True, run_of[1:] != run_of[:-1]) if len(run_of) else np.zeros(0, bool)
+        several = ~head | np.append(~head[1:], False)
+        start, head = start[several], head[several]
         which = np.searchsorted(at, start, side="right") - 1
-        place = begin[which] + start - at[which]
-        order = np.lexsort((place, rank[which], run_of))
-        again = np.append(False, run_of[order][1:] == run_of[order][:-1])
-        hit = np.sort(start[order[again]])
+        place = (rank[which] << 41) + begin[which] + start - at[which]
+        firsts = np.flatnonzero(head)
+        least = np.minimum.reduceat(place, firsts) if len(firsts) else place
+        hit = np.sort(start[place != least[np.cumsum(head) - 1]]) if len(firsts) else start
         which = np.searchsorted(at, hit, side="right") - 1
         head = np.append(True, (hit[1:] != hit[:-1] + 1) | (which[1:] != which[:-1])) if len(hit) else np.zeros(0, bool)
         first = np.flatnonzero(head)
@@ -585,6 +720,8 @@ def _binary(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """key, n_bytes, n_removed, n_spans, kept (binary); one row per row of ``docs``."""
     named = docs.select(key, text, F.coalesce(F.col(key).cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64(text).alias("text_hash"))
+    if named.groupBy("d").agg(F.countDistinct("text_hash").alias("c"), F.count("*").alias("n")).filter("c > 1").isEmpty():
+        named = named.withColumn("text_hash", F.lit(0).cast("long"))  # the id alone names a row's place
     spans = repeated_intervals(named.select("d", "text_hash", text), text)
     lists = spans.groupBy("d", "text_hash").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))
     rows = named.join(lists, ["d", "text_hash"], "left").withColumn("copy", F.lit(False))

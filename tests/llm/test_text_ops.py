@@ -80,6 +80,14 @@ def test_suffix_dedup_repeated_ids_and_empty(spark):
     assert suffix_dedup.remove_repeats(table(spark, ["x"]).limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("ids", [[5, 5, 9], [None, None, 9]])
+def test_suffix_dedup_keeps_one_of_repeated_rows(spark, ids):
+    texts = ["q" * 40 + "w" * 90, "q" * 40 + "w" * 90, "e" * 120 + "r" * 50]
+    rows = suffix_dedup.remove_repeats(table(spark, [*texts, texts[0], "short"], [*ids, 10, 5])).collect()
+    assert sorted(r["n_removed"] for r in rows if r["n_bytes"] == 130 and r["doc_id"] != 10) == [0, 130]
+    assert [r["n_removed"] for r in rows if r["doc_id"] == 10] == [130] and sum(bytes(r["kept"]) == texts[0].encode() for r in rows) == 1
+
+
 # --- similarity join
 
 

@@ -722,11 +722,17 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     named = docs.select(key, text, F.coalesce(F.col(key).cast("long"), F.lit(-(2**63))).alias("d"), F.xxhash64(text).alias("text_hash"))
     if named.groupBy("d").agg(F.countDistinct("text_hash").alias("c"), F.count("*").alias("n")).filter("c > 1").isEmpty():
         named = named.withColumn("text_hash", F.lit(0).cast("long"))  # the id alone names a row's place
-    spans = repeated_intervals(named.select("d", "text_hash", text), text)
+    again = stored(named.groupBy("d", "text_hash").count().filter("count > 1").select("d", "text_hash"), "again")
+    repeated = not again.isEmpty()
+    once = named
+    if repeated:
+        # a place of several rows is searched once; the further rows go as a whole
+        several = named.join(again, ["d", "text_hash"], "left_semi").select("d", "text_hash", text)
+        once = named.join(again, ["d", "text_hash"], "left_anti").select("d", "text_hash", text).unionByName(several.dropDuplicates(["d", "text_hash"]))
+    spans = repeated_intervals(once.select("d", "text_hash", text), text)
     lists = spans.groupBy("d", "text_hash").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))
     rows = named.join(lists, ["d", "text_hash"], "left").withColumn("copy", F.lit(False))
-    again = stored(named.groupBy("d", "text_hash").count().filter("count > 1").select("d", "text_hash"), "again")
-    if not again.isEmpty():
+    if repeated:
         from pyspark.sql import Window
 
         several = rows.join(again, ["d", "text_hash"], "left_semi")

@@ -277,6 +277,27 @@ def test_disclosing_terms_and_sanitised_text(spark):
     assert pii_info.sanitise(docs.limit(0)).count() == 0
 
 
+def test_disclosing_terms_anywhere_in_the_documents(spark):
+    texts = [f"filler{i} words here about nothing special at all number{i}" for i in range(40)]
+    far = "words here about nothing special " * 4
+    texts += [f"Zorblax {far} zor@lax.org {far} Quibbly zorblax", f"Quibbly {far * 9} zor@lax.org {far} Zorblax", *["plain template Murkle by mur@kle.org here"] * 3]
+    docs = table(spark, texts)
+    spans = {r["doc_id"]: [(s["start"], s["match"]) for s in r["terms"]] for r in pii_info.all_spans(docs).collect()}
+    for i in (40, 41):
+        want = [(m.start(), m.group()) for m in re.finditer("zorblax|quibbly", texts[i], re.I)]
+        assert spans[i] == want and len(want) == (3 if i == 40 else 2)
+    assert all("Murkle" in {m for _, m in spans[i]} for i in (42, 43, 44)) and not spans[0]
+    clean = {r["doc_id"]: r["text"] for r in pii_info.sanitise(docs).collect()}
+    assert not any(re.search("zorblax|quibbly|murkle", t, re.I) for t in clean.values())
+
+
+def test_many_spans(spark):
+    text = "ab abc, äbcd - 12345 " * 333
+    got = spark.createDataFrame([(text,), ("",), ("ab",)], "text string").select(pii_info.many_spans_of(pii_info.F.col("text"), pii_info._TERM).alias("s")).collect()
+    assert [(x["start"], x["end"], x["match"]) for x in got[0]["s"]] == [(m.start(), m.end(), m.group()) for m in re.finditer(r"\w{3,}", text)]
+    assert got[1]["s"] == [] and got[2]["s"] == []
+
+
 def test_digest_contract(spark, tiny):
     row = pii_info.op9_pii_info(spark, tiny).filter("n_email + n_ip + n_card + n_phone = 0").first()
     assert row["base_sha256"] == hashlib.sha256(b"").hexdigest()

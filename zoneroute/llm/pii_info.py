@@ -1,11 +1,11 @@
 """Personal data by patterns and by what terms tell about them; DataFrame functions only.
 
 Base entities (e-mail and IP addresses, card and phone numbers) are found by patterns. The corpus then tells how strongly a term
-reveals an entity: over all documents, df(t), df(e) and co(t, e) count those that hold the term, the entity, and the term
-within ``REACH`` characters of the entity. With pointwise mutual information PMI = log(N co / (df(t) df(e))) and the entity's
+reveals an entity: over all documents, df(t), df(e) and co(t, e) count those that hold the term, the entity, and both, however far
+apart. With pointwise mutual information PMI = log(N co / (df(t) df(e))) and the entity's
 information IC = log(N / df(e)), the disclosure PMI / IC is 1 where the term gives the entity away. Terms at
-``GENERALISE`` or more are generalised to their type, at ``REMOVE`` or more removed, in the neighbourhoods of that entity; what
-was seen in fewer than ``MIN_CONTEXTS`` different neighbourhoods is no evidence and stays.
+``GENERALISE`` or more are generalised to their type, at ``REMOVE`` or more removed, wherever they stand in the documents of that
+entity; what fewer than ``MIN_DOCUMENTS`` documents hold together is no evidence and stays. Terms inside base entities don't count.
 
 Defined results: null and empty texts have no spans; repeated rows count as documents and get the same spans; an entity that
 every document holds discloses nothing; rows without doc_id are kept like others; only doc_id and text are read.
@@ -18,7 +18,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from zoneroute.llm.session_io import documents, stored
+from zoneroute.llm.session_io import documents, once, stored
 
 KINDS = ("email", "ip", "card", "phone")
 #: Starts are anchored to the ends of matches or to the beginnings of runs, and repeats are possessive: the matches are those of the
@@ -31,8 +31,9 @@ PATTERNS = {
 }
 _OCTET = "0*(?:[0-9]|[1-9][0-9]|1[0-9][0-9]|2[0-4][0-9]|25[0-5])"
 _TERM = r"[\p{L}\p{N}]{3,}"
-REACH = 64
-MIN_CONTEXTS = 2
+MIN_DOCUMENTS = 2
+_RUN = 128  # matches whose places are summed up at once
+_SALT = 16  # parts that the rows of one entity are dealt to
 GENERALISE = 0.6
 REMOVE = 0.9
 
@@ -42,6 +43,29 @@ def spans_of(text: Column, pattern: str) -> Column:
     matches = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     between = F.split(text, pattern, -1)
     joined = F.arrays_zip(F.slice(between, 1, F.size(matches)).alias("gap"), matches.alias("match"))
+    return _placed(joined, F.lit(0))
+
+
+def many_spans_of(text: Column, pattern: str) -> Column:
+    """As ``spans_of``, for many matches: runs of ``_RUN`` of them are placed one by one, since a growing array is copied at each step."""
+    matches = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    between = F.split(text, pattern, -1)
+    joined = F.arrays_zip(F.slice(between, 1, F.size(matches)).alias("gap"), matches.alias("match"))
+
+    def sized(all_: Column) -> Column:
+        runs = F.transform(F.sequence(F.lit(0), F.floor((F.size(all_) - 1) / _RUN).cast("int")), lambda i: F.slice(all_, i * _RUN + 1, _RUN))
+        return F.transform(runs, lambda r: F.struct(r.alias("run"), F.aggregate(r, F.lit(0), lambda acc, x: acc + F.length(x["gap"]) + F.length(x["match"])).alias("size")))
+
+    def placed(parts: Column) -> Column:
+        begins = F.aggregate(parts, F.array(F.lit(0)), lambda acc, r: F.concat(acc, F.array(F.element_at(acc, -1) + r["size"])))
+        return F.flatten(F.transform(F.arrays_zip(parts.alias("r"), F.slice(begins, 1, F.size(parts)).alias("at")), lambda z: _placed(z["r"]["run"], z["at"])))
+
+    empty = F.array().cast("array<struct<start:int,end:int,match:string>>")
+    return once(joined, lambda j: F.when(F.size(j) > 0, once(sized(j), placed)).otherwise(empty))
+
+
+def _placed(joined: Column, at: Column) -> Column:
+    """(start, end, match) of (gap, match) that follow a place."""
     empty = F.array().cast("array<struct<start:int,end:int,match:string>>")
 
     def step(acc: Column, x: Column) -> Column:
@@ -49,7 +73,7 @@ def spans_of(text: Column, pattern: str) -> Column:
         end = start + F.length(x["match"])
         return F.struct(end.alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["match"].alias("match")))).alias("out"))
 
-    return F.aggregate(joined, F.struct(F.lit(0).alias("at"), empty.alias("out")), step, lambda acc: acc["out"])
+    return F.aggregate(joined, F.struct(at.alias("at"), empty.alias("out")), step, lambda acc: acc["out"])
 
 
 def _digits(value: Column) -> Column:
@@ -91,39 +115,48 @@ def base_spans(text: Column) -> dict[str, Column]:
 
 
 def found_in(docs: DataFrame) -> DataFrame:
-    """doc_id, text_hash, email, ip, card, phone, and entities: array of (kind, value, start, end, context terms with their places)."""
+    """doc_id, text_hash, email, ip, card, phone; where there are any, entities (their hashes) and words (the terms outside them, with places)."""
     named = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), F.coalesce("text", F.lit("")).alias("text"))
     spans = base_spans(F.col("text"))
     base = named.select("*", *(c.alias(k) for k, c in spans.items()))
 
-    def near(s: Column) -> Column:
-        """Terms before and behind a span; a term that the window cuts is left out."""
-        begin = F.greatest(F.lit(0), s["start"] - REACH)
-        size = F.length("text")
-        stop = F.least(size, s["end"] + REACH)
-        before = spans_of(F.substring("text", begin + 1, s["start"] - begin), _TERM)
-        behind = spans_of(F.substring("text", s["end"] + 1, stop - s["end"]), _TERM)
-        whole_before = F.filter(before, lambda t: (t["start"] > 0) | (begin == 0))
-        whole_behind = F.filter(behind, lambda t: (s["end"] + t["end"] < stop) | (stop == size))
-        moved = lambda by: lambda t: F.struct((t["start"] + by).alias("start"), (t["end"] + by).alias("end"), t["match"].alias("match"))
-        return F.concat(F.transform(whole_before, moved(begin)), F.transform(whole_behind, moved(s["end"])))
-
-    def described(kind: str) -> Callable[[Column], Column]:
+    def hashed(kind: str) -> Callable[[Column], Column]:
         value = {"email": F.lower, "ip": lambda m: m}.get(kind, _digits)
-        return lambda s: F.struct(F.lit(kind).alias("kind"), value(s["match"]).alias("value"), s["start"].alias("start"), s["end"].alias("end"), near(s).alias("terms"))
+        return lambda s: F.xxhash64(F.lit(kind), value(s["match"]))
 
-    each = [F.transform(k, described(k)) for k in KINDS]
+    entities = F.array_distinct(F.concat(*(F.transform(k, hashed(k)) for k in KINDS)))
     some = F.size("email") + F.size("ip") + F.size("card") + F.size("phone") > 0
-    return base.select("doc_id", "text_hash", *KINDS, F.when(some, F.concat(*each)).alias("entities"))
+    covered = F.transform(F.concat(*KINDS), lambda s: F.struct(s["start"], s["end"]))
+    both = F.struct(covered.alias("base"), many_spans_of(F.col("text"), _TERM).alias("words"))
+    outside = lambda z: F.filter(z["words"], lambda t: ~F.exists(z["base"], lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
+    return base.select("doc_id", "text_hash", *KINDS, F.when(some, entities).alias("entities"), F.when(some, once(both, outside)).alias("words"))
+
+
+def _term(match: Column) -> Column:
+    return F.xxhash64(F.lower(match))
+
+
+def _salted(rows: DataFrame) -> DataFrame:
+    """Each row once for each part that its entity's documents are dealt to."""
+    return rows.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(_SALT - 1))))
+
+
+def _part() -> Column:
+    return F.pmod(F.xxhash64("doc_id", "text_hash"), F.lit(_SALT)).cast("int").alias("part")
+
+
+def entity_frequencies(found: DataFrame) -> DataFrame:
+    """(entity, de) of the entities that enough documents hold."""
+    return found.select(F.explode("entities").alias("entity")).groupBy("entity").agg(F.count("*").alias("de")).filter(F.col("de") >= MIN_DOCUMENTS)
 
 
-def _occurrences(found: DataFrame) -> DataFrame:
-    """One row for each term near an entity: doc_id, text_hash, entity, context, term, start, end. Terms inside base spans are left out."""
-    rows = found.filter("entities is not null").select("doc_id", "text_hash", F.transform(F.concat(*KINDS), lambda s: F.struct(s["start"], s["end"])).alias("base"), F.explode("entities").alias("e"))
-    context = F.xxhash64(F.transform("e.terms", lambda t: F.lower(t["match"])))
-    terms = rows.select("doc_id", "text_hash", "base", F.xxhash64("e.kind", "e.value").alias("entity"), context.alias("context"), F.explode("e.terms").alias("t"))
-    outside = ~F.exists("base", lambda b: (b["start"] < F.col("t.end")) & (F.col("t.start") < b["end"]))
-    return terms.filter(outside).select("doc_id", "text_hash", "entity", "context", F.xxhash64(F.lower("t.match")).alias("term"), F.col("t.match").alias("match"), F.col("t.start").alias("start"), F.col("t.end").alias("end"))
+def _together(found: DataFrame, frequencies: DataFrame) -> DataFrame:
+    """doc_id, text_hash, part, term, entity: one row for each document, of all its terms and those entities that other documents hold too."""
+    held = found.select("doc_id", "text_hash", F.explode("entities").alias("entity")).distinct().withColumn("part", _part())
+    shared = held.join(_salted(frequencies.select("entity")), ["entity", "part"]).groupBy("doc_id", "text_hash").agg(F.collect_set("entity").alias("shared")).alias("s")
+    rows = found.filter("entities is not null").select("doc_id", "text_hash", F.array_distinct(F.transform("words", lambda w: _term(w["match"]))).alias("terms")).alias("f")
+    met = rows.join(shared, (F.col("f.text_hash") == F.col("s.text_hash")) & F.col("f.doc_id").eqNullSafe(F.col("s.doc_id"))).select("f.doc_id", "f.text_hash", "terms", "shared")
+    return met.select("doc_id", "text_hash", "shared", F.explode("terms").alias("term")).select("doc_id", "text_hash", _part(), "term", F.explode("shared").alias("entity"))
 
 
 def document_frequencies(docs: DataFrame) -> DataFrame:
@@ -132,17 +165,11 @@ def document_frequencies(docs: DataFrame) -> DataFrame:
     return docs.select(F.explode(terms).alias("w")).filter(F.length("w") >= 3).select(F.xxhash64("w").alias("term")).groupBy("term").agg(F.count("*").alias("df"))
 
 
-def disclosures(docs: DataFrame, found: DataFrame, occurrences: DataFrame) -> DataFrame:
+def disclosures(docs: DataFrame, together: DataFrame, frequencies: DataFrame) -> DataFrame:
     """(term, entity, disclosure) of the pairs with enough evidence, at ``GENERALISE`` or more."""
-    # repeated rows count as documents: how often each (doc_id, text) stands
-    times = found.filter("entities is not null").groupBy("doc_id", "text_hash").agg(F.count("*").alias("times"))
-    held = occurrences.select("doc_id", "text_hash", "entity", "term", "context").distinct()
-    pairs = held.groupBy("term", "entity").agg(F.countDistinct("context").alias("contexts")).filter(F.col("contexts") >= MIN_CONTEXTS)
-    counted = held.select("doc_id", "text_hash", "entity", "term").distinct().join(pairs, ["term", "entity"]).alias("a").join(times.alias("b"), (F.col("a.text_hash") == F.col("b.text_hash")) & F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")))
-    together = counted.groupBy("term", "entity").agg(F.sum("times").alias("co"))
-    entities = found.filter("entities is not null").select(F.explode(F.array_distinct(F.transform("entities", lambda e: F.xxhash64(e["kind"], e["value"])))).alias("entity")).groupBy("entity").agg(F.count("*").alias("de"))
+    pairs = together.groupBy("term", "entity").agg(F.count("*").alias("co")).filter(F.col("co") >= MIN_DOCUMENTS)
     total = docs.count()
-    joined = together.join(document_frequencies(docs), "term").join(entities, "entity")
+    joined = pairs.join(document_frequencies(docs), "term").join(frequencies, "entity")
     n = F.lit(float(max(total, 1)))
     pmi = F.log(n * F.col("co") / (F.col("df") * F.col("de")))
     information = F.log(n / F.col("de"))
@@ -152,13 +179,16 @@ def disclosures(docs: DataFrame, found: DataFrame, occurrences: DataFrame) -> Da
 def all_spans(docs: DataFrame) -> DataFrame:
     """doc_id, text_hash, the four arrays of base spans, and terms: array of (start, end, match, disclosure); one row per document."""
     found = stored(found_in(docs), "entities")
-    occurrences = stored(_occurrences(found), "near")
-    strong = stored(disclosures(docs, found, occurrences), "strong")
-    hits = occurrences.join(strong, ["term", "entity"]).groupBy("doc_id", "text_hash", "start", "end").agg(F.max("disclosure").alias("disclosure"), F.max("match").alias("match"))
-    added = hits.groupBy("doc_id", "text_hash").agg(F.sort_array(F.collect_list(F.struct("start", "end", "match", "disclosure"))).alias("terms"))
+    frequencies = stored(entity_frequencies(found), "frequencies")
+    together = stored(_together(found, frequencies), "together")
+    strong = stored(disclosures(docs, together, frequencies), "strong")
+    hits = together.join(_salted(strong), ["term", "entity", "part"]).groupBy("doc_id", "text_hash", "term").agg(F.max("disclosure").alias("disclosure"))
+    added = hits.groupBy("doc_id", "text_hash").agg(F.map_from_entries(F.collect_list(F.struct("term", "disclosure"))).alias("told"))
     left, right = found.drop("entities").alias("l"), added.alias("r")
-    return left.join(right, (F.col("l.text_hash") == F.col("r.text_hash")) & F.col("l.doc_id").eqNullSafe(F.col("r.doc_id")), "left").select(
-        "l.*", F.coalesce("r.terms", F.array().cast("array<struct<start:int,end:int,match:string,disclosure:double>>")).alias("terms"))
+    joined = left.join(right, (F.col("l.text_hash") == F.col("r.text_hash")) & F.col("l.doc_id").eqNullSafe(F.col("r.doc_id")), "left").select("l.*", "r.told")
+    marked = F.transform("words", lambda w: F.struct(w["start"].alias("start"), w["end"].alias("end"), w["match"].alias("match"), F.try_element_at(F.col("told"), _term(w["match"])).alias("disclosure")))
+    terms = F.when(F.col("told").isNotNull(), F.filter(marked, lambda t: t["disclosure"].isNotNull()))
+    return joined.select("doc_id", "text_hash", *KINDS, F.coalesce(terms, F.array().cast("array<struct<start:int,end:int,match:string,disclosure:double>>")).alias("terms"))
 
 
 def _named(kind: str) -> Column:

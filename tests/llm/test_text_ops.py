@@ -224,6 +224,19 @@ def test_decontamination(spark):
     assert decontam.contaminated(docs, bench.limit(0)).count() == 0
 
 
+def test_decontamination_of_opening_names_and_short_items(spark):
+    sums = "Tom has 3 red apples. Anna has 5 green ones. Carl eats 2 of them. How many are left?"
+    short, long = "What is the longest river there?", "Mark and Paul met at 7 near the old mill and Mark paid 9 coins for bread, butter, milk, salt and a long rope"
+    docs = table(spark, [
+        "x y. " + sums.replace("Tom", "Mia").replace("Anna", "Zoe").replace("Carl", "Ben").replace("3", "4"),
+        "then he asked, What is the longest river there? and left",
+        "then what is the longest river there? and left",
+        long.replace("Mark", "Ann").replace("Paul", "Ann"),
+        long[:-4].replace("Mark paid", "Luke paid") + "rope", "Bob can sing. The capital is far", "Tom stays"])
+    found = {(r["doc_id"], r["item_id"]): r["changed"] for r in decontam.contaminated(docs, items(spark, [sums, short, long, "Paris"])).collect()}
+    assert found == {(0, 0): True, (1, 1): False, (2, 1): False, (3, 2): True, (4, 2): True}
+
+
 # --- personal data
 
 

@@ -1,11 +1,12 @@
 """Benchmark decontamination by template windows; DataFrame functions only.
 
-A text becomes a sequence of template tokens: words in lower case; numbers, names (capitalised words inside a sentence) and units
-(behind a number, by dimension) become typed placeholders that remember the value they stand for. Windows of ``WINDOW``
+A text becomes a sequence of template tokens: words in lower case; numbers, names (capitalised words) and units
+(behind a number, by dimension) become typed placeholders that remember the value they stand for. A capitalised word that opens an
+item's sentence may be a name or a word: the item's windows are hashed with both. Windows of ``WINDOW``
 template tokens are hashed and joined with the benchmark's windows. Where windows of an item meet windows of a document at
 one offset, the values behind the placeholders are compared: a value of the item must stand for one value of the
-document wherever it occurs, and the other way round (a question with other numbers and names), units must share their
-dimension. An item whose share of windows found at consistent offsets reaches ``MIN_SHARE`` contaminates the document.
+document wherever it occurs (a question with other numbers and names), units must share their dimension; windows with a value that
+stands for several are dropped. A window without any word counts only if the words that open its sentences are the same. An item whose share of windows found at consistent offsets reaches ``MIN_SHARE`` contaminates the document.
 
 Result rows: doc_id, item_id, matched windows, the item's windows, their share, and whether slot values were changed. Defined
 results: null and empty texts and items have no windows; an item shorter than the window has one window of all its
@@ -18,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from zoneroute.llm.session_io import documents, stored
+from zoneroute.llm.session_io import documents, once, stored
 
 WINDOW = 8
 MIN_SHARE = 0.5
@@ -37,11 +38,20 @@ UNITS = {
 _MARK = "¤"  # begins a placeholder; it is no letter or digit, so no word holds it
 
 
-def template(text: Column) -> Column:
+_MAYBE = f"{_MARK}maybe:"  # in items only: a capitalised word that opens a sentence
+_CAPITAL = r"(\p{Lu}\p{Ll}[\p{L}\p{N}]*)"
+
+
+def template(text: Column, item: bool = False) -> Column:
     """Array of template tokens. A placeholder is its mark, its type, a colon and the value in lower case."""
     plain = F.regexp_replace(F.coalesce(text, F.lit("")), _MARK, " ")
-    # a capitalised word is a name if a letter, digit or comma stands before it in the same sentence
-    named = F.lower(F.regexp_replace(plain, r"(?<=[\p{L}\p{N},;][^\p{L}\p{N}.!?:\n]{1,6})(\p{Lu}\p{Ll}[\p{L}\p{N}]*)", f" {_MARK}name:$1"))
+    opening = rf"(?<![\p{{L}}\p{{N}}])(?<![\p{{L}}\p{{N}}][.:]){_CAPITAL}"
+    if item:
+        # a capitalised word is surely a name if a letter, digit or comma stands before it in the same sentence
+        inside = F.regexp_replace(plain, rf"(?<=[\p{{L}}\p{{N}},;][^\p{{L}}\p{{N}}.!?:\n]{{1,6}}){_CAPITAL}", f" {_MARK}name:$1")
+        named = F.lower(F.regexp_replace(inside, opening, f" {_MAYBE}$1"))
+    else:
+        named = F.lower(F.regexp_replace(plain, opening, f" {_MARK}name:$1"))
     every_unit = "|".join(UNITS.values())
     units = F.regexp_replace(named, rf"(?<=[0-9])\s?({every_unit})(?![\p{{L}}\p{{N}}])", f" {_MARK}unit:$1")
     numbers = F.regexp_replace(units, r"(?<![\p{L}\p{N}:])([0-9]+(?:[.,][0-9]+)*)", f" {_MARK}number:$1")
@@ -75,14 +85,24 @@ def window_hashes(hashes: Column, width: int) -> Column:
 def _items(benchmark: DataFrame) -> DataFrame:
     """item_id, tokens, width and number of windows; one row per item with words."""
     clean = benchmark.filter("item_id is not null and text is not null").groupBy("item_id").agg(F.min("text").alias("item_text"))
-    tokens = clean.select("item_id", template(F.col("item_text")).alias("item_tokens")).filter(F.size("item_tokens") > 0)
+    tokens = clean.select("item_id", template(F.col("item_text"), item=True).alias("item_tokens")).filter(F.size("item_tokens") > 0)
     width = F.least(F.size("item_tokens"), F.lit(WINDOW))
     return tokens.select("item_id", "item_tokens", width.alias("width"), (F.size("item_tokens") - width + 1).alias("windows"))
 
 
 def _windows(items: DataFrame, width: int) -> DataFrame:
     own = items.filter(F.col("width") == width)
-    return own.select("item_id", F.posexplode(window_hashes(token_hashes(F.col("item_tokens")), width)).alias("item_at", "h")).withColumn("width", F.lit(width))
+
+    def choices(t: Column) -> Column:
+        both = F.array(F.xxhash64(F.substring_index(t, ":", -1)), F.xxhash64(F.lit(f"{_MARK}name")))
+        return F.when(t.startswith(_MAYBE), both).otherwise(F.array(F.xxhash64(_kind(t))))
+
+    def longer(acc: Column, c: Column) -> Column:
+        return F.flatten(F.transform(acc, lambda v: F.transform(c, lambda h: F.concat(v, F.array(h)))))
+
+    placed = own.select("item_id", F.transform("item_tokens", choices).alias("c"), F.explode(F.sequence(F.lit(0), F.col("windows") - 1)).alias("item_at"))
+    forms = placed.select("item_id", "item_at", F.explode(F.aggregate(F.slice("c", F.col("item_at") + 1, width), F.array(F.array().cast("array<bigint>")), longer)).alias("v"))
+    return forms.select("item_id", "item_at", F.xxhash64(*(F.get("v", F.lit(k)) for k in range(width))).alias("h")).withColumn("width", F.lit(width))
 
 
 def candidates(docs: DataFrame, items: DataFrame) -> DataFrame:
@@ -120,13 +140,26 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, min_share: float = MIN_S
     needed = texts.join(ids, (texts["_hash"] == ids["text_hash"]) & texts["_id"].eqNullSafe(ids["doc_id"]), "left_semi").select("_hash", "text")
     tokens = needed.groupBy("_hash").agg(F.min("text").alias("text")).select("_hash", template(F.col("text")).alias("doc_tokens"))
     aligned = close.join(tokens, close["text_hash"] == tokens["_hash"])
-    # slots covered by a matched window, as (place, type and value in the item, value in the document)
-    slots = F.filter(F.transform("item_tokens", lambda t, i: F.struct(i.alias("at"), t.alias("a"), F.get("doc_tokens", i + F.col("shift")).alias("b"))), lambda s: s["a"].startswith(_MARK) & F.exists("places", lambda p: (p <= s["at"]) & (s["at"] < p + F.col("width"))))
-    pairs = aligned.withColumn("pairs", F.array_distinct(F.transform(slots, lambda s: F.struct(s["a"].alias("a"), s["b"].alias("b")))))
-    n = F.size("pairs")
-    consistent = (F.size(F.array_distinct(F.transform("pairs", lambda p: p["a"]))) == n) & (F.size(F.array_distinct(F.transform("pairs", lambda p: p["b"]))) == n)
-    changed = F.exists("pairs", lambda p: p["a"] != p["b"])
-    kept = pairs.filter(consistent).select("doc_id", "text_hash", "item_id", "windows", changed.alias("changed"), F.explode("places").alias("place"))
+    covers = lambda p, at: (p <= at) & (at < p + F.col("width"))
+    value = lambda t: F.substring_index(t, ":", -1)
+    # slots covered by a matched window: place, type and value in the item, value in the document; an equal opening word is no slot
+    described = F.transform("item_tokens", lambda t, i: F.struct(
+        i.alias("at"), F.when(t.startswith(_MAYBE), F.concat(F.lit(f"{_MARK}name:"), value(t))).otherwise(t).alias("a"), F.get("doc_tokens", i + F.col("shift")).alias("b"), t.startswith(_MARK).alias("slot"), t.startswith(_MAYBE).alias("maybe")))
+    slots = F.filter(described, lambda s: s["slot"] & ~(s["maybe"] & F.coalesce(value(s["a"]) == value(s["b"]), F.lit(False))) & F.exists("places", lambda p: covers(p, s["at"])))
+
+    def sound(known: Column) -> Column:
+        """Matched places without a value that stands for several, and the slots."""
+        pairs = F.array_distinct(F.transform(known, lambda s: F.struct(s["a"].alias("a"), s["b"].alias("b"))))
+        several = once(pairs, lambda ps: F.filter(F.array_distinct(F.transform(ps, lambda p: p["a"])), lambda a: F.size(F.filter(ps, lambda p: p["a"] == a)) > 1))
+        bad = once(several, lambda names: F.filter(known, lambda s: F.array_contains(names, s["a"])))
+        worded = lambda p: F.exists(F.slice("item_tokens", p + 1, F.col("width")), lambda t: ~t.startswith(_MARK))
+        good = once(bad, lambda wrong: F.filter("places", lambda p: ~F.exists(wrong, lambda s: covers(p, s["at"])) & (worded(p) | ~F.exists(known, lambda s: s["maybe"] & covers(p, s["at"])))))
+        return F.struct(good.alias("places"), known.alias("slots"))
+
+    checked = aligned.select("doc_id", "text_hash", "item_id", "windows", "width", once(slots, sound).alias("s"))
+    checked = checked.select("doc_id", "text_hash", "item_id", "windows", "width", "s.slots", F.col("s.places").alias("good"))
+    changed = F.exists("slots", lambda s: (s["a"] != s["b"]) & F.exists("good", lambda p: covers(p, s["at"])))
+    kept = checked.select("doc_id", "text_hash", "item_id", "windows", changed.alias("changed"), F.explode("good").alias("place"))
     return (
         kept.groupBy("doc_id", "text_hash", "item_id", "windows").agg(F.countDistinct("place").alias("matched"), F.max("changed").alias("changed"))
         .withColumn("share", F.col("matched") / F.col("windows")).filter(F.col("share") >= min_share)

@@ -6,12 +6,13 @@ import math
 import random
 import re
 import tempfile
+import tracemalloc
 
 import numpy as np
 import pyarrow as pa
 import pytest
 
-from zoneroute.llm import chosen_path, components, decontam, iblt, lm_backoff, pii_info, suffix_dedup
+from zoneroute.llm import chosen_path, components, decontam, iblt, induced_sort, lm_backoff, pii_info, suffix_dedup
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -41,13 +42,36 @@ def test_suffix_sorter_against_brute_force(monkeypatch):
     for i in range(60):
         chars = rng.choice([2, 3, 9])
         text = np.array([rng.randint(1, chars) for _ in range(rng.randint(1, 120))] * rng.choice([1, 3]) + [0], np.uint16)
-        monkeypatch.setattr(suffix_dedup, "BLOCK", rng.choice([3, 17, 1 << 16]))
-        found = list(suffix_dedup.induced_suffixes(text, chars + 1, tempfile.mkdtemp(), rng.choice([64, 1 << 20])))
+        monkeypatch.setattr(induced_sort, "BLOCK", rng.choice([3, 17, 1 << 16]))
+        monkeypatch.setattr(induced_sort, "RUN", rng.choice([5, 40, 1 << 20]))
+        order, common = induced_sort.sorted_suffixes(text, chars + 1, induced_sort.Scratch(tempfile.mkdtemp(), rng.choice([0, 64, 1 << 20])), 100)
         values = text.tolist()
         want = sorted(range(len(values)), key=lambda k: values[k:])
-        assert np.concatenate([f[0] for f in found]).tolist() == want
-        common = [next((k for k in range(100) if a + k >= len(values) or b + k >= len(values) or values[a + k] != values[b + k]), 100) for a, b in zip(want, want[1:])]
-        assert np.concatenate([f[1] for f in found]).tolist()[1:] == common
+        assert order.tolist() == want
+        assert common.tolist()[1:] == [next((k for k in range(100) if a + k >= len(values) or b + k >= len(values) or values[a + k] != values[b + k]), 100) for a, b in zip(want, want[1:])]
+
+
+def test_suffix_sorter_beyond_its_memory(monkeypatch, tmp_path):
+    """A text of 1.2 MB with arrays of 10 MB and more, sorted in blocks of a few kB: what is held at once stays far below either."""
+    monkeypatch.setattr(induced_sort, "BLOCK", 4096)
+    monkeypatch.setattr(induced_sort, "RUN", 4096)
+    values = np.random.default_rng(1).integers(1, 40, 200_000)
+    text = np.memmap(tmp_path / "text", np.uint16, "w+", shape=(600_001,))
+    text[:200_000] = text[200_000:400_000] = values
+    text[400_000:600_000] = values[::-1]
+    text[600_000] = 0
+    tracemalloc.start()
+    order, common = induced_sort.sorted_suffixes(text, 40, induced_sort.Scratch(str(tmp_path), 0), 100)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 3_000_000
+    seen = np.zeros(len(text), bool)
+    seen[order] = True
+    assert seen.all() and (common == 100).sum() >= 199_000
+    at = np.random.default_rng(2).integers(1, len(text), 300)
+    for i in at.tolist():
+        a, b = text[order[i - 1] :][:101].tolist(), text[order[i] :][:101].tolist()
+        assert a <= b and common[i] == next((k for k in range(100) if k >= min(len(a), len(b)) or a[k] != b[k]), 100)
 
 
 def brute_removed(rows):
@@ -65,21 +89,33 @@ def brute_removed(rows):
     return out
 
 
-@pytest.mark.parametrize("hot", [False, True])
-def test_suffix_dedup(spark, monkeypatch, hot):
-    if hot:
-        monkeypatch.setattr(suffix_dedup, "HOT_BYTES", 300)
-    texts = sample()
+@pytest.mark.parametrize("hot,width", [(1 << 18, 8), (300, 8), (150, 60)])
+def test_suffix_dedup(spark, monkeypatch, hot, width):
+    monkeypatch.setattr(suffix_dedup, "HOT_BYTES", hot)
+    monkeypatch.setattr(suffix_dedup, "TILE", width)
+    texts = [*sample(), "ab" * 400, "xyz" * 70 + "ab" * 90]
     got = sorted((r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], bytes(r["kept"])) for r in suffix_dedup.remove_repeats(table(spark, texts)).collect())
     assert got == brute_removed(enumerate(texts))
 
 
 def test_suffix_dedup_repeated_ids_and_empty(spark):
     rows = suffix_dedup.remove_repeats(table(spark, ["q" * 40 + "w" * 90, "q" * 40 + "w" * 90, "q" * 40 + "w" * 90], [5, 5, 9])).collect()
-    assert sorted(r["n_removed"] for r in rows) == [0, 130, 130] or sorted(r["n_removed"] for r in rows)[1:] == [130, 130]
+    assert sorted(r["n_removed"] for r in rows) == [0, 130, 130]
     assert suffix_dedup.remove_repeats(table(spark, ["x"]).limit(0)).count() == 0
 
 
+def test_suffix_dedup_of_long_texts(spark, monkeypatch):
+    """Windows of a few kB, a run of one byte and a passage that crosses windows."""
+    from zoneroute.llm import arrow_text
+
+    monkeypatch.setattr(arrow_text.pieces, "__defaults__", (4096, 0))
+    rng = random.Random(8)
+    long = "".join(rng.choice("abcdefgh ") for _ in range(30_000))
+    texts = [long, "z" * 20_000, "new " + long[3_900:4_700] + " end", "é" * 9_000 + long[-300:]]
+    got = sorted((r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], bytes(r["kept"])) for r in suffix_dedup.remove_repeats(table(spark, texts)).collect())
+    assert got == brute_removed(enumerate(texts))
+
+
 @pytest.mark.parametrize("ids", [[5, 5, 9], [None, None, 9]])
 def test_suffix_dedup_keeps_one_of_repeated_rows(spark, ids):
     texts = ["q" * 40 + "w" * 90, "q" * 40 + "w" * 90, "e" * 120 + "r" * 50]

@@ -6,13 +6,15 @@ passes instead of a Python call a word. ``slices`` bounds how many bytes are vie
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 19
 
 #: ASCII letters to lower case; other bytes stay.
 LOWER = np.arange(256, dtype=np.uint8)
@@ -76,6 +78,65 @@ def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = SLICE_BY
             end = max(begin + 1, int(np.searchsorted(sizes, before + limit, side="right")))
             yield batch.slice(begin, end - begin)
             begin = end
+    release_memory()
+
+
+@dataclass
+class Piece:
+    """Bytes of several whole rows, or a window of one long row; base is where a row's bytes begin in its text."""
+
+    rows: np.ndarray
+    data: np.ndarray
+    offsets: np.ndarray
+    base: np.ndarray
+    last: bool = True
+
+    def column(self) -> pa.Array:
+        """The pieces as strings; windows begin and end between characters."""
+        return pa.Array.from_buffers(pa.large_string(), len(self.rows), [None, pa.py_buffer(self.offsets.astype(np.int64)), pa.py_buffer(np.ascontiguousarray(self.data))])
+
+
+def pieces(column: pa.Array, limit: int = SLICE_BYTES, overlap: int = 0) -> Iterator[Piece]:
+    """The texts of a slice in bounded pieces: together if they are small, else windows that share ``overlap`` bytes or a few more.
+
+    What is computed for a window stays in bounds, however long its text is.
+    """
+    data, offsets = buffers(column)
+    if len(data) <= 2 * limit:
+        yield Piece(np.arange(len(column)), data, offsets, np.zeros(len(column), np.int64))
+        return
+    for row, (a, b) in enumerate(zip(offsets[:-1].tolist(), offsets[1:].tolist())):
+        begin = a
+        while True:
+            end = min(b, begin + limit + overlap)
+            while end < b and data[end] & 0xC0 == 0x80:
+                end += 1
+            yield Piece(np.array([row]), data[begin:end], np.array([0, end - begin]), np.array([begin - a]), end == b)
+            if end == b:
+                break
+            begin = end - overlap
+            while data[begin] & 0xC0 == 0x80:
+                begin -= 1
+
+
+def release_memory() -> None:
+    """What a task has freed goes back to the system: a worker lives on for other tasks, beside the heap of its executor."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def code_points(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Code points of all rows in lower case, and offsets of each row in them; nulls are empty."""
+    lowered = pc.utf8_lower(pc.fill_null(column.cast(pa.large_string()), ""))
+    data, offsets = buffers(lowered)
+    if not len(data) or data.max() < 128:
+        return data.astype(np.uint32), offsets
+    places = np.zeros(len(data) + 1, np.int64)
+    np.cumsum((data & 0xC0) != 0x80, out=places[1:])
+    return np.frombuffer(data.tobytes().decode("utf-8", "replace").encode("utf-32-le"), np.uint32), places[offsets]
 
 
 def prefix_hash(data: np.ndarray) -> np.ndarray:

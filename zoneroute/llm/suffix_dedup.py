@@ -2,462 +2,101 @@
 
 Every ``LENGTH``-byte string that also starts earlier in the corpus is covered and removed. A string's owner is its least-hashed
 ``GRAM``-byte gram (the first, if several are equal): equal strings have equal owners at equal places. The strings
-that one occurrence of a gram owns start side by side, so together they are one stretch of text, at most 2 * ``LENGTH`` bytes.
+that one occurrence of a gram owns start side by side, so together they are one stretch of text, of less than 2 * ``LENGTH`` bytes.
 
 1. Grams that own strings at one place only can't repeat; a count by gram drops them (nothing else is dropped).
-2. Equal stretches are the same strings: the earliest stands for all, and all the others are repeats as a whole.
+2. Equal stretches are the same strings: the earliest stands for all, and all the others are repeats as a whole. Neighbouring repeats
+   of one text in one slice become one interval at once, so that a run of one byte costs no more than other text.
 3. The stretches are dealt to shards by gram. A shard's stretches, joined by separators, are sorted as suffixes together with
-   the lengths of common prefixes; in each run of common prefixes of ``LENGTH`` or more all but the earliest start are repeats.
-   A gram with more stretches than fit in a shard is dealt by its strings instead.
+   the lengths of common prefixes (``induced_sort``); of each run of common prefixes of ``LENGTH`` or more all but the earliest start
+   are repeats. The stretches of a gram that has more than ``HOT_BYTES`` of them are cut into tiles of ``TILE`` strings first and dealt by
+   what all strings of a tile share; equal tiles are told apart before sorting, a tile that meets no other is done, and
+   where a tile is hot again its strings are dealt one by one.
 4. Repeats return to their documents as intervals, which are merged and cut out.
 
-The suffix sorter (``induced_suffixes``) orders the left-most S suffixes by their substrings' names, recursing on the names where
-they repeat, and induces all L and then all S suffixes from them. The suffixes that wait for their turn stand in queues keyed by
-(character, order of arrival), which spill to disk above a memory bound; tuples of (start, common prefix) run through them, so
-the common prefixes are induced with the order. Texts are memory maps, so a shard may be larger than memory.
+Texts are searched in windows, shards are sorted with arrays in files beyond a bound (in the shared folder where tasks can open
+files there, else where Spark spills), so neither a long text nor a large shard has to fit into memory.
 
 Defined results: null and empty texts have no bytes; rows without doc_id come before all others; rows with equal doc_id are
-ordered by their texts' hash, equal rows by their place in that order, and all but the first are copies; texts shorter than
-``LENGTH`` lose nothing.
+ordered by their texts' hash; of equal rows the first stays and the others go as a whole; texts shorter than ``LENGTH`` lose nothing.
 """
 
 from __future__ import annotations
 
+import os
 import shutil
 import tempfile
 from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from zoneroute.llm.arrow_text import buffers, inverse_powers, mix, prefix_hash, range_hash, seeded, slices
-from zoneroute.llm.session_io import documents, small_batches, stored
+from zoneroute.llm.arrow_text import buffers, inverse_powers, mix, pieces, prefix_hash, range_hash, seeded, slices
+from zoneroute.llm.induced_sort import Scratch, blocks, sorted_suffixes
+from zoneroute.llm.session_io import TEXT_ROWS, documents, home, stored
 
 LENGTH = 100
-GRAM = 32
-SHARD_BYTES = 1 << 20
-HOT_BYTES = 8 << 20
-QUEUE_BYTES = 48 << 20
-BLOCK = 1 << 16
-
-
-# --- external induced sorting ---------------------------------------------------------------------------------------------
-
-
-class ArrivalQueues:
-    """Queues of (start, common prefix) by character, first in first out; what exceeds the memory bound goes to files.
-
-    Popping the least character's queue in order of arrival is popping a priority queue keyed by (character, arrival).
-    """
-
-    def __init__(self, folder: str, bound: int):
-        self.folder, self.bound, self.used, self.files = folder, bound, 0, 0
-        self.held: dict[int, list] = {}
-
-    def push(self, char: int, starts: np.ndarray, prefixes: np.ndarray) -> None:
-        block = _packed(starts, prefixes)
-        self.used += block.nbytes
-        self.held.setdefault(char, []).append(block)
-        if self.used > self.bound:
-            self._spill()
-
-    def _spill(self) -> None:
-        for queue in self.held.values():
-            blocks = [b for b in queue if isinstance(b, np.ndarray)]
-            if blocks:
-                path = f"{self.folder}/queue-{self.files}.npy"
-                self.files += 1
-                keep = [b for b in queue if not isinstance(b, np.ndarray)]
-                np.save(path, np.concatenate(blocks, axis=1))
-                # files hold what arrived before the blocks in memory
-                queue[:] = [*keep, (path, 0)]
-        self.used = 0
-
-    def pop(self, char: int) -> tuple[np.ndarray, np.ndarray] | None:
-        """The next entries of a character, in order of arrival; about a block of them, if so many wait."""
-        queue = self.held.get(char)
-        if not queue:
-            return None
-        out, size = [], 0
-        while queue and size < BLOCK:
-            block = queue.pop(0)
-            if isinstance(block, np.ndarray):
-                self.used -= block.nbytes
-            else:
-                path, begin = block
-                whole = np.load(path, mmap_mode="r")
-                block = np.array(whole[:, begin : begin + BLOCK])
-                if begin + BLOCK < whole.shape[1]:
-                    queue.insert(0, (path, begin + BLOCK))
-            out.append(block)
-            size += block.shape[1]
-        joined = (out[0] if len(out) == 1 else np.concatenate(out, axis=1)).astype(np.int64)
-        return joined[0], joined[1]
-
-
-def _packed(starts: np.ndarray, prefixes: np.ndarray) -> np.ndarray:
-    kind = np.int64 if len(starts) and starts.max() >= 1 << 31 else np.int32
-    return np.stack([starts.astype(kind), prefixes.astype(kind)])
-
-
-class _RunningMinimum:
-    """Least common prefix since the last suffix that was sent to each character, over blocks of sorted suffixes."""
-
-    def __init__(self, chars: int):
-        self.since = np.full(chars, 1 << 30, np.int64)
-
-    def split(self, target: np.ndarray, prefixes: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-        """(character, places in the block, least prefix between each place and the one before it sent there); target -1: not sent.
-
-        prefixes[i] is the common prefix of suffix i and its predecessor in sorted order.
-        """
-        n = len(target)
-        table = [prefixes]
-        width = 1
-        while 2 * width <= n:
-            last = table[-1]
-            nxt = last.copy()
-            nxt[width:] = np.minimum(last[width:], last[:-width])
-            table.append(nxt)
-            width *= 2
-        levels = np.stack(table)
-
-        def least(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
-            """Minimum of prefixes over (lo, hi]."""
-            k = np.maximum(0, np.floor(np.log2(np.maximum(1, hi - lo)))).astype(np.int64)
-            return np.minimum(levels[k, hi], levels[k, np.minimum(hi, lo + (1 << k))])
-
-        sent = np.flatnonzero(target >= 0)
-        order = sent[np.argsort(target[sent].astype(np.int16), kind="stable")] if len(self.since) < 1 << 15 else sent[np.argsort(target[sent], kind="stable")]
-        chars = target[order]
-        heads = np.flatnonzero(np.append(True, chars[1:] != chars[:-1])) if len(order) else np.zeros(0, np.int64)
-        before = np.empty(len(order), np.int64)
-        before[1:] = order[:-1]
-        before[heads] = -1
-        lows = np.maximum(before, -1)
-        values = np.where(lows >= 0, least(np.maximum(lows, 0), order), 0)
-        if len(heads):
-            first = order[heads]
-            values[heads] = np.minimum(self.since[chars[heads]], least(np.full(len(first), -1), first))
-        whole = prefixes.min() if n else 1 << 30
-        hit = chars[heads]
-        rest = np.ones(len(self.since), bool)
-        rest[hit] = False
-        self.since[rest] = np.minimum(self.since[rest], whole)
-        tails = order[np.append(heads[1:], len(order)) - 1] if len(heads) else np.zeros(0, np.int64)
-        after = np.full(len(tails), 1 << 30, np.int64)
-        inner = tails < n - 1
-        after[inner] = least(tails[inner], np.full(inner.sum(), n - 1))
-        self.since[hit] = after
-        for head, tail in zip(heads, np.append(heads[1:], len(order))):
-            yield int(chars[head]), order[head:tail], values[head:tail]
-
-
-def _types(text: np.ndarray) -> np.ndarray:
-    """True for S suffixes (smaller than their successor); the last suffix is S."""
-    n = len(text)
-    s = np.empty(n, bool)
-    step = np.sign(text[1:].astype(np.int64) - text[:-1].astype(np.int64))
-    # a run of equal characters has the type of the step behind it
-    known = np.append(step, 1)
-    at = np.where(known != 0, np.arange(n), n)
-    nxt = np.minimum.accumulate(at[::-1])[::-1]
-    s[:] = known[nxt] > 0
-    s[n - 1] = True
-    return s
-
-
-def _words_of(text: np.ndarray) -> tuple[np.ndarray, int]:
-    """At each place as many characters as fit into 63 bits, the first one highest; past the end there are zeros."""
-    bits = max(1, int(text.max()).bit_length())
-    count = 63 // bits
-    n = len(text)
-    out = np.zeros(n, np.uint64)
-    for k in range(count):
-        out <<= np.uint64(bits)
-        if k < n:
-            out[: n - k] |= text[k:].astype(np.uint64)
-    return out, count
-
-
-def _common(text: np.ndarray, a: np.ndarray, b: np.ndarray, most: int, words: tuple[np.ndarray, int] | None = None) -> np.ndarray:
-    """Common prefix of suffixes a[i] and b[i], up to ``most``."""
-    n = len(text)
-    if words is None:
-        out = np.zeros(len(a), np.int64)
-        for i, (x, y) in enumerate(zip(a.tolist(), b.tolist())):
-            size = min(most, n - x, n - y)
-            differs = np.flatnonzero(text[x : x + size] != text[y : y + size])
-            out[i] = differs[0] if len(differs) else size
-        return out
-    packed, count = words
-    bits = max(1, int(text.max()).bit_length())
-    out = np.zeros(len(a), np.int64)
-    alive = np.arange(len(a))
-    for k in range(0, most, count):
-        x, y = a[alive] + k, b[alive] + k
-        inside = (x < n) & (y < n)
-        alive, x, y = alive[inside], x[inside], y[inside]
-        change = packed[x] ^ packed[y]
-        same = np.full(len(alive), k, np.int64)
-        for c in range(count):
-            same += (change >> np.uint64(bits * (count - 1 - c))) == 0
-        out[alive] = same
-        alive = alive[change == 0]
-        if not len(alive):
-            break
-    return np.minimum(np.minimum(out, most), n - np.maximum(a, b))
-
-
-def _induce(text: np.ndarray, stype: np.ndarray, seeds: np.ndarray, seed_prefix: np.ndarray, chars: int, folder: str, bound: int, most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Sorted suffixes in blocks of (start, common prefix with the one before), from the sorted left-most S suffixes.
-
-    A first scan runs up the characters and makes L suffixes out of the seeds and of L suffixes; a second one runs down and
-    makes S suffixes out of L and S suffixes. The second scan's common prefixes run between neighbours in falling order.
-    """
-    n = len(text)
-    # up: seeds of a character come behind its L suffixes
-    up = ArrivalQueues(tempfile.mkdtemp(dir=folder), bound)
-    seed_char = text[seeds].astype(np.int64)
-    ends = np.searchsorted(seed_char, np.arange(chars + 1))
-    carried = _RunningMinimum(chars)
-    outs: list[list[str | np.ndarray]] = [[] for _ in range(chars)]
-    held, files = 0, 0
-    down_folder = tempfile.mkdtemp(dir=folder)
-
-    def keep(char: int, starts: np.ndarray, prefixes: np.ndarray) -> None:
-        nonlocal held, files
-        block = _packed(starts, prefixes)
-        if held + block.nbytes > bound:
-            path = f"{down_folder}/l-{files}.npy"
-            files += 1
-            np.save(path, block)
-            outs[char].append(path)
-        else:
-            held += block.nbytes
-            outs[char].append(block)
-
-    def send_up(starts: np.ndarray, prefixes: np.ndarray) -> None:
-        before = starts - 1
-        target = np.where((before >= 0) & ~stype[np.maximum(before, 0)], text[np.maximum(before, 0)].astype(np.int64), -1)
-        for c, places, least in carried.split(target, prefixes):
-            up.push(c, before[places], np.minimum(least + 1, most))
-
-    for c in range(chars):
-        first = True
-        while (block := up.pop(c)) is not None:
-            starts, prefixes = block
-            if first and len(prefixes):
-                prefixes = prefixes.copy()
-                prefixes[0] = 0  # the character before differs
-                first = False
-            keep(c, starts, prefixes)
-            send_up(starts, prefixes)
-        some = slice(ends[c], ends[c + 1])
-        for i in range(some.start, some.stop, BLOCK):
-            j = min(i + BLOCK, some.stop)
-            prefixes = seed_prefix[i:j].copy()
-            if i == some.start:
-                # against the character's last L suffix only the character is sure to be shared, which suffices:
-                # an S suffix of a character is larger than its L suffixes, and their second characters differ or run on
-                prefixes[0] = 0 if first else _tie(text, outs[c], seeds[i], most)
-            send_up(seeds[i:j], prefixes)
-    # down: L suffixes of a character come behind its S suffixes, in falling order
-    down = ArrivalQueues(tempfile.mkdtemp(dir=folder), bound)
-    falling = _RunningMinimum(chars)
-    result: list[str | np.ndarray] = []
-    written = 0
-    out_folder = tempfile.mkdtemp(dir=folder)
-
-    def send_down(starts: np.ndarray, prefixes: np.ndarray) -> None:
-        before = starts - 1
-        target = np.where((before >= 0) & stype[np.maximum(before, 0)], text[np.maximum(before, 0)].astype(np.int64), -1)
-        for c, places, least in falling.split(target, prefixes):
-            down.push(c, before[places], np.minimum(least + 1, most))
-
-    def emit(starts: np.ndarray, prefixes: np.ndarray) -> None:
-        nonlocal written
-        block = _packed(starts, prefixes)
-        if written + block.nbytes > bound:
-            path = f"{out_folder}/s-{len(result)}.npy"
-            np.save(path, block)
-            result.append(path)
-        else:
-            written += block.nbytes
-            result.append(block)
-
-    # the last suffix is S and has no successor to be induced from; it is the least of its character
-    last_start = -1
-    for c in range(chars - 1, -1, -1):
-        blocks: list = []
-        while (block := down.pop(c)) is not None:
-            blocks.append((block, True))
-            starts, prefixes = block
-            if len(blocks) == 1 and len(prefixes):
-                prefixes[0] = 0
-            emit(starts, prefixes)
-            last_start = int(starts[-1])
-            send_down(starts, prefixes)
-        if text[n - 1] == c:
-            share = int(_common(text, np.array([n - 1]), np.array([last_start]), most)[0]) if last_start >= 0 else 0
-            emit(np.array([n - 1]), np.array([share]))
-            send_down(np.array([n - 1]), np.array([share]))
-            last_start = n - 1
-        # L suffixes were made in rising order: turn blocks and prefixes round
-        pieces = [np.load(b) if isinstance(b, str) else b for b in outs[c]]
-        if pieces:
-            starts = np.concatenate([p[0] for p in pieces])[::-1].astype(np.int64)
-            rising = np.concatenate([p[1] for p in pieces]).astype(np.int64)
-            prefixes = np.append(0, rising[1:][::-1])
-            share = int(_common(text, starts[:1], np.array([last_start]), most)[0]) if last_start >= 0 else 0
-            prefixes[0] = share
-            for i in range(0, len(starts), BLOCK):
-                emit(starts[i : i + BLOCK], prefixes[i : i + BLOCK])
-                send_down(starts[i : i + BLOCK], prefixes[i : i + BLOCK])
-            last_start = int(starts[-1])
-    carry = 0
-    for block in reversed(result):
-        starts, prefixes = np.load(block) if isinstance(block, str) else block
-        starts, prefixes = starts[::-1].astype(np.int64), prefixes[::-1].astype(np.int64)
-        # in rising order a suffix's prefix is what its larger neighbour had noted
-        yield starts, np.append(carry, prefixes[:-1])
-        carry = int(prefixes[-1])
-
-
-def _tie(text: np.ndarray, blocks: list, seed: int, most: int) -> int:
-    block = blocks[-1]
-    starts = (np.load(block) if isinstance(block, str) else block)[0]
-    return int(_common(text, starts[-1:].astype(np.int64), np.array([seed]), most)[0])
-
-
-def induced_suffixes(text: np.ndarray, chars: int, folder: str, bound: int = QUEUE_BYTES, most: int = LENGTH, apart: int = -1) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """The suffix array of ``text`` (integers below ``chars``) in blocks, with common prefixes up to ``most``.
-
-    The text must end with a character that is the least and occurs nowhere else. Suffixes that begin with the character
-    ``apart`` (a separator that is less than all but the end) are ordered by where they stand.
-    """
-    n = len(text)
-    if n == 1:
-        yield np.zeros(1, np.int64), np.zeros(1, np.int64)
-        return
-    stype = _types(text)
-    left_most = np.flatnonzero(stype[1:] & ~stype[:-1]) + 1
-    seeds = left_most
-    if len(left_most):
-        # names of the substrings from one left-most S suffix to the next, in their order
-        stops = np.append(left_most[1:], n - 1) + 1
-        names, count = _name(text, stype, left_most, stops, apart)
-        if count == len(left_most):
-            order = np.argsort(names)
-        else:
-            order = _order_names(names, count, folder, bound)
-        seeds = left_most[order]
-    prefix = np.zeros(len(seeds), np.int64)
-    words = _words_of(text) if most and len(seeds) > 1 else None
-    for i in range(1, len(seeds) if most else 0, 1 << 18):
-        j = min(len(seeds), i + (1 << 18))
-        prefix[i:j] = _common(text, seeds[i - 1 : j - 1], seeds[i:j], most, words)
-    del words
-    yield from _induce(text, stype, seeds, prefix, chars, folder, bound, most)
-
-
-def _order_names(names: np.ndarray, count: int, folder: str, bound: int) -> np.ndarray:
-    """Order of the suffixes of the sequence of names: by recursion while the alphabet stays small, else by doubling ranks."""
-    if count <= 1 << 12:
-        ended = np.append(names + 1, 0)
-        found = np.concatenate([s for s, _ in induced_suffixes(ended, count + 1, folder, bound, 0)])
-        return found[found < len(names)]
-    # ranks are places of groups in the order, so a group splits in place; only groups of several are sorted on
-    n, width = len(names), 1
-    order = np.argsort(names, kind="stable")
-    sizes = np.bincount(names, minlength=count)
-    rank = (np.cumsum(sizes) - sizes)[names]
-    open_ = np.flatnonzero(sizes[names] > 1)
-    while len(open_) and width < 2 * n:
-        second = np.zeros(len(open_), np.int64)
-        inside = open_ + width < n
-        second[inside] = rank[open_[inside] + width] + 1
-        key = rank[open_] * (n + 1) + second
-        by = np.argsort(key)
-        r, key, members = rank[open_][by], key[by], open_[by]
-        group = np.append(True, r[1:] != r[:-1])
-        fresh = np.append(True, key[1:] != key[:-1])
-        at = np.arange(len(by))
-        place = at - np.maximum.accumulate(np.where(group, at, 0))
-        heads = np.flatnonzero(fresh)
-        which = np.cumsum(fresh) - 1
-        rank[members] = r + place[heads][which]
-        size = np.diff(np.append(heads, len(by)))
-        open_ = members[size[which] > 1]
-        width *= 2
-    order[rank] = np.arange(n)
-    return order
-
-
-def _name(text: np.ndarray, stype: np.ndarray, begin: np.ndarray, end: np.ndarray, apart: int) -> tuple[np.ndarray, int]:
-    """Ranks of text[begin:end] among each other, by refining groups a few characters at a time.
-
-    Of equal characters an L suffix is smaller than an S suffix, so the type goes into the comparison.
-    """
-    rank = np.zeros(len(begin), np.int64)
-    separators = text[begin] == apart
-    if separators.any():
-        # the end is less than all separators, these are less than anything else
-        ended = begin == len(text) - 1
-        rank[separators] = ended.sum() + np.arange(separators.sum())
-        rank[~separators & ~ended] = ended.sum() + separators.sum()
-    open_ = np.flatnonzero(~separators)
-    longest = int((end - begin)[open_].max()) if len(open_) else 0
-    base = 2 * (int(text.max()) + 1) + 1
-    step = max(1, int(62 // np.ceil(np.log2(base))))
-    n = len(text)
-    for k in range(0, longest, step):
-        packed = np.zeros(len(open_), np.int64)
-        for d in range(step):
-            at = np.minimum(begin[open_] + k + d, n - 1)
-            value = 2 * text[at].astype(np.int64) + stype[at] + 1
-            packed = packed * base + np.where(begin[open_] + k + d < end[open_], value, 0)
-        order = np.lexsort((packed, rank[open_]))
-        r, p = rank[open_][order], packed[order]
-        group = np.append(True, r[1:] != r[:-1])
-        fresh = group | np.append(True, p[1:] != p[:-1])
-        # a rank leaves room for its group's members, so groups split in place
-        place = np.arange(len(order)) - np.flatnonzero(group)[np.cumsum(group) - 1]
-        heads = np.flatnonzero(fresh)
-        rank[open_[order]] = r + place[heads][np.cumsum(fresh) - 1]
-        size = np.diff(np.append(heads, len(order)))
-        left = open_[order][~np.repeat(size == 1, size)]
-        open_ = left[begin[left] + k + step < end[left]]
-        if not len(open_):
-            break
-    values, dense = np.unique(rank, return_inverse=True)
-    return dense.astype(np.int64), len(values)
+GRAM = 40
+TILE = 8
+SHARD_BYTES = 8 << 20
+HOT_BYTES = 1 << 18
+#: An array of a shard that exceeds this lies in a file.
+ARRAY_BYTES = 1 << 20
 
 
 # --- from texts to stretches and back -------------------------------------------------------------------------------------
 
 
-def stretches(column: pa.Array) -> dict[str, np.ndarray]:
-    """For each run of strings with one owner: row, begin and end in the row, gram, equal (a hash of the stretch and the owner's place)."""
-    data, offsets = buffers(column)
-    n = len(data)
-    if n < LENGTH:
-        return {k: np.zeros(0, np.int64) for k in ("row", "begin", "end", "gram", "equal")}
-    prefix = prefix_hash(data)
-    value = mix((prefix[GRAM:] - prefix[:-GRAM]) * inverse_powers(n)[: n - GRAM + 1])
-    at = _least_in_windows(value, LENGTH - GRAM + 1)
-    starts = np.concatenate([np.arange(a, b - LENGTH + 1) for a, b in zip(offsets[:-1], offsets[1:]) if b - a >= LENGTH] or [np.zeros(0, np.int64)])
-    if not len(starts):
-        return {k: np.zeros(0, np.int64) for k in ("row", "begin", "end", "gram", "equal")}
-    owner = at[starts]
-    head = np.append(True, (owner[1:] != owner[:-1]) | (starts[1:] != starts[:-1] + 1))
-    first = np.flatnonzero(head)
-    begin, end = starts[first], starts[np.append(first[1:], len(starts)) - 1] + LENGTH
-    row = np.searchsorted(offsets, begin, side="right") - 1
-    equal = mix(range_hash(prefix, begin, end) + (owner[first] - begin).astype(np.uint64) * seeded(5))
-    return {"row": row, "begin": begin - offsets[row], "end": end - offsets[row], "gram": value[owner[first]].view(np.int64), "equal": equal.view(np.int64)}
+def stretches(column: pa.Array) -> Iterator[dict[str, np.ndarray]]:
+    """For each run of strings with one owner: row, begin, end and own (the gram's place) in the row, gram, equal (a hash of the stretch
+    and the gram's place in it), and the piece's bytes with at (the stretch's place there). A piece's border may cut a stretch in two."""
+    for piece in pieces(column, overlap=LENGTH - 1):
+        data, offsets = piece.data, piece.offsets
+        n = len(data)
+        if n < LENGTH:
+            continue
+        starts = np.concatenate([np.arange(a, b - LENGTH + 1) for a, b in zip(offsets[:-1], offsets[1:]) if b - a >= LENGTH] or [np.zeros(0, np.int64)])
+        if not len(starts):
+            continue
+        prefix = prefix_hash(data)
+        value = mix((prefix[GRAM:] - prefix[:-GRAM]) * inverse_powers(n)[: n - GRAM + 1])
+        owner = _least_in_windows(value, LENGTH - GRAM + 1)[starts]
+        head = np.append(True, (owner[1:] != owner[:-1]) | (starts[1:] != starts[:-1] + 1))
+        first = np.flatnonzero(head)
+        begin, end = starts[first], starts[np.append(first[1:], len(starts)) - 1] + LENGTH
+        row = np.searchsorted(offsets, begin, side="right") - 1
+        equal = mix(range_hash(prefix, begin, end) + (owner[first] - begin).astype(np.uint64) * seeded(5))
+        shift = piece.base[row] - offsets[row]
+        yield {
+            "row": piece.rows[row], "begin": begin + shift, "end": end + shift, "own": owner[first] + shift, "gram": value[owner[first]].view(np.int64), "equal": equal.view(np.int64),
+            "at": begin, "prefix": prefix, "data": data,
+        }
+
+
+def tiles(s: dict[str, np.ndarray], chosen: np.ndarray, width: int) -> dict[str, np.ndarray]:
+    """The chosen stretches cut into tiles of at most ``width`` strings, by how far a string starts before its gram: at (place in the piece),
+    begin (in the row), size, key (a hash of what all strings of a tile share, and of its place), of (the stretch). Equal strings fall into tiles of one key."""
+    span = LENGTH - GRAM + 1
+    parts = {k: [] for k in ("at", "begin", "size", "key", "of")}
+    gram_at = s["own"][chosen] - s["begin"][chosen]  # strings start from 0 to count - 1 behind the stretch's begin
+    count = s["end"][chosen] - s["begin"][chosen] - LENGTH + 1
+    for low in range(0, span, width):
+        high = min(span, low + width)
+        first = np.maximum(0, gram_at - high + 1)
+        last = np.minimum(count - 1, gram_at - low)
+        some = np.flatnonzero(first <= last)
+        at = s["at"][chosen][some]
+        # all strings of the tile hold the bytes from ``low`` before the gram to where the one that starts earliest may end
+        core_a = at + gram_at[some] - low
+        core_b = at + gram_at[some] - high + 1 + LENGTH
+        parts["at"].append(at + first[some])
+        parts["begin"].append(s["begin"][chosen][some] + first[some])
+        parts["size"].append(last[some] - first[some] + LENGTH)
+        parts["key"].append(mix(range_hash(s["prefix"], core_a, core_b) ^ seeded(200 + low)).view(np.int64))
+        parts["of"].append(chosen[some])
+    return {k: np.concatenate(v) if v else np.zeros(0, np.int64) for k, v in parts.items()}
 
 
 _PLACE_BITS = 21
@@ -508,74 +147,114 @@ def repeated_intervals(docs: DataFrame, text: str = "text") -> DataFrame:
     spark = docs.sparkSession
 
     def grams(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, text, 1 << 19):
-            unique, count = np.unique(stretches(batch.column(text))["gram"], return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(unique), pa.array(np.minimum(count, 2).astype(np.int64))], names=["gram", "n"])
+        for batch in slices(batches, text):
+            for s in stretches(batch.column(text)):
+                unique, count = np.unique(s["gram"], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(unique), pa.array(np.minimum(count, 2).astype(np.int64))], names=["gram", "n"])
 
     again = docs.select(text).mapInArrow(grams, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).filter("n > 1")
     marked = spark.sparkContext.broadcast(_bitmap(again, "gram"))
 
     def found(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, text, 1 << 19):
-            s = stretches(batch.column(text))
-            keep = _marked(marked.value, s["gram"])
-            s = {k: v[keep] for k, v in s.items()}
-            d, name = (batch.column(c).to_numpy()[s["row"]] for c in ("d", "text_hash"))
-            # of equal stretches here only the earliest can be the first of all: the others spread over all tasks
-            order = np.lexsort((s["begin"], name, d, s["equal"], s["gram"]))
-            later = np.zeros(len(order), bool)
-            later[order[1:]] = (s["gram"][order[1:]] == s["gram"][order[:-1]]) & (s["equal"][order[1:]] == s["equal"][order[:-1]])
-            spread = mix(d.view(np.uint64) * seeded(9) + s["begin"].astype(np.uint64)).view(np.int64)
-            span = (s["begin"].astype(np.int64) << 9) | ((s["end"] - s["begin"]).astype(np.int64) << 1) | later
-            columns = [np.where(later, spread, s["gram"]), np.where(later, 0, s["equal"]), d, name, span]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["gram", "equal", "d", "text_hash", "span"])
-
-    places = docs.select("d", "text_hash", text).mapInArrow(found, "gram long, equal long, d long, text_hash long, span long")
-    dealt = places.repartition("gram").sortWithinPartitions("gram", "equal", "d", "text_hash", "span")
-    told = stored(dealt.mapInArrow(_first_and_later, "gram long, equal long, d long, text_hash long, begin long, end long"), "places")
+        for batch in slices(batches, text):
+            for s in stretches(batch.column(text)):
+                keep = _marked(marked.value, s["gram"])
+                s = {k: s[k][keep] for k in ("row", "begin", "end", "gram", "equal")}
+                d, name = (batch.column(c).to_numpy()[s["row"]] for c in ("d", "text_hash"))
+                # of equal stretches here only the earliest can be the first of all
+                order = np.lexsort((s["begin"], name, d, s["equal"], s["gram"]))
+                later = np.zeros(len(order), bool)
+                later[order[1:]] = (s["gram"][order[1:]] == s["gram"][order[:-1]]) & (s["equal"][order[1:]] == s["equal"][order[:-1]])
+                one = ~later
+                gone = {k: v[later] for k, v in (("row", s["row"]), ("begin", s["begin"]), ("end", s["end"]), ("d", d), ("name", name))}
+                head = np.append(True, (gone["row"][1:] != gone["row"][:-1]) | (gone["begin"][1:] > gone["end"][:-1])) if later.any() else np.zeros(0, bool)
+                first = np.flatnonzero(head)
+                end = gone["end"][np.append(first[1:], len(head)) - 1] if len(first) else gone["end"]
+                spread = mix(gone["d"][first].view(np.uint64) * seeded(9) + gone["begin"][first].astype(np.uint64)).view(np.int64)
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(np.concatenate([s["gram"][one], spread])),
+                        pa.array(np.concatenate([s["equal"][one], np.zeros(len(first), np.int64)])),
+                        pa.array(np.concatenate([d[one], gone["d"][first]])),
+                        pa.array(np.concatenate([name[one], gone["name"][first]])),
+                        pa.array(np.concatenate([s["begin"][one], gone["begin"][first]]).astype(np.int64)),
+                        pa.array(np.concatenate([s["end"][one] - s["begin"][one], gone["begin"][first] - end]).astype(np.int64)),
+                    ],
+                    names=["gram", "equal", "d", "text_hash", "begin", "size"],
+                )
+
+    kinds = "gram long, equal long, d long, text_hash long, begin long, size long"  # size is negative for what is a repeat already
+    places = docs.select("d", "text_hash", text).mapInArrow(found, kinds)
+    dealt = places.repartition("gram").sortWithinPartitions("gram", "equal", "d", "text_hash", "begin")
+    told = stored(dealt.mapInArrow(_first_and_later, "gram long, equal long, d long, text_hash long, begin long, end long"), "places", TEXT_ROWS * 10)
     marked.unpersist()
     later = told.filter("gram is null").select("d", "text_hash", "begin", "end")
     wanted = told.filter("gram is not null")
     wanted_bits = spark.sparkContext.broadcast(_bitmap(wanted.select("equal", "d", "begin").mapInArrow(_keyed, "k long"), "k"))
     weight = wanted.groupBy("gram").agg(F.sum(F.col("end") - F.col("begin")).alias("bytes"))
-    hot = stored(weight.filter(F.col("bytes") > HOT_BYTES).select("gram"), "hot")
-    shards = max(1, -(-(weight.agg(F.sum("bytes")).first()[0] or 0) // SHARD_BYTES))
+    sums = weight.agg(F.sum("bytes").alias("all"), F.coalesce(F.max("bytes"), F.lit(0)).alias("most")).first()
+    shards = max(1, -(-(sums["all"] or 0) // SHARD_BYTES))
+    any_hot = sums["most"] > HOT_BYTES
+    hot_bits = spark.sparkContext.broadcast(_bitmap(weight.filter(F.col("bytes") > HOT_BYTES), "gram") if any_hot else None)
 
     def cut_out(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """The wanted stretches; the few others that share a bit with one are true stretches too, and do no harm."""
-        for batch in slices(batches, text, 1 << 19):
-            s = stretches(batch.column(text))
-            d = batch.column("d").to_numpy()[s["row"]]
-            keep = np.flatnonzero(_marked(wanted_bits.value, _place_keys(s["equal"], d, s["begin"])))
-            if not len(keep):
-                continue
-            data, offsets = buffers(batch.column(text))
-            at = offsets[s["row"][keep]]
-            cuts = [data[a:b].tobytes() for a, b in zip(at + s["begin"][keep], at + s["end"][keep])]
-            row = pa.array(s["row"][keep])
-            yield pa.RecordBatch.from_arrays([pa.array(s["gram"][keep]), pa.array(d[keep]), batch.column("text_hash").take(row), pa.array(s["begin"][keep].astype(np.int64)), pa.array(cuts, pa.binary())], names=["gram", "d", "text_hash", "begin", "stretch"])
-
-    cuts = docs.select("d", "text_hash", text).mapInArrow(cut_out, "gram long, d long, text_hash long, begin long, stretch binary")
-    # a gram with too many stretches for a shard: each of its strings is a stretch of its own, dealt by its content
-    seconds = None
-    if hot.isEmpty():
-        parts = cuts
+        """The wanted stretches, whole or (of hot grams) in tiles; the few others that share a bit with one are true stretches too, and do no harm."""
+        for batch in slices(batches, text):
+            d_all, names = batch.column("d").to_numpy(), batch.column("text_hash").to_numpy()
+            for s in stretches(batch.column(text)):
+                d = d_all[s["row"]]
+                keep = np.flatnonzero(_marked(wanted_bits.value, _place_keys(s["equal"], d, s["begin"])))
+                if not len(keep):
+                    continue
+                hot = _marked(hot_bits.value, s["gram"][keep]) if hot_bits.value is not None else np.zeros(len(keep), bool)
+                cold = keep[~hot]
+                t = tiles(s, keep[hot], TILE)
+                of = np.concatenate([cold, t["of"]])
+                at = np.concatenate([s["at"][cold], t["at"]])
+                size = np.concatenate([(s["end"] - s["begin"])[cold], t["size"]])
+                cuts = [s["data"][a : a + n].tobytes() for a, n in zip(at, size)]
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(np.concatenate([s["gram"][cold], t["key"]])), pa.array(np.repeat([False, True], [len(cold), len(t["of"])])), pa.array(d[of]), pa.array(names[s["row"][of]]),
+                        pa.array(np.concatenate([s["begin"][cold], t["begin"]]).astype(np.int64)), pa.array(cuts, pa.binary()),
+                    ],
+                    names=["gram", "tile", "d", "text_hash", "begin", "stretch"],
+                )
+
+    cuts = docs.select("d", "text_hash", text).mapInArrow(cut_out, "gram long, tile boolean, d long, text_hash long, begin long, stretch binary")
+    out = later
+    if any_hot:
+        cuts = stored(cuts, "cuts", TEXT_ROWS)
+        seconds, firsts = _equal_tiles(cuts.filter("tile"))
+        hot_again = firsts.groupBy("gram").agg(F.sum(F.length("stretch")).alias("bytes")).filter(F.col("bytes") > HOT_BYTES).select("gram")
+        hot_again = stored(hot_again, "hot")
+        if not hot_again.isEmpty():  # strings one by one
+            strings = F.posexplode(F.expr(f"transform(sequence(1, length(stretch) - {LENGTH} + 1), i -> substring(stretch, i, {LENGTH}))")).alias("o", "stretch")
+            single = firsts.join(hot_again, "gram", "left_semi").select("d", "text_hash", strings, "begin").select(F.xxhash64("stretch").alias("gram"), "d", "text_hash", (F.col("begin") + F.col("o")).alias("begin"), "stretch")
+            out = out.unionByName(_equal_tiles(single)[0])
+            firsts = firsts.join(hot_again, "gram", "left_anti")
+        out = out.unionByName(seconds)
+        cuts = cuts.filter("not tile").drop("tile").unionByName(firsts)
     else:
-        cuts = stored(cuts, "cuts")
-        strings = F.posexplode(F.expr(f"transform(sequence(1, length(stretch) - {LENGTH} + 1), i -> substring(stretch, i, {LENGTH}))")).alias("o", "stretch")
-        single = cuts.join(hot, "gram", "left_semi").select("d", "text_hash", strings, "begin").select(F.struct("d", "text_hash", (F.col("begin") + F.col("o")).alias("begin")).alias("at"), "stretch")
-        least = stored(single.groupBy("stretch").agg(F.min("at").alias("first")), "strings")
-        seconds = single.join(least, "stretch").filter(F.col("at") != F.col("first")).select("at.d", "at.text_hash", "at.begin", (F.col("at.begin") + LENGTH).alias("end"))
-        parts = cuts.join(hot, "gram", "left_anti").unionByName(least.select(F.xxhash64("stretch").alias("gram"), "first.*", "stretch"))
-    deals = min(shards, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
-    sharded = parts.select("d", "text_hash", "begin", "stretch", F.pmod("gram", F.lit(shards)).alias("shard")).repartition(deals, "shard").sortWithinPartitions("shard").select("shard", "d", "text_hash", "begin", "stretch")
-    inner = sharded.mapInArrow(_sorted_shards, "d long, text_hash long, begin long, end long")
-    out = later.unionByName(inner)
-    return out if seconds is None else out.unionByName(seconds)
+        cuts = cuts.drop("tile")
+    deals = max(1, min(shards, 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    sharded = cuts.withColumn("shard", F.pmod("gram", F.lit(shards))).repartition(deals, "shard").sortWithinPartitions("shard").select("shard", "d", "text_hash", "begin", "stretch")
+    place = home(spark)
+    folder = place.removeprefix("file://").removeprefix("file:") if place.startswith(("/", "file:")) else None
+    return out.unionByName(sharded.mapInArrow(lambda batches: _sorted_shards(batches, folder), "d long, text_hash long, begin long, end long"))
+
+
+def _equal_tiles(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Repeats (d, text_hash, begin, end) among equal rows (gram, d, text_hash, begin, stretch), and the first of each that shares its gram with others."""
+    rows = rows.select("gram", "stretch", F.struct("d", "text_hash", "begin").alias("at"))
+    least = stored(rows.groupBy("gram", "stretch").agg(F.min("at").alias("first")), "tiles")
+    later = rows.join(least, ["gram", "stretch"]).filter(F.col("at") != F.col("first")).select("at.d", "at.text_hash", "at.begin", (F.col("at.begin") + F.length("stretch")).alias("end"))
+    several = least.groupBy("gram").count().filter("count > 1").select("gram")
+    return later, least.join(several, "gram", "left_semi").select("gram", "first.*", "stretch")
 
 
 def _place_keys(equal: np.ndarray, d: np.ndarray, begin: np.ndarray) -> np.ndarray:
-    return (equal.view(np.uint64) + d.view(np.uint64) * np.uint64(_D_FACTOR) + begin.astype(np.uint64) * np.uint64(_B_FACTOR)).view(np.int64)
+    return mix(equal.view(np.uint64) + d.view(np.uint64) * np.uint64(_D_FACTOR) + begin.astype(np.uint64) * np.uint64(_B_FACTOR)).view(np.int64)
 
 
 def _keyed(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -592,15 +271,15 @@ def _first_and_later(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBat
 
     Only the last first place waits for the next batch, so a group of any size passes through.
     """
-    waiting: np.ndarray | None = None  # gram, equal, d, text_hash, span of the last first place
+    waiting: np.ndarray | None = None  # gram, equal, d, text_hash, begin, size of the last first place
     given = True
     for batch in batches:
-        rows = np.stack([batch.column(c).to_numpy() for c in ("gram", "equal", "d", "text_hash", "span")])
-        apart = rows[4] & 1 == 1
+        rows = np.stack([batch.column(c).to_numpy() for c in ("gram", "equal", "d", "text_hash", "begin", "size")])
+        apart = rows[5] < 0
         out_later = [rows[:, apart]]
         rows = rows[:, ~apart]
         n = rows.shape[1]
-        firsts = np.zeros((5, 0), np.int64)
+        firsts = np.zeros((6, 0), np.int64)
         if n:
             new = np.ones(n, bool)
             new[1:] = (rows[0, 1:] != rows[0, :-1]) | (rows[1, 1:] != rows[1, :-1])
@@ -620,15 +299,16 @@ def _first_and_later(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBat
             kept_given = bool(told[-1]) or (firsts.shape[1] == 1 and waiting is not None and given)
             firsts, waiting, given = firsts[:, told], keeps, kept_given
         later = np.concatenate(out_later, axis=1)
-        span = np.concatenate([firsts[4], later[4]])
-        begin = span >> 9
+        begin = np.concatenate([firsts[4], later[4]])
+        size = np.abs(np.concatenate([firsts[5], later[5]]))
         grams = pa.concat_arrays([pa.array(firsts[0]), pa.nulls(later.shape[1], pa.int64())])
         equals = pa.concat_arrays([pa.array(firsts[1]), pa.nulls(later.shape[1], pa.int64())])
         d, name = (np.concatenate([firsts[k], later[k]]) for k in (2, 3))
-        yield pa.RecordBatch.from_arrays([grams, equals, pa.array(d), pa.array(name), pa.array(begin), pa.array(begin + ((span >> 1) & 255))], names=["gram", "equal", "d", "text_hash", "begin", "end"])
+        yield pa.RecordBatch.from_arrays([grams, equals, pa.array(d), pa.array(name), pa.array(begin), pa.array(begin + size)], names=["gram", "equal", "d", "text_hash", "begin", "end"])
 
 
-def _sorted_shards(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _sorted_shards(batches: Iterable[pa.RecordBatch], folder: str | None) -> Iterator[pa.RecordBatch]:
+    """Repeats inside each shard; rows come shard by shard."""
     shard: Shard | None = None
     try:
         for batch in batches:
@@ -637,77 +317,110 @@ def _sorted_shards(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch
             for a, b in zip(heads[:-1], heads[1:]):
                 if shard is None or shard.number != number[a]:
                     if shard is not None:
-                        yield shard.repeats()
+                        yield from shard.repeats()
                         shard.close()
-                    shard = Shard(int(number[a]))
+                    shard = Shard(int(number[a]), folder)
                 shard.add(batch.slice(a, b - a))
         if shard is not None:
-            yield shard.repeats()
+            yield from shard.repeats()
     finally:
         if shard is not None:
             shard.close()
 
 
 class Shard:
-    """Stretches of one shard, gathered in a file, and the repeats among their strings."""
+    """Stretches of one shard, gathered in files, and the repeats among their strings."""
 
-    def __init__(self, number: int):
+    def __init__(self, number: int, folder: str | None, bound: int = ARRAY_BYTES):
         self.number = number
-        self.folder = tempfile.mkdtemp()
-        self.file = open(f"{self.folder}/text", "wb")
-        self.d, self.hash, self.begin, self.size = [], [], [], []
+        if folder:
+            os.makedirs(folder, exist_ok=True)
+        self.folder = tempfile.mkdtemp(prefix="shard-", dir=folder)
+        self.work = Scratch(self.folder, bound)
+        self.files = {c: open(f"{self.folder}/{c}", "wb") for c in ("text", "d", "text_hash", "begin", "size")}
 
     def add(self, batch: pa.RecordBatch) -> None:
-        for column, out in (("d", self.d), ("text_hash", self.hash), ("begin", self.begin)):
-            out.append(batch.column(column).to_numpy())
+        for column in ("d", "text_hash", "begin"):
+            self.files[column].write(np.ascontiguousarray(batch.column(column).to_numpy()).tobytes())
         data, offsets = _binary(batch.column("stretch"))
         sizes = np.diff(offsets)
         # a separator behind each stretch
         out = np.ones(len(data) + len(sizes), np.uint16)
         out[np.arange(len(data)) + np.repeat(np.arange(len(sizes)), sizes)] = data.astype(np.uint16) + 2
-        self.file.write(out.tobytes())
-        self.size.append(sizes)
+        self.files["text"].write(out.tobytes())
+        self.files["size"].write(sizes.astype(np.int64).tobytes())
 
     def close(self) -> None:
-        self.file.close()
+        for file in self.files.values():
+            file.close()
         shutil.rmtree(self.folder, ignore_errors=True)
 
-    def repeats(self) -> pa.RecordBatch:
+    def _read(self, column: str, kind: type) -> np.ndarray:
+        """What was gathered: in memory within the bound, else as a view of its file."""
+        self.files[column].flush()
+        path = f"{self.folder}/{column}"
+        return np.fromfile(path, kind) if os.path.getsize(path) <= self.work.bound else np.memmap(path, kind, mode="r")
+
+    def repeats(self) -> Iterator[pa.RecordBatch]:
         """(d, text_hash, begin, end): runs of strings that start earlier elsewhere in the shard."""
-        self.file.write(np.zeros(1, np.uint16).tobytes())
-        self.file.flush()
-        text = np.memmap(f"{self.folder}/text", np.uint16, mode="r")
-        d, name, begin, size = (np.concatenate(x) for x in (self.d, self.hash, self.begin, self.size))
-        at = np.cumsum(np.append(0, size[:-1] + 1))
-        order = np.lexsort((name, d))
-        fresh = np.append(True, (d[order][1:] != d[order][:-1]) | (name[order][1:] != name[order][:-1]))
-        rank = np.empty(len(d), np.int64)
-        rank[order] = np.cumsum(fresh)
-        starts, runs, run = [], [], 0
-        for suffixes, prefixes in induced_suffixes(text, 258, self.folder, apart=1):
-            ids = run + np.cumsum(prefixes < LENGTH)
-            run = int(ids[-1]) if len(ids) else run
-            which = np.searchsorted(at, suffixes, side="right") - 1
-            good = suffixes - at[which] <= size[which] - LENGTH
-            starts.append(suffixes[good])
-            runs.append(ids[good])
-        start, run_of = np.concatenate(starts), np.concatenate(runs)
-        # runs come in order: only those of several starts matter, and of these the earliest place is the one that stays
-        head = np.append(True, run_of[1:] != run_of[:-1]) if len(run_of) else np.zeros(0, bool)
-        several = ~head | np.append(~head[1:], False)
-        start, head = start[several], head[several]
-        which = np.searchsorted(at, start, side="right") - 1
-        place = (rank[which] << 41) + begin[which] + start - at[which]
-        firsts = np.flatnonzero(head)
-        least = np.minimum.reduceat(place, firsts) if len(firsts) else place
-        hit = np.sort(start[place != least[np.cumsum(head) - 1]]) if len(firsts) else start
-        which = np.searchsorted(at, hit, side="right") - 1
-        head = np.append(True, (hit[1:] != hit[:-1] + 1) | (which[1:] != which[:-1])) if len(hit) else np.zeros(0, bool)
-        first = np.flatnonzero(head)
-        last = np.append(first[1:], len(hit)) - 1 if len(hit) else first
-        row = which[first]
-        low, high = begin[row] + hit[first] - at[row], begin[row] + hit[last] - at[row] + LENGTH
-        return pa.RecordBatch.from_arrays([pa.array(d[row]), pa.array(name[row]), pa.array(low.astype(np.int64)), pa.array(high.astype(np.int64))], names=["d", "text_hash", "begin", "end"])
+        self.files["text"].write(np.zeros(1, np.uint16).tobytes())
+        text = self._read("text", np.uint16)
+        d, name, begin, size = (self._read(c, np.int64) for c in ("d", "text_hash", "begin", "size"))
+        at = self.work.array(len(size), np.int64)
+        total = 0
+        for a, b in blocks(len(size)):
+            sums = np.cumsum(size[a:b] + 1)
+            at[a:b] = total + sums - (size[a:b] + 1)
+            total += int(sums[-1])
+        order, prefixes = sorted_suffixes(text, 258, self.work, LENGTH)
+        gone = self.work.array(len(text), np.uint8, 0)
+        run, open_run, best = 0, -1, None  # the run that may go on in the next block, and the earliest place in it: (d, text_hash, begin, start)
+        for a, b in blocks(len(text)):
+            start = order[a:b].astype(np.int64)
+            ids = run + np.cumsum(prefixes[a:b] < LENGTH)
+            run = int(ids[-1])
+            which = np.searchsorted(at, start, side="right") - 1
+            good = start - at[which] <= size[which] - LENGTH
+            start, ids, which = start[good], ids[good], which[good]
+            if not len(start):
+                continue
+            several = np.append(False, ids[1:] == ids[:-1])
+            several[:-1] |= several[1:]
+            several[0] |= ids[0] == open_run
+            several[-1] = True  # its run may go on
+            start, ids, which = start[several], ids[several], which[several]
+            place = begin[which] + start - at[which]
+            if best is not None and ids[0] != open_run:
+                best = None
+            gone[start] = 1
+            by = np.lexsort((place, name[which], d[which], ids))
+            heads = np.flatnonzero(np.append(True, ids[by][1:] != ids[by][:-1]))
+            first = by[heads]
+            keep = start[first]
+            if best is not None:
+                now = (int(d[which[first[0]]]), int(name[which[first[0]]]), int(place[first[0]]), int(start[first[0]]))
+                if best[:3] <= now[:3]:
+                    keep = np.append(keep[1:], best[3])
+                else:
+                    gone[best[3]] = 1
+            gone[keep] = 0
+            f = first[-1]
+            if best is not None and len(heads) == 1:
+                best = min(best, now)
+            else:
+                best = (int(d[which[f]]), int(name[which[f]]), int(place[f]), int(start[f]))
+            open_run = int(ids[by[-1]])
+        # side by side in one stretch they are one interval; what a block's border cuts is merged later
+        for a, b in blocks(len(text)):
+            hit = np.flatnonzero(gone[a:b]) + a
+            if not len(hit):
+                continue
+            which = np.searchsorted(at, hit, side="right") - 1
+            first = np.flatnonzero(np.append(True, (hit[1:] != hit[:-1] + 1) | (which[1:] != which[:-1])))
+            last = np.append(first[1:], len(hit)) - 1
+            row = which[first]
+            low, high = begin[row] + hit[first] - at[row], begin[row] + hit[last] - at[row] + LENGTH
+            yield pa.RecordBatch.from_arrays([pa.array(d[row]), pa.array(name[row]), pa.array(low.astype(np.int64)), pa.array(high.astype(np.int64))], names=["d", "text_hash", "begin", "end"])
 
 
 def _binary(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -733,8 +446,6 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     lists = spans.groupBy("d", "text_hash").agg(F.collect_list(F.struct("begin", "end")).alias("spans"))
     rows = named.join(lists, ["d", "text_hash"], "left").withColumn("copy", F.lit(False))
     if repeated:
-        from pyspark.sql import Window
-
         several = rows.join(again, ["d", "text_hash"], "left_semi")
         several = several.withColumn("copy", F.row_number().over(Window.partitionBy("d", "text_hash").orderBy(F.lit(1))) > 1)
         rows = rows.join(again, ["d", "text_hash"], "left_anti").unionByName(several)
@@ -772,6 +483,5 @@ def _merged(begin: np.ndarray, end: np.ndarray) -> list[tuple[int, int]]:
 
 
 def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    small_batches(spark)
     found = remove_repeats(documents(spark, sf_dir).select("doc_id", "text"))
-    return found.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+    return stored(found.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256")), "deduplicated", TEXT_ROWS)

@@ -24,6 +24,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for number, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
-        if number < len(STAGES) - 1:
+        if number < len(STAGES) - 1 and not hasattr(docs, "_written"):
             docs = stored(docs, f"stage-{number}")
     return docs

@@ -31,7 +31,7 @@ def test_defined_results(spark, module, label):
     for labels in (none, one):
         model = module.fit(toxicity_nb.training_sample(docs, labels, label, F.lit(True), 10))
         rows = module.score(docs, model).collect()
-        assert len(rows) == 5 and all(0 <= r[module.SCORE] <= 1 for r in rows)
+        assert len(rows) == 5 and all(0 <= r["score"] <= 1 for r in rows)
 
 
 def test_pipeline(spark, small):

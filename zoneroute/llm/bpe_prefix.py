@@ -23,10 +23,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType, StructField, StructType
 
 from zoneroute.llm.arrow_text import slices
-from zoneroute.llm.session_io import documents
+from zoneroute.llm.session_io import TEXT_ROWS, documents, stored
 
 _NEVER = 1 << 60
-_CACHED_PIECES = 150_000
+_CACHED_PIECES = 60_000
+_CACHED_PAIRS = 150_000
+_LONG_TEXT = 1 << 20
 
 
 class Vocabulary:
@@ -84,7 +86,7 @@ class Vocabulary:
         key = (before, after)
         known = self._pairs.get(key)
         if known is None:
-            if len(self._pairs) > 500_000:
+            if len(self._pairs) > _CACHED_PAIRS:
                 self._pairs.clear()
             if before not in self._right:
                 self._right[before] = self._spine(before, 1)
@@ -213,7 +215,12 @@ class Codec:
 
     def encode_packed(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
-        return b"".join(map(self.pieces.__getitem__, self.pattern.findall(text)))
+        if len(text) <= _LONG_TEXT:
+            return b"".join(map(self.pieces.__getitem__, self.pattern.findall(text)))
+        out = bytearray()  # the matches of a long text are not listed
+        for match in self.pattern.finditer(text):
+            out += self.pieces[match.group()]
+        return bytes(out)
 
     def release(self) -> None:
         """Forgets what was cached: a worker that goes on to other tasks keeps the vocabulary only."""
@@ -232,10 +239,12 @@ def codec(path: str, pattern: str) -> Codec:
 
 
 def _with_columns(df: DataFrame, source: str, targets: list[str], functions: list, after=None) -> DataFrame:
-    """``df`` and binary columns, each made from the one before by its function, in runs of rows of bounded size.
+    """``df`` and binary columns (whose names it must not have), each made from the one before by its function, in runs of rows of bounded size.
 
     All are made in one pass, so that a task needs one worker with one vocabulary.
     """
+    if clash := {t.lower() for t in targets} & {c.lower() for c in df.columns}:
+        raise ValueError(f"columns that are there already: {', '.join(sorted(clash))}")
     schema = StructType([*df.schema.fields, *(StructField(t, BinaryType()) for t in targets)])
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -263,7 +272,7 @@ def decode(df: DataFrame, path: str, pattern: str, ids: str = "ids", decoded: st
 
 
 def round_trip(df: DataFrame, path: str, pattern: str, text: str = "text", ids: str = "ids", decoded: str = "decoded") -> DataFrame:
-    """Adds the packed ids of each text and the bytes decoded from them."""
+    """Adds the packed ids of each text and the bytes decoded from them, under names that ``df`` must not have."""
     steps = [lambda value: codec(path, pattern).encode_packed(value or ""), lambda value: codec(path, pattern).decode_packed(value)]
     return _with_columns(df, text, [ids, decoded], steps, lambda: codec(path, pattern).release())
 
@@ -277,12 +286,13 @@ def public_vocabulary() -> tuple[str, str]:
 def encode_documents(docs: DataFrame) -> DataFrame:
     """doc_id, n_tokens and digests of the ids and of the bytes decoded from them."""
     path, pattern = public_vocabulary()
-    return round_trip(docs.select("doc_id", "text"), path, pattern).select(
+    coded = round_trip(docs.select("doc_id", "text"), path, pattern).select(
         "doc_id",
         F.expr("octet_length(ids) div 4").cast("long").alias("n_tokens"),
         F.sha2("ids", 256).alias("ids_sha256"),
         F.sha2("decoded", 256).alias("decoded_sha256"),
     )
+    return stored(coded, "encoded", TEXT_ROWS)
 
 
 def op4_prefix_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

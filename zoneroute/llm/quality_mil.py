@@ -30,7 +30,6 @@ PASSAGE_BYTES = 2048
 HIDDEN = 24
 GATE = 12
 CUTOFF = 0.3
-SCORE = "_quality_score"
 
 
 def _class_table() -> np.ndarray:
@@ -200,16 +199,16 @@ def fit(sample: DataFrame, epochs: int = 60, seed: int = 5) -> Model:
     return Model(mean, scale, t)
 
 
-def score(docs: DataFrame, model: Model) -> DataFrame:
-    """``docs`` with the score column; the text must be in column text."""
+def score(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
+    """``docs`` with a score column of that name; the text must be in column text."""
     handed = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text"):
             values = handed.value.score(batch.column("text")).astype(np.float64)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(values)], [*batch.schema.names, SCORE])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(values)], [*batch.schema.names, name])
 
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(SCORE, DoubleType())]))
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, DoubleType())]))
 
 
 def _held_out() -> Column:
@@ -223,6 +222,6 @@ def op2_quality_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(docs, model).select(
         "doc_id",
         F.coalesce(_held_out(), F.lit(False)).alias("held_out"),
-        F.col(SCORE).alias("score"),
-        (F.col(SCORE) >= CUTOFF).cast("int").alias("predicted"),
+        "score",
+        (F.col("score") >= CUTOFF).cast("int").alias("predicted"),
     )

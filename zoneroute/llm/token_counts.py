@@ -1,14 +1,17 @@
 """Token counts by batch encoding inside Arrow functions, which return lengths only.
 
-Batches for the tokenizer hold about equally many bytes, whatever the rows' sizes; a long text is cut where a cut can't change
-a token: before a single space between two characters that are no white space. Defined results: null or empty text counts 0;
+Batches for the tokenizer hold about equally many bytes of UTF-8, whatever the rows' sizes; a long text is cut where a cut can't change
+a token: before a single space between two characters that are no white space. That holds for byte-level vocabularies, which
+keep such a space with the word behind it; the tokenizer's own description tells whether it is one. Defined results: null or empty text counts 0;
 a text without such a space is encoded whole; other columns are not read.
 """
 
 from __future__ import annotations
 
+import json
+import os
 import re
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -20,7 +23,7 @@ from zoneroute.llm.arrow_text import slices
 from zoneroute.llm.session_io import documents
 
 PART_CHARS = 16_384
-BATCH_CHARS = 262_144
+BATCH_BYTES = 262_144
 TOKEN_LIMIT = 1024
 _SAFE = re.compile(r"(?<=\S) (?=\S)")
 
@@ -38,30 +41,40 @@ def safe_parts(text: str, size: int = PART_CHARS) -> list[str]:
     return parts
 
 
+def byte_level(path: str) -> bool:
+    """Whether a description in JSON is of byte-level BPE that splits by the usual pattern and neither strips nor normalises texts."""
+    if not path.endswith(".json"):
+        return False
+    with open(path, encoding="utf-8") as file:
+        spec = json.load(file)
+    splitter = spec.get("pre_tokenizer") or {}
+    plain = not spec.get("normalizer") and not any(t.get("lstrip") or t.get("rstrip") or " " in t.get("content", "") for t in spec.get("added_tokens") or [])
+    return plain and spec.get("model", {}).get("type") == "BPE" and splitter.get("type") == "ByteLevel" and splitter.get("use_regex", True)
+
+
 @lru_cache(maxsize=4)
-def _counter(path: str):
+def _counter(path: str) -> tuple[Callable[[list[str]], list[int]], bool]:
+    """Counts of a list of texts, and whether long texts may be cut."""
     if path.endswith(".model"):
         import sentencepiece
 
         model = sentencepiece.SentencePieceProcessor(model_file=path)
-        return lambda texts: [len(ids) for ids in model.encode(texts, num_threads=1)]
-    import os
-
+        return lambda texts: [len(ids) for ids in model.encode(texts, num_threads=1)], False
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(path)
     tokenizer.no_truncation()
     tokenizer.no_padding()
-    return lambda texts: [len(e) for e in tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    return lambda texts: [len(e) for e in tokenizer.encode_batch_fast(texts, add_special_tokens=False)], byte_level(path)
 
 
 def count_tokens(df: DataFrame, path: str, text: str = "text", key: str = "doc_id", split: bool | None = None) -> DataFrame:
     """key, n_tokens. ``split``: cut long texts; by default only for byte-level vocabularies, where it is exact."""
-    cutting = "byte_bpe" in path if split is None else split
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        count = _counter(path)
+        count, exact = _counter(path)
+        cutting = exact if split is None else split
         for batch in slices(batches, text):
             totals = np.zeros(batch.num_rows, np.int64)
             waiting: list[str] = []
@@ -77,8 +90,8 @@ def count_tokens(df: DataFrame, path: str, text: str = "text", key: str = "doc_i
                 for part in (safe_parts(value) if cutting else [value]) if value else []:
                     waiting.append(part)
                     rows.append(row)
-                    held += len(part)
-                    if held >= BATCH_CHARS:
+                    held += len(part.encode("utf-8", "replace"))
+                    if held >= BATCH_BYTES:
                         flush()
                         held = 0
             if waiting:

@@ -1,10 +1,12 @@
 """Toxicity: a linear classifier on character n-grams whose features are scaled by naive Bayes log-count ratios.
 
-Features are the n-grams of 3 to 6 bytes of the text, ASCII case ignored, white space runs as they are, hashed into buckets; a
+Features are the n-grams of 3 to 6 characters (code points) of the text in lower case, white space runs as they are, hashed into buckets; a
 feature is present or absent in a text. The log-count ratio of a bucket compares its smoothed share among toxic and other
 training texts; buckets whose counts differ no more than chance allows have ratio 0 and drop out. A logistic regression
 is then fitted on presence times ratio.
 
+Long texts are read in windows that share the characters of an n-gram, so a window's borders hide none.
+
 Fit: a bounded sample of labelled rows (``FIT_ROWS``, those with the smallest hashed ids). Scoring covers every whole text.
 Defined results: null or empty text has no features and scores the intercept; rows whose label is null aren't learned from;
 with fewer than two classes to learn from every score is the share of toxic labels (0 without labels); repeated rows and
@@ -20,9 +22,10 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
-from zoneroute.llm.arrow_text import LOWER, buffers, slices
-from zoneroute.llm.session_io import documents, stored
+from zoneroute.llm.arrow_text import code_points, pieces, slices
+from zoneroute.llm.session_io import TEXT_ROWS, documents, fresh, stored
 
 FIT_ROWS = 20_000
 FIT_TASKS = 16
@@ -30,23 +33,23 @@ ORDERS = (3, 4, 5, 6)
 BUCKET_BITS = 20
 MIN_Z = 5.0
 CUTOFF = 0.3
-SLICE = 1 << 19
-REJECT_AT = 0.5
+#: Windows of a long text share so many bytes: at least the characters of the longest n-gram.
+SHARED_BYTES = 4 * max(ORDERS)
 
 _SPREAD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def grams(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """For each order: position and bucket of every n-gram that lies inside one text, as (row, bucket)."""
-    data, offsets = buffers(column)
-    n = len(data)
+    """For each order: row and bucket of every n-gram that lies inside one text."""
+    points, offsets = code_points(column)
+    n = len(points)
     row = np.repeat(np.arange(len(offsets) - 1, dtype=np.int32), np.diff(offsets))
-    low = LOWER[data].astype(np.uint64)
+    points = points.astype(np.uint64)
     rolled = np.zeros(n, np.uint64)
     for order in range(1, max(ORDERS) + 1):
         if n < order:
             return
-        rolled = rolled[: n - order + 1] * np.uint64(257) + low[order - 1 :] + np.uint64(1)
+        rolled = rolled[: n - order + 1] * np.uint64(1_114_117) + points[order - 1 :] + np.uint64(1)
         if order in ORDERS:
             keep = row[: n - order + 1] == row[order - 1 :]
             bucket = ((rolled + np.uint64(order)) * _SPREAD) >> np.uint64(64 - BUCKET_BITS)
@@ -56,11 +59,12 @@ def grams(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
 def present(column: pa.Array, wanted: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Distinct (row, bucket); only buckets that are ``wanted``, if given."""
     found = []
-    for row, bucket in grams(column):
-        if wanted is not None:
-            hit = wanted[bucket]
-            row, bucket = row[hit], bucket[hit]
-        found.append(np.unique((row.astype(np.int64) << BUCKET_BITS) | bucket))
+    for piece in pieces(column, overlap=SHARED_BYTES):
+        for row, bucket in grams(piece.column()):
+            if wanted is not None:
+                hit = wanted[bucket]
+                row, bucket = row[hit], bucket[hit]
+            found.append(np.unique((piece.rows[row] << BUCKET_BITS) | bucket))
     keys = np.unique(np.concatenate(found)) if found else np.zeros(0, np.int64)
     return keys >> BUCKET_BITS, keys & ((1 << BUCKET_BITS) - 1)
 
@@ -86,7 +90,7 @@ def training_sample(docs: DataFrame, labels: DataFrame, label: str, allowed: Col
     )
     sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "y")
     # at most ``rows`` texts (and repetitions of their ids), gathered in few tasks, as every task counts all buckets
-    return stored(sample.repartition(FIT_TASKS), "sample")
+    return stored(sample.repartition(FIT_TASKS), "sample", TEXT_ROWS)
 
 
 def fit(sample: DataFrame) -> Model:
@@ -95,7 +99,7 @@ def fit(sample: DataFrame) -> Model:
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros((2, 1 << BUCKET_BITS), np.int32)
         texts = np.zeros(2, np.int64)
-        for batch in slices(batches, "text", SLICE):
+        for batch in slices(batches, "text"):
             y = batch.column("y").to_numpy(zero_copy_only=False)
             row, bucket = present(batch.column("text"))
             for k in (0, 1):
@@ -129,7 +133,7 @@ def fit(sample: DataFrame) -> Model:
 
     def presence(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         places = handed.value
-        for batch in slices(batches, "text", SLICE):
+        for batch in slices(batches, "text"):
             row, found = present(batch.column("text"), places >= 0)
             ends = np.searchsorted(row, np.arange(batch.num_rows + 1))
             yield pa.RecordBatch.from_arrays([batch.column("y"), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(places[found], pa.int32()))], names=["y", "features"])
@@ -159,20 +163,15 @@ def _logistic(row: np.ndarray, column: np.ndarray, ratio: np.ndarray, y: np.ndar
     return theta[:-1], float(theta[-1])
 
 
-def score(docs: DataFrame, model: Model) -> DataFrame:
-    """``docs`` with a score column, each row in its place; the text must be in column text."""
+def score(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
+    """``docs`` with a score column of that name, each row in its place; the text must be in column text."""
     handed = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, "text", SLICE):
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(handed.value.score(batch.column("text")))], [*batch.schema.names, SCORE])
-
-    from pyspark.sql.types import DoubleType, StructField, StructType
-
-    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(SCORE, DoubleType())]))
+        for batch in slices(batches, "text"):
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(handed.value.score(batch.column("text")))], [*batch.schema.names, name])
 
-
-SCORE = "_toxic_score"
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, DoubleType())]))
 
 
 def _held_out() -> Column:
@@ -187,15 +186,11 @@ def _trained(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Model:
 def op3_toxicity_nb(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "text")
     scored = score(docs, _trained(spark, docs, sf_dir))
-    return scored.select(
-        "doc_id",
-        F.coalesce(_held_out(), F.lit(False)).alias("held_out"),
-        F.col(SCORE).alias("score"),
-        (F.col(SCORE) >= CUTOFF).cast("int").alias("predicted"),
-    )
+    return stored(scored.select("doc_id", F.coalesce(_held_out(), F.lit(False)).alias("held_out"), "score", (F.col("score") >= CUTOFF).cast("int").alias("predicted")), "toxicity", TEXT_ROWS)
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """First pipeline stage: documents that score ``REJECT_AT`` or more go."""
+    """First pipeline stage: documents that the operator predicts to be toxic go."""
     model = _trained(spark, docs, sf_dir)
-    return score(docs, model).filter(F.col(SCORE) < REJECT_AT).drop(SCORE)
+    name = fresh("toxic_score", docs)
+    return stored(score(docs, model, name).filter(F.col(name) < CUTOFF).drop(name), "not-toxic", TEXT_ROWS)

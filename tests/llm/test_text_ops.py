@@ -11,6 +11,7 @@ import tracemalloc
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from zoneroute.llm import chosen_path, components, decontam, iblt, induced_sort, lm_backoff, pii_info, suffix_dedup
 
@@ -149,10 +150,12 @@ def brute_links(texts):
     return {i: (root(i), links[i]) for i in range(len(texts))}
 
 
-@pytest.mark.parametrize("limit,block", [(20_000, 1024), (3, 4)])
+@pytest.mark.parametrize("limit,block", [(48, 1024), (3, 4)])
 def test_chosen_path(spark, monkeypatch, limit, block):
     monkeypatch.setattr(chosen_path, "BLOCK_RECORDS", block)
     texts = sample(2)
+    many = texts[0].split()
+    texts += [" ".join([*many, f"tail{i}"]) for i in range(12)]
     got = {r["doc_id"]: (r["class_id"], r["n_links"]) for r in chosen_path.join(table(spark, texts), limit=limit).collect()}
     assert got == brute_links(texts)
 
@@ -167,6 +170,18 @@ def test_chosen_path_empty_and_stage(spark):
     assert sorted(r["doc_id"] for r in again.collect()) == [3, 4] and again.columns == [c.split()[0] for c in SCHEMA.split(", ")]
 
 
+def test_chosen_path_without_ids(spark):
+    """Links of sets none of whose rows has an id count, also in a clash of column names."""
+    rng = random.Random(5)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(60)]
+    texts = [" ".join(base), " ".join([*base, "tail"]), " ".join([*base, "end"]), "alone in the world", "alone in the world"]
+    docs = table(spark, texts, [None, 7, 9, None, None]).withColumn("text_hash", F.lit("mine")).withColumn("Node", F.lit(1))
+    got = {(r["doc_id"], r["class_id"], r["n_links"]) for r in chosen_path.join(docs).collect()}
+    assert got == {(None, 7, 2), (7, 7, 2), (9, 7, 2), (None, None, 1)}
+    kept = chosen_path.one_of_each(docs)
+    assert kept.columns == docs.columns and sorted((r["doc_id"] or 0, r["text_hash"]) for r in kept.collect()) == [(0, "mine")] * 3 + [(7, "mine")]
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(1, 2), (3, 2), (5, 4), (9, 5), (7, 7)], "u long, v long")
     assert {r["node"]: r["root"] for r in components.components(edges).collect()} == {1: 1, 2: 1, 3: 1, 4: 4, 5: 4, 9: 4}

@@ -172,11 +172,27 @@ def words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
 
 
 def word_hashes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of each word (ASCII case is ignored), and its row."""
+    """Hash of each word (ASCII case is ignored), and its row. Long texts are read in runs that end between words."""
     data, offsets = buffers(column)
-    data = LOWER[data]
-    begin, end, row = words(data, offsets)
-    return range_hash(prefix_hash(data), begin, end), row
+    hashes, rows = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
+    begin, n = 0, len(data)
+    while begin < n:
+        end = min(n, begin + 2 * SLICE_BYTES)
+        if end < n:
+            gaps = np.flatnonzero(~WORD[data[begin:end]])
+            if len(gaps):
+                end = begin + int(gaps[-1]) + 1
+            else:  # a word longer than a run stays whole
+                while end < n and WORD[data[end]]:
+                    end += 1
+        part = LOWER[data[begin:end]]
+        first, last = (int(np.searchsorted(offsets, x, side)) for x, side in ((begin, "right"), (end, "left")))
+        inner = np.unique(np.concatenate([[0], offsets[first:last] - begin, [end - begin]]))
+        a, b, _ = words(part, inner)
+        hashes.append(range_hash(prefix_hash(part), a, b))
+        rows.append(np.searchsorted(offsets, a + begin, side="right") - 1)
+        begin = end
+    return np.concatenate(hashes), np.concatenate(rows)
 
 
 def shingle_hashes(column: pa.Array, width: int = 5) -> tuple[np.ndarray, np.ndarray]:

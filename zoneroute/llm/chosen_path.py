@@ -2,23 +2,24 @@
 
 1. Texts with the same shingle set form one set; from here on a set is one record, with its number of copies.
 2. Each record is embedded by ``COORDINATES`` minimum hashes, so that a coordinate is a shingle that similar sets tend to share.
-3. A run starts all records at one root. A node of the tree samples one coordinate, or two with the chance that makes 1/similarity
-   on average, and sends each record to the child named by its shingle there. After ``DEPTH`` levels the records at a node form
-   a bucket; buckets larger than ``SPLIT_OVER`` are split further. ``RUNS`` runs are made: a pair at the threshold
-   shares a bucket of one run with a chance of about 0.47, of some run with more than 0.99.
-4. Inside a bucket records are compared with the bucket's pivots: a record very close to a pivot needs no comparison of its own
-   (whatever is similar to it is, by the triangle inequality, rather close to that pivot), any other becomes a pivot.
-   Rather close records end up in one cluster.
+3. A run starts all records at one root. A node of the tree samples one shared token, or two with the chance that makes 1/similarity
+   on average, and sends each record to the child named by its token there. A node of at most ``BRUTE`` records is compared pair
+   by pair; a larger one is split further. Before it is, its records meet the node's first record: one very close to it is done,
+   as whatever is similar to it is rather close to that first record (triangle inequality), so that large groups of near copies
+   end at once. All rather close pairs (at least ``CLOSE`` of the coordinates agree) join clusters.
+4. Runs are independent, so the share of a batch's similar pairs that earlier runs had joined already measures the recall of these.
+   Batches are repeated until it reaches ``TARGET``; the result holds all of them.
 5. In each cluster every pair is compared exactly, in blocks of bounded size; links are counted there, not written out.
 
 The result has one row per document with its class (connected texts; the least doc_id) and its number of links (other
 documents at ``SIMILARITY`` or more, copies included). Defined results: null, empty and wordless texts have no shingles, link to
 nothing and are classes of their own; texts shorter than the shingle width have one shingle of all their words; repeated
-rows are copies; rows without doc_id count as copies of others, and have no class if no row of their set has an id.
+rows are copies; rows without doc_id are documents like others, and a class has no name (null) if none of its rows has an id.
 """
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -28,17 +29,17 @@ from pyspark.sql import functions as F
 
 from zoneroute.llm.arrow_text import mix, seeded, shingle_hashes, slices
 from zoneroute.llm.components import components
-from zoneroute.llm.session_io import documents, stored
+from zoneroute.llm.session_io import TEXT_ROWS, documents, drop, fresh, stored
 
 WORDS = 5
 SIMILARITY = 0.8
 COORDINATES = 128
-DEPTH = 7
-RUNS = 12
-SPLIT_OVER = 20_000
-SPLIT_DEPTH = 4
-NEAR_PIVOT = 0.85
-LINK_PIVOT = 0.5
+TARGET = 0.995
+FIRST_RUNS, MORE_RUNS, MOST_BATCHES = 4, 2, 30
+BRUTE = 48
+FIRST_LEVELS, MORE_LEVELS = 3, 2
+VERY_CLOSE = 0.85
+CLOSE = 0.5
 BLOCK_RECORDS = 1024
 BLOCK_SHINGLES = 1 << 19
 
@@ -68,12 +69,24 @@ def set_names(hashes: np.ndarray, begins: np.ndarray) -> tuple[np.ndarray, np.nd
 
 
 def minimum_hashes(hashes: np.ndarray, begins: np.ndarray) -> np.ndarray:
-    out = np.empty((len(begins) - 1, COORDINATES), np.uint32)
+    rows = len(begins) - 1
+    if len(hashes) > _HASHES_AT_ONCE and rows:  # a long text: the least of the least of its parts
+        out = np.empty((rows, COORDINATES), np.uint32)
+        for r in range(rows):
+            a, b = int(begins[r]), int(begins[r + 1])
+            cuts = np.unique(np.append(np.arange(a, b, _HASHES_AT_ONCE), b))
+            parts = [minimum_hashes(hashes[x:y], np.array([0, y - x])) for x, y in zip(cuts[:-1], cuts[1:])]
+            out[r] = np.minimum.reduce(np.concatenate(parts)) if parts else 0
+        return out
+    out = np.empty((rows, COORDINATES), np.uint32)
     for k in range(COORDINATES):
         out[:, k] = _per_row(np.minimum, ((hashes * (seeded(1000 + k) | np.uint64(1))) >> np.uint64(32)).astype(np.uint32), begins, np.uint32(0))
     return out
 
 
+_HASHES_AT_ONCE = 1 << 20
+
+
 def signatures(docs: DataFrame, key: str, text: str) -> DataFrame:
     """key, text_hash, name_a, name_b, shingles, sketch; one row per document."""
     kind = dict(docs.dtypes)[key]
@@ -104,44 +117,115 @@ def walk(sketches: np.ndarray, record: np.ndarray, state: np.ndarray, depth: int
     return record, state
 
 
-def buckets(sets: DataFrame, runs: int, depth: int) -> DataFrame:
-    """(bucket, node): every bucket each set falls into."""
+def _sketches(part: pa.RecordBatch, kind: type = np.uint32, column: str = "sketch") -> np.ndarray:
+    return np.frombuffer(b"".join(part.column(column).to_pylist()), kind).reshape(-1, COORDINATES)
+
+
+def first_buckets(sets: DataFrame, runs: range, levels: int) -> DataFrame:
+    """(bucket, node): the nodes that each set reaches from the roots of the runs."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for begin in range(0, batch.num_rows, 4096):
                 part = batch.slice(begin, 4096)
-                sketches = np.frombuffer(b"".join(part.column("sketch").to_pylist()), np.uint32).reshape(-1, COORDINATES)
                 node = part.column("node").to_numpy()
-                n = len(node)
-                roots = np.concatenate([np.full(n, seeded(50_000 + r)) for r in range(runs)])
-                record, state = walk(sketches, np.tile(np.arange(n), runs), roots, depth)
+                roots = np.concatenate([np.full(len(node), seeded(50_000 + r)) for r in runs])
+                record, state = walk(_sketches(part), np.tile(np.arange(len(node)), len(runs)), roots, levels)
                 yield pa.RecordBatch.from_arrays([pa.array(state.view(np.int64)), pa.array(node[record])], names=["bucket", "node"])
 
     return sets.select("node", "sketch").mapInArrow(run, "bucket long, node long")
 
 
-def split_large(rows: DataFrame, sets: DataFrame, limit: int, rounds: int = 3) -> DataFrame:
-    """Buckets over ``limit`` go further down the tree; what is still over it after some rounds is left as it is."""
+def _settle(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (bucket, node, first, sketch, mini, first_mini) of large buckets: links to the bucket's first record, and the others' next nodes.
 
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for begin in range(0, batch.num_rows, 4096):
-                part = batch.slice(begin, 4096)
-                sketches = np.frombuffer(b"".join(part.column("sketch").to_pylist()), np.uint32).reshape(-1, COORDINATES)
-                node = part.column("node").to_numpy()
-                record, state = walk(sketches, np.arange(len(node)), part.column("bucket").to_numpy().view(np.uint64), SPLIT_DEPTH)
-                yield pa.RecordBatch.from_arrays([pa.array(state.view(np.int64)), pa.array(node[record])], names=["bucket", "node"])
-
-    done = None
-    for _ in range(rounds):
-        large = rows.groupBy("bucket").count().filter(F.col("count") > limit).select("bucket")
+    Rows out: (bucket, node) of a child, or (u, v, near) with bucket null.
+    """
+    for batch in batches:
+        for begin in range(0, batch.num_rows, 4096):
+            part = batch.slice(begin, 4096)
+            node, first, bucket = (part.column(c).to_numpy() for c in ("node", "first", "bucket"))
+            share = (_sketches(part, np.uint8, "mini") == _sketches(part, np.uint8, "first_mini")).mean(1)
+            other = node != first
+            link = np.flatnonzero(other & (share >= CLOSE))
+            on = np.flatnonzero(other & (share < VERY_CLOSE))
+            record, state = walk(_sketches(part), on, bucket[on].view(np.uint64), MORE_LEVELS)
+            none = pa.nulls(len(link), pa.int64())
+            yield pa.RecordBatch.from_arrays(
+                [
+                    pa.concat_arrays([none, pa.array(state.view(np.int64))]), pa.array(np.concatenate([node[link], node[record]])),
+                    pa.concat_arrays([pa.array(first[link]), pa.nulls(len(record), pa.int64())]), pa.array(np.concatenate([share[link] >= SIMILARITY, np.zeros(len(record), bool)])),
+                ],
+                names=["bucket", "node", "first", "near"],
+            )
+
+
+def _brute_force(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(u, v, near): all rather close pairs of each small bucket. Rows (bucket, node, mini) come bucket by bucket."""
+    held: pa.Table | None = None
+    for batch in itertools.chain(batches, [None]):
+        if batch is None:
+            if held is not None and held.num_rows:
+                yield _close_pairs(held)
+            return
+        table = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
+        bucket = table.column("bucket").to_numpy()
+        # the last bucket may go on in the next batch
+        end = int(np.searchsorted(bucket != bucket[-1], False)) if bucket[0] == bucket[-1] else int(np.flatnonzero(bucket != bucket[-1])[-1]) + 1
+        if end:
+            yield _close_pairs(table.slice(0, end))
+        held = table.slice(end)
+
+
+def _close_pairs(table: pa.Table) -> pa.RecordBatch:
+    bucket, node = table.column("bucket").to_numpy(), table.column("node").to_numpy()
+    mini = np.frombuffer(b"".join(table.column("mini").to_pylist()), np.uint8).reshape(-1, COORDINATES)
+    heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
+    sizes = np.diff(np.append(heads, len(bucket)))
+    left, right = [], []
+    for size in np.unique(sizes[sizes > 1]).tolist():  # all buckets of one size together
+        a, b = np.triu_indices(size, 1)
+        of = heads[sizes == size]
+        left.append((of[:, None] + a).ravel())
+        right.append((of[:, None] + b).ravel())
+    x, y = (np.concatenate(p) if p else np.zeros(0, np.int64) for p in (left, right))
+    share = np.empty(len(x))
+    for i in range(0, len(x), 1 << 16):
+        share[i : i + (1 << 16)] = (mini[x[i : i + (1 << 16)]] == mini[y[i : i + (1 << 16)]]).mean(1)
+    close = share >= CLOSE
+    return pa.RecordBatch.from_arrays([pa.array(node[x[close]]), pa.array(node[y[close]]), pa.array(share[close] >= SIMILARITY)], names=["u", "v", "near"])
+
+
+def close_pairs(sets: DataFrame, runs: range, limit: int, total: int) -> DataFrame:
+    """(u, v, near): rather close sets that meet in a node of these runs; near: similar, as far as the coordinates tell."""
+    minis = sets.select("node", "mini")
+    rows = stored(first_buckets(sets, runs, FIRST_LEVELS if total > limit else 0), "nodes")
+    parts: list[DataFrame] = []
+    for _ in range(1000):
+        sums = rows.groupBy("bucket").agg(F.count("*").alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).alias("s"), F.min("node").alias("first"), F.max("node").alias("most"))
+        # of nodes with the same records one is enough
+        sums = stored(sums.filter("c > 1").groupBy("c", "s", "first", "most").agg(F.min("bucket").alias("bucket")), "sums")
+        small = rows.join(sums.filter(F.col("c") <= limit).select("bucket"), "bucket", "left_semi").join(minis, "node").select("bucket", "node", "mini")
+        parts.append(stored(small.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_brute_force, "u long, v long, near boolean").distinct(), "pairs"))
+        large = sums.filter(F.col("c") > limit).select("bucket", "first")
         if large.isEmpty():
+            drop(rows, sums)
             break
-        small = rows.join(large, "bucket", "left_anti")
-        done = small if done is None else done.unionByName(small)
-        rows = stored(rows.join(large, "bucket", "left_semi").join(sets.select("node", "sketch"), "node").select("bucket", "node", "sketch").mapInArrow(run, "bucket long, node long").distinct(), "split")
-    return rows if done is None else done.unionByName(rows)
+        firsts = large.join(minis.select(F.col("node").alias("first"), F.col("mini").alias("first_mini")), "first")
+        met = rows.join(firsts, "bucket").join(sets.select("node", "sketch", "mini"), "node").select("bucket", "node", "first", "sketch", "mini", "first_mini")
+        settled = stored(met.mapInArrow(_settle, "bucket long, node long, first long, near boolean"), "settled", 4 * TEXT_ROWS)
+        parts.append(stored(settled.filter("bucket is null").select(F.col("first").alias("u"), F.col("node").alias("v"), "near").distinct(), "pairs"))
+        nxt = stored(settled.filter("bucket is not null").select("bucket", "node").distinct(), "nodes")
+        drop(rows, sums, settled)
+        rows = nxt
+    else:
+        raise RuntimeError("nodes do not become small")
+    out = parts[0]
+    for more in parts[1:]:
+        out = out.unionByName(more)
+    whole = stored(out.groupBy("u", "v").agg(F.max("near").alias("near")), "close")
+    drop(*parts)
+    return whole
 
 
 class _Forest:
@@ -161,60 +245,26 @@ class _Forest:
         return x != y
 
 
-def bucket_edges(rows: DataFrame) -> DataFrame:
-    """(u, v): a spanning forest of the rather close records of each bucket. ``rows``: bucket, node, mini (a byte a coordinate)."""
-
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, pivots, names, forest = None, np.zeros((0, COORDINATES), np.uint8), [], _Forest()
-        for batch in batches:
-            bucket = batch.column("bucket").to_numpy()
-            node = batch.column("node").to_numpy()
-            mini = np.frombuffer(b"".join(batch.column("mini").to_pylist()), np.uint8).reshape(-1, COORDINATES)
-            heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
-            u, v = [], []
-            # most buckets: everything is very close to the first record
-            first = np.repeat(heads, np.diff(np.append(heads, len(bucket))))
-            close = (mini == mini[first]).mean(1)
-            easy = np.minimum.reduceat(close, heads) >= NEAR_PIVOT
-            for i, (begin, end) in enumerate(zip(heads, np.append(heads[1:], len(bucket)))):
-                if bucket[begin] != at:
-                    at, forest = bucket[begin], _Forest()
-                    pivots, names = mini[begin : begin + 1], [int(node[begin])]
-                    if easy[i]:
-                        u += [names[0]] * (end - begin - 1)
-                        v += node[begin + 1 : end].tolist()
-                        continue
-                waiting = np.arange(begin, end)
-                checked = 0  # pivots that the waiting records were compared with
-                near = np.zeros(len(waiting), bool)
-                while len(waiting):
-                    for k in range(checked, len(names)):
-                        same = (mini[waiting] == pivots[k]).mean(1)
-                        for w in waiting[same >= LINK_PIVOT]:
-                            if int(node[w]) != names[k] and forest.join(names[k], int(node[w])):
-                                u.append(names[k])
-                                v.append(int(node[w]))
-                        near |= same >= NEAR_PIVOT
-                    checked = len(names)
-                    waiting, near = waiting[~near], near[~near]
-                    if len(waiting):
-                        pivots = np.concatenate([pivots, mini[waiting[:1]]])
-                        names.append(int(node[waiting[0]]))
-            yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], names=["u", "v"])
-
-    return rows.repartition("bucket").sortWithinPartitions("bucket", "node").select("bucket", "node", "mini").mapInArrow(run, "u long, v long").distinct()
-
-
-def candidate_clusters(sets: DataFrame, runs: int = RUNS, depth: int = DEPTH, limit: int = SPLIT_OVER) -> DataFrame:
-    """(node, root) of the sets that are rather close to another set."""
-    rows = buckets(sets.filter("shingles > 0"), runs, depth)
-    named = rows.repartition("bucket")
-    sums = named.groupBy("bucket").agg(F.count("*").alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).alias("s"), F.min("node").alias("least"), F.max("node").alias("most"))
-    # buckets of the same records are looked at once
-    shared = sums.filter("c > 1").groupBy("c", "s", "least", "most").agg(F.min("bucket").alias("bucket"))
-    kept = stored(named.join(shared.select("bucket"), "bucket", "left_semi"), "buckets")
-    kept = split_large(kept, sets, limit)
-    return components(bucket_edges(kept.join(sets.select("node", "mini"), "node")))
+def candidate_clusters(sets: DataFrame, target: float = TARGET, limit: int = BRUTE) -> tuple[DataFrame, float]:
+    """(node, root) of the sets that are rather close to another set, and the recall that the last batch measured."""
+    sets = sets.filter("shingles > 0")
+    total = sets.count()
+    pairs = close_pairs(sets, range(FIRST_RUNS), limit, total)
+    done = FIRST_RUNS
+    if total <= limit:  # every pair was compared
+        return components(pairs.select("u", "v")), 1.0
+    for _ in range(MOST_BATCHES):
+        known = components(pairs.select("u", "v"))
+        more = close_pairs(sets, range(done, done + MORE_RUNS), limit, total)
+        done += MORE_RUNS
+        a, b = known.select(F.col("node").alias("u"), F.col("root").alias("ru")), known.select(F.col("node").alias("v"), F.col("root").alias("rv"))
+        counted = more.filter("near").join(a, "u", "left").join(b, "v", "left").agg(F.count("*").alias("pairs"), F.count_if(F.col("ru") == F.col("rv")).alias("known")).first()
+        recall = counted["known"] / counted["pairs"] if counted["pairs"] else 1.0
+        # the forest of what is joined already stands for the pairs
+        pairs = stored(known.filter("node <> root").select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more.select("u", "v")), "joined")
+        if recall >= target:
+            return components(pairs), recall
+    raise RuntimeError(f"a recall of {target} was not reached in {done} runs")
 
 
 def exact_links(members: DataFrame) -> DataFrame:
@@ -327,29 +377,29 @@ def _spanning(hit: np.ndarray) -> Iterator[tuple[int, int]]:
                     rows.append(z)
 
 
-def join(docs: DataFrame, key: str = "doc_id", text: str = "text", runs: int = RUNS, depth: int = DEPTH, limit: int = SPLIT_OVER) -> DataFrame:
+def join(docs: DataFrame, key: str = "doc_id", text: str = "text", target: float = TARGET, limit: int = BRUTE) -> DataFrame:
     """key, text_hash, class_id, n_links; one row per document."""
-    signed = stored(signatures(docs, key, text), "signatures")
-    sets = signed.groupBy("name_a", "name_b").agg(F.min(key).alias("rep"), F.count("*").alias("copies"), F.first("shingles").alias("shingles"), F.first("sketch").alias("sketch"))
+    signed = stored(signatures(docs, key, text), "signatures", TEXT_ROWS)
+    sets = signed.filter("shingles > 0").groupBy("name_a", "name_b").agg(F.min(key).alias("rep"), F.min("text_hash").alias("rep_hash"), F.count("*").alias("copies"), F.first("shingles").alias("shingles"), F.first("sketch").alias("sketch"))
     mini = F.expr(f"unhex(array_join(transform(sequence(1, {COORDINATES * 4}, 4), i -> hex(substring(sketch, i, 1))), ''))")
-    sets = stored(sets.filter("shingles > 0 and rep is not null").select(F.xxhash64("name_a", "name_b").alias("node"), "rep", "copies", "shingles", "sketch", mini.alias("mini")), "sets")
-    clusters = candidate_clusters(sets, runs, depth, limit)
-    wanted = stored(clusters.join(sets.select("node", "rep", "copies", "shingles"), "node").select("node", F.col("root").alias("cluster"), "rep", "copies", "shingles"), "wanted")
+    sets = stored(sets.select(F.xxhash64("name_a", "name_b").alias("node"), "rep", "rep_hash", "copies", "shingles", "sketch", mini.alias("mini")), "sets")
+    clusters, _ = candidate_clusters(sets, target, limit)
+    wanted = stored(clusters.join(sets.select("node", "rep_hash", "copies", "shingles"), "node").select("node", F.col("root").alias("cluster"), "rep_hash", "copies", "shingles"), "wanted")
 
     def expand(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, text):
-            hashes, begins = shingle_sets(batch.column(text))
+        for batch in slices(batches, "text"):
+            hashes, begins = shingle_sets(batch.column("text"))
             a, b = set_names(hashes, begins)
             packed = pa.array([hashes[x:y].tobytes() for x, y in zip(begins[:-1], begins[1:])], pa.binary())
             yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), packed], names=["name_a", "name_b", "set"])
 
-    texts = docs.select(F.col(key).alias("rep"), text).join(wanted.select("rep").distinct(), "rep", "left_semi").select(text)
+    texts = docs.select(F.xxhash64(text).alias("rep_hash"), F.col(text).alias("text")).join(wanted.select("rep_hash").distinct(), "rep_hash", "left_semi").select("text")
     expanded = texts.mapInArrow(expand, "name_a long, name_b long, set binary").select(F.xxhash64("name_a", "name_b").alias("node"), "set")
-    # a representative's id may stand at several rows: one of equal sets is enough
-    expanded = stored(expanded.join(wanted.select("node", "cluster", "copies", "shingles"), "node"), "expanded")
+    # a representative's text may stand at several rows: one of equal sets is enough
+    expanded = stored(expanded.join(wanted.select("node", "cluster", "copies", "shingles"), "node"), "expanded", TEXT_ROWS)
     if not expanded.groupBy("node").count().filter("count > 1").isEmpty():
         expanded = expanded.groupBy("node").agg(*(F.first(c).alias(c) for c in ("set", "cluster", "copies", "shingles")))
-    found = stored(exact_links(expanded), "links")
+    found = stored(exact_links(expanded), "links", TEXT_ROWS)
     links = found.groupBy(F.col("u").alias("node")).agg(F.sum("links").alias("links"))
     roots = components(found.filter("v is not null"))
     classes = roots.join(sets.select("node", "rep"), "node").groupBy("root").agg(F.min("rep").alias("class_id"))
@@ -368,13 +418,14 @@ def op10_chosen_path(spark: SparkSession, sf_dir: str) -> DataFrame:
 def one_of_each(docs: DataFrame) -> DataFrame:
     """``docs`` with only the least doc_id of each class; rows without id or words stay, repeated rows leave one."""
     found = join(docs)
-    gone = found.filter("class_id is not null and doc_id <> class_id").select("doc_id", "text_hash").distinct()
-    kept = docs.withColumn("text_hash", F.xxhash64("text")).join(gone, ["doc_id", "text_hash"], "left_anti")
-    again = stored(docs.groupBy("doc_id", F.xxhash64("text").alias("text_hash")).count().filter("count > 1 and doc_id is not null").select("doc_id", "text_hash"), "again")
+    name = fresh("text_hash", docs)
+    gone = found.filter("class_id is not null and doc_id <> class_id").select("doc_id", F.col("text_hash").alias(name)).distinct()
+    kept = docs.withColumn(name, F.xxhash64("text")).join(gone, ["doc_id", name], "left_anti")
+    again = stored(docs.groupBy("doc_id", F.xxhash64("text").alias(name)).agg(F.count("*").alias("_times")).filter("_times > 1 and doc_id is not null").select("doc_id", name), "again")
     if not again.isEmpty():
-        repeated = kept.join(again, ["doc_id", "text_hash"], "left_semi").dropDuplicates(["doc_id", "text_hash"])
-        kept = kept.join(again, ["doc_id", "text_hash"], "left_anti").unionByName(repeated)
-    return kept.select(docs.columns)
+        repeated = kept.join(again, ["doc_id", name], "left_semi").dropDuplicates(["doc_id", name])
+        kept = kept.join(again, ["doc_id", name], "left_anti").unionByName(repeated)
+    return kept.select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

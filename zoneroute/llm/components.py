@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from zoneroute.llm.session_io import cut
+from zoneroute.llm.session_io import drop, stored
 
 
 def _both(edges: DataFrame) -> DataFrame:
@@ -29,10 +29,11 @@ def _small_star(edges: DataFrame) -> DataFrame:
 
 def components(edges: DataFrame, limit: int = 60) -> DataFrame:
     """(node, root) for every node of an edge (u, v); the root is the least node of the component. Null ends and loops are ignored."""
-    now = cut(edges.select("u", "v").filter("u <> v").distinct())
+    now = stored(edges.select("u", "v").filter("u <> v").distinct(), "edges")
     before = None
     for _ in range(limit):
-        now = cut(_small_star(_large_star(now)))
+        last, now = now, stored(_small_star(_large_star(now)), "edges")
+        drop(last)
         row = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if tuple(row) == before:
             break

@@ -197,62 +197,98 @@ def test_sketches_recover_differences():
         b = a[d:] + [rng.getrandbits(63) for _ in range(d)]
         left = (np.array(a, np.uint64), np.array([0, len(a)]))
         right = (np.array(b, np.uint64), np.array([0, len(b)]))
-        assert iblt.difference_sizes(left, np.array([0]), right, np.array([0]))[0] == 2 * d
+        found = iblt.differences(left, np.array([0]), right, np.array([0]), np.array([8]))
+        assert set(found[0][found[2] > 0].tolist()) == set(a[:d]) and set(found[0][found[2] < 0].tolist()) == set(b[len(a) - d :] if d else [])
 
 
 def test_fingerprints(spark):
-    texts = sample(3)
+    rng = random.Random(12)
+    long = " ".join("".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(2500))
+    texts = [*sample(3), long, "start " + long, None]
     rows = {r["doc_id"]: r for r in iblt.fingerprint_neighbours(table(spark, texts)).collect()}
     assert len(rows) == len(texts)
-    for i, t in enumerate(texts):
-        t, following = t or "", texts[i - 1] or ""
-        half = len(t) // 2
-        assert rows[i]["edited"] == t[: len(t) - half] + following[:half] and rows[i]["n_chars"] == len(t)
+    digests = lambda t: collections.Counter(iblt.paragraph_digests(pa.array([t], pa.large_string()))[0].tolist())
     by_text = collections.defaultdict(set)
     for i, t in enumerate(texts):
-        by_text[t or ""].add(rows[i]["fingerprint"])
-        a = collections.Counter(iblt.paragraph_digests(pa.array([t], pa.large_string()))[0].tolist())
-        b = collections.Counter(iblt.paragraph_digests(pa.array([rows[i]["edited"]], pa.large_string()))[0].tolist())
-        union = sum((a | b).values())
-        assert rows[i]["near_edited"] == pytest.approx(sum((a & b).values()) / union if union else 1.0)
+        r, t, following = rows[i], t or "", texts[i - 1] or ""
+        half = len(t) // 2
+        assert r["edited"] == t[: len(t) - half] + following[:half] and r["n_chars"] == len(t)
+        by_text[t].add(r["fingerprint"])
+        a, b, c = digests(t), digests(r["edited"]), digests(following)
+        for near, other, x in (("near_edited", r["edited_fingerprint"], b), ("near_next", rows[(i - 1) % len(texts)]["fingerprint"], c)):
+            union = sum((a | x).values())
+            assert r[near] == pytest.approx(sum((a & x).values()) / union if union else 1.0)
+            # the two strings alone give the likeness and the digests on either side
+            only_a, only_b, like = iblt.compare(r["fingerprint"], other)
+            assert like == pytest.approx(r[near]) and only_a == set((a - x).elements()) and only_b == set((x - a).elements())
+        assert {v % 2**64 for v in r["lost"]} == set((a - b).elements()) and {v % 2**64 for v in r["gained"]} == set((b - a).elements())
     assert all(len(v) == 1 for v in by_text.values())
+    # one word in front changes the first paragraph only
+    n = len(texts)
+    assert sum((digests(texts[n - 3]) - digests(texts[n - 2])).values()) <= 2
     assert iblt.fingerprint_neighbours(table(spark, ["only one"])).first()["near_next"] == 1.0
     assert iblt.fingerprint_neighbours(table(spark, ["a"]).limit(0)).count() == 0
 
 
+def test_fingerprints_of_ties_and_missing_ids(spark):
+    rows = iblt.fingerprint_neighbours(table(spark, ["b", "a", "c", "d", "a"], [4, 4, None, None, 4])).collect()
+    assert [r["n_chars"] for r in rows] == [1] * 5 and sorted(str(r["doc_id"]) for r in rows) == ["4", "4", "4", "None", "None"]
+    assert len({r["fingerprint"] for r in rows}) == 4
+
+
 # --- language model
 
 
-def test_backoff_scores(spark, monkeypatch):
-    monkeypatch.setattr(lm_backoff, "HEAVY", 64)
-    texts = sample(5)
-    counts = [None] + [collections.Counter() for _ in range(5)]
-    for t in texts:
-        x = "\x01" * 4 + (t or "")
-        for i in range(4, len(x)):
-            for k in range(1, 6):
-                counts[k][x[i - k + 1 : i + 1]] += 1
-    context = [None, None] + [collections.Counter() for _ in range(4)]
-    for k in range(2, 6):
-        for g, n in counts[k].items():
-            context[k][g[:-1]] += n
-    total, kinds = sum(counts[1].values()), len(counts[1])
+def words_of(t):
+    return re.findall(r"[a-z0-9\x80-\U0010ffff]+", re.sub("[A-Z]", lambda m: m.group().lower(), t or ""))
+
+
+def brute_scores(texts, corpus):
+    """(words, summed logarithms) by the plain definition."""
+    n = [collections.Counter() for _ in range(4)]
+    held = [collections.Counter() for _ in range(4)]
+    for t in corpus:
+        x = ["", "", *words_of(t)]
+        for i in range(2, len(x)):
+            for k in (1, 2, 3):
+                n[k][tuple(x[i - k + 1 : i + 1])] += 1
+                held[k][tuple(x[i - k + 1 : i])] += 1
 
     def score(g):
         k = len(g)
-        if k == 1:
-            return math.log(counts[1][g] / (total + kinds))
-        return math.log((counts[k][g] - 1) / (context[k][g[:-1]] - 1)) if counts[k][g] > 1 else math.log(0.4) + score(g[1:])
+        if n[k][g]:
+            return math.log(n[k][g] / held[k][g[:-1]])
+        return math.log(0.4) + score(g[1:]) if k > 1 else -math.log(held[1][()] + 1)
+
+    out = []
+    for t in texts:
+        x = ["", "", *words_of(t)]
+        out.append((len(x) - 2, sum(score(tuple(x[i - 2 : i + 1])) for i in range(2, len(x)))))
+    return out
 
-    got = {r["doc_id"]: r["score"] for r in lm_backoff.backoff_scores(table(spark, texts)).collect()}
-    for i, t in enumerate(texts):
-        x = "\x01" * 4 + (t or "")
-        assert got[i] == pytest.approx(sum(score(x[j - 4 : j + 1]) for j in range(4, len(x))), abs=1e-6)
+
+def test_backoff_scores(spark):
+    texts = [*sample(5), "A b, a B! a b", "ünï cödé ünï", "the " * 5000]
+    docs = table(spark, texts)
+    want = brute_scores(texts, texts)
+    for rows in (lm_backoff.backoff_scores(docs), lm_backoff.score_documents(docs, docs)):
+        got = {r["doc_id"]: (r["n_words"], r["score"]) for r in rows.collect()}
+        for i, (n, value) in enumerate(want):
+            assert got[i][0] == n and got[i][1] == pytest.approx(value, abs=1e-6)
+
+
+def test_backoff_of_other_texts(spark):
+    corpus = sample(5)
+    others = ["one two three", "", None, corpus[0], " ".join(corpus[1].split()[::-1]), "never seen words at all"]
+    got = {r["doc_id"]: (r["n_words"], r["score"]) for r in lm_backoff.score_documents(table(spark, others), table(spark, corpus)).collect()}
+    for i, (n, value) in enumerate(brute_scores(others, corpus)):
+        assert got[i][0] == n and got[i][1] == pytest.approx(value, abs=1e-6)
 
 
 def test_backoff_repeated_rows(spark):
-    rows = lm_backoff.backoff_scores(table(spark, ["abc abd", "abc abd", None], [1, 1, 2])).collect()
-    assert len(rows) == 3 and len({round(r["score"], 9) for r in rows if r["doc_id"] == 1}) == 1
+    rows = lm_backoff.backoff_scores(table(spark, ["abc abd", "abc abd", None, "abc", "abc"], [1, 1, 2, None, None])).collect()
+    assert len(rows) == 5 and len({round(r["score"], 9) for r in rows if r["doc_id"] == 1}) == 1
+    assert [r["score"] for r in rows if r["doc_id"] is None] == [pytest.approx(0.0)] * 2 and lm_backoff.backoff_scores(table(spark, ["a"]).limit(0)).count() == 0
 
 
 # --- decontamination
@@ -262,7 +298,7 @@ def items(spark, texts):
     return spark.createDataFrame(list(enumerate(texts)), "item_id long, text string")
 
 
-def test_decontamination(spark):
+def test_decontamination(spark, tmp_path):
     question = "When Ann had 20 apples and gave 7 apples to Jim, how many apples did Ann keep in 6 days?"
     docs = table(spark, [
         "zz yy xx. When Mia had 14 apples and gave 5 apples to Tom, how many apples did Mia keep in 3 days? qq",
@@ -271,10 +307,26 @@ def test_decontamination(spark):
     bench = items(spark, [question, None, "", "short item indeed", question])
     got = {(r["doc_id"], r["item_id"]): r["changed"] for r in decontam.contaminated(docs, bench).collect()}
     assert got == {(0, 0): True, (0, 4): True, (5 + 1, 3): False, (7, 0): False, (7, 4): False}
+    clash = docs.withColumn("text_hash", F.lit("mine"))
+    bench.write.parquet(f"{tmp_path}/benchmark.parquet")
+    kept = decontam.stage(spark, clash, str(tmp_path))
+    assert kept.columns == clash.columns and {r["doc_id"] for r in kept.collect()} == {1, 2, 3, 4, 5}
     assert decontam.contaminated(docs.limit(0), bench).count() == 0
     assert decontam.contaminated(docs, bench.limit(0)).count() == 0
 
 
+def test_decontamination_across_offsets_and_repeated_items(spark):
+    """Halves of an item at two offsets add up only if they bind its values alike; each text of an item_id counts; items without id too."""
+    item = "when the ship Ann left at 7 in the cold dark morning with red sails up and then the ship Ann came home at 9 with all sails down"
+    cut = item.replace("with red", "zz with red")
+    other = cut.replace("ship Ann came", "ship Zoe came")
+    bench = spark.createDataFrame([(1, item), (1, "some very different words that stand here as an item too"), (None, "yet other words that nobody has for an item id")], "item_id long, text string")
+    docs = table(spark, [cut, other, "so some very different words that stand here as an item too ok", "so yet other words that nobody has for an item id ok", None], [1, 2, 3, 4, None])
+    got = {(r["doc_id"], r["item_id"]): (r["matched"], r["windows"]) for r in decontam.contaminated(docs, bench).collect()}
+    assert got[(3, 1)][0] == got[(3, 1)][1] and (4, None) in got and (1, 1) in got
+    assert (2, 1) not in got or got[(2, 1)][0] < got[(1, 1)][0]
+
+
 def test_decontamination_of_opening_names_and_short_items(spark):
     sums = "Tom has 3 red apples. Anna has 5 green ones. Carl eats 2 of them. How many are left?"
     short, long = "What is the longest river there?", "Mark and Paul met at 7 near the old mill and Mark paid 9 coins for bread, butter, milk, salt and a long rope"
@@ -339,6 +391,50 @@ def test_disclosing_terms_and_sanitised_text(spark):
     assert clean[42]["text"] == "words here [IP] here words" and clean[42]["n_chars"] == len(clean[42]["text"])
     assert clean[0]["text"] == texts[0]
     assert pii_info.sanitise(docs.limit(0)).count() == 0
+    clash = docs.withColumns({n: F.lit(1) for n in ("_h", "_cover", "_d", "_t", "told", "pii_hash", "text_hash")})
+    assert {r["doc_id"]: r["text"] for r in pii_info.sanitise(clash).collect()} == {i: r["text"] for i, r in clean.items()}
+
+
+def brute_disclosures(texts):
+    """Marked terms of each text: pointwise mutual information over the entity's information, by counting documents."""
+    def entities(t):
+        out = set()
+        for kind, start, end in (s.split(":") for s in brute_spans(t)):
+            m = t[int(start) : int(end)]
+            out.add((kind, m.lower() if kind == "email" else m if kind == "ip" else re.sub("[^0-9]", "", m)))
+        return out
+
+    words = [{w for w in re.split(r"[\W_]+", (t or "").lower()) if len(w) >= 3} for t in texts]
+    outside = []
+    for t in texts:
+        spans = [tuple(map(int, s.split(":")[1:])) for s in brute_spans(t)]
+        outside.append([m for m in re.finditer(r"[^\W_]{3,}", t or "") if not any(a < m.end() and m.start() < b for a, b in spans)])
+    held = [entities(t) for t in texts]
+    n, out = len(texts), [set() for _ in texts]
+    df = collections.Counter(w for s in words for w in s)
+    de = collections.Counter(e for s in held for e in s)
+    co = collections.Counter((w, e) for s, o in zip(held, outside) for e in s for w in {m.group().lower() for m in o})
+    strong = {(w, e) for (w, e), c in co.items() if c >= 2 and de[e] >= 2 and n > de[e] and math.log(n * c / (df[w] * de[e])) / math.log(n / de[e]) >= 0.6}
+    for i, (s, o) in enumerate(zip(held, outside)):
+        out[i] = {(m.start(), m.group()) for m in o if any((m.group().lower(), e) in strong for e in s)}
+    return out
+
+
+def test_disclosures_against_brute_force(spark):
+    rng = random.Random(11)
+    names, mails = [f"Person{chr(97 + i)}" for i in range(8)], [f"p{i}@host{i}.org" for i in range(8)]
+    texts = []
+    for i in range(120):
+        k = rng.randrange(8)
+        t = [rng.choice(["filler", "common", "words", "other", "things"]) for _ in range(rng.randint(2, 9))]
+        if rng.random() < 0.5:
+            t += [names[k] if rng.random() < 0.8 else rng.choice(names), mails[k]] + ([f"+1 555 000 {1000 + k}"] if rng.random() < 0.3 else [])
+        rng.shuffle(t)
+        texts.append(" ".join(t))
+    texts += [None, "", texts[0], "Éva " + mails[0]]
+    got = {r["doc_id"]: {(s["start"], s["match"]) for s in r["terms"]} for r in pii_info.all_spans(table(spark, texts)).collect()}
+    want = brute_disclosures(texts)
+    assert got == dict(enumerate(want)) and any(want)
 
 
 def test_disclosing_terms_anywhere_in_the_documents(spark):
@@ -357,7 +453,7 @@ def test_disclosing_terms_anywhere_in_the_documents(spark):
 
 def test_many_spans(spark):
     text = "ab abc, äbcd - 12345 " * 333
-    got = spark.createDataFrame([(text,), ("",), ("ab",)], "text string").select(pii_info.many_spans_of(pii_info.F.col("text"), pii_info._TERM).alias("s")).collect()
+    got = spark.createDataFrame([(text,), ("",), ("ab",)], "text string").select(pii_info.spans_of(pii_info.F.col("text"), pii_info._TERM).alias("s")).collect()
     assert [(x["start"], x["end"], x["match"]) for x in got[0]["s"]] == [(m.start(), m.end(), m.group()) for m in re.finditer(r"\w{3,}", text)]
     assert got[1]["s"] == [] and got[2]["s"] == []
 

@@ -1,16 +1,18 @@
 """Stupid-backoff language-model scores, computed relationally.
 
-The model's units are characters; an n-gram is ``ORDER`` of them, and a text is led by ``ORDER`` - 1 start signs. One table,
-dealt by the hash of the n-gram, counts all n-grams of the corpus; shorter n-grams and contexts are sums over it. The score
-of an n-gram is its count over its context's, or ``BACKOFF`` times the score of its ending without the first character where
-the corpus does not support it: an occurrence is scored by the others (each count less one), so what occurs once backs off.
-
-Scores of n-grams reach the texts by a join. The n-grams that make up at least 1/``HEAVY`` of all occurrences (at most ``HEAVY``
-by that very bound) are handed to every task and summed where the texts are read; all others are exploded, one row for each
-different n-gram of a text, and joined with the table; both parts are summed per document.
-
-Defined results: null and empty text has no n-grams, score 0 and mean 0; repeated rows of one doc_id are scored each for
-itself and appear once for each row; a corpus of one character backs off to that character's smoothed share.
+The model's units are words (runs of letters and digits, ASCII case ignored); an n-gram is ``ORDER`` of them, and a text is led by
+``ORDER`` - 1 start signs. The score of an n-gram is its count over its context's count, or, where the corpus does not have it,
+``BACKOFF`` times the score of its ending without the first word; a word that the corpus does not have counts as one in one
+more than all its words. A document's score is the sum of the logarithms.
+
+``backoff_scores`` scores a corpus by its own counts. N-grams travel once: each text's n-grams are dealt to buckets by the hash of their
+context, one row for each text and bucket, and all further steps stay inside the buckets: they are exploded, counted by n-gram and
+by context, joined with these tables, and summed per document. A bucket gets about as many n-grams as ``BUCKET_BYTES`` of text
+have, so buckets grow in number, not in size; a frequent n-gram is one entry more in a text's row, and makes no bucket large. Inside a bucket an
+n-gram is named by 38 bits of its context's hash and 26 bits of its last word's.
+
+``score_documents`` scores other texts by a corpus's tables, level by level. Defined results: null and empty text has no n-grams, score 0 and
+mean 0; repeated rows are scored each for itself; all other columns are ignored.
 """
 
 from __future__ import annotations
@@ -22,172 +24,125 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from zoneroute.llm.arrow_text import mix, slices
-from zoneroute.llm.session_io import documents, stored
+from zoneroute.llm.arrow_text import mix, seeded, slices, word_hashes
+from zoneroute.llm.session_io import TEXT_ROWS, documents, even_labels, settings, stored
 
-ORDER = 5
+ORDER = 3
 BACKOFF = 0.4
-HEAVY = 1 << 21
-_START = 1  # code point of the start sign; texts' own control characters of that code count as one too
-_COUNT_CHARS = 1 << 21
-
-
-def _points(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Code points of all rows, each led by start signs, and where each row's own characters begin."""
-    texts = column.to_pylist()
-    lead = chr(_START) * (ORDER - 1)
-    joined = "".join(lead + (t or "") for t in texts)
-    points = np.frombuffer(joined.encode("utf-32-le", "replace"), np.uint32)
-    sizes = np.array([len(t or "") + ORDER - 1 for t in texts], np.int64)
-    return points, np.concatenate([[0], np.cumsum(sizes)])
-
-
-def _keys(points: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Hash, row and last place of the n-gram that ends at each own character."""
-    n = len(points)
-    rolled = np.zeros(n, np.uint64)
-    for k in range(ORDER):
-        rolled[ORDER - 1 :] += points[k : n - ORDER + 1 + k].astype(np.uint64) * _WEIGHTS[k] if n >= ORDER else np.uint64(0)
-    own = np.ones(n, bool)
-    lead = (bounds[:-1, None] + np.arange(ORDER - 1)).ravel()
-    own[lead] = False
-    at = np.flatnonzero(own)
-    row = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds) - (ORDER - 1))
-    return mix(rolled[at]), row, at
+BUCKET_BYTES = 8 << 20
+_WORD_BITS = 26
+_CONTEXT_BITS = 64 - _WORD_BITS
+_START = seeded(31)
 
 
-_WEIGHTS = np.random.default_rng(71).integers(1, 2**63, ORDER, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+def _contexts(column: pa.Array) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """Word hashes, their rows, and for k = 0 .. ORDER - 1 a hash of the k words before each word (start signs before a text)."""
+    hashes, row = word_hashes(column)
+    first = np.searchsorted(row, row, side="left")
+    place = np.arange(len(row)) - first
+    context = np.zeros(len(row), np.uint64)
+    out = [context]
+    for k in range(1, ORDER):
+        back = np.where(place >= k, hashes[np.maximum(np.arange(len(row)) - k, 0)], _START)
+        context = mix(context * np.uint64(0x9E3779B97F4A7C15) + back * (seeded(40 + k) | np.uint64(1)) + np.uint64(k))
+        out.append(context)
+    return hashes, row, out
 
 
-def _grams(points: np.ndarray, at: np.ndarray) -> pa.Array:
-    """The n-grams that end at the given places, as strings."""
-    windows = np.lib.stride_tricks.sliding_window_view(points, ORDER)[at - ORDER + 1]
-    # a zero would end a numpy string; it is counted with the start sign
-    return pa.array(np.ascontiguousarray(np.where(windows == 0, _START, windows)).astype("<u4").view(f"<U{ORDER}").ravel())
+def _named(docs: DataFrame, key: str, text: str) -> DataFrame:
+    """key, text and 128 bits that name a row (equal rows share them)."""
+    return docs.select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.xxhash64(key, text).alias("_r"), F.xxhash64(F.lit(7), text, key).alias("_q"))
 
 
-def gram_counts(docs: DataFrame, text: str = "text") -> DataFrame:
-    """(gram, n) over the whole corpus; runs of texts are counted before anything moves."""
+def _bucketed(rows: DataFrame, buckets: int) -> DataFrame:
+    """(p, a): for each row and bucket the row's name and the n-grams whose contexts belong there."""
+    labels = even_labels(rows.sparkSession, buckets)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, list] = {"keys": [], "counts": [], "grams": []}
-        size = 0
-
-        def merged() -> pa.RecordBatch:
-            keys, counts, grams = np.concatenate(held["keys"]), np.concatenate(held["counts"]), pa.concat_arrays(held["grams"])
-            _, first, which = np.unique(keys, return_index=True, return_inverse=True)
-            total = np.bincount(which, counts).astype(np.int64)
-            return pa.RecordBatch.from_arrays([grams.take(pa.array(first)), pa.array(total)], names=["gram", "n"])
-
-        for batch in slices(batches, text):
-            points, bounds = _points(batch.column(text))
-            keys, _, at = _keys(points, bounds)
-            if not len(keys):
+        for batch in slices(batches, "_text"):
+            hashes, row, contexts = _contexts(batch.column("_text"))
+            if not len(row):
                 continue
-            unique, first, counts = np.unique(keys, return_index=True, return_counts=True)
-            held["keys"].append(unique)
-            held["counts"].append(counts)
-            held["grams"].append(_grams(points, at[first]))
-            size += len(unique)
-            if size > _COUNT_CHARS:
-                yield merged()
-                held = {"keys": [], "counts": [], "grams": []}
-                size = 0
-        if size:
-            yield merged()
-
-    return docs.select(text).mapInArrow(run, "gram string, n long").groupBy("gram").agg(F.sum("n").alias("n"))
-
-
-def gram_scores(counts: DataFrame) -> DataFrame:
-    """(gram, n, score): natural logarithm of each full n-gram's score, from tables of all orders."""
-    levels = {ORDER: counts.select("gram", "n")}
-    for k in range(ORDER - 1, 0, -1):
-        levels[k] = levels[k + 1].groupBy(F.substring("gram", 2, k).alias("gram")).agg(F.sum("n").alias("n"))
-    total = counts.agg(F.sum("n").alias("total"), F.countDistinct(F.substring("gram", ORDER, 1)).alias("kinds"))
-    one = levels[1].crossJoin(F.broadcast(total))  # one row of totals
-    scored = one.select("gram", F.log((F.col("n") - 1 + F.lit(1.0)) / (F.col("total") + F.col("kinds"))).alias("score"))
-    for k in range(2, ORDER + 1):
-        context = levels[k].groupBy(F.substring("gram", 1, k - 1).alias("context")).agg(F.sum("n").alias("held"))
-        parts = levels[k].select("gram", "n", F.substring("gram", 1, k - 1).alias("context"), F.substring("gram", 2, k - 1).alias("ending"))
-        parts = parts.join(context, "context").join(scored.select(F.col("gram").alias("ending"), F.col("score").alias("shorter")), "ending")
-        supported = F.log((F.col("n") - 1) / (F.col("held") - 1))
-        value = F.when(F.col("n") > 1, supported).otherwise(F.col("shorter") + float(np.log(BACKOFF)))
-        scored = parts.select("gram", "n", value.alias("score"))
-    return scored
-
-
-def score_documents(docs: DataFrame, scores: DataFrame, total: int, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """key, n_chars, score, mean_score; one row per row of ``docs``."""
-    heavy = scores.filter(F.col("n") >= max(2, -(-total // HEAVY))).select("gram", "score").toArrow()
-    if heavy.num_rows > HEAVY:
-        raise RuntimeError("more heavy n-grams than their share allows")
-    grams = heavy.column("gram").to_pylist()
-    keys = mix(_WEIGHTS @ np.array([[ord(c) for c in g] for g in grams], np.uint64).T) if grams else np.zeros(0, np.uint64)
-    order = np.argsort(keys)
-    handed = docs.sparkSession.sparkContext.broadcast((keys[order], heavy.column("score").to_numpy()[order] if grams else np.zeros(0)))
-    kind = dict(docs.dtypes)[key]
+            context = contexts[-1]
+            bucket = ((context >> np.uint64(_CONTEXT_BITS)) % np.uint64(buckets)).astype(np.int64)
+            gram = (context << np.uint64(_WORD_BITS)) | (mix(hashes) >> np.uint64(_CONTEXT_BITS))
+            place = row * buckets + bucket
+            by = np.argsort(place, kind="stable")
+            place, gram = place[by], gram[by]
+            heads = np.flatnonzero(np.append(True, place[1:] != place[:-1]))
+            of = place[heads] // buckets
+            sizes = np.diff(np.append(heads, len(place)))
+            # each list begins with its row's name
+            ends = np.concatenate([[0], np.cumsum(sizes + 2)])
+            values = np.empty(ends[-1], np.int64)
+            values[ends[:-1]] = batch.column("_r").to_numpy()[of]
+            values[ends[:-1] + 1] = batch.column("_q").to_numpy()[of]
+            values[np.arange(len(place)) + 2 * (np.repeat(np.arange(len(heads)), sizes) + 1)] = gram.view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(labels[place[heads] % buckets].astype(np.int32)), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(values))], names=["p", "a"])
+
+    return rows.select("_text", "_r", "_q").mapInArrow(run, "p int, a array<long>").repartition(buckets, "p")
+
+
+def backoff_scores(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """key, n_words, score, mean_score of each row, by the counts of all rows."""
+    spark = docs.sparkSession
+    rows = _named(docs, key, text)
+    size = rows.agg(F.sum(F.octet_length("_text"))).first()[0] or 0
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // BUCKET_BYTES))
+    dealt = _bucketed(rows, buckets)
+    grams = dealt.select("p", F.get("a", F.lit(0)).alias("_r"), F.get("a", F.lit(1)).alias("_q"), F.explode(F.slice("a", 3, F.greatest(F.size("a") - 2, F.lit(0)))).alias("gram"))
+    counts = dealt.select("p", F.explode(F.slice("a", 3, F.greatest(F.size("a") - 2, F.lit(0)))).alias("gram")).groupBy("p", "gram").agg(F.count("*").alias("n"))
+    counts = counts.withColumn("context", F.shiftrightunsigned("gram", _WORD_BITS))
+    held = counts.groupBy("p", "context").agg(F.sum("n").alias("held"))
+    table = counts.join(held.hint("shuffle_hash"), ["p", "context"]).select("p", "gram", F.log(F.col("n") / F.col("held")).alias("s"))
+    sums = grams.join(table.hint("shuffle_hash"), ["p", "gram"]).groupBy("_r", "_q").agg(F.sum("s").alias("score"), F.count("*").alias("n"))
+    # buckets are joined where they lie: their number alone places them
+    with settings(spark, spark__sql__requireAllClusterKeysForCoPartition="false", spark__sql__adaptive__coalescePartitions__enabled="false"):
+        sums = stored(sums, "sums", TEXT_ROWS)
+    return _finished(rows, sums, key)
+
+
+def _finished(rows: DataFrame, sums: DataFrame, key: str) -> DataFrame:
+    """Scores of all rows; sums hold each name's n-grams once for every row of that name."""
+    names = rows.select("_key", "_r", "_q")
+    repeats = names.groupBy("_r", "_q").agg(F.count("*").alias("_times"), F.first("_key").alias("_key"))
+    whole = repeats.join(sums, ["_r", "_q"], "left")
+    n = F.coalesce(F.expr("n div _times"), F.lit(0)).cast("long")
+    out = whole.select(F.col("_key").alias(key), n.alias("n_words"), F.coalesce(F.col("score") / F.col("_times"), F.lit(0.0)).alias("score"), F.explode(F.sequence(F.lit(1), F.col("_times").cast("int"))).alias("_nth"))
+    return out.select(key, "n_words", "score", F.when(F.col("n_words") > 0, F.col("score") / F.col("n_words")).otherwise(0.0).alias("mean_score"))
+
+
+def _exploded(rows: DataFrame) -> DataFrame:
+    """(_r, _q, g1, .., gk, c1, .., ck): for each word its n-grams and their contexts of all orders, as hashes."""
+    levels = range(1, ORDER + 1)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, values = handed.value
-        # hash buckets narrow the search to a few keys
-        bits = max(1, int(np.ceil(np.log2(max(2, len(known))))) + 2)
-        starts = np.searchsorted(known, np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - bits))
-        padded = np.append(known, np.uint64(2**64 - 1))
-        widest = int(np.diff(np.append(starts, len(known))).max()) if len(known) else 0
-        for batch in slices(batches, text):
-            points, bounds = _points(batch.column(text))
-            found, row, at = _keys(points, bounds)
-            place = starts[(found >> np.uint64(64 - bits)).astype(np.int64)]
-            hit = np.zeros(len(found), bool)
-            for _ in range(widest):
-                now = padded[np.minimum(place, len(known))]
-                hit |= now == found
-                place = place + (~hit & (now < found))
-            hit &= place < len(known)
-            sums = np.bincount(row[hit], values[place[hit]], minlength=batch.num_rows) if len(known) else np.zeros(batch.num_rows)
-            rare = np.flatnonzero(~hit)
-            pair = np.stack([row[rare].astype(np.uint64), found[rare]], axis=1)
-            by = np.lexsort((pair[:, 1], pair[:, 0]))
-            pair = pair[by]
-            fresh = np.ones(len(pair), bool)
-            fresh[1:] = (pair[1:] != pair[:-1]).any(axis=1)
-            heads = np.flatnonzero(fresh)
-            often = np.diff(np.append(heads, len(pair)))
-            of = row[rare][by][heads]
-            grams = _grams(points, at[rare][by][heads]) if len(heads) else pa.array([], pa.string())
-            sizes = np.diff(bounds) - (ORDER - 1)
-            ids = batch.column("_row")
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.concat_arrays([ids, ids.take(pa.array(of))]),
-                    pa.concat_arrays([pa.nulls(batch.num_rows, pa.string()), grams.cast(pa.string())]),
-                    pa.array(np.concatenate([sizes, often]).astype(np.int64)),
-                    pa.array(np.concatenate([sums, np.zeros(len(of))])),
-                ],
-                names=["_row", "gram", "times", "score"],
-            )
-
-    numbered = docs.select(key, text, F.xxhash64(text).alias("_hash"))
-    # equal texts of one id have equal scores; the row's name is its id and text
-    exploded = numbered.select(F.struct(key, "_hash").alias("_row"), text).mapInArrow(run, f"_row struct<`{key}`:{kind},_hash:bigint>, gram string, times long, score double")
-    parts = stored(exploded, "ngrams")
-    known = parts.filter("gram is null").select("_row", F.col("times").alias("n_chars"), "score")
-    rare = parts.filter("gram is not null").select("_row", "gram", "times").join(scores.select("gram", F.col("score").alias("s")), "gram")
-    partial = rare.groupBy("_row").agg(F.sum(F.col("times") * F.col("s")).alias("more"), F.count("*").alias("c"))
-    # repeated rows: both sides hold each row's n-grams once for each repetition
-    rows = known.groupBy("_row").agg(F.count("*").alias("repeats"), F.first("n_chars").alias("n_chars"), F.first("score").alias("score"))
-    whole = rows.alias("k").join(partial.alias("p"), (F.col("k._row._hash").eqNullSafe(F.col("p._row._hash"))) & F.col(f"k._row.{key}").eqNullSafe(F.col(f"p._row.{key}")), "left")
-    value = F.col("k.score") + F.coalesce(F.col("p.more"), F.lit(0.0)) / F.col("repeats")
-    one = whole.select(F.col(f"k._row.{key}").alias(key), "n_chars", value.alias("score"), F.explode(F.sequence(F.lit(1), F.col("repeats").cast("int"))).alias("_nth")).drop("_nth")
-    return one.withColumn("mean_score", F.when(F.col("n_chars") > 0, F.col("score") / F.col("n_chars")).otherwise(0.0))
-
-
-def backoff_scores(docs: DataFrame) -> DataFrame:
-    counts = stored(gram_counts(docs), "counts")
-    total = counts.agg(F.sum("n")).first()[0] or 0
-    return score_documents(docs, stored(gram_scores(counts), "scores"), total)
+        for batch in slices(batches, "_text"):
+            hashes, row, contexts = _contexts(batch.column("_text"))
+            grams = [mix(c * np.uint64(0xD6E8FEB86659FD93) + hashes) for c in contexts]
+            ids = [batch.column(c).to_numpy()[row] for c in ("_r", "_q")]
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (*ids, *(g.view(np.int64) for g in grams), *(c.view(np.int64) for c in contexts))], names=["_r", "_q", *(f"g{k}" for k in levels), *(f"c{k}" for k in levels)])
+
+    return rows.select("_text", "_r", "_q").mapInArrow(run, "_r long, _q long, " + ", ".join(f"{x}{k} long" for x in "gc" for k in levels))
+
+
+def score_documents(docs: DataFrame, corpus: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """key, n_words, score, mean_score of each row of ``docs`` by the counts of ``corpus``; what it does not have backs off."""
+    known = _exploded(_named(corpus, key, text))
+    total = known.count()
+    rows = _named(docs, key, text)
+    asked = _exploded(rows)
+    value, shorter = F.lit(-float(np.log(total + 1))) + (ORDER - 1) * float(np.log(BACKOFF)), ORDER - 1
+    for k in range(1, ORDER + 1):
+        counts = known.groupBy(f"g{k}").agg(F.count("*").alias(f"n{k}"))
+        held = known.groupBy(f"c{k}").agg(F.count("*").alias(f"h{k}"))
+        asked = asked.join(counts, f"g{k}", "left").join(held, f"c{k}", "left")
+        value = F.when(F.col(f"n{k}").isNotNull(), F.log(F.col(f"n{k}") / F.col(f"h{k}")) + shorter * float(np.log(BACKOFF))).otherwise(value)
+        shorter -= 1
+    sums = stored(asked.groupBy("_r", "_q").agg(F.sum(value).alias("score"), F.count("*").alias("n")), "sums", TEXT_ROWS)
+    return _finished(rows, sums, key)
 
 
 def op7_lm_backoff(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return backoff_scores(documents(spark, sf_dir).select("doc_id", "text"))
+    found = backoff_scores(documents(spark, sf_dir))
+    return found.select("doc_id", "n_words", F.round("score", 6).alias("score"), F.round("mean_score", 6).alias("mean_score"))

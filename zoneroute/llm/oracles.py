@@ -25,3 +25,10 @@ z(node, root) USING KEY (node) AS (
   SELECT l.b, CAST(min(f.root) AS BIGINT) FROM z f JOIN link l ON l.a = f.node LEFT JOIN recurring.z r ON r.node = l.b WHERE f.root < r.root GROUP BY l.b),
 deg AS (SELECT a AS doc_id, count(*) AS n FROM link GROUP BY a)
 SELECT doc_id, root AS class_id, coalesce(n, 0) AS n_links FROM documents JOIN z ON z.node = doc_id LEFT JOIN deg USING (doc_id)"""
+
+LM_BACKOFF = r"""
+WITH w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[a-z0-9\x{80}-\x{10FFFF}]+') AS a FROM documents),
+g AS (SELECT doc_id, CASE WHEN i > 2 THEN a[i - 2] ELSE '' END AS x, CASE WHEN i > 1 THEN a[i - 1] ELSE '' END AS y, a[i] AS z FROM (SELECT doc_id, a, unnest(range(1, len(a) + 1)) AS i FROM w)),
+c AS (SELECT doc_id, count(*) OVER (PARTITION BY x, y, z) AS n, count(*) OVER (PARTITION BY x, y) AS held FROM g),
+s AS (SELECT doc_id, count(*) AS n, sum(ln(n / held)) AS score FROM c GROUP BY doc_id)
+SELECT documents.doc_id, coalesce(n, 0) AS n_words, round(coalesce(score, 0), 6) AS score, round(coalesce(score / n, 0), 6) AS mean_score FROM documents LEFT JOIN s USING (doc_id)"""

@@ -18,7 +18,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from zoneroute.llm.session_io import documents, once, stored
+from zoneroute.llm.session_io import documents, fresh, once, stored
 
 KINDS = ("email", "ip", "card", "phone")
 #: Starts are anchored to the ends of matches or to the beginnings of runs, and repeats are possessive: the matches are those of the
@@ -39,15 +39,8 @@ REMOVE = 0.9
 
 
 def spans_of(text: Column, pattern: str) -> Column:
-    """Array of (start, end, match), in code points, of a pattern's successive matches."""
-    matches = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
-    between = F.split(text, pattern, -1)
-    joined = F.arrays_zip(F.slice(between, 1, F.size(matches)).alias("gap"), matches.alias("match"))
-    return _placed(joined, F.lit(0))
-
-
-def many_spans_of(text: Column, pattern: str) -> Column:
-    """As ``spans_of``, for many matches: runs of ``_RUN`` of them are placed one by one, since a growing array is copied at each step."""
+    """Array of (start, end, match), in code points, of a pattern's successive matches. Runs of ``_RUN`` of them are placed one by one, since
+    a growing array is copied at each step."""
     matches = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     between = F.split(text, pattern, -1)
     joined = F.arrays_zip(F.slice(between, 1, F.size(matches)).alias("gap"), matches.alias("match"))
@@ -127,7 +120,7 @@ def found_in(docs: DataFrame) -> DataFrame:
     entities = F.array_distinct(F.concat(*(F.transform(k, hashed(k)) for k in KINDS)))
     some = F.size("email") + F.size("ip") + F.size("card") + F.size("phone") > 0
     covered = F.transform(F.concat(*KINDS), lambda s: F.struct(s["start"], s["end"]))
-    both = F.struct(covered.alias("base"), many_spans_of(F.col("text"), _TERM).alias("words"))
+    both = F.struct(covered.alias("base"), spans_of(F.col("text"), _TERM).alias("words"))
     outside = lambda z: F.filter(z["words"], lambda t: ~F.exists(z["base"], lambda b: (b["start"] < t["end"]) & (t["start"] < b["end"])))
     return base.select("doc_id", "text_hash", *KINDS, F.when(some, entities).alias("entities"), F.when(some, once(both, outside)).alias("words"))
 
@@ -207,15 +200,26 @@ def op9_pii_info(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _cover(spans: Column) -> Column:
-    """Sorted spans with overlapping ones merged under the first one's placeholder."""
-    empty = F.array().cast("array<struct<start:int,end:int,put:string>>")
+    """Sorted spans with overlapping ones merged under the first one's placeholder, in runs of ``_RUN``: a growing array is copied at each step."""
+    kind = "struct<start:int,end:int,put:string>"
+    none = F.array().cast(f"array<{kind}>")
+
+    def one(acc: Column, s: Column) -> Column:
+        last = acc["last"]
+        meets = F.coalesce(last["end"] > s["start"], F.lit(False))
+        grown = F.struct(last["start"].alias("start"), F.greatest(last["end"], s["end"]).alias("end"), last["put"].alias("put"))
+        done = F.when(meets | last.isNull(), acc["done"]).otherwise(F.concat(acc["done"], F.array(last)))
+        return F.struct(done.alias("done"), F.when(meets, grown).otherwise(s).alias("last"))
+
+    def run(acc: Column, part: Column) -> Column:
+        inner = F.aggregate(part, F.struct(none.alias("done"), acc["last"].alias("last")), one)
+        return once(inner, lambda i: F.struct(F.concat(acc["done"], i["done"]).alias("done"), i["last"].alias("last")))
 
-    def step(acc: Column, s: Column) -> Column:
-        last = F.element_at(acc, -1)
-        grown = F.array(F.struct(last["start"].alias("start"), F.greatest(last["end"], s["end"]).alias("end"), last["put"].alias("put")))
-        return F.when((F.size(acc) > 0) & (F.get(acc, F.size(acc) - 1)["end"] > s["start"]), F.concat(F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(0))), grown)).otherwise(F.concat(acc, F.array(s)))
+    def merged(rows: Column) -> Column:
+        parts = F.transform(F.sequence(F.lit(0), F.floor((F.size(rows) - 1) / _RUN).cast("int")), lambda i: F.slice(rows, i * _RUN + 1, _RUN))
+        return F.aggregate(parts, F.struct(none.alias("done"), F.lit(None).cast(kind).alias("last")), run, lambda acc: F.concat(acc["done"], F.array(acc["last"])))
 
-    return F.aggregate(F.sort_array(spans), empty, step)
+    return once(F.sort_array(spans), lambda rows: F.when(F.size(rows) > 0, merged(rows)).otherwise(none))
 
 
 def sanitise(docs: DataFrame) -> DataFrame:
@@ -228,18 +232,19 @@ def sanitise(docs: DataFrame) -> DataFrame:
     base = F.concat(*(F.transform(k, placed(k)) for k in KINDS))
     kind = lambda m: F.when(m.rlike(r"^\p{N}+$"), "[NUMBER]").when(m.rlike(r"^\p{Lu}"), "[NAME]").otherwise("[TERM]")
     terms = F.transform("terms", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), F.when(s["disclosure"] >= REMOVE, "").otherwise(kind(s["match"])).alias("put")))
-    cover = rows.filter(F.size("email") + F.size("ip") + F.size("card") + F.size("phone") > 0).select(F.col("doc_id").alias("_d"), F.col("text_hash").alias("_t"), _cover(F.concat(base, terms)).alias("_cover"))
-    cover = stored(cover.dropDuplicates(["_d", "_t"]), "cover")
-    hashed = docs.withColumn("_h", F.xxhash64("text"))
-    joined = hashed.join(cover, (hashed["_h"] == cover["_t"]) & hashed["doc_id"].eqNullSafe(cover["_d"]), "left")
-    begin = lambda i: F.when(i > 0, F.get("_cover", i - 1)["end"]).otherwise(0)
-    pieces = F.transform("_cover", lambda s, i: F.concat(F.substring("text", begin(i) + 1, s["start"] - begin(i)), s["put"]))
-    tail = F.element_at("_cover", -1)["end"]
-    text = F.when(F.col("_cover").isNull(), F.col("text")).otherwise(F.concat(F.array_join(pieces, ""), F.substring("text", tail + 1, F.length("text"))))
+    h, cover_of, d, t = (fresh(f"pii_{x}", docs) for x in ("hash", "cover", "doc", "text_hash"))
+    cover = rows.filter(F.size("email") + F.size("ip") + F.size("card") + F.size("phone") > 0).select(F.col("doc_id").alias(d), F.col("text_hash").alias(t), _cover(F.concat(base, terms)).alias(cover_of))
+    cover = stored(cover.dropDuplicates([d, t]), "cover")
+    hashed = docs.withColumn(h, F.xxhash64("text"))
+    joined = hashed.join(cover, (hashed[h] == cover[t]) & hashed["doc_id"].eqNullSafe(cover[d]), "left")
+    begin = lambda i: F.when(i > 0, F.get(cover_of, i - 1)["end"]).otherwise(0)
+    parts = F.transform(cover_of, lambda s, i: F.concat(F.substring("text", begin(i) + 1, s["start"] - begin(i)), s["put"]))
+    tail = F.element_at(cover_of, -1)["end"]
+    text = F.when(F.col(cover_of).isNull(), F.col("text")).otherwise(F.concat(F.array_join(parts, ""), F.substring("text", tail + 1, F.length("text"))))
     out = joined.withColumn("text", text)
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(dict(docs.dtypes)["n_chars"]))
-    return out.select(docs.columns)
+    return out.select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -24,4 +24,5 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 ORACLES: dict[str, str] = {
     "op6_suffix_dedup": oracles.SUFFIX_DEDUP,
     "op10_chosen_path": oracles.CHOSEN_PATH,
+    "op7_lm_backoff": oracles.LM_BACKOFF,
 }

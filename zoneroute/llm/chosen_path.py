@@ -7,8 +7,8 @@
    by pair; a larger one is split further. Before it is, its records meet the node's first record: one very close to it is done,
    as whatever is similar to it is rather close to that first record (triangle inequality), so that large groups of near copies
    end at once. All rather close pairs (at least ``CLOSE`` of the coordinates agree) join clusters.
-4. Runs are independent, so the share of a batch's similar pairs that earlier runs had joined already measures the recall of these.
-   Batches are repeated until it reaches ``TARGET``; the result holds all of them.
+4. Runs are independent: of the similar pairs that ``CHECK_RUNS`` further runs find, the share that the other runs found as well measures
+   the recall of these. It is taken over the pairs of ``SAMPLE`` records; runs are repeated until it reaches ``TARGET``, and all of them count.
 5. In each cluster every pair is compared exactly, in blocks of bounded size; links are counted there, not written out.
 
 The result has one row per document with its class (connected texts; the least doc_id) and its number of links (other
@@ -29,15 +29,16 @@ from pyspark.sql import functions as F
 
 from zoneroute.llm.arrow_text import mix, seeded, shingle_hashes, slices
 from zoneroute.llm.components import components
-from zoneroute.llm.session_io import TEXT_ROWS, documents, drop, fresh, stored
+from zoneroute.llm.session_io import TEXT_ROWS, documents, fresh, stored
 
 WORDS = 5
 SIMILARITY = 0.8
 COORDINATES = 128
 TARGET = 0.995
-FIRST_RUNS, MORE_RUNS, MOST_BATCHES = 4, 2, 30
+RUNS, CHECK_RUNS, MOST_BATCHES = 8, 4, 20
+SAMPLE = 1000
 BRUTE = 48
-FIRST_LEVELS, MORE_LEVELS = 3, 2
+FIRST_LEVELS, MORE_LEVELS = 5, 3
 VERY_CLOSE = 0.85
 CLOSE = 0.5
 BLOCK_RECORDS = 1024
@@ -121,64 +122,74 @@ def _sketches(part: pa.RecordBatch, kind: type = np.uint32, column: str = "sketc
     return np.frombuffer(b"".join(part.column(column).to_pylist()), kind).reshape(-1, COORDINATES)
 
 
-def first_buckets(sets: DataFrame, runs: range, levels: int) -> DataFrame:
-    """(bucket, node): the nodes that each set reaches from the roots of the runs."""
+def first_buckets(sets: DataFrame, runs: range, levels: int, checking: int) -> DataFrame:
+    """(bucket, check, node): the nodes that each set reaches from the roots of the runs; check tells the last ``checking`` runs."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for begin in range(0, batch.num_rows, 4096):
                 part = batch.slice(begin, 4096)
                 node = part.column("node").to_numpy()
-                roots = np.concatenate([np.full(len(node), seeded(50_000 + r)) for r in runs])
-                record, state = walk(_sketches(part), np.tile(np.arange(len(node)), len(runs)), roots, levels)
-                yield pa.RecordBatch.from_arrays([pa.array(state.view(np.int64)), pa.array(node[record])], names=["bucket", "node"])
+                for some, check in ((runs[: len(runs) - checking], False), (runs[len(runs) - checking :], True)):
+                    if not len(some):
+                        continue
+                    roots = np.concatenate([np.full(len(node), seeded(50_000 + r)) for r in some])
+                    record, state = walk(_sketches(part), np.tile(np.arange(len(node)), len(some)), roots, levels)
+                    yield pa.RecordBatch.from_arrays([pa.array(state.view(np.int64)), pa.array(np.full(len(record), check)), pa.array(node[record])], names=["bucket", "check", "node"])
 
-    return sets.select("node", "sketch").mapInArrow(run, "bucket long, node long")
+    return sets.select("node", "sketch").mapInArrow(run, "bucket long, check boolean, node long")
 
 
 def _settle(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (bucket, node, first, sketch, mini, first_mini) of large buckets: links to the bucket's first record, and the others' next nodes.
+    """Rows of large buckets (bucket, check, node, first, sketch, mini, first_mini): links to the bucket's first record, and the others' next nodes.
 
-    Rows out: (bucket, node) of a child, or (u, v, near) with bucket null.
+    Rows out: (bucket, check, node) of a child, or (first, node) of a link with bucket null.
     """
     for batch in batches:
         for begin in range(0, batch.num_rows, 4096):
             part = batch.slice(begin, 4096)
             node, first, bucket = (part.column(c).to_numpy() for c in ("node", "first", "bucket"))
+            check = part.column("check").to_numpy(zero_copy_only=False)
             share = (_sketches(part, np.uint8, "mini") == _sketches(part, np.uint8, "first_mini")).mean(1)
             other = node != first
             link = np.flatnonzero(other & (share >= CLOSE))
             on = np.flatnonzero(other & (share < VERY_CLOSE))
             record, state = walk(_sketches(part), on, bucket[on].view(np.uint64), MORE_LEVELS)
-            none = pa.nulls(len(link), pa.int64())
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.concat_arrays([none, pa.array(state.view(np.int64))]), pa.array(np.concatenate([node[link], node[record]])),
-                    pa.concat_arrays([pa.array(first[link]), pa.nulls(len(record), pa.int64())]), pa.array(np.concatenate([share[link] >= SIMILARITY, np.zeros(len(record), bool)])),
+                    pa.concat_arrays([pa.nulls(len(link), pa.int64()), pa.array(state.view(np.int64))]), pa.array(np.concatenate([check[link], check[record]])), pa.array(np.concatenate([node[link], node[record]])),
+                    pa.concat_arrays([pa.array(first[link]), pa.nulls(len(record), pa.int64())]),
                 ],
-                names=["bucket", "node", "first", "near"],
+                names=["bucket", "check", "node", "first"],
             )
 
 
-def _brute_force(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(u, v, near): all rather close pairs of each small bucket. Rows (bucket, node, mini) come bucket by bucket."""
+def _brute_force(batches: Iterable[pa.RecordBatch], sampled: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """All pairs of each small bucket are compared. Rows (bucket, check, node, mini) come bucket by bucket.
+
+    Rows out (u, v, check, kind): a forest that joins what rather close pairs join (kind 0), and the sample's similar pairs (kind 1).
+    """
     held: pa.Table | None = None
     for batch in itertools.chain(batches, [None]):
         if batch is None:
             if held is not None and held.num_rows:
-                yield _close_pairs(held)
+                yield _close_pairs(held, sampled)
             return
         table = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
         bucket = table.column("bucket").to_numpy()
+        if not len(bucket):
+            continue
         # the last bucket may go on in the next batch
-        end = int(np.searchsorted(bucket != bucket[-1], False)) if bucket[0] == bucket[-1] else int(np.flatnonzero(bucket != bucket[-1])[-1]) + 1
+        other = np.flatnonzero(bucket != bucket[-1])
+        end = int(other[-1]) + 1 if len(other) else 0
         if end:
-            yield _close_pairs(table.slice(0, end))
+            yield _close_pairs(table.slice(0, end), sampled)
         held = table.slice(end)
 
 
-def _close_pairs(table: pa.Table) -> pa.RecordBatch:
+def _close_pairs(table: pa.Table, sampled: np.ndarray) -> pa.RecordBatch:
     bucket, node = table.column("bucket").to_numpy(), table.column("node").to_numpy()
+    check = table.column("check").to_numpy(zero_copy_only=False) if isinstance(table.column("check"), pa.Array) else table.column("check").to_numpy()
     mini = np.frombuffer(b"".join(table.column("mini").to_pylist()), np.uint8).reshape(-1, COORDINATES)
     heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
     sizes = np.diff(np.append(heads, len(bucket)))
@@ -193,39 +204,58 @@ def _close_pairs(table: pa.Table) -> pa.RecordBatch:
     for i in range(0, len(x), 1 << 16):
         share[i : i + (1 << 16)] = (mini[x[i : i + (1 << 16)]] == mini[y[i : i + (1 << 16)]]).mean(1)
     close = share >= CLOSE
-    return pa.RecordBatch.from_arrays([pa.array(node[x[close]]), pa.array(node[y[close]]), pa.array(share[close] >= SIMILARITY)], names=["u", "v", "near"])
-
-
-def close_pairs(sets: DataFrame, runs: range, limit: int, total: int) -> DataFrame:
-    """(u, v, near): rather close sets that meet in a node of these runs; near: similar, as far as the coordinates tell."""
+    # every record points to the least place that is close to it, then to the least of what that points to: a forest of the close pairs
+    root = np.arange(len(bucket))
+    a, b = x[close], y[close]
+    tree: list[tuple[np.ndarray, np.ndarray]] = []
+    while len(a):
+        ra, rb = root[a], root[b]
+        apart = ra != rb
+        a, b, ra, rb = a[apart], b[apart], ra[apart], rb[apart]
+        if not len(a):
+            break
+        high, low = np.maximum(ra, rb), np.minimum(ra, rb)
+        by = np.lexsort((low, high))
+        first = by[np.append(True, high[by][1:] != high[by][:-1])]
+        tree.append((a[first], b[first]))
+        root[high[first]] = low[first]
+        while (root[root] != root).any():
+            root = root[root]
+    u, v = (np.concatenate([t[k] for t in tree]) if tree else np.zeros(0, np.int64) for k in range(2))
+    known = np.isin(node, sampled)
+    shown = np.flatnonzero((share >= SIMILARITY) & (known[x] | known[y]))
+    u, v, near = np.concatenate([u, x[shown]]), np.concatenate([v, y[shown]]), np.repeat(np.array([0, 1], np.int32), [len(u), len(shown)])
+    return pa.RecordBatch.from_arrays([pa.array(node[u]), pa.array(node[v]), pa.array(check[u]), pa.array(near)], names=["u", "v", "check", "kind"])
+
+
+def close_pairs(sets: DataFrame, runs: range, checking: int, limit: int, total: int, sampled: np.ndarray) -> DataFrame:
+    """(u, v, check, kind) of these runs: links of rather close sets that meet in a small node (0), the sample's similar pairs there (1), and
+    links to the first record of a large node (2)."""
     minis = sets.select("node", "mini")
-    rows = stored(first_buckets(sets, runs, FIRST_LEVELS if total > limit else 0), "nodes")
-    parts: list[DataFrame] = []
+    rows = stored(first_buckets(sets, runs, FIRST_LEVELS if total > limit else 0, checking), "nodes")
+    small, links = None, None
     for _ in range(1000):
-        sums = rows.groupBy("bucket").agg(F.count("*").alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).alias("s"), F.min("node").alias("first"), F.max("node").alias("most"))
+        sums = rows.groupBy("bucket", "check").agg(F.count("*").alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).alias("s"), F.min("node").alias("first"), F.max("node").alias("most"))
         # of nodes with the same records one is enough
-        sums = stored(sums.filter("c > 1").groupBy("c", "s", "first", "most").agg(F.min("bucket").alias("bucket")), "sums")
-        small = rows.join(sums.filter(F.col("c") <= limit).select("bucket"), "bucket", "left_semi").join(minis, "node").select("bucket", "node", "mini")
-        parts.append(stored(small.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_brute_force, "u long, v long, near boolean").distinct(), "pairs"))
+        sums = stored(sums.filter("c > 1").groupBy("c", "s", "first", "most", "check").agg(F.min("bucket").alias("bucket")), "sums")
+        part = rows.join(sums.filter(F.col("c") <= limit).select("bucket"), "bucket", "left_semi")
+        small = part if small is None else small.unionByName(part)
         large = sums.filter(F.col("c") > limit).select("bucket", "first")
         if large.isEmpty():
-            drop(rows, sums)
             break
         firsts = large.join(minis.select(F.col("node").alias("first"), F.col("mini").alias("first_mini")), "first")
-        met = rows.join(firsts, "bucket").join(sets.select("node", "sketch", "mini"), "node").select("bucket", "node", "first", "sketch", "mini", "first_mini")
-        settled = stored(met.mapInArrow(_settle, "bucket long, node long, first long, near boolean"), "settled", 4 * TEXT_ROWS)
-        parts.append(stored(settled.filter("bucket is null").select(F.col("first").alias("u"), F.col("node").alias("v"), "near").distinct(), "pairs"))
-        nxt = stored(settled.filter("bucket is not null").select("bucket", "node").distinct(), "nodes")
-        drop(rows, sums, settled)
-        rows = nxt
+        met = rows.join(firsts, "bucket").join(sets.select("node", "sketch", "mini"), "node").select("bucket", "check", "node", "first", "sketch", "mini", "first_mini")
+        settled = stored(met.mapInArrow(_settle, "bucket long, check boolean, node long, first long"), "settled", 4 * TEXT_ROWS)
+        part = settled.filter("bucket is null").select(F.col("first").alias("u"), F.col("node").alias("v"), "check", F.lit(2).alias("kind"))
+        links = part if links is None else links.unionByName(part)
+        rows = settled.filter("bucket is not null").select("bucket", "check", "node").distinct()
     else:
         raise RuntimeError("nodes do not become small")
-    out = parts[0]
-    for more in parts[1:]:
-        out = out.unionByName(more)
-    whole = stored(out.groupBy("u", "v").agg(F.max("near").alias("near")), "close")
-    drop(*parts)
-    return whole
+    met = small.join(minis, "node").select("bucket", "check", "node", "mini")
+    out = met.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(lambda batches: _brute_force(batches, sampled), "u long, v long, check boolean, kind int")
+    if links is not None:
+        out = out.unionByName(links)
+    return stored(out.distinct(), "pairs", 4 * TEXT_ROWS)
 
 
 class _Forest:
@@ -246,27 +276,37 @@ class _Forest:
 
 
 def candidate_clusters(sets: DataFrame, target: float = TARGET, limit: int = BRUTE) -> tuple[DataFrame, float]:
-    """(node, root) of the sets that are rather close to another set, and the recall that the last batch measured."""
+    """(node, root) of the sets that are rather close to another set, and the recall that was measured."""
     sets = sets.filter("shingles > 0")
     total = sets.count()
-    pairs = close_pairs(sets, range(FIRST_RUNS), limit, total)
-    done = FIRST_RUNS
-    if total <= limit:  # every pair was compared
-        return components(pairs.select("u", "v")), 1.0
+    sampled = np.array([r["node"] for r in sets.select("node").orderBy(F.xxhash64("node"), "node").limit(SAMPLE).collect()], np.int64)  # SAMPLE rows at most
+    if total <= limit:  # every pair is compared at the root
+        return components(close_pairs(sets, range(1), 0, limit, total, sampled).select("u", "v")), 1.0
+    done, pairs = 0, None
     for _ in range(MOST_BATCHES):
-        known = components(pairs.select("u", "v"))
-        more = close_pairs(sets, range(done, done + MORE_RUNS), limit, total)
-        done += MORE_RUNS
-        a, b = known.select(F.col("node").alias("u"), F.col("root").alias("ru")), known.select(F.col("node").alias("v"), F.col("root").alias("rv"))
-        counted = more.filter("near").join(a, "u", "left").join(b, "v", "left").agg(F.count("*").alias("pairs"), F.count_if(F.col("ru") == F.col("rv")).alias("known")).first()
-        recall = counted["known"] / counted["pairs"] if counted["pairs"] else 1.0
-        # the forest of what is joined already stands for the pairs
-        pairs = stored(known.filter("node <> root").select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more.select("u", "v")), "joined")
+        more = close_pairs(sets, range(done, done + (CHECK_RUNS if done else RUNS + CHECK_RUNS)), CHECK_RUNS, limit, total, sampled)
+        if pairs is not None:  # what was checking before is known now
+            more = more.unionByName(pairs.withColumn("check", F.lit(False)))
+        done += CHECK_RUNS if done else RUNS + CHECK_RUNS
+        pairs = more
+        recall = _measured(pairs)
         if recall >= target:
-            return components(pairs), recall
+            return components(pairs.select("u", "v")), recall
     raise RuntimeError(f"a recall of {target} was not reached in {done} runs")
 
 
+def _measured(pairs: DataFrame) -> float:
+    """Of the sample's similar pairs in the checking runs, the share that the other runs joined: in a small node, or by way of a large one's first record."""
+    near = pairs.filter("kind = 1").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"), "check")
+    found = stored(near.groupBy("u", "v").agg(F.bool_or("check").alias("checked"), F.bool_or(~F.col("check")).alias("known")).filter("checked"), "found")
+    large = pairs.filter("kind = 2 and not check")
+    stars = large.select(F.col("u").alias("first"), F.col("v").alias("node")).unionByName(large.select(F.col("u").alias("first"), F.col("u").alias("node"))).distinct()
+    a, b = stars.select("first", F.col("node").alias("u")), stars.select("first", F.col("node").alias("v"))
+    via = found.filter("not known").join(a, "u").join(b, ["first", "v"]).select("u", "v").distinct().count()
+    sums = found.agg(F.count("*").alias("pairs"), F.count_if("known").alias("known")).first()
+    return (sums["known"] + via) / sums["pairs"] if sums["pairs"] else 1.0
+
+
 def exact_links(members: DataFrame) -> DataFrame:
     """(u, v, links) for rows (cluster, node, copies, shingles, set): v ties u to a linked set (or is null), links adds up over rows of u.
 

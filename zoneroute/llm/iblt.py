@@ -156,7 +156,7 @@ class Sketches:
 
     def packed(self, sizes: np.ndarray) -> list[str]:
         """Each owner's sketch as text: number of digests, width, counts (16 bits), xors (64 bits), checks (32 bits), little-endian."""
-        shaped = [p.reshape(len(sizes), -1) for p in (self.count.astype("<i2"), self.key.astype("<u8"), self.check.astype("<u4"))]
+        shaped = [p.reshape(-1, ROWS * self.width) for p in (self.count.astype("<i2"), self.key.astype("<u8"), self.check.astype("<u4"))]
         head = self.width.to_bytes(6, "little")
         return [base64.b64encode(int(sizes[i]).to_bytes(6, "little") + head + b"".join(p[i].tobytes() for p in shaped)).decode() for i in range(len(sizes))]
 

@@ -40,10 +40,10 @@ from zoneroute.llm.session_io import TEXT_ROWS, documents, home, stored
 LENGTH = 100
 GRAM = 40
 TILE = 8
-SHARD_BYTES = 8 << 20
+SHARD_BYTES = 2 << 20
 HOT_BYTES = 1 << 18
 #: An array of a shard that exceeds this lies in a file.
-ARRAY_BYTES = 1 << 20
+ARRAY_BYTES = 32 << 20
 
 
 # --- from texts to stretches and back -------------------------------------------------------------------------------------

@@ -112,3 +112,33 @@ def test_relaxation_plan(spark):
     found = state.filter("fresh").join(F.broadcast(arcs), F.col("node") == F.col("u")).select("src", F.col("v").alias("node"), (F.col("cost") + F.col("w")).alias("cost"), F.col("u").alias("pred"))
     plan = shortest._merge(state, found, 4)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange hashpartitioning") == 1 and "HashAggregate" in plan and "Cartesian" not in plan
+
+
+def test_unfinished_rounds_raise(spark):
+    arcs = spark.createDataFrame([(i, i + 1, 1, False, 1) for i in range(6)], "u long, v long, w long, is_pref boolean, x long")
+    start = spark.createDataFrame([(0,)], "node long")
+    with pytest.raises(RuntimeError):
+        shortest.sssp(arcs, start, max_rounds=2)
+    with pytest.raises(RuntimeError):
+        zones.components(arcs.select("u", "v"), limit=1)
+    with pytest.raises(RuntimeError):
+        detour.enumerate_paths(arcs, spark.createDataFrame([(0, 0, 6, 0)], "qid long, s long, t long, eps_pm int"), max_hops=3)
+
+
+def test_costs_that_do_not_fit_a_label_raise(spark):
+    heavy = 2**30
+    arcs = spark.createDataFrame([(i, i + 1, heavy, False, heavy) for i in range(3)], "u long, v long, w long, is_pref boolean, x long")
+    with pytest.raises(Exception, match="scale the weights down"):
+        shortest.lex_sssp(arcs, spark.createDataFrame([(0,)], "node long")).collect()
+
+
+def test_rounds_beyond_resident_arcs_agree(spark, monkeypatch):
+    """The frontier travels to the arcs, or both are joined freely: the same distances."""
+    from zoneroute import storage
+
+    arcs, q = net(spark, 6, 20, 40), pairs(spark, 6, 20)
+    want = sorted(map(tuple, shortest.p2p(arcs, q).collect()))
+    for resident, frontier in ((0, 200_000), (0, 0)):
+        monkeypatch.setattr(storage, "RESIDENT_ROWS", resident)
+        monkeypatch.setattr(storage, "FRONTIER_ROWS", frontier)
+        assert sorted(map(tuple, shortest.p2p(arcs, q).collect())) == want

@@ -56,6 +56,38 @@ def least_outside_work(arcs: DataFrame, queries: DataFrame) -> DataFrame:
     return tag(small, "contracted").unionByName(tag(full, "full network"))
 
 
+def least_outside_methods(arcs: DataFrame, queries: DataFrame) -> DataFrame:
+    """(method, answered, sum_x, offline_s, online_s) of the four published methods: contraction and overlay, each without and with a hierarchy."""
+    rows, clock = [], time.perf_counter
+    asked = cut(queries)
+    z = cut(zones.zones_of(arcs))
+
+    def run(name: str, prepare, answer) -> None:
+        begin = clock()
+        made = prepare()
+        ready = clock()
+        row = answer(made).agg(F.count("*").alias("n"), F.sum("x").alias("x")).first()
+        rows.append((name, row["n"], row["x"] or 0, ready - begin, clock() - ready))
+
+    def hubs(df: DataFrame) -> hierarchy.Hierarchy:
+        return hierarchy.build_hierarchy(df)
+
+    def by_hubs(ch: hierarchy.Hierarchy) -> DataFrame:
+        lifted = cut(contraction.lift_queries(asked, z))
+        labels = cut(hierarchy.hub_labels(ch, lifted.select(F.explode(F.array("s", "t")).alias("node"))))
+        return hierarchy.hub_query(labels, lifted).select("qid", F.col("cost").alias("x"))
+
+    def labelled() -> tuple:
+        ch = hubs(arcs.select("u", "v", "w"))
+        return ch, cut(overlay.zone_labels(ch, z))
+
+    run("contraction", lambda: cut(contraction.contract(arcs, z)), lambda carcs: contraction.contracted(carcs, z, asked))
+    run("contraction with hierarchy", lambda: hubs(contraction.contract(arcs, z).select(F.col("cu").alias("u"), F.col("cv").alias("v"), "w")), by_hubs)
+    run("overlay", lambda: cut(overlay.build_overlay(arcs, z)), lambda over: overlay.overlay_paths(over, arcs, z, asked))
+    run("overlay with hierarchy", labelled, lambda made: overlay.overlay_paths_by_hierarchy(made[0], made[1], z, asked))
+    return arcs.sparkSession.createDataFrame(rows, "method string, answered long, sum_x long, offline_s double, online_s double")
+
+
 def bounded_detour_work(arcs: DataFrame, queries: DataFrame, methods: tuple[str, ...] = ("btls", "pls")) -> DataFrame:
     """(method, answered, sum_t, sum_x, labels, seconds) of the bound-tightening and the skyline search."""
     net = kernels.Network.collect(arcs)

@@ -6,9 +6,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from zoneroute.operators.network import reverse
-from zoneroute.operators.shortest import fixpoint, lex_sssp, sssp
-from zoneroute.storage import Side, cut, rounds_partitions
-from zoneroute.types import LABEL_MASK, pack
+from zoneroute.operators.shortest import fixpoint, lex_sssp, sssp, state_partitions
+from zoneroute.storage import Arcs, Side, cut
+from zoneroute.types import LABEL_MASK, packed_sum
 
 COMPLETIONS = ["tgt", "node", "tf_t", "tf_x", "of_x", "of_t"]
 
@@ -23,14 +23,14 @@ def joint_bounds(arcs: DataFrame, targets: DataFrame, limits: DataFrame | None =
 
     ``targets``: column node. ``limits`` (tgt, limit_t): nodes that can't be reached backwards within the limit are left out.
     """
-    back = arcs.select(F.col("v").alias("from"), F.col("u").alias("to"), pack(F.col("w"), F.col("x")).alias("wt"), pack(F.col("x"), F.col("w")).alias("wo"))
-    side = Side(back)
-    parts = rounds_partitions(arcs.sparkSession, side.rows)
+    side = Arcs(arcs.select(F.col("v").alias("from"), F.col("u").alias("to"), "w", "x"))
+    parts = state_partitions(side, targets.distinct().count())
     start = targets.select(F.col("node").alias("tgt"), "node").distinct().select("tgt", "node", F.lit(0).cast("long").alias("tf"), F.lit(0).cast("long").alias("of"), F.lit(True).alias("fresh")).coalesce(parts)
     cap = Side(limits.groupBy("tgt").agg(F.max("limit_t").alias("cap"))) if limits is not None else None
 
-    def step(state: DataFrame, _: int) -> DataFrame:
-        found = state.filter("fresh").join(side.ready, F.col("node") == F.col("from")).select("tgt", F.col("to").alias("node"), (F.col("tf") + F.col("wt")).alias("tf"), (F.col("of") + F.col("wo")).alias("of"))
+    def step(state: DataFrame, _: int, live: int) -> DataFrame:
+        met = side.beside(state.filter("fresh").select("tgt", "node", "tf", "of"), live, lambda f, a: f["node"] == a["from"])
+        found = met.select("tgt", F.col("to").alias("node"), packed_sum(F.col("tf"), F.col("w"), F.col("x")).alias("tf"), packed_sum(F.col("of"), F.col("x"), F.col("w")).alias("of"))
         if cap is not None:
             found = found.join(cap.ready, "tgt").filter(F.shiftright("tf", 31) <= F.col("cap")).drop("cap")
         both = state.select("tgt", "node", "tf", "of", F.col("tf").alias("old_tf"), F.col("of").alias("old_of")).unionByName(found, allowMissingColumns=True)

@@ -19,7 +19,7 @@ def zero_weight(arcs: DataFrame, queries: DataFrame) -> DataFrame:
 def outside_first(arcs: DataFrame, queries: DataFrame) -> DataFrame:
     """(qid, x, t): the shortest of the least-outside paths."""
     packed = arcs.withColumn("_p", F.shiftleft("x", 31) + F.col("w"))
-    found = p2p(packed, queries, "_p")
+    found = p2p(packed, queries, "_p", packed=True)
     return found.select("qid", F.shiftright("cost", 31).alias("x"), F.col("cost").bitwiseAND(F.lit((1 << 31) - 1)).alias("t"))
 
 

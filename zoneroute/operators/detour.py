@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from zoneroute.operators.bounds import joint_bounds, landmark_bounds, resolve_limits
+from zoneroute.operators.shortest import p2p
 from zoneroute.operators.skyline import skyline
 from zoneroute.storage import Side, cut, drop, rounds_partitions
 
@@ -42,6 +43,8 @@ def enumerate_paths(arcs: DataFrame, queries: DataFrame, max_hops: int = 64) ->
         now = grown.filter("head <> goal")
         if now.isEmpty():
             break
+    else:
+        raise RuntimeError(f"routes of more than {max_hops} arcs")
     return done.withColumn("pid", F.array_join("path", ","))
 
 
@@ -64,7 +67,7 @@ def bound_tightening_search(
     reasonable time; ``max_labels`` stops it.
     """
     spark = arcs.sparkSession
-    compl = cut(joint_bounds(arcs, queries.select(F.col("t").alias("node")))) if completions is None else completions
+    compl = cut(joint_bounds(arcs, queries.select(F.col("t").alias("node")), _time_limits(arcs, queries, mode))) if completions is None else completions
     limits = cut(resolve_limits(queries, compl, mode))
     roads, known, asked = Side(arcs.select("u", "v", "w", F.col("x").alias("wx"))), Side(compl), Side(limits)
     parts = rounds_partitions(spark, max(roads.rows, known.rows // 4))
@@ -74,7 +77,9 @@ def bound_tightening_search(
     state = cut(state.withColumn("fresh", fresh).coalesce(parts))
     first = asked.ready.select("qid", "bound_x")
     generated, rounds, live = 0, 0, state.filter("fresh").count()
-    while rounds < max_rounds and live:
+    while live:
+        if rounds >= max_rounds:
+            raise RuntimeError(f"{live} labels are still live after {rounds} rounds")
         bound = _tightened(first, state)
         bound = F.broadcast(bound) if asked.small else bound
         old = state.withColumn("fresh", F.lit(False))
@@ -105,6 +110,13 @@ def bound_tightening_search(
     return Found(answers, state, generated, state.count(), rounds)
 
 
+def _time_limits(arcs: DataFrame, queries: DataFrame, mode: str) -> DataFrame:
+    """(tgt, limit_t): what the reverse sweep of a target may cost, from the distances of its queries; no route within a limit leaves that range."""
+    far = p2p(arcs, queries).join(queries, "qid")
+    limit = F.expr("((1000 + eps_pm) * cost) div 1000") if mode == "relative" else F.col("cost") + F.col("slack")
+    return cut(far.select(F.col("t").alias("tgt"), limit.cast("long").alias("limit_t")))
+
+
 def _fits(switch: bool):
     """The label's outside-first completion is within the limit."""
     return (F.col("t") + F.col("of_t") <= F.col("limit_t")) if switch else F.lit(False)
@@ -136,7 +148,9 @@ def pareto_routes(arcs: DataFrame, queries: DataFrame, completions: DataFrame |
     parts = rounds_partitions(spark, roads.rows)
     state = cut(queries.select("qid", F.col("s").alias("node"), F.lit(0).cast("long").alias("t"), F.lit(0).cast("long").alias("x"), F.lit(None).cast("long").alias("pred_node"), F.lit(None).cast("long").alias("pred_t"), (F.col("s") != F.col("t")).alias("fresh")).coalesce(parts))
     generated, rounds, live = 0, 0, state.filter("fresh").count()
-    while rounds < max_rounds and live:
+    while live:
+        if rounds >= max_rounds:
+            raise RuntimeError(f"{live} labels are still live after {rounds} rounds")
         grown = state.filter("fresh").select("qid", "node", "t", "x").join(roads.ready, F.col("node") == F.col("u"))
         found = grown.select("qid", F.col("v").alias("to"), (F.col("t") + F.col("w")).alias("t"), (F.col("x") + F.col("wx")).alias("x"), F.col("node").alias("pred_node"), F.col("t").alias("pred_t")).join(asked.ready, "qid")
         if known is not None:

@@ -7,6 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from zoneroute.operators.paths import follow_paths
 from zoneroute.operators.shortest import multi_source
 from zoneroute.storage import cut
 
@@ -81,6 +82,20 @@ def hub_query(labels: DataFrame, queries: DataFrame) -> DataFrame:
     return queries.select("qid", "s", "t").join(a, "s").join(b, ["t", "hub"]).groupBy("qid").agg(F.min(F.col("ds") + F.col("dt")).alias("cost"))
 
 
+def hub_routes(ch: Hierarchy, labels: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, u, v): original arcs of a shortest route of each query, by way of its best hub; both halves run upwards and are unpacked."""
+    a = labels.select(F.col("node").alias("s"), "hub", F.col("dist").alias("ds"))
+    b = labels.select(F.col("node").alias("t"), "hub", F.col("dist").alias("dt"))
+    best = cut(queries.select("qid", "s", "t").join(a, "s").join(b, ["t", "hub"]).groupBy("qid", "s", "t").agg(F.min(F.struct((F.col("ds") + F.col("dt")).alias("cost"), "hub")).alias("m")).select("qid", "s", "t", "m.hub"))
+    ends = best.select("qid", F.col("s").alias("src"), F.col("hub").alias("goal")).unionByName(best.select("qid", F.col("t").alias("src"), F.col("hub").alias("goal")))
+    state = labels.select(F.col("node").alias("src"), F.col("hub").alias("node"), "pred")
+    paths = follow_paths(state, ends.select("src", "goal").distinct())
+    pairs = F.expr("filter(transform(path, (n, i) -> struct(n AS u, get(path, i + 1) AS v)), h -> h.v IS NOT NULL)")
+    hops = paths.select(F.struct("src", "goal").alias("key"), F.posexplode(pairs).alias("at", "h")).select("key", F.array(F.col("at").cast("long")).alias("ord"), "h.u", "h.v")
+    real = unpack(ch, hops).select("key.src", "key.goal", "u", "v")
+    return ends.join(real, ["src", "goal"]).select("qid", "u", "v")
+
+
 def unpack(ch: Hierarchy, hops: DataFrame, limit: int = 64) -> DataFrame:
     """(key, ord, u, v): original arcs of routes given as (key, ord array<long>, u, v); shortcuts are opened until none is left."""
     table = ch.arcs.select("u", "v", "mid")
@@ -93,4 +108,4 @@ def unpack(ch: Hierarchy, hops: DataFrame, limit: int = 64) -> DataFrame:
         first = opened.filter("mid is not null").select("key", F.concat("ord", F.array(F.lit(0).cast("long"))).alias("ord"), "u", F.col("mid").alias("v"))
         second = opened.filter("mid is not null").select("key", F.concat("ord", F.array(F.lit(1).cast("long"))).alias("ord"), F.col("mid").alias("u"), "v")
         now = plain.unionByName(first).unionByName(second)
-    return now
+    raise RuntimeError(f"shortcuts are left after {limit} rounds")

@@ -16,7 +16,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-BROADCAST_ARCS = 20_000_000
+from zoneroute.plans.choose import KERNEL_ARCS
+
+BROADCAST_ARCS = KERNEL_ARCS
 _INF = 1 << 62
 
 

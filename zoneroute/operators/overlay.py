@@ -6,8 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from zoneroute.operators.hierarchy import Hierarchy, hub_labels, hub_query
-from zoneroute.operators.shortest import fixpoint, p2p
-from zoneroute.storage import Side, cut, rounds_partitions
+from zoneroute.operators.shortest import fixpoint, p2p, state_partitions
+from zoneroute.storage import Arcs, cut
 
 _MANY = (1 << 31) - 1
 
@@ -20,14 +20,15 @@ def _search(arcs: DataFrame, zones: DataFrame, seeds: DataFrame) -> DataFrame:
     """
     z = zones.select(F.col("node").alias("_n"), F.col("zone_id").alias("zv"))
     roads = arcs.select("u", "v", "w").join(z, F.col("v") == F.col("_n"), "left").select("u", "v", "w", "zv")
-    side = Side(roads)
-    parts = rounds_partitions(arcs.sparkSession, side.rows)
+    side = Arcs(roads)
+    parts = state_partitions(side, seeds.select("src").distinct().count())
     start = seeds.select("src", "node", "zone", F.lit(0).cast("long").alias("p"), F.lit(True).alias("fresh")).coalesce(parts)
 
-    def step(state: DataFrame, _: int) -> DataFrame:
+    def step(state: DataFrame, _: int, live: int) -> DataFrame:
         via = F.col("p").bitwiseAND(F.lit(_MANY))
         met = F.when(F.col("zv").isNull() | F.col("zv").eqNullSafe(F.col("zone")), via).when((via == 0) | (via == F.col("zv") + 1), F.col("zv") + 1).otherwise(F.lit(_MANY))
-        found = state.filter("fresh").join(side.ready, F.col("node") == F.col("u")).select("src", F.col("v").alias("node"), "zone", (F.shiftleft(F.shiftright("p", 31) + F.col("w"), 31) + met).alias("p"))
+        front = side.beside(state.filter("fresh").select("src", "node", "zone", "p"), live, lambda f, a: f["node"] == a["u"])
+        found = front.select("src", F.col("v").alias("node"), "zone", (F.shiftleft(F.shiftright("p", 31) + F.col("w"), 31) + met).alias("p"))
         both = state.select("src", "node", "zone", "p", F.col("p").alias("old")).unionByName(found.withColumn("old", F.lit(None).cast("long")))
         least = both.repartition(parts, "src", "node").groupBy("src", "node").agg(F.min("zone").alias("zone"), F.min("p").alias("p"), F.min("old").alias("old"))
         return least.select("src", "node", "zone", "p", (F.col("old").isNull() | (F.col("p") < F.col("old"))).alias("fresh"))
@@ -109,14 +110,22 @@ def overlay_paths_by_hierarchy(ch: Hierarchy, labels: DataFrame, zones: DataFram
     return _extended_search(overlay_by_hierarchy(labels), reach.unionByName(inside), straight, queries)
 
 
+def changed_zones(before: DataFrame, now: DataFrame, changes: DataFrame) -> DataFrame:
+    """(zone_id): zones, old and new, whose nodes or rims a change of preferred edges (u, v) may have touched."""
+    ends = changes.select(F.explode(F.array("u", "v")).alias("node")).distinct()
+    touched = before.join(ends, "node", "left_semi").select("zone_id").unionByName(now.join(ends, "node", "left_semi").select("zone_id")).distinct()
+    old = before.join(touched, "zone_id", "left_semi").select("node")
+    return cut(touched.unionByName(now.join(old, "node", "left_semi").select("zone_id")).distinct())
+
+
 def refresh_overlay(overlay: DataFrame, arcs: DataFrame, zones: DataFrame, changed: DataFrame) -> DataFrame:
     """The overlay after zones changed (column zone_id): they and all zones whose searches could meet them are searched anew.
 
     A search from a zone that had an edge to a changed zone, or could now have one, is repeated; both directions follow by symmetry.
     """
-    fresh = build_overlay(arcs, zones, only=changed)
-    near = fresh.select(F.col("zv").alias("zone_id")).unionByName(overlay.join(changed.select(F.col("zone_id").alias("zu")), "zu", "left_semi").select(F.col("zv").alias("zone_id")))
     live = zones.select("zone_id").distinct()
+    fresh = build_overlay(arcs, zones, only=changed.join(live, "zone_id", "left_semi"))
+    near = fresh.select(F.col("zv").alias("zone_id")).unionByName(overlay.join(changed.select(F.col("zone_id").alias("zu")), "zu", "left_semi").select(F.col("zv").alias("zone_id")))
     again = cut(near.unionByName(changed.select("zone_id")).distinct().join(live, "zone_id", "left_semi"))
     kept = overlay.join(again.select(F.col("zone_id").alias("zu")), "zu", "left_anti")
     gone = changed.select("zone_id").join(live, "zone_id", "left_anti")

@@ -29,7 +29,7 @@ def path_plane(paths: DataFrame, arcs: DataFrame, eps_pm: int, key: str = "pid",
     return marked.select(group, key, "t", "x", F.coalesce("hit", F.lit(False)).alias("in_skyline"), (F.col("t") * 1000 <= (1000 + eps_pm) * F.col("dist")).alias("qualifies"))
 
 
-def rebuild_paths(state: DataFrame, ends: DataFrame, limit: int = 100_000) -> DataFrame:
+def rebuild_paths(state: DataFrame, ends: DataFrame) -> DataFrame:
     """(src, goal, path): predecessors of (src, node, pred) followed from each (src, goal) back to the start.
 
     Pointers are doubled: each round joins path pieces of equal power-of-two length, so rounds are the logarithm of the hops.
@@ -41,6 +41,8 @@ def rebuild_paths(state: DataFrame, ends: DataFrame, limit: int = 100_000) -> Da
             break
         far = piece.select("src", F.col("node").alias("back"), F.col("back").alias("b2"), F.col("nodes").alias("n2"))
         piece = cut(piece.join(far, ["src", "back"], "left").select("src", "node", F.col("b2").alias("back"), F.concat(F.coalesce("n2", F.array().cast("array<bigint>")), "nodes").alias("nodes")))
+    else:
+        raise RuntimeError("predecessors run in a circle")
     wanted = ends.select("src", F.col("goal").alias("node"))
     return piece.join(wanted, ["src", "node"]).select("src", F.col("node").alias("goal"), F.col("nodes").alias("path"))
 
@@ -57,4 +59,6 @@ def follow_paths(state: DataFrame, ends: DataFrame, limit: int = 100_000) -> Dat
         now = nxt.filter("head is not null")
         if now.isEmpty():
             break
+    else:
+        raise RuntimeError(f"paths of more than {limit} arcs")
     return done

@@ -11,25 +11,31 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from zoneroute.storage import Side, cut, drop, rounds_partitions
-from zoneroute.types import pack
+from zoneroute.storage import Arcs, Side, cut, drop, rounds_partitions
+from zoneroute.types import pack, packed_sum
 
 STATE = ["src", "node", "cost", "pred"]
 
 
-def fixpoint(start: DataFrame, step: Callable[[DataFrame, int], DataFrame], max_rounds: int = 100_000, every: int = 1) -> tuple[DataFrame, int]:
-    """Applies ``step`` until no row is fresh; returns the state and the number of rounds. Lineage is cut after every ``every`` rounds."""
+def fixpoint(start: DataFrame, step: Callable[[DataFrame, int, int], DataFrame], max_rounds: int = 100_000) -> tuple[DataFrame, int]:
+    """Applies ``step(state, round, fresh rows)`` until no row is fresh; returns the state and the number of rounds. Each round is written,
+    so its lineage is cut. A state that is still in motion after ``max_rounds`` is an error, never an answer."""
     state, rounds = cut(start), 0
-    while rounds < max_rounds and not state.filter("fresh").isEmpty():
+    while live := state.filter("fresh").count():
+        if rounds >= max_rounds:
+            raise RuntimeError(f"{live} rows still change after {rounds} rounds")
         before = state
-        for _ in range(every):
-            state = step(state, rounds)
-            rounds += 1
-        state = cut(state)
+        state = cut(step(state, rounds, live))
+        rounds += 1
         drop(before)
     return state, rounds
 
 
+def state_partitions(arcs: Arcs, groups: int) -> int:
+    """Partitions for a state that may hold every node once for each of so many groups (a node has two or three arcs at least)."""
+    return rounds_partitions(arcs.table.sparkSession, max(arcs.rows, groups * max(1, arcs.rows // 3)))
+
+
 def _merge(state: DataFrame, found: DataFrame, parts: int) -> DataFrame:
     """The least cost of each (src, node); fresh where the new one is less than the old one."""
     both = state.select(*STATE, F.col("cost").alias("old")).unionByName(found.select(*STATE, F.lit(None).cast("long").alias("old")))
@@ -37,18 +43,19 @@ def _merge(state: DataFrame, found: DataFrame, parts: int) -> DataFrame:
     return least.select(*STATE, (F.col("old").isNull() | (F.col("cost") < F.col("old"))).alias("fresh"))
 
 
-def multi_source(arcs: DataFrame, seeds: DataFrame, weight: str = "w", radius: int | Column | None = None, max_rounds: int = 100_000, keep: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+def multi_source(arcs: DataFrame, seeds: DataFrame, weight: str = "w", radius: int | Column | None = None, max_rounds: int = 100_000, keep: Callable[[DataFrame], DataFrame] | None = None, packed: bool = False) -> DataFrame:
     """(src, node, cost, pred): distance of every node from each group of seeds (src, node, cost); ``radius`` cuts off.
 
-    ``keep`` may drop candidates before they are moved (bounds of point-to-point searches).
+    ``keep`` may drop candidates before they are moved (bounds of point-to-point searches). ``packed``: weights are pairs of costs.
     """
-    side = Side(arcs.select("u", "v", F.col(weight).alias("_w")))
-    parts = rounds_partitions(arcs.sparkSession, side.rows)
+    side = Arcs(arcs.select("u", "v", F.col(weight).alias("_w")))
+    parts = state_partitions(side, seeds.select("src").distinct().count())
     start = seeds.groupBy("src", "node").agg(F.min("cost").alias("cost")).select("src", "node", "cost", F.lit(None).cast("long").alias("pred"), F.lit(True).alias("fresh")).coalesce(parts)
 
-    def step(state: DataFrame, _: int) -> DataFrame:
-        front = state.filter("fresh").join(side.ready, F.col("node") == F.col("u"))
-        found = front.select("src", F.col("v").alias("node"), (F.col("cost") + F.col("_w")).alias("cost"), F.col("u").alias("pred"))
+    def step(state: DataFrame, _: int, live: int) -> DataFrame:
+        front = side.beside(state.filter("fresh").select("src", "node", "cost"), live, lambda f, a: f["node"] == a["u"])
+        total = packed_sum(F.col("cost"), F.shiftright("_w", 31), F.col("_w").bitwiseAND(F.lit((1 << 31) - 1))) if packed else F.col("cost") + F.col("_w")
+        found = front.select("src", F.col("v").alias("node"), total.alias("cost"), F.col("u").alias("pred"))
         if radius is not None:
             found = found.filter(F.col("cost") <= radius)
         if keep is not None:
@@ -68,23 +75,24 @@ def sssp(arcs: DataFrame, sources: DataFrame, weight: str = "w", **options) -> D
 def lex_sssp(arcs: DataFrame, sources: DataFrame, order: str = "TF") -> DataFrame:
     """(src, node, t, x): the time-first or the outside-first best label of every node; costs run packed in one BIGINT."""
     packed = pack(F.col("w"), F.col("x")) if order == "TF" else pack(F.col("x"), F.col("w"))
-    best = sssp(arcs.withColumn("_p", packed), sources, "_p")
+    best = sssp(arcs.withColumn("_p", packed), sources, "_p", packed=True)
     first, second = F.shiftright("cost", 31), F.col("cost").bitwiseAND(F.lit((1 << 31) - 1))
     t, x = (first, second) if order == "TF" else (second, first)
     return best.select("src", "node", t.alias("t"), x.alias("x"), "pred")
 
 
-def p2p(arcs: DataFrame, queries: DataFrame, weight: str = "w") -> DataFrame:
+def p2p(arcs: DataFrame, queries: DataFrame, weight: str = "w", packed: bool = False) -> DataFrame:
     """(qid, cost): one target per query; candidates that don't beat the best arrival so far are dropped, so finished queries stop."""
-    side = Side(arcs.select("u", "v", F.col(weight).alias("_w")))
+    side = Arcs(arcs.select("u", "v", F.col(weight).alias("_w")))
     ends = Side(queries.select(F.col("qid").alias("src"), F.col("t").alias("goal")))
-    parts = rounds_partitions(arcs.sparkSession, side.rows)
+    parts = state_partitions(side, ends.rows)
     start = queries.select(F.col("qid").alias("src"), F.col("s").alias("node"), F.lit(0).cast("long").alias("cost"), F.lit(None).cast("long").alias("pred"), F.lit(True).alias("fresh")).coalesce(parts)
 
-    def step(state: DataFrame, _: int) -> DataFrame:
+    def step(state: DataFrame, _: int, live: int) -> DataFrame:
         best = state.join(ends.ready, "src").filter("node = goal").select("src", F.col("cost").alias("best"))
-        live = state.filter("fresh").join(F.broadcast(best) if ends.small else best, "src", "left").filter("best is null or cost < best")
-        found = live.join(side.ready, F.col("node") == F.col("u")).select("src", F.col("v").alias("node"), (F.col("cost") + F.col("_w")).alias("cost"), F.col("u").alias("pred"), "best")
+        front = state.filter("fresh").join(F.broadcast(best) if ends.small else best, "src", "left").filter("best is null or cost < best").select("src", "node", "cost", "best")
+        total = packed_sum(F.col("cost"), F.shiftright("_w", 31), F.col("_w").bitwiseAND(F.lit((1 << 31) - 1))) if packed else F.col("cost") + F.col("_w")
+        found = side.beside(front, live, lambda f, a: f["node"] == a["u"]).select("src", F.col("v").alias("node"), total.alias("cost"), F.col("u").alias("pred"), "best")
         return _merge(state, found.filter("best is null or cost < best").select(*STATE), parts)
 
     state, _ = fixpoint(start, step)
@@ -96,8 +104,9 @@ def bidirectional_p2p(arcs: DataFrame, queries: DataFrame, weight: str = "w") ->
     forward = arcs.select("u", "v", F.col(weight).alias("_w"))
     both = forward.select(F.lit(0).alias("dir"), "u", "v", "_w").unionByName(forward.select(F.lit(1).alias("dir"), F.col("v").alias("u"), F.col("u").alias("v"), "_w"))
     side = Side(both)
-    parts = rounds_partitions(arcs.sparkSession, side.rows)
-    small = queries.count() <= 1_000_000
+    asked = queries.count()
+    parts = rounds_partitions(arcs.sparkSession, max(side.rows, asked * max(1, side.rows // 3)))
+    small = asked <= 1_000_000
     seeds = queries.select("qid", F.lit(0).alias("dir"), F.col("s").alias("node")).unionByName(queries.select("qid", F.lit(1).alias("dir"), F.col("t").alias("node")))
     start = seeds.select("qid", "dir", "node", F.lit(0).cast("long").alias("cost"), F.lit(True).alias("fresh")).coalesce(parts)
 
@@ -105,7 +114,7 @@ def bidirectional_p2p(arcs: DataFrame, queries: DataFrame, weight: str = "w") ->
         met = state.groupBy("qid", "node").agg(F.sum("cost").alias("both"), F.count("*").alias("c")).filter("c = 2")
         return met.groupBy("qid").agg(F.min("both").alias("best"))
 
-    def step(state: DataFrame, _: int) -> DataFrame:
+    def step(state: DataFrame, _: int, live: int) -> DataFrame:
         best = meetings(state)
         live = state.filter("fresh").join(F.broadcast(best) if small else best, "qid", "left").filter("best is null or 2 * cost <= best")
         found = live.join(side.ready, (F.col("node") == F.col("u")) & (live["dir"] == side.ready["dir"])).select("qid", live["dir"], F.col("v").alias("node"), (F.col("cost") + F.col("_w")).alias("cost"))
@@ -123,7 +132,7 @@ def bucketed_sssp(arcs: DataFrame, sources: DataFrame, delta: int, weight: str =
     parts = rounds_partitions(arcs.sparkSession, side.rows)
     start = sources.select(F.col("node").alias("src"), "node", F.lit(0).cast("long").alias("cost"), F.lit(None).cast("long").alias("pred"), F.lit(True).alias("fresh")).distinct().coalesce(parts)
 
-    def step(state: DataFrame, _: int) -> DataFrame:
+    def step(state: DataFrame, _: int, live: int) -> DataFrame:
         lowest = state.filter("fresh").agg(F.min(F.expr(f"cost div {delta}")).alias("low"))
         marked = state.join(F.broadcast(lowest))  # one row
         now = F.col("fresh") & (F.expr(f"cost div {delta}") == F.col("low"))

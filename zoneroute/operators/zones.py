@@ -21,6 +21,8 @@ def components(edges: DataFrame, limit: int = 200) -> DataFrame:
         low = label.join(near, "node").select("node", "zone_id", F.least("zone_id", "near").alias("low"))
         jump = low.select(F.col("node").alias("via"), F.col("low").alias("far"))
         label = cut(low.join(jump, low["low"] == jump["via"], "left").select("node", F.least("low", F.coalesce("far", "low")).alias("zone_id"), (F.least("low", F.coalesce("far", "low")) < F.col("zone_id")).alias("fresh")))
+    else:
+        raise RuntimeError(f"components still change after {limit} rounds")
     return label.select("node", "zone_id")
 
 
@@ -34,6 +36,15 @@ def strong_components(arcs: DataFrame, limit: int = 10_000) -> DataFrame:
     nodes = cut(arcs.select(F.explode(F.array("u", "v")).alias("node")).distinct())
     done = None
     for _ in range(limit):
+        # nodes without an arc in or out are components of their own, layer by layer
+        while True:
+            inner = cut(nodes.join(left.select(F.col("u").alias("node")).distinct(), "node", "left_semi").join(left.select(F.col("v").alias("node")).distinct(), "node", "left_semi"))
+            bare = cut(nodes.join(inner, "node", "left_anti").select("node", F.col("node").alias("zone_id")))
+            if bare.isEmpty():
+                break
+            done = bare if done is None else cut(done.unionByName(bare))
+            nodes = inner
+            left = cut(left.join(nodes.select(F.col("node").alias("u")), "u", "left_semi").join(nodes.select(F.col("node").alias("v")), "v", "left_semi"))
         if nodes.isEmpty():
             break
         colour = cut(nodes.select("node", F.col("node").alias("c"), F.lit(True).alias("fresh")))
@@ -50,7 +61,9 @@ def strong_components(arcs: DataFrame, limit: int = 10_000) -> DataFrame:
         done = found if done is None else cut(done.unionByName(found))
         nodes = cut(nodes.join(found, "node", "left_anti"))
         left = cut(inside.join(nodes.select(F.col("node").alias("u")), "u", "left_semi").join(nodes.select(F.col("node").alias("v")), "v", "left_semi"))
-    return done
+    else:
+        raise RuntimeError(f"components are left after {limit} rounds")
+    return done if done is not None else nodes.select("node", F.col("node").alias("zone_id"))
 
 
 def zones_of(arcs: DataFrame, directed: bool = False) -> DataFrame:
@@ -70,7 +83,7 @@ def neighbourhoods(nodes: DataFrame, blocks: int) -> DataFrame:
 
 def voronoi(arcs: DataFrame, seeds: DataFrame) -> DataFrame:
     """(node, block, dist): every node goes to its nearest seed (column node), ties to the smaller seed."""
-    packed = multi_source(arcs.withColumn("_w", F.shiftleft("w", 31)), seeds.select(F.lit(0).cast("long").alias("src"), "node", F.col("node").alias("cost")), "_w")
+    packed = multi_source(arcs.withColumn("_w", F.shiftleft("w", 31)), seeds.select(F.lit(0).cast("long").alias("src"), "node", F.col("node").alias("cost")), "_w", packed=True)
     return packed.select("node", F.col("cost").bitwiseAND(F.lit((1 << 31) - 1)).alias("block"), F.shiftright("cost", 31).alias("dist"))
 
 

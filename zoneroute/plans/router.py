@@ -14,7 +14,9 @@ from zoneroute.types import ARCS, assert_schema
 class Router:
     """Answers least-outside and bounded-detour batches over arcs (u, v, w, is_pref, x); offline results are made once."""
 
-    def __init__(self, arcs: DataFrame):
+    def __init__(self, arcs: DataFrame, repeated: bool = False):
+        """``repeated``: many batches will be asked, so hub labels pay."""
+        self.repeated = repeated
         self.arcs = cut(assert_schema(arcs, ARCS).select("u", "v", "w", "is_pref", "x"))
         self.size = self.arcs.count()
         self._made: dict = {}
@@ -47,7 +49,7 @@ class Router:
 
     def least_outside(self, queries: DataFrame, method: str | None = None) -> DataFrame:
         """(qid, x). Methods: contracted, contracted hub labels, overlay, zero weight, query parallel."""
-        self.last = Choice(method, "as asked") if method else choose(self.size, 0, None)
+        self.last = Choice(method, "as asked") if method else choose(self.size, queries.count(), None, self.repeated)
         name = self.last.method
         if name == "contracted hub labels":
             lifted = cut(contraction.lift_queries(queries, self.zones))
@@ -64,7 +66,7 @@ class Router:
     def bounded_detour(self, queries: DataFrame, eps_pm: int | None = None, method: str | None = None) -> DataFrame:
         """(qid, found, t, x, dist). Methods: query parallel, bulk, skyline, time-first."""
         asked = queries if eps_pm is None else queries.withColumn("eps_pm", F.lit(eps_pm).cast("int"))
-        self.last = Choice(method, "as asked") if method else choose(self.size, 0, eps_pm if eps_pm is not None else 1)
+        self.last = Choice(method, "as asked") if method else choose(self.size, queries.count(), eps_pm if eps_pm is not None else 1)
         name = self.last.method
         if name == "query parallel":
             return kernels.run_queries(self.network, asked, "btls").select("qid", "found", "t", "x", "dist")

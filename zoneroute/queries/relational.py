@@ -45,7 +45,7 @@ _sql("rel_scan_pruned", ("lineitem",), "SELECT l_orderkey, l_suppkey FROM {linei
 _sql("rel_case_in_like", ("customer",), "SELECT c_custkey, CASE WHEN c_mktsegment IN ('BUILDING', 'MACHINERY') THEN 'zone' WHEN c_mktsegment LIKE 'A%' THEN 'rim' ELSE 'outside' END AS kind FROM {customer} WHERE c_mktsegment IS NOT NULL")
 _sql("rel_join_inner", ("orders", "customer"), "SELECT c_nationkey, count(*) AS n FROM {orders} JOIN {customer} ON o_custkey = c_custkey GROUP BY c_nationkey")
 _sql("rel_join_left", ("customer", "orders"), "SELECT c_custkey, count(o_orderkey) AS n FROM {customer} LEFT JOIN {orders} ON o_custkey = c_custkey GROUP BY c_custkey")
-_sql("rel_join_full", ("customer", "supplier"), "SELECT c.k AS c, s.k AS s FROM (SELECT c_custkey AS k FROM {customer} WHERE c_custkey < 200) c FULL OUTER JOIN (SELECT s_suppkey AS k FROM {supplier}) s ON c.k = s.k + 50")
+_sql("rel_join_full", ("customer", "supplier"), "SELECT c.k AS c, s.k AS s FROM (SELECT c_custkey AS k FROM {customer}) c FULL OUTER JOIN (SELECT s_suppkey AS k FROM {supplier}) s ON c.k = s.k + 50")
 _sql("rel_join_semi", ("customer", "orders"), "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_totalprice > 100000)")
 _sql("rel_join_anti", ("customer", "orders"), "SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey)")
 _sql("rel_subquery_scalar", ("orders",), "SELECT o_orderkey FROM {orders} WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.8 FROM {orders})")
@@ -85,12 +85,12 @@ def _sample(s: SparkSession, d: str) -> DataFrame:
     return table(s, d, "orders").filter("(o_orderkey * 7919 + 3) % 10007 < 500").select("o_orderkey")
 
 
-@query("rel_range_join", "SELECT a.c_custkey AS centre, b.c_custkey AS node FROM customer a, customer b WHERE a.c_custkey % 300 = 7 AND abs(a.c_custkey % 40 - b.c_custkey % 40) <= 3 AND abs(a.c_custkey // 40 - b.c_custkey // 40) <= 3")
+@query("rel_range_join", "SELECT a.c_custkey AS centre, b.c_custkey AS node FROM customer a, customer b WHERE abs(a.c_custkey % 40 - b.c_custkey % 40) <= 3 AND abs(a.c_custkey // 40 - b.c_custkey // 40) <= 3")
 def _range_join(s: SparkSession, d: str) -> DataFrame:
     """Nodes in a box around centres: both sides meet in grid cells, centres in all nine cells around them."""
     p = table(s, d, "customer").select("c_custkey", F.expr("c_custkey % 40").alias("gx"), F.expr("c_custkey div 40").alias("gy"))
     cells = F.expr("flatten(transform(sequence(-1, 1), i -> transform(sequence(-1, 1), j -> struct(gx div 4 + i AS cx, gy div 4 + j AS cy))))")
-    a = p.filter("c_custkey % 300 = 7").withColumn("c", F.explode(cells)).select(F.col("c_custkey").alias("centre"), F.col("gx").alias("ax"), F.col("gy").alias("ay"), "c.cx", "c.cy")
+    a = p.withColumn("c", F.explode(cells)).select(F.col("c_custkey").alias("centre"), F.col("gx").alias("ax"), F.col("gy").alias("ay"), "c.cx", "c.cy")
     b = p.select(F.col("c_custkey").alias("node"), "gx", "gy", F.expr("gx div 4").alias("cx"), F.expr("gy div 4").alias("cy"))
     return a.join(b, ["cx", "cy"]).filter("abs(ax - gx) <= 3 and abs(ay - gy) <= 3").select("centre", "node")
 
@@ -116,17 +116,17 @@ def _maps(s: SparkSession, d: str) -> DataFrame:
     return table(s, d, "customer").select("c_custkey", F.struct(m.alias("m")).alias("r")).select("c_custkey", F.col("r.m")["seg"].alias("seg"), F.size("r.m").alias("n"))
 
 
-@query("rel_sql_functions", "SELECT count(*) AS pairs FROM (SELECT c_custkey AS k, c_custkey % 13 AS t, c_custkey % 7 AS x FROM customer WHERE c_custkey < 60) a JOIN (SELECT c_custkey AS k, c_custkey % 13 AS t, c_custkey % 7 AS x FROM customer WHERE c_custkey < 60) b ON a.k % 5 = b.k % 5 WHERE a.t <= b.t AND a.x <= b.x AND (a.t < b.t OR a.x < b.x) AND b.t * 1000 <= 1300 * 8")
+@query("rel_sql_functions", "SELECT count(*) AS pairs FROM (SELECT c_custkey AS k, c_custkey % 13 AS t, c_custkey % 7 AS x FROM customer) a JOIN (SELECT c_custkey AS k, c_custkey % 13 AS t, c_custkey % 7 AS x FROM customer) b ON a.k % 5 = b.k % 5 WHERE a.t <= b.t AND a.x <= b.x AND (a.t < b.t OR a.x < b.x) AND b.t * 1000 <= 1300 * 8")
 def _functions(s: SparkSession, d: str) -> DataFrame:
     sqlfuncs.register(s)
-    table(s, d, "customer").filter("c_custkey < 60").selectExpr("c_custkey AS k", "c_custkey % 13 AS t", "c_custkey % 7 AS x").createOrReplaceTempView("zr_points")
+    table(s, d, "customer").selectExpr("c_custkey AS k", "c_custkey % 13 AS t", "c_custkey % 7 AS x").createOrReplaceTempView("zr_points")
     return s.sql("SELECT count(*) AS pairs FROM zr_points a JOIN zr_points b ON a.k % 5 = b.k % 5 WHERE dominates(a.t, a.x, b.t, b.x) AND near_shortest(b.t, 8, 300)")
 
 
-@query("rel_table_function", "SELECT c_custkey AS k, CAST(i AS INTEGER) AS seq, c_custkey + i AS u, c_custkey + i + 1 AS v FROM customer, range(2) r(i) WHERE c_custkey < 20")
+@query("rel_table_function", "SELECT c_custkey AS k, CAST(i AS INTEGER) AS seq, c_custkey + i AS u, c_custkey + i + 1 AS v FROM customer, range(2) r(i)")
 def _udtf(s: SparkSession, d: str) -> DataFrame:
     sqlfuncs.register(s)
-    table(s, d, "customer").filter("c_custkey < 20").selectExpr("c_custkey AS k", "array(c_custkey, c_custkey + 1, c_custkey + 2) AS path").createOrReplaceTempView("zr_paths")
+    table(s, d, "customer").selectExpr("c_custkey AS k", "array(c_custkey, c_custkey + 1, c_custkey + 2) AS path").createOrReplaceTempView("zr_paths")
     return s.sql("SELECT k, seq, u, v FROM zr_paths, LATERAL route_edges(path)")
 
 

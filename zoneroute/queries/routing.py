@@ -48,12 +48,6 @@ def _bounds(spark: SparkSession, sf_dir: str, count: int) -> DataFrame:
     return cut(bounds.joint_bounds(_road(spark, sf_dir), _asked(spark, sf_dir, count).select(F.col("t").alias("node"))))
 
 
-def _reset(spark: SparkSession) -> None:
-    """Networks that earlier queries wrote belong to their session."""
-    for f in (_road, _zones, _bounds):
-        f.cache_clear()
-
-
 # --- networks -------------------------------------------------------------------------------------------------------------
 
 _ARCS = "SELECT u, v, w FROM arcs"
@@ -108,7 +102,7 @@ query("zone_ball_nodes", sql.full(sql.road(coarse=False), _CENTRES, sql.keyed("b
     lambda s, d: zones.balls(standins.road_small(s, d), zones.pick(zones.centres(zones.neighbourhoods(standins.road_nodes(s, d), 16)), "block", 5, 7), 150))
 query("zone_voronoi", sql.full(sql.road(), _CENTRES, sql.keyed("vor", "SELECT CAST(0 AS BIGINT), node, node FROM pick", "arcs", "a.w * 2147483648"), select="SELECT node, cost % 2147483648 AS block, cost // 2147483648 AS dist FROM vor"))(
     lambda s, d: zones.voronoi(standins.road_small(s, d, True), zones.pick(zones.centres(zones.neighbourhoods(standins.road_nodes(s, d), 16)), "block", 5, 7)))
-query("zone_strong_components")(lambda s, d: zones.strong_components(standins.walk_directed(s, d).filter("u % 40 < 3 and v % 40 < 3")))
+query("zone_strong_components")(lambda s, d: zones.strong_components(cut(standins.walk_directed(s, d))))
 
 # --- shortest paths -------------------------------------------------------------------------------------------------------
 
@@ -179,7 +173,7 @@ def _naive(s: SparkSession, d: str) -> DataFrame:
     return overlay.overlay_paths(overlay.build_overlay(_road(s, d), _zones(s, d), dense=True), _road(s, d), _zones(s, d), _asked(s, d, 12))
 
 
-query("lop_overlay_edges", sql.full(*_MARKED, sql.zones(), """
+_OVERLAY = ("""
 rim AS (SELECT z.node, z.zone_id FROM z JOIN (SELECT u FROM marked GROUP BY u HAVING NOT bool_and(is_pref)) r ON r.u = z.node),
 oarcs AS (SELECT m.u, m.v, m.w, z.zone_id AS zv FROM marked m LEFT JOIN z ON z.node = m.v),
 o(src, node, p) USING KEY (src, node) AS (
@@ -187,8 +181,8 @@ o(src, node, p) USING KEY (src, node) AS (
   UNION
   SELECT src, v, CAST(min(np) AS BIGINT) FROM (
     SELECT f.src, a.v, (f.p // 2147483648 + a.w) * 2147483648 + CASE WHEN a.zv IS NULL OR a.zv = f.src THEN f.p % 2147483648 WHEN f.p % 2147483648 IN (0, a.zv + 1) THEN a.zv + 1 ELSE 2147483647 END AS np, r.p AS old
-    FROM o f JOIN oarcs a ON a.u = f.node LEFT JOIN recurring.o r ON r.src = f.src AND r.node = a.v) WHERE old IS NULL OR np < old GROUP BY src, v)""",
-    select="SELECT o.src AS zu, rim.zone_id AS zv, CAST(min(p // 2147483648) AS BIGINT) AS w FROM o JOIN rim ON rim.node = o.node WHERE o.src <> rim.zone_id AND p % 2147483648 = rim.zone_id + 1 GROUP BY 1, 2"))(lambda s, d: _overlay(s, d))
+    FROM o f JOIN oarcs a ON a.u = f.node LEFT JOIN recurring.o r ON r.src = f.src AND r.node = a.v) WHERE old IS NULL OR np < old GROUP BY src, v)""", "SELECT o.src AS zu, rim.zone_id AS zv, CAST(min(p // 2147483648) AS BIGINT) AS w FROM o JOIN rim ON rim.node = o.node WHERE o.src <> rim.zone_id AND p % 2147483648 = rim.zone_id + 1 GROUP BY 1, 2")
+query("lop_overlay_edges", sql.full(*_MARKED, sql.zones(), _OVERLAY[0], select=_OVERLAY[1]))(lambda s, d: _overlay(s, d))
 
 
 @lru_cache(maxsize=16)
@@ -217,9 +211,29 @@ def _hub_labels(s: SparkSession, d: str) -> DataFrame:
     return hierarchy.hub_query(cut(hierarchy.hub_labels(ch, asked.select(F.explode(F.array("s", "t")).alias("node")))), asked)
 
 
+@query("sssp_unpacked", _P2P)
+def _unpacked(s: SparkSession, d: str) -> DataFrame:
+    """Distances as sums over the original arcs of the routes that hub labels stand for."""
+    asked = cut(_asked(s, d, 12))
+    ch = hierarchy.build_hierarchy(_road(s, d).select("u", "v", "w"))
+    labels = cut(hierarchy.hub_labels(ch, asked.select(F.explode(F.array("s", "t")).alias("node"))))
+    routes = hierarchy.hub_routes(ch, labels, asked)
+    return routes.join(_road(s, d).select("u", "v", "w"), ["u", "v"]).groupBy("qid").agg(F.sum("w").alias("cost"))
+
+
 _CHANGED = "SELECT u, v, w, p AS is_pref, CASE WHEN p THEN CAST(0 AS BIGINT) ELSE w END AS x FROM (SELECT u, v, w, CASE WHEN (u + v) % 97 = 0 THEN true WHEN (u + v) % 89 = 0 THEN false ELSE is_pref END AS p FROM marked0)"
 query("lop_maintained_arcs", sql.full(sql.road(), sql.marked().replace("marked AS", "marked0 AS"), f"marked AS ({_CHANGED})", sql.zones(), _CARCS, select="SELECT cu, cv, w FROM carcs"))(
     lambda s, d: contraction.apply_zone_changes(_carcs(s, d), _road(s, d), _zones(s, d), _road(s, d).filter("(u + v) % 97 = 0 or (u + v) % 89 = 0").select("u", "v", F.expr("(u + v) % 97 = 0").alias("is_pref")))[2].select("cu", "cv", "w"))
+
+
+@query("lop_maintained_overlay", sql.full(sql.road(), sql.marked().replace("marked AS", "marked0 AS"), "marked AS (" + _CHANGED.replace("% 97 = 0", "% 397 = 0").replace("% 89 = 0", "% 389 = 0") + ")", sql.zones(), _OVERLAY[0], select=_OVERLAY[1]))
+def _maintained_overlay(s: SparkSession, d: str) -> DataFrame:
+    changes = _road(s, d).filter("(u + v) % 397 = 0 or (u + v) % 389 = 0").select("u", "v", F.expr("(u + v) % 397 = 0").alias("is_pref"))
+    arcs, now, _ = contraction.apply_zone_changes(_carcs(s, d), _road(s, d), _zones(s, d), changes)
+    now = cut(now.select("node", "zone_id").join(network.node_roles(arcs), "node").select("node", "zone_id", "role"))
+    return overlay.refresh_overlay(_overlay(s, d), arcs, now, overlay.changed_zones(_zones(s, d), now, changes))
+
+
 query("lop_directed_contracted")(lambda s, d: _directed(s, d))
 
 
@@ -242,11 +256,15 @@ query("bdp_bounds", _BOUNDS)(lambda s, d: _bounds(s, d, 6))
 query("bdp_bounds_two_sweeps", _BOUNDS)(lambda s, d: bounds.two_sweeps(_road(s, d), _asked(s, d, 6).select(F.col("t").alias("node"))))
 
 
-@query("bdp_bounds_landmarks", "SELECT CAST(0 AS BIGINT) AS inadmissible")
+_REFS = "SELECT CAST(n AS BIGINT), CAST(n AS BIGINT), CAST(0 AS BIGINT) FROM (VALUES (3), (700), (1400)) r(n) WHERE n IN (SELECT u FROM marked)"
+
+
+@query("bdp_bounds_landmarks", sql.full(*_MARKED, sql.queries(6), sql.keyed("dt", _REFS, "marked", "a.w"), sql.keyed("dx", _REFS, "marked", "a.x"), """
+mark AS (SELECT dt.src, dt.node, dt.cost AS t, dx.cost AS x FROM dt JOIN dx ON dx.src = dt.src AND dx.node = dt.node)""",
+    select="SELECT g.node AS tgt, a.node, CAST(max(abs(a.t - g.t)) AS BIGINT) AS lb_t, CAST(max(abs(a.x - g.x)) AS BIGINT) AS lb_x FROM mark a JOIN mark g ON g.src = a.src WHERE g.node IN (SELECT t FROM q) GROUP BY g.node, a.node"))
 def _landmarks(s: SparkSession, d: str) -> DataFrame:
-    tables = bounds.landmark_tables(_road(s, d), s.createDataFrame([(3,), (700,), (1400,)], "node long"))
-    lower = bounds.landmark_bounds(tables, _asked(s, d, 6).select(F.col("t").alias("node")))
-    return lower.join(_bounds(s, d, 6), ["tgt", "node"]).agg(F.count_if((F.col("lb_t") > F.col("tf_t")) | (F.col("lb_x") > F.col("of_x"))).alias("inadmissible"))
+    refs = s.createDataFrame([(3,), (700,), (1400,)], "node long").join(_road(s, d).select(F.col("u").alias("node")).distinct(), "node")
+    return bounds.landmark_bounds(bounds.landmark_tables(_road(s, d), refs), _asked(s, d, 6).select(F.col("t").alias("node")))
 
 
 def _answers(eps: str, count: int = 6) -> str:
@@ -328,6 +346,18 @@ query("golden_skyline", "WITH RECURSIVE " + sql.golden_routes().strip() + " SELE
     lambda s, d: skyline.skyline(detour.enumerate_paths(standins.golden(s), _golden_query(s)).select("qid", "t", "x").distinct(), "qid").select("t", "x"))
 query("golden_plane", "WITH RECURSIVE " + sql.golden_routes().strip() + """ SELECT route, t, x, NOT EXISTS (SELECT 1 FROM done b WHERE b.t <= a.t AND b.x <= a.x AND (b.t < a.t OR b.x < a.x)) AS in_skyline, t * 1000 <= 1300 * (SELECT min(t) FROM done) AS qualifies FROM done a""")(
     lambda s, d: (lambda r: paths.path_plane(r.select("qid", "pid", "path"), standins.golden(s), 300).select(F.col("pid").alias("route"), "t", "x", "in_skyline", "qualifies"))(cut(detour.enumerate_paths(standins.golden(s), _golden_query(s)))))
+
+
+@query("golden_skyline_variants", "WITH RECURSIVE " + sql.golden_routes().strip() + " SELECT DISTINCT variant, t, x FROM done a, (VALUES ('both rules'), ('no rule 1'), ('no rule 2'), ('landmark bounds'), ('no bounds')) v(variant) WHERE NOT EXISTS (SELECT 1 FROM done b WHERE b.t <= a.t AND b.x <= a.x AND (b.t < a.t OR b.x < a.x))")
+def _skyline_variants(s: SparkSession, d: str) -> DataFrame:
+    arcs, asked, out = standins.golden(s), _golden_query(s), None
+    marks = bounds.landmark_tables(arcs, s.createDataFrame([(1,), (12,)], "node long"))
+    for name, options in (("both rules", {}), ("no rule 1", {"rule1": False}), ("no rule 2", {"rule2": False}), ("landmark bounds", {"bounds": "landmark", "landmarks": marks}), ("no bounds", {"bounds": "none"})):
+        found = detour.pareto_routes(arcs, asked, **options).answers.select(F.lit(name).alias("variant"), "t", "x").distinct()
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
 query("golden_lop", "WITH RECURSIVE " + sql.golden_routes().strip() + " SELECT min(x) AS x FROM done")(lambda s, d: contraction.zero_weight(standins.golden(s), _golden_query(s)).select("x"))
 query("golden_bdp", "WITH RECURSIVE " + sql.golden_routes().strip() + ", fit AS (SELECT * FROM done WHERE t * 1000 <= 1300 * (SELECT min(t) FROM done)) SELECT min(t) AS t, x FROM fit WHERE x = (SELECT min(x) FROM fit) GROUP BY x")(
     lambda s, d: detour.bound_tightening_search(standins.golden(s), _golden_query(s)).answers.select("t", "x"))
@@ -336,10 +366,22 @@ query("golden_bdp", "WITH RECURSIVE " + sql.golden_routes().strip() + ", fit AS
 
 query("measure_quality", _answers(_pm(300)).replace("SELECT qid, t, x, dist FROM ans", "SELECT count(*) AS answered, CAST(floor(sum(t) * 1000 / sum(dist)) AS BIGINT) AS stretch_pm, CAST(floor(sum(x) * 1000 / sum(t)) AS BIGINT) AS outside_pm FROM ans"))(
     lambda s, d: measures.quality(_kernel("btls", 300)(s, d)))
-query("measure_error", "SELECT CAST(0 AS BIGINT) AS wrong")(lambda s, d: measures.error(_kernel("pls", 300)(s, d), _kernel("btls", 300)(s, d)).select("wrong"))
+query("measure_error", _answers(_pm(300)).replace("SELECT qid, t, x, dist FROM ans", "SELECT count(*) AS compared, count(*) FILTER (WHERE a.x <> (SELECT min(lab.x) FROM lab JOIN lim ON lim.qid = lab.qid AND lim.t = lab.node WHERE lab.qid = a.qid)) AS wrong FROM ans a"))(
+    lambda s, d: measures.error(_kernel("pls", 300)(s, d), _kernel("btls", 300)(s, d)))
 query("measure_sizes")(lambda s, d: measures.network_sizes(_road(s, d), _carcs(s, d), _overlay(s, d)))
 
 
+_LOP_METHODS = sql.full(*_MARKED, sql.queries(12), sql.keyed("d", "SELECT DISTINCT t, t, CAST(0 AS BIGINT) FROM q", "marked", "a.x"),
+    select="SELECT method, count(*) AS answered, CAST(sum(cost) AS BIGINT) AS sum_x FROM q JOIN d ON d.src = q.t AND d.node = q.s, (VALUES ('contraction'), ('contraction with hierarchy'), ('overlay'), ('overlay with hierarchy')) m(method) GROUP BY method")
+
+
+def _lop_methods(s: SparkSession, d: str) -> DataFrame:
+    """The four methods of the least-outside experiments on one setting; their seconds are in the bench."""
+    from zoneroute import experiments
+
+    return experiments.least_outside_methods(_road(s, d), _asked(s, d, 12)).select("method", "answered", "sum_x")
+
+
 def _sweep(settings: list[tuple[int, int, int]], what: str):
     from zoneroute import experiments
 
@@ -359,6 +401,7 @@ query("zone_ball_arcs", sql.full(*_ball_marked(10, 100, 64), select="SELECT u, v
 query("exp_prep_zones")(_sweep([(z, 150, 300) for z in (2, 10)], "prep"))
 query("exp_lop_zones")(_sweep([(z, 150, 300) for z in (2, 10, 50)], "lop"))
 query("exp_lop_radius")(_sweep([(10, r, 300) for r in (50, 150, 250)], "lop"))
+query("exp_lop_methods", _LOP_METHODS)(lambda s, d: _lop_methods(s, d))
 query("exp_bdp_zones")(_sweep([(z, 150, 300) for z in (2, 10, 50)], "bdp"))
 query("exp_bdp_radius")(_sweep([(10, r, 300) for r in (50, 150, 250)], "bdp"))
 query("exp_bdp_eps")(_sweep([(10, 150, e) for e in (100, 200, 300, 400, 500)], "bdp"))

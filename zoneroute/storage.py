@@ -44,6 +44,12 @@ def drop(df: DataFrame) -> None:
         target.getFileSystem(context._jsc.hadoopConfiguration()).delete(target, True)
 
 
+#: A frontier of at most so many rows goes to the arcs; a larger one is joined as the optimizer sees fit.
+FRONTIER_ROWS = 200_000
+#: Arcs up to this many are sent to the frontier instead, whatever its size.
+RESIDENT_ROWS = 100_000
+
+
 class Side:
     """A join side whose size was measured: ``ready`` carries a broadcast hint only within the bound."""
 
@@ -53,6 +59,22 @@ class Side:
         self.ready = F.broadcast(df) if self.small else df
 
 
+class Arcs:
+    """Arcs that an iteration expands again and again: written once; small ones travel, of others the frontier does."""
+
+    def __init__(self, arcs: DataFrame):
+        self.table = cut(arcs)
+        self.rows = self.table.count()
+
+    def beside(self, front: DataFrame, live: int, on) -> DataFrame:
+        """The frontier's rows with the arcs that leave them."""
+        if self.rows <= RESIDENT_ROWS:
+            return front.join(F.broadcast(self.table), on(front, self.table))
+        if live <= FRONTIER_ROWS:
+            return self.table.join(F.broadcast(front), on(front, self.table))
+        return front.join(self.table, on(front, self.table))
+
+
 def rounds_partitions(spark: SparkSession, rows: int) -> int:
     """Partitions of an iteration's state: one for each 100,000 rows, between 2 and the session's shuffle partitions."""
     most = int(spark.conf.get("spark.sql.shuffle.partitions"))

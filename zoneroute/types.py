@@ -33,6 +33,13 @@ def second_of(packed: Column) -> Column:
     return packed.bitwiseAND(F.lit(LABEL_MASK))
 
 
+def packed_sum(packed: Column, first: Column, second: Column) -> Column:
+    """packed + pack(first, second); a second cost that would run over into the first one is an error."""
+    over = second_of(packed) + second > F.lit(LABEL_MASK)
+    message = F.lit(f"a path's cost exceeds {LABEL_MASK}: scale the weights down")
+    return F.when(over, F.raise_error(message).cast("long")).otherwise(packed + pack(first, second))
+
+
 def assert_schema(df: DataFrame, schema: StructType) -> DataFrame:
     """Fails unless the columns are there with their types; further columns may follow."""
     have = {f.name: f.dataType for f in df.schema}

@@ -188,7 +188,7 @@ def _beside(left: DataFrame, total: DataFrame) -> DataFrame:
 
 def op1_decontam(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = contaminated(documents(spark, sf_dir).select("doc_id", "text"), spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text"))
-    best = found.filter("doc_id is not null").groupBy("doc_id", "item_id").agg(F.max(F.struct("share", F.col("matched").cast("long"), F.col("windows").cast("long"), "changed")).alias("m"))
+    best = found.filter("doc_id is not null").groupBy("doc_id", "item_id").agg(F.max(F.struct("share", F.col("matched").cast("long").alias("matched"), F.col("windows").cast("long").alias("windows"), "changed")).alias("m"))
     return best.select("doc_id", "item_id", "m.matched", "m.windows", "m.share", "m.changed")
 
 

@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from zoneroute.operators.network import reverse
 from zoneroute.operators.shortest import fixpoint, lex_sssp, sssp, state_partitions
-from zoneroute.storage import Arcs, Side, cut
+from zoneroute.storage import STEPS, Arcs, Side, cut
 from zoneroute.types import LABEL_MASK, packed_sum
 
 COMPLETIONS = ["tgt", "node", "tf_t", "tf_x", "of_x", "of_t"]
@@ -28,16 +28,32 @@ def joint_bounds(arcs: DataFrame, targets: DataFrame, limits: DataFrame | None =
     start = targets.select(F.col("node").alias("tgt"), "node").distinct().select("tgt", "node", F.lit(0).cast("long").alias("tf"), F.lit(0).cast("long").alias("of"), F.lit(True).alias("fresh")).coalesce(parts)
     cap = Side(limits.groupBy("tgt").agg(F.max("limit_t").alias("cap"))) if limits is not None else None
 
+    long = F.lit(None).cast("long")
+    own = F.struct("node", "tf", "of", F.col("tf").alias("old_tf"), F.col("of").alias("old_of"))
+
+    def grown(a: Column) -> Column:
+        return F.struct(a["to"].alias("node"), packed_sum(F.col("tf"), a["w"], a["x"]).alias("tf"), packed_sum(F.col("of"), a["x"], a["w"]).alias("of"), long.alias("old_tf"), long.alias("old_of"))
+
+    def least_of(both: DataFrame) -> DataFrame:
+        least = both.repartition(parts, "tgt", "node").groupBy("tgt", "node").agg(*(F.min(c).alias(c) for c in ("tf", "of", "old_tf", "old_of")))
+        return least.select("tgt", "node", "tf", "of", (F.col("old_tf").isNull() | (F.col("tf") < F.col("old_tf")) | (F.col("of") < F.col("old_of"))).alias("fresh"))
+
     def step(state: DataFrame, _: int, live: int) -> DataFrame:
+        if side.resident:
+            for _ in range(STEPS):
+                both = side.fanned(state, "node", F.col("fresh"), ["tgt"], own, grown)
+                if cap is not None:
+                    both = both.join(cap.ready, "tgt", "left").filter(F.col("old_tf").isNotNull() | (F.shiftright("tf", 31) <= F.col("cap"))).drop("cap")
+                state = least_of(both)
+            return state
         met = side.beside(state.filter("fresh").select("tgt", "node", "tf", "of"), live, lambda f, a: f["node"] == a["from"])
         found = met.select("tgt", F.col("to").alias("node"), packed_sum(F.col("tf"), F.col("w"), F.col("x")).alias("tf"), packed_sum(F.col("of"), F.col("x"), F.col("w")).alias("of"))
         if cap is not None:
             found = found.join(cap.ready, "tgt").filter(F.shiftright("tf", 31) <= F.col("cap")).drop("cap")
         both = state.select("tgt", "node", "tf", "of", F.col("tf").alias("old_tf"), F.col("of").alias("old_of")).unionByName(found, allowMissingColumns=True)
-        least = both.repartition(parts, "tgt", "node").groupBy("tgt", "node").agg(*(F.min(c).alias(c) for c in ("tf", "of", "old_tf", "old_of")))
-        return least.select("tgt", "node", "tf", "of", (F.col("old_tf").isNull() | (F.col("tf") < F.col("old_tf")) | (F.col("of") < F.col("old_of"))).alias("fresh"))
+        return least_of(both)
 
-    state, _ = fixpoint(start, step)
+    state, _ = fixpoint(start, step, steps=STEPS if side.resident else 1)
     return _unpacked(state)
 
 

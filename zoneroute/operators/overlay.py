@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from zoneroute.operators.hierarchy import Hierarchy, hub_labels, hub_query
 from zoneroute.operators.shortest import fixpoint, p2p, state_partitions
-from zoneroute.storage import Arcs, cut
+from zoneroute.storage import STEPS, Arcs, cut
 
 _MANY = (1 << 31) - 1
 
@@ -24,16 +24,27 @@ def _search(arcs: DataFrame, zones: DataFrame, seeds: DataFrame) -> DataFrame:
     parts = state_partitions(side, seeds.select("src").distinct().count())
     start = seeds.select("src", "node", "zone", F.lit(0).cast("long").alias("p"), F.lit(True).alias("fresh")).coalesce(parts)
 
-    def step(state: DataFrame, _: int, live: int) -> DataFrame:
+    def onward(w: Column, zv: Column) -> Column:
         via = F.col("p").bitwiseAND(F.lit(_MANY))
-        met = F.when(F.col("zv").isNull() | F.col("zv").eqNullSafe(F.col("zone")), via).when((via == 0) | (via == F.col("zv") + 1), F.col("zv") + 1).otherwise(F.lit(_MANY))
-        front = side.beside(state.filter("fresh").select("src", "node", "zone", "p"), live, lambda f, a: f["node"] == a["u"])
-        found = front.select("src", F.col("v").alias("node"), "zone", (F.shiftleft(F.shiftright("p", 31) + F.col("w"), 31) + met).alias("p"))
-        both = state.select("src", "node", "zone", "p", F.col("p").alias("old")).unionByName(found.withColumn("old", F.lit(None).cast("long")))
+        met = F.when(zv.isNull() | zv.eqNullSafe(F.col("zone")), via).when((via == 0) | (via == zv + 1), zv + 1).otherwise(F.lit(_MANY))
+        return (F.shiftleft(F.shiftright("p", 31) + w, 31) + met).alias("p")
+
+    def least_of(both: DataFrame) -> DataFrame:
         least = both.repartition(parts, "src", "node").groupBy("src", "node").agg(F.min("zone").alias("zone"), F.min("p").alias("p"), F.min("old").alias("old"))
         return least.select("src", "node", "zone", "p", (F.col("old").isNull() | (F.col("p") < F.col("old"))).alias("fresh"))
 
-    state, _ = fixpoint(start, step)
+    def step(state: DataFrame, _: int, live: int) -> DataFrame:
+        if side.resident:
+            own = F.struct("node", "p", F.col("p").alias("old"))
+            for _ in range(STEPS):
+                state = least_of(side.fanned(state, "node", F.col("fresh"), ["src", "zone"], own, lambda a: F.struct(a["v"].alias("node"), onward(a["w"], a["zv"]), F.lit(None).cast("long").alias("old"))))
+            return state
+        front = side.beside(state.filter("fresh").select("src", "node", "zone", "p"), live, lambda f, a: f["node"] == a["u"])
+        found = front.select("src", F.col("v").alias("node"), "zone", onward(F.col("w"), F.col("zv")))
+        both = state.select("src", "node", "zone", "p", F.col("p").alias("old")).unionByName(found.withColumn("old", F.lit(None).cast("long")))
+        return least_of(both)
+
+    state, _ = fixpoint(start, step, steps=STEPS if side.resident else 1)
     return state.select("src", "node", F.shiftright("p", 31).alias("cost"), F.col("p").bitwiseAND(F.lit(_MANY)).alias("via"))
 
 

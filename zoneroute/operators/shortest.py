@@ -11,22 +11,22 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from zoneroute.storage import Arcs, Side, cut, drop, rounds_partitions
+from zoneroute.storage import STEPS, Arcs, Side, cut_counting, drop, rounds_partitions
 from zoneroute.types import pack, packed_sum
 
 STATE = ["src", "node", "cost", "pred"]
 
 
-def fixpoint(start: DataFrame, step: Callable[[DataFrame, int, int], DataFrame], max_rounds: int = 100_000) -> tuple[DataFrame, int]:
-    """Applies ``step(state, round, fresh rows)`` until no row is fresh; returns the state and the number of rounds. Each round is written,
-    so its lineage is cut. A state that is still in motion after ``max_rounds`` is an error, never an answer."""
-    state, rounds = cut(start), 0
-    while live := state.filter("fresh").count():
+def fixpoint(start: DataFrame, step: Callable[[DataFrame, int, int], DataFrame], max_rounds: int = 100_000, steps: int = 1) -> tuple[DataFrame, int]:
+    """Applies ``step(state, round, fresh rows)`` until no row is fresh; returns the state and the number of rounds. Each round is written
+    and counted in one job, so its lineage is cut; it counts as so many ``steps``. A state that is still in motion after ``max_rounds`` is an error, never an answer."""
+    (state, live), rounds = cut_counting(start), 0
+    while live:
         if rounds >= max_rounds:
             raise RuntimeError(f"{live} rows still change after {rounds} rounds")
         before = state
-        state = cut(step(state, rounds, live))
-        rounds += 1
+        state, live = cut_counting(step(state, rounds, live))
+        rounds += steps
         drop(before)
     return state, rounds
 
@@ -38,9 +38,25 @@ def state_partitions(arcs: Arcs, groups: int) -> int:
 
 def _merge(state: DataFrame, found: DataFrame, parts: int) -> DataFrame:
     """The least cost of each (src, node); fresh where the new one is less than the old one."""
-    both = state.select(*STATE, F.col("cost").alias("old")).unionByName(found.select(*STATE, F.lit(None).cast("long").alias("old")))
-    least = both.repartition(parts, "src", "node").groupBy("src", "node").agg(F.min("cost").alias("cost"), F.min_by("pred", "cost").alias("pred"), F.min("old").alias("old"))
-    return least.select(*STATE, (F.col("old").isNull() | (F.col("cost") < F.col("old"))).alias("fresh"))
+    return _least(state.select(*STATE, F.col("cost").alias("old")).unionByName(found.select(*STATE, F.lit(None).cast("long").alias("old"))), parts)
+
+
+def _least(both: DataFrame, parts: int, *carried: str) -> DataFrame:
+    least = both.repartition(parts, "src", "node").groupBy("src", "node").agg(F.min("cost").alias("cost"), F.min_by("pred", "cost").alias("pred"), F.min("old").alias("old"), *(F.min(c).alias(c) for c in carried))
+    return least.select(*STATE, (F.col("old").isNull() | (F.col("cost") < F.col("old"))).alias("fresh"), *carried)
+
+
+def _relaxed(side: Arcs, state: DataFrame, live: Column, total: Callable[[Column], Column], keys: list[str]) -> DataFrame:
+    """The state's rows (old is their cost) and those found over resident arcs (old is null)."""
+    own = F.struct("node", "cost", "pred", F.col("cost").alias("old"))
+    return side.fanned(state, "node", live, keys, own, lambda a: F.struct(a["v"].alias("node"), total(a["_w"]).alias("cost"), F.col("node").alias("pred"), F.lit(None).cast("long").alias("old")))
+
+
+def _total(packed: bool) -> Callable[[Column], Column]:
+    """The cost at an arc's head, of the cost at its tail and its weight."""
+    if packed:
+        return lambda w: packed_sum(F.col("cost"), F.shiftright(w, 31), w.bitwiseAND(F.lit((1 << 31) - 1)))
+    return lambda w: F.col("cost") + w
 
 
 def multi_source(arcs: DataFrame, seeds: DataFrame, weight: str = "w", radius: int | Column | None = None, max_rounds: int = 100_000, keep: Callable[[DataFrame], DataFrame] | None = None, packed: bool = False) -> DataFrame:
@@ -52,17 +68,23 @@ def multi_source(arcs: DataFrame, seeds: DataFrame, weight: str = "w", radius: i
     parts = state_partitions(side, seeds.select("src").distinct().count())
     start = seeds.groupBy("src", "node").agg(F.min("cost").alias("cost")).select("src", "node", "cost", F.lit(None).cast("long").alias("pred"), F.lit(True).alias("fresh")).coalesce(parts)
 
+    total = _total(packed)
+
     def step(state: DataFrame, _: int, live: int) -> DataFrame:
+        if side.resident and keep is None:
+            for _ in range(STEPS):
+                both = _relaxed(side, state, F.col("fresh"), total, ["src"])
+                state = _least(both if radius is None else both.filter(F.col("old").isNotNull() | (F.col("cost") <= radius)), parts)
+            return state
         front = side.beside(state.filter("fresh").select("src", "node", "cost"), live, lambda f, a: f["node"] == a["u"])
-        total = packed_sum(F.col("cost"), F.shiftright("_w", 31), F.col("_w").bitwiseAND(F.lit((1 << 31) - 1))) if packed else F.col("cost") + F.col("_w")
-        found = front.select("src", F.col("v").alias("node"), total.alias("cost"), F.col("u").alias("pred"))
+        found = front.select("src", F.col("v").alias("node"), total(F.col("_w")).alias("cost"), F.col("u").alias("pred"))
         if radius is not None:
             found = found.filter(F.col("cost") <= radius)
         if keep is not None:
             found = keep(found)
         return _merge(state, found, parts)
 
-    state, _ = fixpoint(start, step, max_rounds)
+    state, _ = fixpoint(start, step, max_rounds, STEPS if side.resident and keep is None else 1)
     return state.select(*STATE)
 
 
@@ -82,20 +104,27 @@ def lex_sssp(arcs: DataFrame, sources: DataFrame, order: str = "TF") -> DataFram
 
 
 def p2p(arcs: DataFrame, queries: DataFrame, weight: str = "w", packed: bool = False) -> DataFrame:
-    """(qid, cost): one target per query; candidates that don't beat the best arrival so far are dropped, so finished queries stop."""
+    """(qid, cost): one target per query; candidates that don't beat the best arrival of the rounds before are dropped, so finished queries stop."""
     side = Arcs(arcs.select("u", "v", F.col(weight).alias("_w")))
     ends = Side(queries.select(F.col("qid").alias("src"), F.col("t").alias("goal")))
     parts = state_partitions(side, ends.rows)
     start = queries.select(F.col("qid").alias("src"), F.col("s").alias("node"), F.lit(0).cast("long").alias("cost"), F.lit(None).cast("long").alias("pred"), F.lit(True).alias("fresh")).coalesce(parts)
 
+    total = _total(packed)
+
     def step(state: DataFrame, _: int, live: int) -> DataFrame:
         best = state.join(ends.ready, "src").filter("node = goal").select("src", F.col("cost").alias("best"))
+        if side.resident:
+            state = state.join(F.broadcast(best) if ends.small else best, "src", "left")
+            for _ in range(STEPS):
+                both = _relaxed(side, state, F.col("fresh") & (F.col("best").isNull() | (F.col("cost") < F.col("best"))), total, ["src", "best"])
+                state = _least(both.filter("old is not null or best is null or cost < best"), parts, "best")
+            return state.drop("best")
         front = state.filter("fresh").join(F.broadcast(best) if ends.small else best, "src", "left").filter("best is null or cost < best").select("src", "node", "cost", "best")
-        total = packed_sum(F.col("cost"), F.shiftright("_w", 31), F.col("_w").bitwiseAND(F.lit((1 << 31) - 1))) if packed else F.col("cost") + F.col("_w")
-        found = side.beside(front, live, lambda f, a: f["node"] == a["u"]).select("src", F.col("v").alias("node"), total.alias("cost"), F.col("u").alias("pred"), "best")
+        found = side.beside(front, live, lambda f, a: f["node"] == a["u"]).select("src", F.col("v").alias("node"), total(F.col("_w")).alias("cost"), F.col("u").alias("pred"), "best")
         return _merge(state, found.filter("best is null or cost < best").select(*STATE), parts)
 
-    state, _ = fixpoint(start, step)
+    state, _ = fixpoint(start, step, steps=STEPS if side.resident else 1)
     return state.join(ends.ready, "src").filter("node = goal").select(F.col("src").alias("qid"), "cost")
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 #: A side is broadcast only if its rows, counted, are at most as many as this.
@@ -35,6 +35,14 @@ def cut(df: DataFrame) -> DataFrame:
     return out
 
 
+def cut_counting(df: DataFrame, flag: str = "fresh") -> tuple[DataFrame, int]:
+    """``cut`` with the number of rows whose flag is set, counted while they are written (a retried stage may count them twice, never less)."""
+    seen = Observation()
+    out = cut(df.observe(seen, F.count_if(flag).alias("live")))
+    live = seen.get.get("live")
+    return out, out.filter(flag).count() if live is None else int(live)
+
+
 def drop(df: DataFrame) -> None:
     """Deletes what ``cut`` wrote for this very DataFrame, once nothing reads it any more."""
     path = getattr(df, "_written", None)
@@ -48,6 +56,8 @@ def drop(df: DataFrame) -> None:
 FRONTIER_ROWS = 200_000
 #: Arcs up to this many are sent to the frontier instead, whatever its size.
 RESIDENT_ROWS = 100_000
+#: With such arcs, so many steps run between two writes.
+STEPS = 4
 
 
 class Side:
@@ -65,10 +75,23 @@ class Arcs:
     def __init__(self, arcs: DataFrame):
         self.table = cut(arcs)
         self.rows = self.table.count()
+        self.resident = self.rows <= RESIDENT_ROWS
+        self.origin = arcs.columns[0]
+        ends = [c for c in arcs.columns if c != self.origin]
+        #: one row per node with the arcs that leave it; broadcast, so only for resident arcs
+        self.fans = F.broadcast(self.table.groupBy(F.col(self.origin).alias("_at")).agg(F.collect_list(F.struct(*ends)).alias("_fan")))
+
+    def fanned(self, state: DataFrame, node: str, live: Column, keys: list[str], own: Column, grown) -> DataFrame:
+        """Every state row and, where it is live, one row per arc that leaves it, in one pass (resident arcs only).
+
+        ``own`` is the row itself as a struct, ``grown`` makes a struct of the same fields from an arc.
+        """
+        met = state.join(self.fans, (F.col(node) == F.col("_at")) & live, "left")
+        return met.select(*keys, F.inline(F.concat(F.array(own), F.coalesce(F.transform("_fan", grown), F.array()))))
 
     def beside(self, front: DataFrame, live: int, on) -> DataFrame:
         """The frontier's rows with the arcs that leave them."""
-        if self.rows <= RESIDENT_ROWS:
+        if self.resident:
             return front.join(F.broadcast(self.table), on(front, self.table))
         if live <= FRONTIER_ROWS:
             return self.table.join(F.broadcast(front), on(front, self.table))

@@ -5,7 +5,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from zoneroute.operators import bounds, contraction, detour, hierarchy, kernels, network, shortest, skyline, zones
+from zoneroute.operators import bounds, contraction, detour, hierarchy, kernels, network, overlay, shortest, skyline, zones
 from zoneroute.plans.choose import choose
 from zoneroute.plans.router import Router
 
@@ -142,3 +142,39 @@ def test_rounds_beyond_resident_arcs_agree(spark, monkeypatch):
         monkeypatch.setattr(storage, "RESIDENT_ROWS", resident)
         monkeypatch.setattr(storage, "FRONTIER_ROWS", frontier)
         assert sorted(map(tuple, shortest.p2p(arcs, q).collect())) == want
+
+
+def test_refreshed_overlay_drops_edges_that_have_none_back(spark):
+    """Zone 1 has an edge to zone 5 by node 6, zone 5 none back, as zone 3 lies on its shorter way; then node 6 leaves zone 5."""
+    edges = [(1, 2, 1, True), (3, 4, 1, True), (5, 7, 1, True), (5, 6, 10, True), (1, 3, 1, False), (3, 5, 1, False), (1, 6, 5, False)]
+    edges = spark.createDataFrame(edges, "u long, v long, w long, p boolean")
+    arcs = network.mark_preferred(network.build_arcs(edges), edges.filter("p")).cache()
+    z = zones.zones_of(arcs).cache()
+    before = overlay.build_overlay(arcs, z)
+    assert {(r["zu"], r["zv"]) for r in before.collect()} >= {(1, 5)} and (5, 1) not in {(r["zu"], r["zv"]) for r in before.collect()}
+    changes = spark.createDataFrame([(5, 6, False)], "u long, v long, is_pref boolean")
+    new_arcs, now, _ = contraction.apply_zone_changes(contraction.contract(arcs, z), arcs, z, changes)
+    now = now.select("node", "zone_id").join(network.node_roles(new_arcs), "node").select("node", "zone_id", "role").cache()
+    got = overlay.refresh_overlay(before, new_arcs, now, overlay.changed_zones(z, now, changes))
+    assert sorted(map(tuple, got.select("zu", "zv", "w").collect())) == sorted(map(tuple, overlay.build_overlay(new_arcs, now).collect()))
+
+
+@pytest.mark.parametrize("seed", [3])
+def test_searches_inside_tasks_equal_rounds(spark, monkeypatch, seed):
+    from zoneroute import storage
+
+    arcs, q = net(spark, seed, 25, 40), pairs(spark, 6, 25)
+    z = zones.zones_of(arcs).cache()
+    targets = q.select(F.col("t").alias("node"))
+
+    def everything():
+        over = overlay.build_overlay(arcs, z)
+        frames = [
+            shortest.sssp(arcs, targets).select("src", "node", "cost"), shortest.sssp(arcs, targets, "x", radius=9).select("src", "node", "cost"), shortest.p2p(arcs, q), shortest.lex_sssp(arcs, targets, "OF").drop("pred"),
+            bounds.joint_bounds(arcs, targets), over, overlay.build_overlay(arcs, z, dense=True), overlay.overlay_paths(over, arcs, z, q), overlay.overlay_paths(over, arcs, z, q, "separate"),
+        ]
+        return [sorted(map(tuple, f.select(*sorted(f.columns)).collect())) for f in frames]
+
+    inside = everything()
+    monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
+    assert inside == everything()

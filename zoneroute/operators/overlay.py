@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from zoneroute.operators import local
 from zoneroute.operators.hierarchy import Hierarchy, hub_labels, hub_query
 from zoneroute.operators.shortest import fixpoint, p2p, state_partitions
 from zoneroute.storage import STEPS, Arcs, cut
@@ -48,17 +49,26 @@ def _search(arcs: DataFrame, zones: DataFrame, seeds: DataFrame) -> DataFrame:
     return state.select("src", "node", F.shiftright("p", 31).alias("cost"), F.col("p").bitwiseAND(F.lit(_MANY)).alias("via"))
 
 
+def _zone_edges(arcs: DataFrame, zones: DataFrame, seeds: DataFrame, dense: bool = False) -> DataFrame:
+    """(src, zv, w): the zones that each group of seeds (src, node, zone) meets first (``dense``: at all), and at what cost."""
+    roads = local.Roads.collect(arcs, "w", zones=zones)
+    if roads is not None:
+        return local.zone_edges(roads, seeds, dense)
+    state = _search(arcs, zones, seeds)
+    ends = zones.filter("role = 'rim'").select("node", F.col("zone_id").alias("zv"))
+    met = state.join(ends, "node")
+    if not dense:
+        met = met.filter(F.col("via") == F.col("zv") + 1)
+    return met.groupBy("src", "zv").agg(F.min("cost").alias("w"))
+
+
 def build_overlay(arcs: DataFrame, zones: DataFrame, dense: bool = False, only: DataFrame | None = None) -> DataFrame:
     """(zu, zv, w): edges between zones. ``dense``: between all pairs; ``only``: from these zones (column zone_id)."""
     rims = zones.filter("role = 'rim'")
     if only is not None:
         rims = rims.join(only.select("zone_id").distinct(), "zone_id", "left_semi")
-    state = _search(arcs, zones, rims.select(F.col("zone_id").alias("src"), "node", F.col("zone_id").alias("zone")))
-    ends = zones.filter("role = 'rim'").select("node", F.col("zone_id").alias("zv"))
-    met = state.join(ends, "node").filter("src <> zv")
-    if not dense:
-        met = met.filter(F.col("via") == F.col("zv") + 1)
-    return met.groupBy(F.col("src").alias("zu"), "zv").agg(F.min("cost").alias("w"))
+    edges = _zone_edges(arcs, zones, rims.select(F.col("zone_id").alias("src"), "node", F.col("zone_id").alias("zone")), dense)
+    return edges.filter("src <> zv").select(F.col("src").alias("zu"), "zv", "w")
 
 
 def overlay_paths(overlay: DataFrame, arcs: DataFrame, zones: DataFrame, queries: DataFrame, direct: str = "folded") -> DataFrame:
@@ -70,16 +80,23 @@ def overlay_paths(overlay: DataFrame, arcs: DataFrame, zones: DataFrame, queries
     own = zones.select(F.col("node").alias("_n"), F.col("zone_id").alias("own"))
     ends = cut(ends.join(own, F.col("node") == F.col("_n"), "left").select("qid", "node", "far", "own"))
     sources = ends.select(F.col("node").alias("src"), "node", F.col("own").alias("zone")).distinct()
-    state = cut(_search(arcs, zones, sources))
-    rims = zones.filter("role = 'rim'").select("node", F.col("zone_id").alias("zv"))
-    reach = state.join(rims, "node").filter(F.col("via") == F.col("zv") + 1).groupBy("src", "zv").agg(F.min("cost").alias("w"))
+    roads = local.Roads.collect(arcs, "w", zones=zones)
+    if roads is not None:
+        goals = queries.groupBy(F.col("s").alias("src")).agg(F.collect_set("t").alias("goals"))
+        met = local.attachments(roads, sources.join(goals if direct == "folded" else goals.select("src", F.lit(None).cast("array<long>").alias("goals")), "src", "left").select("src", "zone", "goals"))
+        reach, direct_costs = met.filter("zv is not null").select("src", "zv", "w"), met.filter("goal is not null").select(F.col("src").alias("s"), F.col("goal").alias("t"), "w")
+    else:
+        state = cut(_search(arcs, zones, sources))
+        rims = zones.filter("role = 'rim'").select("node", F.col("zone_id").alias("zv"))
+        reach = state.join(rims, "node").filter(F.col("via") == F.col("zv") + 1).groupBy("src", "zv").agg(F.min("cost").alias("w"))
+        direct_costs = state.select(F.col("src").alias("s"), F.col("node").alias("t"), F.col("cost").alias("w"))
     free = ends.filter("own is null").join(reach, F.col("node") == F.col("src")).select("qid", "far", "zv", "w")
     inside = ends.filter("own is not null").select("qid", "far", F.col("own").alias("zv"), F.lit(0).cast("long").alias("w"))
     attach = free.unionByName(inside)
     if direct == "separate":
         straight = p2p(arcs, queries, "w").select("qid", F.col("cost").alias("w"))
     else:
-        straight = queries.join(state.select(F.col("src").alias("s"), F.col("node").alias("t"), F.col("cost").alias("w")), ["s", "t"]).select("qid", "w")
+        straight = queries.join(direct_costs, ["s", "t"]).select("qid", "w")
     return _extended_search(overlay, attach, straight, queries)
 
 
@@ -132,11 +149,15 @@ def changed_zones(before: DataFrame, now: DataFrame, changes: DataFrame) -> Data
 def refresh_overlay(overlay: DataFrame, arcs: DataFrame, zones: DataFrame, changed: DataFrame) -> DataFrame:
     """The overlay after zones changed (column zone_id): they and all zones whose searches could meet them are searched anew.
 
-    A search from a zone that had an edge to a changed zone, or could now have one, is repeated; both directions follow by symmetry.
+    A search from a zone that had an edge to a changed zone, or may have one now, is repeated. Edges are not symmetric: a third zone may
+    block the way to the nearest nodes of a zone, and not the way back. So the old sources are read from the overlay, and the new ones are
+    the zones that a search backwards from some rim node of a changed zone meets first.
     """
     live = zones.select("zone_id").distinct()
-    fresh = build_overlay(arcs, zones, only=changed.join(live, "zone_id", "left_semi"))
-    near = fresh.select(F.col("zv").alias("zone_id")).unionByName(overlay.join(changed.select(F.col("zone_id").alias("zu")), "zu", "left_semi").select(F.col("zv").alias("zone_id")))
+    ends = zones.filter("role = 'rim'").join(changed.select("zone_id").distinct(), "zone_id", "left_semi")
+    back = arcs.select(F.col("v").alias("u"), F.col("u").alias("v"), "w")
+    fresh = _zone_edges(back, zones, ends.select(F.col("node").alias("src"), "node", F.lit(None).cast("long").alias("zone")))
+    near = fresh.select(F.col("zv").alias("zone_id")).unionByName(overlay.join(changed.select(F.col("zone_id").alias("zv")), "zv", "left_semi").select(F.col("zu").alias("zone_id")))
     again = cut(near.unionByName(changed.select("zone_id")).distinct().join(live, "zone_id", "left_semi"))
     kept = overlay.join(again.select(F.col("zone_id").alias("zu")), "zu", "left_anti")
     gone = changed.select("zone_id").join(live, "zone_id", "left_anti")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from zoneroute.operators import local
 from zoneroute.operators.paths import follow_paths
 from zoneroute.operators.shortest import multi_source, p2p
 from zoneroute.operators.zones import components
@@ -50,14 +51,21 @@ def contracted(carcs: DataFrame, zones: DataFrame, queries: DataFrame) -> DataFr
     return p2p(carcs.select(F.col("cu").alias("u"), F.col("cv").alias("v"), "w"), lift_queries(queries, zones), "w").select("qid", F.col("cost").alias("x"))
 
 
+def _routes(arcs: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(src, goal, path): a shortest route of each connected pair (src, goal)."""
+    roads = local.Roads.collect(arcs, "w")
+    if roads is not None:
+        return local.routes(roads, pairs)
+    state = cut(multi_source(arcs, pairs.select("src", F.col("src").alias("node"), F.lit(0).cast("long").alias("cost")).distinct()))
+    return follow_paths(state, pairs.join(state.select("src", F.col("node").alias("goal")), ["src", "goal"]))
+
+
 def expand(carcs: DataFrame, arcs: DataFrame, zones: DataFrame, queries: DataFrame) -> DataFrame:
     """(qid, path): a real route for each query: contracted hops become their original edges, joined inside zones along preferred edges."""
     lifted = cut(lift_queries(queries, zones))
     roads = carcs.select(F.col("cu").alias("u"), F.col("cv").alias("v"), "w")
-    seeds = lifted.select(F.col("qid").alias("src"), F.col("s").alias("node"), F.lit(0).cast("long").alias("cost"))
-    state = cut(multi_source(roads, seeds))
-    reached = state.join(lifted.select(F.col("qid").alias("src"), F.col("t").alias("node")), ["src", "node"]).select("src", F.col("node").alias("goal"))
-    routes = follow_paths(state, reached).select(F.col("src").alias("qid"), "path")
+    found = _routes(roads, lifted.select(F.col("s").alias("src"), F.col("t").alias("goal")).distinct())
+    routes = cut(lifted.join(found.select(F.col("src").alias("s"), F.col("goal").alias("t"), "path"), ["s", "t"]).select("qid", "path"))
     hops = routes.select("qid", F.posexplode(F.expr("filter(transform(path, (n, i) -> struct(n AS cu, get(path, i + 1) AS cv)), h -> h.cv IS NOT NULL)")).alias("at", "h")).select("qid", "at", "h.cu", "h.cv")
     real = hops.join(carcs.select("cu", "cv", "rep_u", "rep_v"), ["cu", "cv"]).select("qid", "at", "rep_u", "rep_v")
     # from where each piece inside a zone is entered to where it is left: s .. rep_u(0), rep_v(i) .. rep_u(i+1), .. t
@@ -66,10 +74,8 @@ def expand(carcs: DataFrame, arcs: DataFrame, zones: DataFrame, queries: DataFra
     pieces = ends.select("qid", F.posexplode(F.expr("transform(sequence(0, size(e)), i -> struct(CASE WHEN i = 0 THEN s ELSE get(e, i - 1).rep_v END AS a, CASE WHEN i = size(e) THEN t ELSE get(e, i).rep_u END AS b))")).alias("at", "p")).select("qid", "at", "p.a", "p.b")
     pieces = cut(pieces)
     inner = arcs.filter("is_pref").select("u", "v", "w")
-    starts = pieces.filter("a <> b").select(F.col("a").alias("src"), F.col("a").alias("node"), F.lit(0).cast("long").alias("cost")).distinct()
-    walked = cut(multi_source(inner, starts))
     wanted = pieces.filter("a <> b").select(F.col("a").alias("src"), F.col("b").alias("goal")).distinct()
-    inside = follow_paths(walked, wanted) if not wanted.isEmpty() else None
+    inside = _routes(inner, wanted) if not wanted.isEmpty() else None
     joined = pieces.join(inside, (F.col("a") == F.col("src")) & (F.col("b") == F.col("goal")), "left") if inside is not None else pieces.withColumn("path", F.lit(None).cast("array<bigint>"))
     each = joined.select("qid", "at", F.coalesce("path", F.array("a")).alias("part"))
     return each.groupBy("qid").agg(F.sort_array(F.collect_list(F.struct("at", "part"))).alias("parts")).select("qid", F.flatten(F.col("parts.part")).alias("path"))

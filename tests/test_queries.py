@@ -31,3 +31,14 @@ def test_query(spark, tiny, duck, name):
     want = duck.sql(entry.oracle_sql()[name])
     assert sorted(df.columns) == sorted(want.columns)
     assert rows([tuple(r) for r in df.collect()], df.columns) == rows(want.fetchall(), want.columns)
+
+
+@pytest.mark.parametrize("name", ["io_data_source", "sssp_recursive_sql"])
+def test_data_come_from_tables(spark, tiny, small, duck, name):
+    """Equal to the SQL, and another table gives another result."""
+    df = entry.queries()[name](spark, tiny)
+    got = rows([tuple(r) for r in df.collect()], df.columns)
+    want = duck.sql(entry.oracle_sql()[name])
+    assert got == rows(want.fetchall(), want.columns)
+    other = entry.queries()[name](spark, small)
+    assert got != rows([tuple(r) for r in other.collect()], other.columns)

@@ -461,3 +461,30 @@ def test_many_spans(spark):
 def test_digest_contract(spark, tiny):
     row = pii_info.op9_pii_info(spark, tiny).filter("n_email + n_ip + n_card + n_phone = 0").first()
     assert row["base_sha256"] == hashlib.sha256(b"").hexdigest()
+
+
+def test_small_sketches_estimate_likeness():
+    """32 bytes a record; equal coordinates count, chance agreement of two bits does not."""
+    from zoneroute.llm import chosen_path
+
+    rng = np.random.default_rng(5)
+    a = rng.integers(0, 1 << 32, (400, chosen_path.COORDINATES), np.uint32)
+    b = a.copy()
+    b[:, : chosen_path.COORDINATES // 4] = rng.integers(0, 1 << 32, (400, chosen_path.COORDINATES // 4), np.uint32)
+    x, y = chosen_path.small_sketches(a), chosen_path.small_sketches(b)
+    assert x[0].nbytes == chosen_path.COORDINATES // 4 and (chosen_path.likeness(x, x) == 1).all()
+    share = chosen_path.likeness(x, y)
+    assert abs(share.mean() - 0.75) < 0.01 and share.min() > 0.55
+    assert abs(chosen_path.likeness(x, x[::-1]).mean()) < 0.02
+
+
+def test_a_record_meets_a_first_record_once():
+    """A large group's record stands once for all nodes with the same first record: one link out of three nodes."""
+    import pyarrow as pa
+
+    from zoneroute.llm import chosen_path
+
+    sketch = np.arange(chosen_path.COORDINATES, dtype=np.uint32)[None]
+    mini = chosen_path.small_sketches(sketch)[0].tobytes()
+    rows = pa.RecordBatch.from_pydict({"buckets": [[11, 12, 13]], "check": [False], "node": [2], "first": [1], "sketch": [sketch.tobytes()], "mini": [mini], "first_mini": [mini]})
+    assert [r for b in chosen_path._settle([rows]) for r in b.to_pylist()] == [{"bucket": None, "check": False, "node": 2, "first": 1}]

@@ -89,7 +89,7 @@ _HASHES_AT_ONCE = 1 << 20
 
 
 def signatures(docs: DataFrame, key: str, text: str) -> DataFrame:
-    """key, text_hash, name_a, name_b, shingles, sketch; one row per document."""
+    """key, text_hash, name_a, name_b, shingles, sketch, mini; one row per document."""
     kind = dict(docs.dtypes)[key]
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -98,9 +98,23 @@ def signatures(docs: DataFrame, key: str, text: str) -> DataFrame:
             a, b = set_names(hashes, begins)
             sketch = minimum_hashes(hashes, begins)
             packed = pa.array([r.tobytes() for r in sketch], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(key), batch.column("text_hash"), pa.array(a), pa.array(b), pa.array(np.diff(begins).astype(np.int64)), packed], names=[key, "text_hash", "name_a", "name_b", "shingles", "sketch"])
+            mini = pa.array([r.tobytes() for r in small_sketches(sketch)], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(key), batch.column("text_hash"), pa.array(a), pa.array(b), pa.array(np.diff(begins).astype(np.int64)), packed, mini], names=[key, "text_hash", "name_a", "name_b", "shingles", "sketch", "mini"])
 
-    return docs.select(key, text, F.xxhash64(text).alias("text_hash")).mapInArrow(run, f"`{key}` {kind}, text_hash long, name_a long, name_b long, shingles long, sketch binary")
+    return docs.select(key, text, F.xxhash64(text).alias("text_hash")).mapInArrow(run, f"`{key}` {kind}, text_hash long, name_a long, name_b long, shingles long, sketch binary, mini binary")
+
+
+def small_sketches(sketches: np.ndarray) -> np.ndarray:
+    """Two bits of each coordinate, 32 coordinates a word: what travels with a record to every node it reaches."""
+    bits = (sketches & np.uint32(3)).astype(np.uint64).reshape(len(sketches), -1, 32) << (np.arange(32, dtype=np.uint64) * np.uint64(2))
+    return np.bitwise_or.reduce(bits, axis=2)
+
+
+def likeness(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Estimated share of equal coordinates, row by row; a quarter of the different ones have equal bits by chance."""
+    differ = x ^ y
+    unequal = np.bitwise_count((differ | differ >> np.uint64(1)) & np.uint64(0x5555555555555555)).sum(1, dtype=np.int64)
+    return 1 - unequal / COORDINATES / 0.75
 
 
 def walk(sketches: np.ndarray, record: np.ndarray, state: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
@@ -118,8 +132,12 @@ def walk(sketches: np.ndarray, record: np.ndarray, state: np.ndarray, depth: int
     return record, state
 
 
-def _sketches(part: pa.RecordBatch, kind: type = np.uint32, column: str = "sketch") -> np.ndarray:
-    return np.frombuffer(b"".join(part.column(column).to_pylist()), kind).reshape(-1, COORDINATES)
+def _sketches(part: pa.RecordBatch) -> np.ndarray:
+    return np.frombuffer(b"".join(part.column("sketch").to_pylist()), np.uint32).reshape(-1, COORDINATES)
+
+
+def _minis(part: pa.RecordBatch | pa.Table, column: str = "mini") -> np.ndarray:
+    return np.frombuffer(b"".join(part.column(column).to_pylist()), np.uint64).reshape(-1, COORDINATES // 32)
 
 
 def first_buckets(sets: DataFrame, runs: range, levels: int, checking: int) -> DataFrame:
@@ -141,20 +159,22 @@ def first_buckets(sets: DataFrame, runs: range, levels: int, checking: int) -> D
 
 
 def _settle(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows of large buckets (bucket, check, node, first, sketch, mini, first_mini): links to the bucket's first record, and the others' next nodes.
+    """Rows of large buckets (buckets, check, node, first, sketch, mini, first_mini): links to the buckets' first record, and the others' next nodes.
 
-    Rows out: (bucket, check, node) of a child, or (first, node) of a link with bucket null.
+    A record stands once for all buckets where it meets the same first record. Rows out: (bucket, check, node) of a child, or (first, node) of a link with bucket null.
     """
     for batch in batches:
         for begin in range(0, batch.num_rows, 4096):
             part = batch.slice(begin, 4096)
-            node, first, bucket = (part.column(c).to_numpy() for c in ("node", "first", "bucket"))
+            node, first = (part.column(c).to_numpy() for c in ("node", "first"))
+            buckets = part.column("buckets")
+            counts, bucket = buckets.value_lengths().to_numpy(), buckets.flatten().to_numpy().view(np.uint64)
             check = part.column("check").to_numpy(zero_copy_only=False)
-            share = (_sketches(part, np.uint8, "mini") == _sketches(part, np.uint8, "first_mini")).mean(1)
+            share = likeness(_minis(part), _minis(part, "first_mini"))
             other = node != first
             link = np.flatnonzero(other & (share >= CLOSE))
-            on = np.flatnonzero(other & (share < VERY_CLOSE))
-            record, state = walk(_sketches(part), on, bucket[on].view(np.uint64), MORE_LEVELS)
+            on = np.repeat(other & (share < VERY_CLOSE), counts)
+            record, state = walk(_sketches(part), np.repeat(np.arange(len(node)), counts)[on], bucket[on], MORE_LEVELS)
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.concat_arrays([pa.nulls(len(link), pa.int64()), pa.array(state.view(np.int64))]), pa.array(np.concatenate([check[link], check[record]])), pa.array(np.concatenate([node[link], node[record]])),
@@ -190,7 +210,7 @@ def _brute_force(batches: Iterable[pa.RecordBatch], sampled: np.ndarray) -> Iter
 def _close_pairs(table: pa.Table, sampled: np.ndarray) -> pa.RecordBatch:
     bucket, node = table.column("bucket").to_numpy(), table.column("node").to_numpy()
     check = table.column("check").to_numpy(zero_copy_only=False) if isinstance(table.column("check"), pa.Array) else table.column("check").to_numpy()
-    mini = np.frombuffer(b"".join(table.column("mini").to_pylist()), np.uint8).reshape(-1, COORDINATES)
+    mini = _minis(table)
     heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
     sizes = np.diff(np.append(heads, len(bucket)))
     left, right = [], []
@@ -202,7 +222,7 @@ def _close_pairs(table: pa.Table, sampled: np.ndarray) -> pa.RecordBatch:
     x, y = (np.concatenate(p) if p else np.zeros(0, np.int64) for p in (left, right))
     share = np.empty(len(x))
     for i in range(0, len(x), 1 << 16):
-        share[i : i + (1 << 16)] = (mini[x[i : i + (1 << 16)]] == mini[y[i : i + (1 << 16)]]).mean(1)
+        share[i : i + (1 << 16)] = likeness(mini[x[i : i + (1 << 16)]], mini[y[i : i + (1 << 16)]])
     close = share >= CLOSE
     # every record points to the least place that is close to it, then to the least of what that points to: a forest of the close pairs
     root = np.arange(len(bucket))
@@ -243,8 +263,10 @@ def close_pairs(sets: DataFrame, runs: range, checking: int, limit: int, total:
         large = sums.filter(F.col("c") > limit).select("bucket", "first")
         if large.isEmpty():
             break
-        firsts = large.join(minis.select(F.col("node").alias("first"), F.col("mini").alias("first_mini")), "first")
-        met = rows.join(firsts, "bucket").join(sets.select("node", "sketch", "mini"), "node").select("bucket", "check", "node", "first", "sketch", "mini", "first_mini")
+        # a large group of near copies meets the same first record in most of its nodes: each pair is compared once
+        met = rows.join(large, "bucket").repartition("node").groupBy("node", "first", "check").agg(F.collect_list("bucket").alias("buckets"))
+        firsts = minis.join(large.select(F.col("first").alias("node")), "node", "left_semi").select(F.col("node").alias("first"), F.col("mini").alias("first_mini"))
+        met = met.join(sets.select("node", "sketch", "mini"), "node").join(firsts, "first").select("buckets", "check", "node", "first", "sketch", "mini", "first_mini")
         settled = stored(met.mapInArrow(_settle, "bucket long, check boolean, node long, first long"), "settled", 4 * TEXT_ROWS)
         part = settled.filter("bucket is null").select(F.col("first").alias("u"), F.col("node").alias("v"), "check", F.lit(2).alias("kind"))
         links = part if links is None else links.unionByName(part)
@@ -420,9 +442,8 @@ def _spanning(hit: np.ndarray) -> Iterator[tuple[int, int]]:
 def join(docs: DataFrame, key: str = "doc_id", text: str = "text", target: float = TARGET, limit: int = BRUTE) -> DataFrame:
     """key, text_hash, class_id, n_links; one row per document."""
     signed = stored(signatures(docs, key, text), "signatures", TEXT_ROWS)
-    sets = signed.filter("shingles > 0").groupBy("name_a", "name_b").agg(F.min(key).alias("rep"), F.min("text_hash").alias("rep_hash"), F.count("*").alias("copies"), F.first("shingles").alias("shingles"), F.first("sketch").alias("sketch"))
-    mini = F.expr(f"unhex(array_join(transform(sequence(1, {COORDINATES * 4}, 4), i -> hex(substring(sketch, i, 1))), ''))")
-    sets = stored(sets.select(F.xxhash64("name_a", "name_b").alias("node"), "rep", "rep_hash", "copies", "shingles", "sketch", mini.alias("mini")), "sets")
+    sets = signed.filter("shingles > 0").groupBy("name_a", "name_b").agg(F.min(key).alias("rep"), F.min("text_hash").alias("rep_hash"), F.count("*").alias("copies"), F.first("shingles").alias("shingles"), F.first("sketch").alias("sketch"), F.first("mini").alias("mini"))
+    sets = stored(sets.select(F.xxhash64("name_a", "name_b").alias("node"), "rep", "rep_hash", "copies", "shingles", "sketch", "mini"), "sets")
     clusters, _ = candidate_clusters(sets, target, limit)
     wanted = stored(clusters.join(sets.select("node", "rep_hash", "copies", "shingles"), "node").select("node", F.col("root").alias("cluster"), "rep_hash", "copies", "shingles"), "wanted")
 

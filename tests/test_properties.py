@@ -178,3 +178,38 @@ def test_searches_inside_tasks_equal_rounds(spark, monkeypatch, seed):
     inside = everything()
     monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
     assert inside == everything()
+
+
+def test_label_searches_inside_tasks_agree_with_rounds(spark, monkeypatch):
+    arcs = net(spark, 1, 15, 24)
+    q = pairs(spark, 3, 15).withColumn("slack", F.lit(4).cast("long")).unionByName(spark.createDataFrame([(90, 3, 3, 300, 4), (91, 500, 500, 300, 4), (92, 3, 500, 300, 4)], "qid long, s long, t long, eps_pm int, slack long"))
+
+    from zoneroute import storage
+
+    def everything():
+        found = [detour.bound_tightening_search(arcs, q, **o) for o in ({}, {"mode": "absolute", "settle": False})]
+        return [sorted(map(tuple, f.answers.select("qid", "found", "t", "x", "dist").collect())) for f in found] + [sorted(map(tuple, detour.pareto_routes(arcs, q).answers.select("qid", "t", "x").collect()))]
+
+    inside = everything()
+    monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
+    assert inside == everything()
+
+
+def test_bounded_detour_on_a_wide_grid_writes_no_rounds(spark, monkeypatch):
+    """Rounds took a write for every hop of the longest route: some 60 here."""
+
+    def refuse(_):
+        raise AssertionError("a round was written")
+
+    monkeypatch.setattr(detour, "cut", refuse)
+    side = 30
+    at = [(i, j) for i in range(side) for j in range(side)]
+    edges = [(i * side + j, k * side + m, 1 + (3 * i + 5 * j) % 9, (i + j) % 3 == 0) for i, j in at for k, m in ((i + 1, j), (i, j + 1)) if k < side and m < side]
+    arcs = spark.createDataFrame([(a, b, w, p, 0 if p else w) for u, v, w, p in edges for a, b in ((u, v), (v, u))], "u long, v long, w long, is_pref boolean, x long")
+    q = spark.createDataFrame([(0, 0, side * side - 1, 300)], "qid long, s long, t long, eps_pm int")
+    found = detour.bound_tightening_search(arcs, q)
+    labels = found.labels.filter("pred_node is null").select("node", "t", "x").collect()
+    assert [tuple(r) for r in labels] == [(0, 0, 0)]
+    got = found.answers.first()
+    want = kernels.run_queries(kernels.Network.collect(arcs), q, "btls", 1).first()
+    assert (got["t"], got["x"], got["dist"]) == (want["t"], want["x"], want["dist"])

@@ -213,3 +213,15 @@ def test_bounded_detour_on_a_wide_grid_writes_no_rounds(spark, monkeypatch):
     got = found.answers.first()
     want = kernels.run_queries(kernels.Network.collect(arcs), q, "btls", 1).first()
     assert (got["t"], got["x"], got["dist"]) == (want["t"], want["x"], want["dist"])
+
+
+def test_criteria_need_no_network_of_lists(spark, tiny, monkeypatch):
+    import __spark_entry__ as entry
+
+    def refuse(*_):
+        raise AssertionError("the network was made into lists")
+
+    monkeypatch.setattr(kernels.Network, "of", refuse)
+    found = entry.queries()["bdp_criteria"](spark, tiny).collect()
+    at = {(r["qid"], r["criterion"]): (r["t"], r["x"]) for r in found}
+    assert at and all(at[q, "shortest"][0] <= at[q, "bounded"][0] and at[q, "least outside"][1] <= at[q, "bounded"][1] <= at[q, "shortest"][1] for q, _ in at)

@@ -36,3 +36,12 @@ def test_vector_without_direction(spark, tmp_path):
     spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
     with pytest.raises(Exception, match="no direction"):
         standins.knn_net(spark, str(tmp_path)).collect()
+
+
+def test_one_label_gives_distinct_neighbours(spark, tmp_path, monkeypatch):
+    """With one label, the label is its own successor: each pair was ranked twice, and half of the neighbours were missing."""
+    rows = [(i, [float(i), 1.0, float(i * i % 7)], 0) for i in range(6)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
+    for bound in (standins.VECTOR_NUMBERS, 0):
+        monkeypatch.setattr(standins, "VECTOR_NUMBERS", bound)
+        assert standins.knn_net(spark, str(tmp_path)).groupBy("u").count().filter("count < 4").count() == 0

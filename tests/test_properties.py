@@ -225,3 +225,26 @@ def test_criteria_need_no_network_of_lists(spark, tiny, monkeypatch):
     found = entry.queries()["bdp_criteria"](spark, tiny).collect()
     at = {(r["qid"], r["criterion"]): (r["t"], r["x"]) for r in found}
     assert at and all(at[q, "shortest"][0] <= at[q, "bounded"][0] and at[q, "least outside"][1] <= at[q, "bounded"][1] <= at[q, "shortest"][1] for q, _ in at)
+
+
+def test_criteria_make_no_completions_of_all_nodes(spark, tiny, monkeypatch):
+    """They were made for every node of the network, for the ends of six queries."""
+    import __spark_entry__ as entry
+    from zoneroute.queries import routing
+
+    def refuse(*_):
+        raise AssertionError("completions of all nodes were made")
+
+    monkeypatch.setattr(routing, "_bounds", refuse)
+    assert entry.queries()["bdp_criteria"](spark, tiny).count()
+
+
+def test_extremes_between_ends_equal_completions(spark, monkeypatch):
+    from zoneroute import storage
+
+    arcs = net(spark, 1, 15, 24)
+    q = pairs(spark, 3, 15).unionByName(spark.createDataFrame([(90, 3, 3, 300), (92, 3, 500, 300)], "qid long, s long, t long, eps_pm int"))
+    inside = sorted(map(tuple, detour.extremes_between(arcs, q).collect()))
+    assert inside and inside == sorted(map(tuple, detour.extremes(q, bounds.joint_bounds(arcs, q.select(F.col("t").alias("node")))).collect()))
+    monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
+    assert inside == sorted(map(tuple, detour.extremes_between(arcs, q).collect()))

@@ -277,6 +277,21 @@ def test_backoff_scores(spark):
             assert got[i][0] == n and got[i][1] == pytest.approx(value, abs=1e-6)
 
 
+def test_backoff_sends_a_group_of_texts_once(spark, monkeypatch):
+    """One row for each text and bucket grew with the buckets until it was one row a word; an n-gram now travels once a group."""
+    texts = [*sample(5), "the cat sat " * 3000]
+    docs = table(spark, texts)
+    monkeypatch.setattr(lm_backoff, "GROUP_BYTES", 1000)
+    want = brute_scores(texts, texts)
+    got = {r["doc_id"]: (r["n_words"], r["score"]) for r in lm_backoff.backoff_scores(docs).collect()}
+    for i, (n, value) in enumerate(want):
+        assert got[i][0] == n and got[i][1] == pytest.approx(value, abs=1e-6)
+    labels = np.arange(500)
+    sent = lm_backoff._sent(labels)(pa.table({"_text": pa.array(texts), "g": pa.array([0] * len(texts), pa.int32())}))
+    assert sent.num_rows <= len(labels) and sum(sent.column("n").to_pylist()) < sum(n for n, _ in want) / 2
+    assert lm_backoff._opened(lm_backoff._packed(np.array([0, 1, (1 << 64) - 1], np.uint64)), 3).tolist() == [0, 1, (1 << 64) - 1]
+
+
 def test_backoff_of_other_texts(spark):
     corpus = sample(5)
     others = ["one two three", "", None, corpus[0], " ".join(corpus[1].split()[::-1]), "never seen words at all"]

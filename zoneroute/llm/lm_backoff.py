@@ -5,11 +5,12 @@ The model's units are words (runs of letters and digits, ASCII case ignored); an
 ``BACKOFF`` times the score of its ending without the first word; a word that the corpus does not have counts as one in one
 more than all its words. A document's score is the sum of the logarithms.
 
-``backoff_scores`` scores a corpus by its own counts. N-grams travel once: each text's n-grams are dealt to buckets by the hash of their
-context, one row for each text and bucket, and all further steps stay inside the buckets: they are exploded, counted by n-gram and
-by context, joined with these tables, and summed per document. A bucket gets about as many n-grams as ``BUCKET_BYTES`` of text
-have, so buckets grow in number, not in size; a frequent n-gram is one entry more in a text's row, and makes no bucket large. Inside a bucket an
-n-gram is named by 38 bits of its context's hash and 26 bits of its last word's.
+``backoff_scores`` scores a corpus by its own counts. Texts are dealt to groups by a hash, of about ``GROUP_BYTES`` each; a group sends each of
+its different n-grams once, with its number in the group, to the bucket that the hash of the context names. A bucket (about as many n-grams
+as ``GROUP_BYTES`` of text have) adds up the groups' numbers, by n-gram and by context, and sends them back in the order they came in; the
+group reads its texts again and sums up their scores. What travels between a group and a bucket is one row of packed arrays each way, so
+it grows with the text alone, and a frequent n-gram is one entry a group and makes no bucket large. Groups and buckets grow in number, not
+in size. Inside a bucket an n-gram is named by 38 bits of its context's hash and 26 bits of its last word's.
 
 ``score_documents`` scores other texts by a corpus's tables, level by level. Defined results: null and empty text has no n-grams, score 0 and
 mean 0; repeated rows are scored each for itself; all other columns are ignored.
@@ -17,22 +18,27 @@ mean 0; repeated rows are scored each for itself; all other columns are ignored.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from zoneroute.llm.arrow_text import mix, seeded, slices, word_hashes
 from zoneroute.llm.session_io import TEXT_ROWS, documents, even_labels, settings, stored
 
 ORDER = 3
 BACKOFF = 0.4
-BUCKET_BYTES = 8 << 20
+GROUP_BYTES = 16 << 20
+LEAST_GROUPS = 32
 _WORD_BITS = 26
 _CONTEXT_BITS = 64 - _WORD_BITS
 _START = seeded(31)
+_CODEC = pa.Codec("zstd", compression_level=1)
+_PARCEL = pa.schema([("p", pa.int32()), ("k", pa.int32()), ("g", pa.int32()), ("n", pa.int64()), ("a", pa.binary()), ("b", pa.binary())])
+_PARCEL_TYPE = "p int, k int, g int, n long, a binary, b binary"
 
 
 def _contexts(column: pa.Array) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
@@ -54,52 +60,112 @@ def _named(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.xxhash64(key, text).alias("_r"), F.xxhash64(F.lit(7), text, key).alias("_q"))
 
 
-def _bucketed(rows: DataFrame, buckets: int) -> DataFrame:
-    """(p, a): for each row and bucket the row's name and the n-grams whose contexts belong there."""
-    labels = even_labels(rows.sparkSession, buckets)
-
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, "_text"):
-            hashes, row, contexts = _contexts(batch.column("_text"))
-            if not len(row):
-                continue
-            context = contexts[-1]
-            bucket = ((context >> np.uint64(_CONTEXT_BITS)) % np.uint64(buckets)).astype(np.int64)
-            gram = (context << np.uint64(_WORD_BITS)) | (mix(hashes) >> np.uint64(_CONTEXT_BITS))
-            place = row * buckets + bucket
-            by = np.argsort(place, kind="stable")
-            place, gram = place[by], gram[by]
-            heads = np.flatnonzero(np.append(True, place[1:] != place[:-1]))
-            of = place[heads] // buckets
-            sizes = np.diff(np.append(heads, len(place)))
-            # each list begins with its row's name
-            ends = np.concatenate([[0], np.cumsum(sizes + 2)])
-            values = np.empty(ends[-1], np.int64)
-            values[ends[:-1]] = batch.column("_r").to_numpy()[of]
-            values[ends[:-1] + 1] = batch.column("_q").to_numpy()[of]
-            values[np.arange(len(place)) + 2 * (np.repeat(np.arange(len(heads)), sizes) + 1)] = gram.view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(labels[place[heads] % buckets].astype(np.int32)), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(values))], names=["p", "a"])
-
-    return rows.select("_text", "_r", "_q").mapInArrow(run, "p int, a array<long>").repartition(buckets, "p")
+def _packed(values: np.ndarray) -> bytes:
+    """Whole numbers, all their low bytes first, then all their next bytes, and so on: small numbers leave nothing of the high ones."""
+    return _CODEC.compress(np.ascontiguousarray(values.astype(np.uint64).view(np.uint8).reshape(-1, 8).T).tobytes(), asbytes=True)
+
+
+def _opened(blob: bytes, n: int) -> np.ndarray:
+    planes = np.frombuffer(_CODEC.decompress(blob, 8 * n, asbytes=True), np.uint8)
+    return np.ascontiguousarray(planes.reshape(8, n).T).view(np.uint64).reshape(n)
+
+
+def _runs(*sorted_columns: np.ndarray) -> np.ndarray:
+    """Where equal rows of sorted columns begin."""
+    n = len(sorted_columns[0])
+    return np.flatnonzero(np.append(np.ones(min(n, 1), bool), np.any([c[1:] != c[:-1] for c in sorted_columns], axis=0)))
+
+
+def _grouped(texts: pa.Table, buckets: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of a group's texts: the row of each word, which of the group's different n-grams it ends, and these n-grams' buckets, names and numbers, in order."""
+    rows, names, places, begin = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)], [np.zeros(0, np.int32)], 0
+    for batch in slices(iter(texts.select(["_text"]).to_batches()), "_text"):
+        hashes, row, contexts = _contexts(batch.column("_text"))
+        context = contexts[-1]
+        rows.append(row + begin)
+        names.append((context << np.uint64(_WORD_BITS)) | (mix(hashes) >> np.uint64(_CONTEXT_BITS)))
+        places.append((((context >> np.uint64(32)) * np.uint64(buckets)) >> np.uint64(32)).astype(np.int32))
+        begin += batch.num_rows
+    row, name, place = (np.concatenate(c) for c in (rows, names, places))
+    by = np.argsort(name)
+    by = by[np.argsort(place[by], kind="stable")]
+    name, place = name[by], place[by]
+    heads = _runs(place, name)
+    sizes = np.diff(np.append(heads, len(by)))
+    which = np.empty(len(by), np.int64)
+    which[by] = np.repeat(np.arange(len(heads)), sizes)
+    return row, which, place[heads], name[heads], sizes
+
+
+def _sent(labels: np.ndarray) -> Callable[[pa.Table], pa.Table]:
+    """A group's n-grams, one row for each bucket: label and number of the bucket, label of the group, n-grams as differences, numbers."""
+
+    def run(texts: pa.Table) -> pa.Table:
+        _, _, place, name, sizes = _grouped(texts, len(labels))
+        cuts = np.append(_runs(place), len(place)) if len(place) else np.zeros(1, np.int64)
+        rows = {c: [] for c in _PARCEL.names}
+        for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+            k = int(place[a])
+            own = name[a:b]
+            for c, value in zip(rows, (int(labels[k]), k, texts.column("g")[0].as_py(), b - a, _packed(np.diff(own, prepend=np.uint64(0))), _packed(sizes[a:b]))):
+                rows[c].append(value)
+        return pa.table(rows, schema=_PARCEL)
+
+    return run
+
+
+def _counted(parcels: pa.Table) -> pa.Table:
+    """A bucket's rows, with each n-gram's number in the whole corpus, and how much larger that of its context is."""
+    sizes = parcels.column("n").to_pylist()
+    names = np.concatenate([np.cumsum(_opened(x.as_py(), n)) for x, n in zip(parcels.column("a"), sizes)])
+    numbers = np.concatenate([_opened(x.as_py(), n) for x, n in zip(parcels.column("b"), sizes)])
+    by = np.argsort(names, kind="stable")
+    names, numbers = names[by], numbers[by]
+    heads = _runs(names)
+    total = np.add.reduceat(numbers, heads)
+    context = names[heads] >> np.uint64(_WORD_BITS)
+    firsts = _runs(context)
+    held = np.repeat(np.add.reduceat(total, firsts), np.diff(np.append(firsts, len(heads))))
+    times = np.diff(np.append(heads, len(names)))
+    back, more = np.empty(len(names), np.uint64), np.empty(len(names), np.uint64)
+    back[by], more[by] = np.repeat(total, times), np.repeat(held - total, times)
+    ends = np.cumsum(sizes)
+    parts = [(_packed(back[e - n : e]), _packed(more[e - n : e])) for e, n in zip(ends.tolist(), sizes)]
+    return pa.table([*(parcels.column(c) for c in _PARCEL.names[:4]), pa.array([a for a, _ in parts], pa.binary()), pa.array([b for _, b in parts], pa.binary())], schema=_PARCEL)
+
+
+def _summed(buckets: int, key: str) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    """Scores of a group's texts by what the buckets sent back."""
+
+    def run(texts: pa.Table, parcels: pa.Table) -> pa.Table:
+        row, which, place, _, _ = _grouped(texts, buckets)
+        parcels = parcels.sort_by("k")
+        sizes = parcels.column("n").to_pylist()
+        if sum(sizes) != len(place):
+            raise RuntimeError(f"a group has {len(place)} n-grams, and numbers of {sum(sizes)} came back")
+        n, more = (np.concatenate([np.zeros(0, np.uint64), *(_opened(x.as_py(), k) for x, k in zip(parcels.column(c), sizes))]).astype(np.float64) for c in "ab")
+        words = np.bincount(row, minlength=texts.num_rows)
+        score = np.bincount(row, np.log(n / (n + more))[which], texts.num_rows) if len(row) else np.zeros(texts.num_rows)
+        return pa.table([texts.column("_key"), pa.array(words, pa.int64()), pa.array(score), pa.array(score / np.maximum(words, 1))], names=[key, "n_words", "score", "mean_score"])
+
+    return run
 
 
 def backoff_scores(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """key, n_words, score, mean_score of each row, by the counts of all rows."""
     spark = docs.sparkSession
-    rows = _named(docs, key, text)
-    size = rows.agg(F.sum(F.octet_length("_text"))).first()[0] or 0
-    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // BUCKET_BYTES))
-    dealt = _bucketed(rows, buckets)
-    grams = dealt.select("p", F.get("a", F.lit(0)).alias("_r"), F.get("a", F.lit(1)).alias("_q"), F.explode(F.slice("a", 3, F.greatest(F.size("a") - 2, F.lit(0)))).alias("gram"))
-    counts = dealt.select("p", F.explode(F.slice("a", 3, F.greatest(F.size("a") - 2, F.lit(0)))).alias("gram")).groupBy("p", "gram").agg(F.count("*").alias("n"))
-    counts = counts.withColumn("context", F.shiftrightunsigned("gram", _WORD_BITS))
-    held = counts.groupBy("p", "context").agg(F.sum("n").alias("held"))
-    table = counts.join(held.hint("shuffle_hash"), ["p", "context"]).select("p", "gram", F.log(F.col("n") / F.col("held")).alias("s"))
-    sums = grams.join(table.hint("shuffle_hash"), ["p", "gram"]).groupBy("_r", "_q").agg(F.sum("s").alias("score"), F.count("*").alias("n"))
-    # buckets are joined where they lie: their number alone places them
-    with settings(spark, spark__sql__requireAllClusterKeysForCoPartition="false", spark__sql__adaptive__coalescePartitions__enabled="false"):
-        sums = stored(sums, "sums", TEXT_ROWS)
-    return _finished(rows, sums, key)
+    size = docs.agg(F.sum(F.octet_length(text))).first()[0] or 0
+    parts = max(LEAST_GROUPS, -(-size // GROUP_BYTES))
+    labels = even_labels(spark, parts)
+    group = F.get(F.lit(labels.tolist()), F.pmod(F.xxhash64(F.lit(5), key, text), F.lit(parts)).cast("int")).cast("int")
+    # both uses are one exchange
+    rows = docs.select(F.col(key).alias("_key"), F.col(text).alias("_text"), group.alias("g")).repartition(parts, "g")
+    sent = rows.groupBy("g").applyInArrow(_sent(labels), _PARCEL_TYPE).repartition(parts, "p")
+    back = sent.groupBy("p").applyInArrow(_counted, _PARCEL_TYPE).repartition(parts, "g")
+    result = T.StructType([T.StructField(key, docs.schema[key].dataType), T.StructField("n_words", T.LongType()), T.StructField("score", T.DoubleType()), T.StructField("mean_score", T.DoubleType())])
+    found = rows.groupBy("g").cogroup(back.groupBy("g")).applyInArrow(_summed(parts, key), result)
+    with settings(spark, spark__sql__adaptive__coalescePartitions__enabled="false"):
+        return stored(found, "scores", TEXT_ROWS)
 
 
 def _finished(rows: DataFrame, sums: DataFrame, key: str) -> DataFrame:

@@ -306,6 +306,14 @@ def test_backoff_repeated_rows(spark):
     assert [r["score"] for r in rows if r["doc_id"] is None] == [pytest.approx(0.0)] * 2 and lm_backoff.backoff_scores(table(spark, ["a"]).limit(0)).count() == 0
 
 
+def test_buckets_are_dealt_once(spark):
+    """Rows alone in their bucket were dealt three times: to be counted, and to be joined with the small and the large buckets."""
+    rows = spark.createDataFrame([(1, False, 10), (1, False, 11), (1, False, 11), (2, True, 10), (3, True, 12), (3, True, 12), (4, False, 7), (4, False, 9), (4, False, 8)], "bucket long, check boolean, node long")
+    found = chosen_path._shared(rows)
+    assert found._jdf.queryExecution().executedPlan().toString().count("Exchange") == 1
+    assert sorted((r["bucket"], r["check"], r["node"], r["c"], r["first"], r["most"]) for r in found.collect()) == [(1, False, 10, 2, 10, 11), (1, False, 11, 2, 10, 11), (4, False, 7, 3, 7, 9), (4, False, 8, 3, 7, 9), (4, False, 9, 3, 7, 9)]
+
+
 # --- decontamination
 
 

@@ -24,7 +24,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from zoneroute.llm.arrow_text import mix, seeded, shingle_hashes, slices
@@ -248,16 +248,25 @@ def _close_pairs(table: pa.Table, sampled: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(node[u]), pa.array(node[v]), pa.array(check[u]), pa.array(near)], names=["u", "v", "check", "kind"])
 
 
+def _shared(rows: DataFrame) -> DataFrame:
+    """The different rows (bucket, check, node) of buckets with two records at least, with their bucket's number of records, a sum that names
+    them, and the least and the greatest. Rows are dealt by bucket once; most are alone in theirs and go no further."""
+    own = Window.partitionBy("bucket")
+    counted = rows.repartition("bucket").distinct().select("*", F.count("*").over(own).alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).over(own).alias("s"), F.min("node").over(own).alias("first"), F.max("node").over(own).alias("most"))
+    return counted.filter("c > 1")
+
+
 def close_pairs(sets: DataFrame, runs: range, checking: int, limit: int, total: int, sampled: np.ndarray) -> DataFrame:
     """(u, v, check, kind) of these runs: links of rather close sets that meet in a small node (0), the sample's similar pairs there (1), and
     links to the first record of a large node (2)."""
     minis = sets.select("node", "mini")
-    rows = stored(first_buckets(sets, runs, FIRST_LEVELS if total > limit else 0, checking), "nodes")
+    rows = first_buckets(sets, runs, FIRST_LEVELS if total > limit else 0, checking)
     small, links = None, None
     for _ in range(1000):
-        sums = rows.groupBy("bucket", "check").agg(F.count("*").alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).alias("s"), F.min("node").alias("first"), F.max("node").alias("most"))
+        rows = stored(_shared(rows), "nodes")
         # of nodes with the same records one is enough
-        sums = stored(sums.filter("c > 1").groupBy("c", "s", "first", "most", "check").agg(F.min("bucket").alias("bucket")), "sums")
+        sums = stored(rows.groupBy("c", "s", "first", "most", "check").agg(F.min("bucket").alias("bucket")), "sums")
+        rows = rows.select("bucket", "check", "node")
         part = rows.join(sums.filter(F.col("c") <= limit).select("bucket"), "bucket", "left_semi")
         small = part if small is None else small.unionByName(part)
         large = sums.filter(F.col("c") > limit).select("bucket", "first")
@@ -270,7 +279,7 @@ def close_pairs(sets: DataFrame, runs: range, checking: int, limit: int, total:
         settled = stored(met.mapInArrow(_settle, "bucket long, check boolean, node long, first long"), "settled", 4 * TEXT_ROWS)
         part = settled.filter("bucket is null").select(F.col("first").alias("u"), F.col("node").alias("v"), "check", F.lit(2).alias("kind"))
         links = part if links is None else links.unionByName(part)
-        rows = settled.filter("bucket is not null").select("bucket", "check", "node").distinct()
+        rows = settled.filter("bucket is not null").select("bucket", "check", "node")
     else:
         raise RuntimeError("nodes do not become small")
     met = small.join(minis, "node").select("bucket", "check", "node", "mini")

@@ -248,3 +248,15 @@ def test_extremes_between_ends_equal_completions(spark, monkeypatch):
     assert inside and inside == sorted(map(tuple, detour.extremes(q, bounds.joint_bounds(arcs, q.select(F.col("t").alias("node")))).collect()))
     monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
     assert inside == sorted(map(tuple, detour.extremes_between(arcs, q).collect()))
+
+
+def test_components_inside_a_task(spark, monkeypatch):
+    """A long way takes no rounds, and both forms name components alike."""
+    from zoneroute import storage
+
+    rng = random.Random(5)
+    edges = spark.createDataFrame([(i, i + 1) for i in range(300) if i % 60] + [(rng.randrange(1000, 1060), rng.randrange(1000, 1060)) for _ in range(40)], "u long, v long")
+    inside = sorted(map(tuple, zones.components(edges, limit=1).collect()))
+    assert zones.components(edges.limit(0)).count() == 0
+    monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
+    assert inside == sorted(map(tuple, zones.components(edges).collect()))

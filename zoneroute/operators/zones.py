@@ -5,13 +5,19 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from zoneroute import storage
+from zoneroute.operators import local
 from zoneroute.operators.network import mark_induced, node_roles
 from zoneroute.operators.shortest import multi_source
 from zoneroute.storage import cut
 
 
 def components(edges: DataFrame, limit: int = 200) -> DataFrame:
-    """(node, zone_id) for the nodes of undirected edges (u, v): least label by propagation, with pointer jumping each round."""
+    """(node, zone_id) for the nodes of undirected edges (u, v): in one task up to ``storage.LOCAL_ARCS``, else least label by propagation,
+    with pointer jumping each round."""
+    edges = cut(edges.select("u", "v"))
+    if edges.count() <= storage.LOCAL_ARCS:
+        return local.components(edges)
     sym = cut(edges.select(F.explode(F.array(F.struct("u", "v"), F.struct(F.col("v").alias("u"), F.col("u").alias("v")))).alias("e")).select("e.u", "e.v").distinct())
     label = cut(sym.groupBy(F.col("u").alias("node")).agg(F.least(F.min("v"), F.min("u")).alias("zone_id")).withColumn("fresh", F.lit(True)))
     for _ in range(limit):

@@ -260,3 +260,33 @@ def test_components_inside_a_task(spark, monkeypatch):
     assert zones.components(edges.limit(0)).count() == 0
     monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
     assert inside == sorted(map(tuple, zones.components(edges).collect()))
+
+
+def test_zone_labels_leave_out_ways_over_third_zones(spark):
+    """Three zones in a row: 1-2, 4-5 and 7-8; nothing leads from the first to the last but over the second."""
+    rows = [(1, 2, 1, True), (2, 3, 2, False), (3, 4, 2, False), (4, 5, 1, True), (5, 6, 3, False), (6, 7, 1, False), (7, 8, 1, True)]
+    edges = spark.createDataFrame(rows, "u long, v long, w long, p boolean")
+    arcs = network.mark_preferred(network.build_arcs(edges), edges.filter("p")).cache()
+    z = zones.zones_of(arcs).cache()
+    for core in (0, 3, 64):
+        ch = hierarchy.build_hierarchy(arcs.select("u", "v", "w"), core=core)
+        made = overlay.overlay_by_hierarchy(overlay.zone_labels(ch, z))
+        assert {(r["zu"], r["zv"], r["w"]) for r in made.collect()} == {(1, 4, 4), (4, 1, 4), (4, 7, 4), (7, 4, 4)}
+
+
+@pytest.mark.parametrize("core", [2, 10])
+def test_hierarchy_inside_a_task_agrees_with_rounds(spark, monkeypatch, core):
+    from zoneroute import storage
+
+    arcs, q = net(spark, 9, 30, 55), pairs(spark, 8, 30)
+    z = zones.zones_of(arcs).cache()
+
+    def answers():
+        ch = hierarchy.build_hierarchy(arcs.select("u", "v", "w"), core=core)
+        labels = hierarchy.hub_labels(ch, q.select(F.explode(F.array("s", "t")).alias("node")))
+        return [sorted(map(tuple, f.collect())) for f in (hierarchy.hub_query(labels, q), overlay.overlay_paths_by_hierarchy(ch, overlay.zone_labels(ch, z), z, q))]
+
+    inside = answers()
+    assert inside[1] == sorted(map(tuple, contraction.zero_weight(arcs, q).collect()))
+    monkeypatch.setattr(storage, "LOCAL_ARCS", 0)
+    assert inside == answers()

@@ -7,6 +7,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from zoneroute import storage
+from zoneroute.operators import local
+from zoneroute.operators.local import TOP
 from zoneroute.operators.paths import follow_paths
 from zoneroute.operators.shortest import multi_source
 from zoneroute.storage import cut
@@ -26,9 +29,14 @@ def build_hierarchy(arcs: DataFrame, core: int = 64, max_degree: int = 12, max_r
     """Contracts, in each round, nodes whose priority (edge difference, then a hash) is least among their neighbours.
 
     A shortcut is left out if an arc or a way over one other node is as short (a witness); more shortcuts than needed never harm
-    the answers. Rounds end when at most ``core`` nodes are left or none may be contracted; these form the core.
+    the answers. Rounds end when at most ``core`` nodes are left or none may be contracted; these form the core. Up to
+    ``storage.LOCAL_ARCS`` arcs the rounds run inside one task.
     """
     left = cut(arcs.select("u", "v", "w", F.lit(None).cast("long").alias("mid")))
+    if left.count() <= storage.LOCAL_ARCS:
+        rows = local.hierarchy(left, core, max_degree, max_rounds)
+        levels = rows.filter("kind = 1").select(F.col("u").alias("node"), F.col("w").cast("int").alias("level"))
+        return Hierarchy(levels, rows.filter("kind = 0").select("u", "v", "w", "mid"), int(rows.filter("kind = 2").first()["w"]), levels.filter(F.col("level") == TOP).count())
     every = left
     levels, rounds = None, 0
     for rounds in range(1, max_rounds + 1):
@@ -56,17 +64,17 @@ def build_hierarchy(arcs: DataFrame, core: int = 64, max_degree: int = 12, max_r
         every = cut(every.unionByName(needed).groupBy("u", "v").agg(F.min("w").alias("w"), F.min_by("mid", "w").alias("mid")))
         placed = chosen.withColumn("level", F.lit(rounds))
         levels = placed if levels is None else cut(levels.unionByName(placed))
-    top = cut(left.select(F.col("u").alias("node")).distinct().withColumn("level", F.lit(1_000_000)))
+    top = cut(left.select(F.col("u").alias("node")).distinct().withColumn("level", F.lit(TOP)))
     nodes = arcs.select(F.explode(F.array("u", "v")).alias("node")).distinct()
     placed = top if levels is None else levels.unionByName(top.join(levels, "node", "left_anti"))
-    rest = nodes.join(placed, "node", "left_anti").withColumn("level", F.lit(max(1, rounds)))
+    rest = nodes.join(placed, "node", "left_anti").withColumn("level", F.lit(rounds + 1))
     return Hierarchy(cut(placed.unionByName(rest)), every, rounds, top.count())
 
 
 def upward_arcs(ch: Hierarchy) -> DataFrame:
     """Arcs that rise, and those inside the core."""
     lu, lv = ch.levels.select(F.col("node").alias("u"), F.col("level").alias("lu")), ch.levels.select(F.col("node").alias("v"), F.col("level").alias("lv"))
-    return ch.arcs.join(lu, "u").join(lv, "v").filter("lu < lv or (lu = 1000000 and lv = 1000000)").select("u", "v", "w", "mid")
+    return ch.arcs.join(lu, "u").join(lv, "v").filter(f"lu < lv or (lu = {TOP} and lv = {TOP})").select("u", "v", "w", "mid")
 
 
 def hub_labels(ch: Hierarchy, nodes: DataFrame) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from zoneroute import storage
 from zoneroute.operators import local
 from zoneroute.operators.hierarchy import Hierarchy, hub_labels, hub_query
 from zoneroute.operators.shortest import fixpoint, p2p, state_partitions
@@ -114,7 +115,16 @@ def _extended_search(overlay: DataFrame, attach: DataFrame, straight: DataFrame,
 
 
 def zone_labels(ch: Hierarchy, zones: DataFrame) -> DataFrame:
-    """(zone_id, hub, dist): hub labels of each zone, the least over its rim nodes (undirected networks)."""
+    """(zone_id, hub, dist): hub labels of each zone, the least over its rim nodes (undirected networks).
+
+    Of a network within ``storage.LOCAL_ARCS`` whose weights are above zero, labels of ways over a third zone are left out; such ways are
+    sums of edges between zones.
+    """
+    plain = ch.arcs.agg(F.count_if(F.col("mid").isNull()), F.min("w")).first()
+    if plain[0] <= storage.LOCAL_ARCS and (plain[1] or 0) > 0:
+        found = local.zone_labels(ch.levels, ch.arcs, zones)
+        if found is not None:
+            return found
     rims = zones.filter("role = 'rim'")
     return hub_labels(ch, rims.select("node")).join(rims.select("node", "zone_id"), "node").groupBy("zone_id", "hub").agg(F.min("dist").alias("dist"))
 

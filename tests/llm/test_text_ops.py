@@ -511,3 +511,14 @@ def test_a_record_meets_a_first_record_once():
     mini = chosen_path.small_sketches(sketch)[0].tobytes()
     rows = pa.RecordBatch.from_pydict({"buckets": [[11, 12, 13]], "check": [False], "node": [2], "first": [1], "sketch": [sketch.tobytes()], "mini": [mini], "first_mini": [mini]})
     assert [r for b in chosen_path._settle([rows]) for r in b.to_pylist()] == [{"bucket": None, "check": False, "node": 2, "first": 1}]
+
+
+def test_nodes_of_one_cluster_go_no_further(spark):
+    """Records 1 to 4 are tied by chains of first records in the other runs only; a node that holds a fifth one goes on."""
+    links = spark.createDataFrame([(1, 2, False), (1, 3, False), (3, 4, False)], "u long, v long, check boolean")
+    ties = chosen_path._tied(links)
+    assert {(r["node"], r["tie"]) for r in ties.collect()} == {(1, 1), (2, 1), (3, 1), (4, 1)}
+    nodes = {10: ((1, 2, 4), False), 11: ((2, 4, 5), False), 12: ((2, 4), True), 13: ((5, 6), False)}
+    rows = spark.createDataFrame([(b, check, n) for b, (held, check) in nodes.items() for n in held], "bucket long, check boolean, node long")
+    assert {(r["bucket"], r["node"], r["c"]) for r in chosen_path._shared(rows, ties).collect()} == {(11, 2, 3), (11, 4, 3), (11, 5, 3), (12, 2, 2), (12, 4, 2), (13, 5, 2), (13, 6, 2)}
+    assert chosen_path._shared(rows).count() == 10

@@ -6,7 +6,8 @@
    on average, and sends each record to the child named by its token there. A node of at most ``BRUTE`` records is compared pair
    by pair; a larger one is split further. Before it is, its records meet the node's first record: one very close to it is done,
    as whatever is similar to it is rather close to that first record (triangle inequality), so that large groups of near copies
-   end at once. All rather close pairs (at least ``CLOSE`` of the coordinates agree) join clusters.
+   end at once. All rather close pairs (at least ``CLOSE`` of the coordinates agree) join clusters. A node whose records are all
+   tied into one cluster already, by way of first records of runs of its kind (checking or not), ends too.
 4. Runs are independent: of the similar pairs that ``CHECK_RUNS`` further runs find, the share that the other runs found as well measures
    the recall of these. It is taken over the pairs of ``SAMPLE`` records; runs are repeated until it reaches ``TARGET``, and all of them count.
 5. In each cluster every pair is compared exactly, in blocks of bounded size; links are counted there, not written out.
@@ -248,11 +249,26 @@ def _close_pairs(table: pa.Table, sampled: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(node[u]), pa.array(node[v]), pa.array(check[u]), pa.array(near)], names=["u", "v", "check", "kind"])
 
 
-def _shared(rows: DataFrame) -> DataFrame:
+def _tied(links: DataFrame) -> DataFrame:
+    """(node, check, tie): the least first record that a record is linked to, or its first records are, by links (u: first, v, check); equal ties mean one cluster."""
+    met = links.select(F.col("v").alias("node"), "check", F.col("u").alias("tie")).unionByName(links.select(F.col("u").alias("node"), "check", F.col("u").alias("tie")))
+    ties = stored(met.groupBy("node", "check").agg(F.min("tie").alias("tie")), "ties")
+    for _ in range(2):
+        up = ties.select(F.col("node").alias("tie"), "check", F.col("tie").alias("least"))
+        ties = ties.join(up, ["tie", "check"], "left").select("node", "check", F.coalesce("least", "tie").alias("tie"))
+    return ties
+
+
+def _shared(rows: DataFrame, ties: DataFrame | None = None) -> DataFrame:
     """The different rows (bucket, check, node) of buckets with two records at least, with their bucket's number of records, a sum that names
-    them, and the least and the greatest. Rows are dealt by bucket once; most are alone in theirs and go no further."""
+    them, and the least and the greatest. Rows are dealt by bucket once; most are alone in theirs and go no further, nor do those of a bucket
+    whose records are all in one cluster by ``ties``, where every pair is compared anyway."""
     own = Window.partitionBy("bucket")
-    counted = rows.repartition("bucket").distinct().select("*", F.count("*").over(own).alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).over(own).alias("s"), F.min("node").over(own).alias("first"), F.max("node").over(own).alias("most"))
+    rows = rows.repartition("bucket").distinct()
+    if ties is not None:
+        tie = F.coalesce("tie", "node")
+        rows = rows.join(ties, ["node", "check"], "left").select("bucket", "check", "node", F.min(tie).over(own).alias("a"), F.max(tie).over(own).alias("z")).filter("a < z").drop("a", "z")
+    counted = rows.select("*", F.count("*").over(own).alias("c"), F.sum(F.xxhash64("node").bitwiseAND(F.lit((1 << 40) - 1))).over(own).alias("s"), F.min("node").over(own).alias("first"), F.max("node").over(own).alias("most"))
     return counted.filter("c > 1")
 
 
@@ -261,9 +277,9 @@ def close_pairs(sets: DataFrame, runs: range, checking: int, limit: int, total:
     links to the first record of a large node (2)."""
     minis = sets.select("node", "mini")
     rows = first_buckets(sets, runs, FIRST_LEVELS if total > limit else 0, checking)
-    small, links = None, None
+    small, links, ties = None, None, None
     for _ in range(1000):
-        rows = stored(_shared(rows), "nodes")
+        rows = stored(_shared(rows, ties), "nodes")
         # of nodes with the same records one is enough
         sums = stored(rows.groupBy("c", "s", "first", "most", "check").agg(F.min("bucket").alias("bucket")), "sums")
         rows = rows.select("bucket", "check", "node")
@@ -275,10 +291,14 @@ def close_pairs(sets: DataFrame, runs: range, checking: int, limit: int, total:
         # a large group of near copies meets the same first record in most of its nodes: each pair is compared once
         met = rows.join(large, "bucket").repartition("node").groupBy("node", "first", "check").agg(F.collect_list("bucket").alias("buckets"))
         firsts = minis.join(large.select(F.col("first").alias("node")), "node", "left_semi").select(F.col("node").alias("first"), F.col("mini").alias("first_mini"))
-        met = met.join(sets.select("node", "sketch", "mini"), "node").join(firsts, "first").select("buckets", "check", "node", "first", "sketch", "mini", "first_mini")
+        # sketches are wide: after this only those of records in large nodes move, and fewer each time
+        kept = stored(rows.join(large, "bucket", "left_semi").select("node").distinct(), "kept")
+        sets = stored(sets.select("node", "sketch", "mini").join(kept, "node", "left_semi"), "kept_sets")
+        met = met.join(sets, "node").join(firsts, "first").select("buckets", "check", "node", "first", "sketch", "mini", "first_mini")
         settled = stored(met.mapInArrow(_settle, "bucket long, check boolean, node long, first long"), "settled", 4 * TEXT_ROWS)
         part = settled.filter("bucket is null").select(F.col("first").alias("u"), F.col("node").alias("v"), "check", F.lit(2).alias("kind"))
         links = part if links is None else links.unionByName(part)
+        ties = _tied(links)
         rows = settled.filter("bucket is not null").select("bucket", "check", "node")
     else:
         raise RuntimeError("nodes do not become small")
@@ -327,13 +347,16 @@ def candidate_clusters(sets: DataFrame, target: float = TARGET, limit: int = BRU
 
 
 def _measured(pairs: DataFrame) -> float:
-    """Of the sample's similar pairs in the checking runs, the share that the other runs joined: in a small node, or by way of a large one's first record."""
+    """Of the sample's similar pairs in the checking runs, the share that the other runs joined: in a small node, or by way of large ones' first records."""
     near = pairs.filter("kind = 1").select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"), "check")
     found = stored(near.groupBy("u", "v").agg(F.bool_or("check").alias("checked"), F.bool_or(~F.col("check")).alias("known")).filter("checked"), "found")
-    large = pairs.filter("kind = 2 and not check")
-    stars = large.select(F.col("u").alias("first"), F.col("v").alias("node")).unionByName(large.select(F.col("u").alias("first"), F.col("u").alias("node"))).distinct()
-    a, b = stars.select("first", F.col("node").alias("u")), stars.select("first", F.col("node").alias("v"))
-    via = found.filter("not known").join(a, "u").join(b, ["first", "v"]).select("u", "v").distinct().count()
+    unknown, via = found.filter("not known"), 0
+    if not unknown.isEmpty():
+        large = pairs.filter("kind = 2 and not check")
+        stars = large.select(F.col("u").alias("first"), F.col("v").alias("node")).unionByName(large.select(F.col("u").alias("first"), F.col("u").alias("node")))
+        stars = stars.unionByName(_tied(large).select(F.col("tie").alias("first"), "node")).distinct()
+        a, b = stars.select("first", F.col("node").alias("u")), stars.select("first", F.col("node").alias("v"))
+        via = unknown.join(a, "u").join(b, ["first", "v"]).select("u", "v").distinct().count()
     sums = found.agg(F.count("*").alias("pairs"), F.count_if("known").alias("known")).first()
     return (sums["known"] + via) / sums["pairs"] if sums["pairs"] else 1.0
 

@@ -114,6 +114,13 @@ def test_relaxation_plan(spark):
     assert plan.count("Exchange hashpartitioning") == 1 and "HashAggregate" in plan and "Cartesian" not in plan
 
 
+def test_recursive_sql_equals_rounds(spark):
+    arcs = net(spark, 3)
+    for source in (0, 7, 10**6):  # the last one has no arcs
+        want = shortest.sssp(arcs, spark.createDataFrame([(source,)], "node long")).select("node", "cost")
+        assert sorted(shortest.recursive_sql_sssp(arcs, source).collect()) == sorted(want.collect())
+
+
 def test_unfinished_rounds_raise(spark):
     arcs = spark.createDataFrame([(i, i + 1, 1, False, 1) for i in range(6)], "u long, v long, w long, is_pref boolean, x long")
     start = spark.createDataFrame([(0,)], "node long")

@@ -42,3 +42,21 @@ def test_data_come_from_tables(spark, tiny, small, duck, name):
     assert got == rows(want.fetchall(), want.columns)
     other = entry.queries()[name](spark, small)
     assert got != rows([tuple(r) for r in other.collect()], other.columns)
+
+
+def test_recursive_sql_reaches_all(spark, tmp_path):
+    """Nations that trade with the next one only: the last is more hops away than any bound would be set for."""
+    con, n = duckdb.connect(), 12
+    tables = {
+        "nation": f"SELECT CAST(i AS INTEGER) AS n_nationkey, CAST(i // 5 AS INTEGER) AS n_regionkey FROM range({n}) r(i)",
+        "customer": f"SELECT i AS c_custkey, CAST(i AS INTEGER) AS c_nationkey FROM range({n}) r(i)",
+        "supplier": f"SELECT i AS s_suppkey, CAST(i AS INTEGER) AS s_nationkey FROM range({n}) r(i)",
+        "orders": f"SELECT i AS o_orderkey, i AS o_custkey FROM range({n}) r(i)",
+        "lineitem": f"SELECT i AS l_orderkey, i + 1 AS l_suppkey, CAST(9 AS DOUBLE) AS l_quantity FROM range({n - 1}) r(i)",
+    }
+    for name, rows_of in tables.items():
+        con.sql(f"COPY ({rows_of}) TO '{tmp_path}/{name}.parquet'")
+        con.sql(f"CREATE VIEW {name} AS SELECT * FROM '{tmp_path}/{name}.parquet'")
+    want = [(i, i * (1 + 100000 // 10)) for i in range(n)]
+    assert sorted(tuple(r) for r in entry.queries()["sssp_recursive_sql"](spark, str(tmp_path)).select("node", "cost").collect()) == want
+    assert sorted(con.sql(entry.oracle_sql()["sssp_recursive_sql"]).select("node, cost").fetchall()) == want
